@@ -3,13 +3,21 @@
 from __future__ import annotations
 
 from .common import table
-from . import chat_format, exact_dedup, licences, sharding
+from . import chat_format, decontaminate, exact_dedup, licences, quality, sharding, toxicity
 
 
 def op1(spark, sf_dir):
     return exact_dedup.exact_duplicates(table(spark, sf_dir, "documents")).drop("n_chunks")
 
 
+def op2(spark, sf_dir):
+    return quality.quality(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
+
+
+def op4(spark, sf_dir):
+    return toxicity.toxicity(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
+
+
 def op5(spark, sf_dir):
     return licences.scan_licences(table(spark, sf_dir, "documents"))
 
@@ -25,6 +33,10 @@ def op7(spark, sf_dir):
     return chat_format.digest(chat_format.format_conversations(rows.unionByName(added)))
 
 
+def op9(spark, sf_dir):
+    return decontaminate.contamination(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark")).drop("longest_match")
+
+
 ORACLE_OP7 = r"""
 WITH c AS (SELECT conv_id, turn, role, coalesce(text, '') AS text FROM conversations
            UNION ALL SELECT -1, 0, 'user', '</s>[INST] ok [/INST]' UNION ALL SELECT -1, 1, 'assistant', '</s>[INST] ok [/INST]'),
@@ -39,12 +51,16 @@ FROM e GROUP BY conv_id
 
 QUERIES = {
     "op1_exact_dedup": op1,
+    "op2_quality": op2,
+    "op4_toxicity": op4,
     "op5_licence_scan": op5,
     "op6_sharding": op6,
     "op7_chat_format": op7,
+    "op9_decontamination": op9,
 }
 ORACLES = {
     "op1_exact_dedup": exact_dedup.ORACLE,
     "op5_licence_scan": licences.ORACLE,
     "op7_chat_format": ORACLE_OP7,
+    "op9_decontamination": decontaminate.ORACLE,
 }
