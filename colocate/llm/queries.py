@@ -3,7 +3,7 @@
 from __future__ import annotations
 
 from .common import table
-from . import chat_format, decontaminate, exact_dedup, licences, quality, sharding, toxicity
+from . import chat_format, decontaminate, exact_dedup, licences, near_join, quality, sharding, toxicity
 
 
 def op1(spark, sf_dir):
@@ -37,6 +37,10 @@ def op9(spark, sf_dir):
     return decontaminate.contamination(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark")).drop("longest_match")
 
 
+def op10(spark, sf_dir):
+    return near_join.similarity_components(table(spark, sf_dir, "documents"))
+
+
 ORACLE_OP7 = r"""
 WITH c AS (SELECT conv_id, turn, role, coalesce(text, '') AS text FROM conversations
            UNION ALL SELECT -1, 0, 'user', '</s>[INST] ok [/INST]' UNION ALL SELECT -1, 1, 'assistant', '</s>[INST] ok [/INST]'),
@@ -57,10 +61,12 @@ QUERIES = {
     "op6_sharding": op6,
     "op7_chat_format": op7,
     "op9_decontamination": op9,
+    "op10_near_join": op10,
 }
 ORACLES = {
     "op1_exact_dedup": exact_dedup.ORACLE,
     "op5_licence_scan": licences.ORACLE,
     "op7_chat_format": ORACLE_OP7,
     "op9_decontamination": decontaminate.ORACLE,
+    "op10_near_join": near_join.ORACLE,
 }
