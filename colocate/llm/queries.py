@@ -3,7 +3,7 @@
 from __future__ import annotations
 
 from .common import table
-from . import chat_format, decontaminate, exact_dedup, licences, near_join, quality, sharding, toxicity
+from . import chat_format, decontaminate, exact_dedup, licences, near_join, quality, repeats, sharding, toxicity
 
 
 def op1(spark, sf_dir):
@@ -14,6 +14,10 @@ def op2(spark, sf_dir):
     return quality.quality(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
 
 
+def op3(spark, sf_dir):
+    return repeats.remove_repeats(table(spark, sf_dir, "documents")).drop("spans")
+
+
 def op4(spark, sf_dir):
     return toxicity.toxicity(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
 
@@ -56,6 +60,7 @@ FROM e GROUP BY conv_id
 QUERIES = {
     "op1_exact_dedup": op1,
     "op2_quality": op2,
+    "op3_suffix_dedup": op3,
     "op4_toxicity": op4,
     "op5_licence_scan": op5,
     "op6_sharding": op6,
@@ -65,6 +70,7 @@ QUERIES = {
 }
 ORACLES = {
     "op1_exact_dedup": exact_dedup.ORACLE,
+    "op3_suffix_dedup": repeats.ORACLE,
     "op5_licence_scan": licences.ORACLE,
     "op7_chat_format": ORACLE_OP7,
     "op9_decontamination": decontaminate.ORACLE,
