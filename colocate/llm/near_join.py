@@ -34,10 +34,16 @@ SUBPARTS = 3
 CUTS = 3
 TEXT_BYTES = 2 << 20
 #: Bytes of text whose signatures share a bucket.
-BUCKET_BYTES = 8 << 20
+BUCKET_BYTES = 16 << 20
+#: Of a signature; its bucket is known beside them, and what still collides is only one more pair to verify.
+LOW_BYTES = 5
+#: Documents whose signatures are packed at once.
+PACKED_ROWS = 2500
 #: Rows (two numbers each) of a side that may be broadcast; a larger side is joined by shuffle.
 BROADCAST_ROWS = 2_000_000
-STAR_ROUNDS = 3
+STAR_ROUNDS = 4
+#: Open members' pairs across components are tried at once where there are at most so many for each member.
+ALL_PAIRS = 8
 
 
 def size_bands(most: int) -> np.ndarray:
@@ -91,8 +97,40 @@ def signatures(shingles: np.ndarray) -> np.ndarray:
     return np.concatenate(out)
 
 
+def cell_counts(shingles: np.ndarray) -> bytes | None:
+    """Shingles in each of 2^j equal cells of the hash space, two counts a byte; none in the rare case that 4 bits don't hold one.
+
+    The summed differences of two sets' counts are a lower bound of their symmetric difference.
+    """
+    j = max(3, (len(shingles) // 2).bit_length())
+    counts = np.bincount((shingles >> U(64 - j)).astype(np.int64), minlength=1 << j)
+    return (counts[::2] | counts[1::2] << 4).astype(np.uint8).tobytes() if counts.max() < 16 else None
+
+
+def may_be_similar(x: bytes | None, y: bytes | None) -> bool:
+    if x is None or y is None:
+        return True
+    a, b = (np.frombuffer(v, dtype=np.uint8) for v in (x, y))
+    a, b = (np.stack([v & 15, v >> 4], axis=1).reshape(-1).astype(np.int32) for v in (a, b))
+    n = min(len(a), len(b))
+    a, b = a.reshape(n, -1).sum(axis=1), b.reshape(n, -1).sum(axis=1)
+    return int(np.abs(a - b).sum()) * (UNDER + OVER) <= int(a.sum() + b.sum()) * (UNDER - OVER)
+
+
+def plausible(pairs: DataFrame, first: DataFrame) -> DataFrame:
+    """The pairs whose cell counts do not rule them out; the texts of the others need not move."""
+    of = lambda side: first.select(F.col("sid").alias(side), F.col("cells").alias(f"cells_{side}"))
+
+    def run(batches):
+        for batch in batches:
+            x, y = batch.column(2), batch.column(3)
+            yield pa.RecordBatch.from_arrays([c.filter(pa.array([may_be_similar(p.as_py(), q.as_py()) for p, q in zip(x, y, strict=True)], pa.bool_())) for c in batch.columns[:2]], names=["a", "b"])
+
+    return pairs.join(of("b"), "b").join(of("a"), "a").select("a", "b", "cells_a", "cells_b").mapInArrow(run, "a long, b long")
+
+
 def document_sets(docs: DataFrame) -> DataFrame:
-    """doc_id, sid (identity of the shingle set, null if empty), n_shingles."""
+    """doc_id, sid (identity of the shingle set, null if empty), n_shingles, cells (its cell counts)."""
 
     def run(batches):
         for batch in batches:
@@ -101,44 +139,48 @@ def document_sets(docs: DataFrame) -> DataFrame:
             for a, b in batches_of(sizes, TEXT_BYTES):
                 sets = shingle_sets(texts.slice(a, b - a).to_pylist(), WIDTH)
                 yield pa.RecordBatch.from_arrays(
-                    [batch.column(0).slice(a, b - a), pa.array([set_id(s) if len(s) else None for s in sets], pa.int64()), pa.array([len(s) for s in sets], pa.int64())], names=["doc_id", "sid", "n_shingles"]
+                    [batch.column(0).slice(a, b - a), pa.array([set_id(s) if len(s) else None for s in sets], pa.int64()), pa.array([len(s) for s in sets], pa.int64()), pa.array([cell_counts(s) if len(s) else None for s in sets], pa.binary())],
+                    names=["doc_id", "sid", "n_shingles", "cells"],
                 )
 
-    return pick(docs, "doc_id", "text").mapInArrow(run, "doc_id long, sid long, n_shingles long")
+    return pick(docs, "doc_id", "text").mapInArrow(run, "doc_id long, sid long, n_shingles long, cells binary")
 
 
 def packed_signatures(docs: DataFrame, buckets: int) -> DataFrame:
-    """bucket, payload: set ids, signature counts, and six bytes of each signature."""
+    """bucket, payload: set ids, signature counts, and five bytes of each signature."""
 
     def run(batches):
         seen: set[int] = set()
         for batch in batches:
-            texts = batch.column(0)
-            sids, counts, sigs = [], [], []
-            for a, b in batches_of([len(x) if x else 0 for x in texts.to_pylist()], TEXT_BYTES):
-                for s in shingle_sets(texts.slice(a, b - a).to_pylist(), WIDTH):
-                    if len(s) and (sid := set_id(s)) not in seen:
-                        seen.add(sid)
-                        sids.append(sid)
-                        sigs.append(signatures(s))
-                        counts.append(len(sigs[-1]))
-            if not sids:
-                continue
-            sig, owner = np.concatenate(sigs), np.repeat(np.arange(len(sids)), counts)
-            del sigs
-            bucket = ((sig >> U(32)) * U(buckets) >> U(32)).astype(np.int32)
-            order = np.argsort(bucket, kind="stable")
-            sig, owner, bucket = sig[order], owner[order], bucket[order]
-            edge = np.flatnonzero(np.r_[True, bucket[1:] != bucket[:-1], True])
-            ids, blobs, all_sids = [], [], np.array(sids, dtype="<i8")
-            for a, b in zip(edge[:-1].tolist(), edge[1:].tolist(), strict=True):
-                who = owner[a:b]
-                new = np.flatnonzero(np.r_[True, who[1:] != who[:-1]])
-                low = np.ascontiguousarray(sig[a:b]).view(np.uint8).reshape(-1, 8)[:, :6]
-                ids.append(int(bucket[a]))
-                blobs.append(len(new).to_bytes(4, "little") + all_sids[who[new]].tobytes() + np.diff(np.r_[new, b - a]).astype("<u4").tobytes() + low.tobytes())
-            for at in range(0, len(ids), 256):
-                yield pa.RecordBatch.from_arrays([pa.array(ids[at : at + 256], pa.int32()), pa.array(blobs[at : at + 256], pa.binary())], names=["bucket", "payload"])
+            for low in range(0, batch.num_rows, PACKED_ROWS):
+                yield from pack(batch.column(0).slice(low, PACKED_ROWS), seen)
+
+    def pack(texts, seen):
+        sids, counts, sigs = [], [], []
+        for a, b in batches_of([len(x) if x else 0 for x in texts.to_pylist()], TEXT_BYTES):
+            for s in shingle_sets(texts.slice(a, b - a).to_pylist(), WIDTH):
+                if len(s) and (sid := set_id(s)) not in seen:
+                    seen.add(sid)
+                    sids.append(sid)
+                    sigs.append(signatures(s))
+                    counts.append(len(sigs[-1]))
+        if not sids:
+            return
+        sig, owner = np.concatenate(sigs), np.repeat(np.arange(len(sids)), counts)
+        del sigs
+        bucket = ((sig >> U(32)) * U(buckets) >> U(32)).astype(np.int32)
+        order = np.argsort(bucket, kind="stable")
+        sig, owner, bucket = sig[order], owner[order], bucket[order]
+        edge = np.flatnonzero(np.r_[True, bucket[1:] != bucket[:-1], True])
+        ids, blobs, all_sids = [], [], np.array(sids, dtype="<i8")
+        for a, b in zip(edge[:-1].tolist(), edge[1:].tolist(), strict=True):
+            who = owner[a:b]
+            new = np.flatnonzero(np.r_[True, who[1:] != who[:-1]])
+            low = np.ascontiguousarray(sig[a:b]).view(np.uint8).reshape(-1, 8)[:, :LOW_BYTES]
+            ids.append(int(bucket[a]))
+            blobs.append(len(new).to_bytes(4, "little") + all_sids[who[new]].tobytes() + np.diff(np.r_[new, b - a]).astype("<u2").tobytes() + low.tobytes())
+        for at in range(0, len(ids), 256):
+            yield pa.RecordBatch.from_arrays([pa.array(ids[at : at + 256], pa.int32()), pa.array(blobs[at : at + 256], pa.binary())], names=["bucket", "payload"])
 
     return pick(docs, "text").mapInArrow(run, "bucket int, payload binary")
 
@@ -151,10 +193,10 @@ def shared_signatures(packed: DataFrame) -> DataFrame:
         for blob in table.column("payload"):
             raw = blob.as_py()
             n = int.from_bytes(raw[:4], "little")
-            counts = np.frombuffer(raw, "<u4", n, 4 + 8 * n)
-            low = np.frombuffer(raw, np.uint8, offset=4 + 12 * n).reshape(-1, 6)
+            counts = np.frombuffer(raw, "<u2", n, 4 + 8 * n)
+            low = np.frombuffer(raw, np.uint8, offset=4 + 10 * n).reshape(-1, LOW_BYTES)
             wide = np.zeros((len(low), 8), dtype=np.uint8)
-            wide[:, :6] = low
+            wide[:, :LOW_BYTES] = low
             sig.append(wide.view("<u8").reshape(-1))
             sid.append(np.repeat(np.frombuffer(raw, "<i8", n, 4), counts))
         sig, sid = np.concatenate(sig), np.concatenate(sid)
@@ -191,10 +233,15 @@ def _sized(side: DataFrame) -> DataFrame:
     return F.broadcast(side) if side.count() <= BROADCAST_ROWS else side
 
 
-def verified(pairs: DataFrame, texts: DataFrame) -> DataFrame:
-    """The pairs (a, b) of set ids whose sets are similar, by their shingles."""
-    both = pairs.join(texts.select(F.col("sid").alias("b"), F.col("text").alias("text_b")), "b")
-    both = both.join(texts.select(F.col("sid").alias("a"), F.col("text").alias("text_a")), "a").select("a", "b", "text_a", "text_b")
+def verified(pairs: DataFrame, docs: DataFrame, first: DataFrame) -> DataFrame:
+    """The pairs (a, b) of set ids whose sets are similar, by their shingles. first: a document (doc_id) of each set (sid)."""
+    pairs = cut_lineage(plausible(pairs, first))
+
+    def texts(side: str) -> DataFrame:
+        ids = first.select("sid", "doc_id").join(pairs.select(F.col(side).alias("sid")).distinct(), "sid")
+        return pick(docs, "doc_id", "text").join(_sized(ids), "doc_id").select(F.col("sid").alias(side), F.col("text").alias(f"text_{side}"))
+
+    both = pairs.join(texts("b"), "b").join(texts("a"), "a").select("a", "b", "text_a", "text_b")
 
     def run(batches):
         for batch in batches:
@@ -238,32 +285,34 @@ def similarity_components(docs: DataFrame) -> DataFrame:
     found = cut_lineage(shared_signatures(packed_signatures(docs, max(8, size // BUCKET_BYTES + 1))))
     pairs = cut_lineage(found.filter("kind = 0").select("a", "b").distinct())
     groups = cut_lineage(found.filter("kind = 1").select(F.col("a").alias("g"), F.col("b").alias("v")).distinct())
-    # one text for each set of a candidate pair or group
+    # one document for each set of a candidate pair; the members of groups are all in pairs
     wanted = pairs.select(F.col("a").alias("sid")).unionByName(pairs.select(F.col("b").alias("sid"))).distinct()
-    first = sets.filter("sid IS NOT NULL").groupBy("sid").agg(F.min("doc_id").alias("doc_id")).join(wanted, "sid")
-    first = cut_lineage(first)
-    texts = cut_lineage(pick(docs, "doc_id", "text").join(_sized(first), "doc_id").select("sid", "text"))
-    links = cut_lineage(verified(pairs, texts))
+    first = cut_lineage(sets.join(wanted, "sid", "left_semi").groupBy("sid").agg(F.min_by("cells", "doc_id").alias("cells"), F.min("doc_id").alias("doc_id")))
+    links = cut_lineage(verified(pairs, docs, first))
     labels = components(links)
     tried = pairs
     for turn in range(STAR_ROUNDS + 1):
         placed = groups.join(labels, "v", "left").select("g", "v", F.coalesce("comp", "v").alias("comp"))
         open_ = placed.groupBy("g").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi"), F.min(F.struct(F.xxhash64("v", F.lit(turn)).alias("x"), "v", "comp")).alias("c")).filter("lo <> hi")
         placed = cut_lineage(placed.join(open_.select("g", F.col("c.v").alias("cv"), F.col("c.comp").alias("cc")), "g"))
-        if not placed.limit(1).count():
+        blocks = placed.groupBy("g", "comp").agg(F.count("*").alias("n")).groupBy("g").agg(F.sum("n").alias("n"), F.sum(F.col("n") * F.col("n")).alias("nn"))
+        across, members = blocks.agg(F.sum((F.col("n") * F.col("n") - F.col("nn")) / 2), F.sum("n")).first()
+        if not members:
             break
-        if turn < STAR_ROUNDS:
-            more = placed.filter("comp <> cc").select("v", "cv")
-        else:
+        last = turn == STAR_ROUNDS or across <= ALL_PAIRS * members
+        if last:
             other = placed.select("g", F.col("v").alias("cv"), F.col("comp").alias("cc"))
             more = placed.select("g", "v", "comp").join(other, "g").filter("comp < cc").select("v", "cv")
-        more = more.select(F.least("v", "cv").alias("a"), F.greatest("v", "cv").alias("b")).distinct().join(tried, ["a", "b"], "left_anti")
-        more = cut_lineage(more)
-        new = cut_lineage(verified(more, texts))
-        tried = cut_lineage(tried.unionByName(more))
+        else:
+            more = placed.filter("comp <> cc").select("v", "cv")
+        more = cut_lineage(more.select(F.least("v", "cv").alias("a"), F.greatest("v", "cv").alias("b")).distinct().join(tried, ["a", "b"], "left_anti"))
+        new = cut_lineage(verified(more, docs, first))
         if new.limit(1).count():
             links = links.unionByName(new)
             labels = components(links)
+        if last:
+            break
+        tried = tried.unionByName(more)
     placed = sets.join(labels.withColumnRenamed("v", "sid"), "sid", "left").select("doc_id", "n_shingles", F.coalesce("comp", "sid").alias("comp"))
     smallest = placed.filter("comp IS NOT NULL").groupBy("comp").agg(F.min("doc_id").alias("component_id"))
     return placed.join(smallest, "comp", "left").select("doc_id", "n_shingles", F.coalesce("component_id", "doc_id").alias("component_id"))
