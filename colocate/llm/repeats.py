@@ -1,15 +1,17 @@
 """Removal of repeated 50-byte strings with column-wise suffix arrays of document collections.
 
-A 50-byte string stands in the bucket of its smallest hashed 12-byte piece, so all its occurrences meet: each document is cut
-into the longest stretches of start positions with the same smallest piece (of 64 starts at most), which overlap by 49 bytes
-and miss nothing. A bucket is then a collection of many short documents. Equal stretches enter it once, and only where one of
-their deeper pieces (24 bytes) also stands in another document. Its Burrows-Wheeler transform and common prefixes are built by
-columns: from the right, each round puts one more symbol of every document in front, moves all suffixes to their places by
-one sequential, stable pass over the preceding symbols, and takes each new common prefix from the smallest one between the two
-places the suffixes came from. A bucket's columns are bounded, so these sequential files stay in the task's memory and a lost
-executor loses no file that another task needs. Neighbours with 50 common bytes are one string, and its first document is the smallest.
+Candidates first: of every 50-byte string the smallest hashed 24-byte piece is looked up over the whole corpus (only five bytes of it
+travel); a string whose piece stands in one document alone cannot repeat. What is left of a document is cut into stretches of start
+positions with the same smallest hashed 12-byte piece (32 starts at most), so all occurrences of a string meet in the bucket of that piece.
 
-What later documents lose travels back as packed spans to the rows of ``docs``, which move once, by doc_id.
+A bucket is a collection of many short documents; equal stretches enter it once. Its Burrows-Wheeler order is built by columns: from the
+right, each round puts one more symbol of every document in front and moves the suffixes to their places by one sequential, stable
+pass over the preceding symbols; in the last 50 rounds the borders between common prefixes move along, one symbol deeper each round,
+so that in the end neighbours without a border are equal in 50 bytes. A bucket's columns are bounded, so the sequential files of the
+method stay in the task's memory, and a lost executor loses no file that another task needs. A stretch none of whose 24-byte pieces
+stands in another distinct stretch needs no order: its strings are its own. The first document of a string is the smallest.
+
+What later documents lose travels back as packed spans to the rows of ``docs``, which are dealt out once, by doc_id.
 
 Defined results: null text has 0 bytes, texts under 50 bytes lose nothing, rows of one doc_id do not remove from each other,
 a null doc_id counts as the largest, empty tables give empty results.
@@ -29,10 +31,11 @@ from pyspark.sql import functions as F
 from .bytewise import BASE, BYTE, U, batches_of, mix, powers
 from .common import pick
 
-SPAN, PIECE, DEEP, MOST_STARTS = 50, 12, 24, 64
+SPAN, PIECE, DEEP, MOST_STARTS = 50, 12, 24, 32
 TEXT_BYTES = 4 << 20
-#: Bytes of text behind one bucket of stretches, and in one bucket of documents at the end.
-STRETCH_BUCKET, DOC_BUCKET = 4 << 20, 4 << 20
+#: Bytes of text behind one bucket of pieces, one of stretches, and in one part of the documents.
+PIECE_BUCKET, STRETCH_BUCKET, DOC_BUCKET = 16 << 20, 16 << 20, 3 << 20
+LOW_BYTES, LOW_MASK = 5, (1 << 40) - 1
 LAST = (1 << 63) - 1
 
 
@@ -69,19 +72,32 @@ def ranges(start: np.ndarray, size: np.ndarray) -> np.ndarray:
     return np.repeat(start - before, size) + np.arange(int(size.sum()), dtype=np.int64)
 
 
-def stretches(data: np.ndarray, edges: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-    """place, number of starts, document index, smallest piece of every stretch of concatenated documents."""
+def start_positions(edges: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Every place where a 50-byte string starts in concatenated documents, and its document's index."""
     size = np.diff(edges)
     long = np.flatnonzero(size >= SPAN)
-    if not len(long):
+    counts = size[long] - SPAN + 1
+    return ranges(edges[:-1][long], counts), np.repeat(long, counts)
+
+
+def smallest_pieces(data: np.ndarray, m: int) -> np.ndarray:
+    """Smallest hashed piece of m bytes of the string at each place."""
+    h = rolling(data, m)
+    return sliding_min((h >> U(32)).astype(np.uint32) if m == PIECE else h, SPAN - m + 1)
+
+
+def piece_keys(data: np.ndarray, at: np.ndarray) -> np.ndarray:
+    """A well-mixed key of the deep piece of each start position."""
+    return mix(smallest_pieces(data, DEEP)[at])
+
+
+def stretches(data: np.ndarray, at: np.ndarray, doc: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """place, number of starts, document index and smallest piece of the stretches that hold the given start positions."""
+    if not len(at):
         none = np.zeros(0, dtype=np.int64)
         return none, none, none, none.astype(np.uint32)
-    least = sliding_min((rolling(data, PIECE) >> U(32)).astype(np.uint32), SPAN - PIECE + 1)
-    counts = size[long] - SPAN + 1
-    at = ranges(edges[:-1][long], counts)
-    doc = np.repeat(long, counts)
-    value = least[at]
-    new = np.flatnonzero(np.r_[True, (value[1:] != value[:-1]) | (doc[1:] != doc[:-1])])
+    value = smallest_pieces(data, PIECE)[at]
+    new = np.flatnonzero(np.r_[True, (value[1:] != value[:-1]) | (doc[1:] != doc[:-1]) | (np.diff(at) != 1)])
     run = np.diff(np.r_[new, len(at)])
     pieces = -(-run // MOST_STARTS)
     head = ranges(np.zeros(len(run), dtype=np.int64), pieces) * MOST_STARTS
@@ -104,42 +120,24 @@ def distinct_strings(data: np.ndarray, start: np.ndarray, size: np.ndarray) -> t
     return first, which.reshape(-1)
 
 
-def _range_min(columns: list[np.ndarray], lo: np.ndarray, hi: np.ndarray) -> np.ndarray:
-    """Smallest value in [lo, hi] from a table of doubling windows."""
-    level = (np.frexp((hi - lo + 1).astype(np.float64))[1] - 1).astype(np.int64)
-    out = np.empty(len(lo), dtype=np.uint8)
-    for k in range(len(columns)):
-        rows = np.flatnonzero(level == k) if k else slice(None)
-        a, b = lo[rows], hi[rows] + 1 - (1 << k)
-        if k == 0:
-            out[:] = columns[0][lo]
-        elif len(a):
-            out[rows] = np.minimum(columns[k][a], columns[k][b])
-    return out
-
-
-def collection_suffixes(text: np.ndarray, start: np.ndarray, end: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Sorted suffixes (places in ``text``) of the documents text[start:end], shorter first, with the common prefix of each and the one before it (255 at most)."""
+def collection_order(text: np.ndarray, start: np.ndarray, end: np.ndarray, depth: int) -> tuple[np.ndarray, np.ndarray]:
+    """Sorted suffixes (places in ``text``) of the documents text[start:end], shorter first; and whether each differs from the one before it in the first ``depth`` symbols."""
     begins = np.zeros(len(text) + 1, dtype=bool)
     begins[start] = True
-    order, common = end.astype(np.int32), np.zeros(len(end), dtype=np.uint8)
-    ends, flat = order, common
-    for _ in range(int((end - start).max()) if len(start) else 0):
-        open_ = np.flatnonzero(~begins[order])
-        symbol = text[order[open_] - 1]
-        came = open_[np.argsort(symbol, kind="stable")]
+    ends = end.astype(np.int32)
+    order, border = ends, np.zeros(len(ends), dtype=bool)
+    flat, rounds = border, int((end - start).max()) if len(start) else 0
+    for turn in range(max(rounds, depth)):
+        open_ = np.flatnonzero(~begins[order]).astype(np.int32)
+        came = open_[np.argsort(text[order[open_] - 1], kind="stable")]
         placed = order[came] - 1
-        symbol = text[placed]
-        same = np.flatnonzero(symbol[1:] == symbol[:-1])
-        columns = [common]
-        widest = int((came[same + 1] - came[same]).max()) if len(same) else 1
-        while 2 << (len(columns) - 1) <= widest:
-            half = 1 << (len(columns) - 1)
-            columns.append(np.minimum(columns[-1][:-half], columns[-1][half:]))
-        fresh = np.zeros(len(placed), dtype=np.uint8)
-        fresh[same + 1] = np.minimum(_range_min(columns, came[same] + 1, came[same + 1]), 254) + 1
-        order, common = np.concatenate([ends, placed]), np.concatenate([flat, fresh])
-    return order, common
+        if turn >= max(rounds, depth) - depth and len(placed):
+            symbol, upto = text[placed], np.cumsum(border, dtype=np.int32)[came]
+            border = np.concatenate([flat, [True], (symbol[1:] != symbol[:-1]) | (upto[1:] != upto[:-1])])
+        order = np.concatenate([ends, placed])
+        if len(border) != len(order):
+            border = np.zeros(len(order), dtype=bool)
+    return order, border
 
 
 def first_documents(data: np.ndarray, start: np.ndarray, starts: np.ndarray, doc: np.ndarray) -> np.ndarray:
@@ -152,11 +150,11 @@ def first_documents(data: np.ndarray, start: np.ndarray, starts: np.ndarray, doc
     place = np.cumsum(length + 1) - (length + 1)
     text = np.zeros(int((length + 1).sum()), dtype=np.uint8)
     text[ranges(place, length)] = data[ranges(start[first], length)]
-    order, common = collection_suffixes(text, place, place + length)
+    order, border = collection_order(text, place, place + length, SPAN)
     of = np.full(len(text) + 1, -1, dtype=np.int64)  # start position -> its number
     of[ranges(place, n)] = np.arange(int(n.sum()))
     number = of[order]
-    group = np.cumsum(common < SPAN)
+    group = np.cumsum(border)
     full = np.flatnonzero(number >= 0)
     number, group = number[full], group[full]
     docs = np.repeat(owner, n)[number]
@@ -173,12 +171,11 @@ def bucket_spans(data: np.ndarray, starts: np.ndarray, doc: np.ndarray) -> tuple
     size = starts + SPAN - 1
     start = np.cumsum(size) - size
     first, which = distinct_strings(data, start, size)
-    least, most = np.full(len(first), LAST), np.full(len(first), -LAST - 1)
+    least = np.full(len(first), LAST)
     np.minimum.at(least, which, doc)
-    np.maximum.at(most, which, doc)
     n = starts[first]
     begin = np.cumsum(n) - n
-    # deeper pieces: a start position can only matter if its smallest one stands in two documents
+    # deeper pieces: strings of different stretches can only be equal if their smallest one is
     inside, length = start[first], size[first]
     own = collect_bytes(data, inside, length)
     base = np.cumsum(length) - length
@@ -188,19 +185,18 @@ def bucket_spans(data: np.ndarray, starts: np.ndarray, doc: np.ndarray) -> tuple
     value, who = deep[new], string[new]
     by = np.argsort(value, kind="stable")
     edge = np.flatnonzero(np.r_[True, value[by][1:] != value[by][:-1]])
-    shared = np.minimum.reduceat(least[who][by], edge) != np.maximum.reduceat(most[who][by], edge)
+    mixed = np.minimum.reduceat(who[by], edge) != np.maximum.reduceat(who[by], edge)
     good = np.empty(len(new), dtype=bool)
-    good[by] = np.repeat(shared, np.diff(np.r_[edge, len(new)]))
+    good[by] = np.repeat(mixed, np.diff(np.r_[edge, len(new)]))
     keep = np.repeat(good, np.diff(np.r_[new, len(deep)]))
-    owner = np.full(len(deep), LAST)  # of each start position of each distinct stretch
+    owner = np.repeat(least, n)  # of each start position of each distinct stretch
     at = np.flatnonzero(keep)
-    if not len(at):
-        return none, none, none
-    cut = np.flatnonzero(np.r_[True, (np.diff(at) != 1) | (string[at][1:] != string[at][:-1])])
-    run = np.diff(np.r_[cut, len(at)])
-    head = at[cut]
-    s = string[head]
-    owner[at] = first_documents(own, base[s] + head - begin[s], run, least[s])
+    if len(at):
+        cut = np.flatnonzero(np.r_[True, (np.diff(at) != 1) | (string[at][1:] != string[at][:-1])])
+        run = np.diff(np.r_[cut, len(at)])
+        head = at[cut]
+        s = string[head]
+        owner[at] = first_documents(own, base[s] + head - begin[s], run, least[s])
     # every stretch that holds a start position of an earlier document
     lowest = np.minimum.reduceat(owner, begin)
     rows = np.flatnonzero(lowest[which] < doc)
@@ -227,36 +223,135 @@ def _unpack(blob: bytes, *types: str) -> list[np.ndarray]:
     return [*out, np.frombuffer(raw, np.uint8, offset=at)]
 
 
-def packed_stretches(docs: DataFrame, buckets: int) -> DataFrame:
-    """bucket, payload: doc_id, checksum, place and starts of its stretches, and their bytes."""
+def _raw(texts) -> tuple[list[bytes], np.ndarray, np.ndarray]:
+    raw = [(x or "").encode("utf-8", "surrogatepass") for x in texts.to_pylist()]
+    return raw, np.cumsum([0] + [len(x) for x in raw]), np.frombuffer(b"".join(raw), dtype=np.uint8)
+
+
+def _ids(column) -> np.ndarray:
+    return np.array([LAST if x is None else x for x in column.to_pylist()], dtype=np.int64)
+
+
+def _checks(raw: list[bytes]) -> np.ndarray:
+    return np.array([zlib.crc32(x) for x in raw], dtype=np.uint32)
+
+
+def _by_bucket(bucket: np.ndarray, columns: list[np.ndarray]):
+    """(bucket, columns of its rows), in order."""
+    order = np.argsort(bucket, kind="stable")
+    bucket, columns = bucket[order], [c[order] for c in columns]
+    edge = np.flatnonzero(np.r_[True, bucket[1:] != bucket[:-1], True]) if len(bucket) else [0]
+    for x, y in zip(edge[:-1], edge[1:], strict=True):
+        yield int(bucket[x]), [c[x:y] for c in columns]
+
+
+def _low(keys: np.ndarray) -> np.ndarray:
+    return np.ascontiguousarray(keys).view(np.uint8).reshape(-1, 8)[:, :LOW_BYTES]
+
 
-    def run(batches):
+def _wide(raw: np.ndarray) -> np.ndarray:
+    out = np.zeros((len(raw) // LOW_BYTES, 8), dtype=np.uint8)
+    out[:, :LOW_BYTES] = raw.reshape(-1, LOW_BYTES)
+    return out.view("<u8").reshape(-1)
+
+
+def _listed(ids: np.ndarray, check: np.ndarray, keys: np.ndarray) -> bytes:
+    """Rows in order of document: each document once, how many keys it has, and five bytes of each."""
+    new = np.flatnonzero(np.r_[True, (ids[1:] != ids[:-1]) | (check[1:] != check[:-1])])
+    return len(new).to_bytes(4, "little") + ids[new].tobytes() + check[new].tobytes() + np.diff(np.r_[new, len(ids)]).astype("<u4").tobytes() + _low(keys).tobytes()
+
+
+def _unlisted(blob: bytes) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    n = int.from_bytes(blob[:4], "little")
+    counts = np.frombuffer(blob, "<u4", n, 4 + 12 * n)
+    return np.repeat(np.frombuffer(blob, "<i8", n, 4), counts), np.repeat(np.frombuffer(blob, "<u4", n, 4 + 8 * n), counts), _wide(np.frombuffer(blob, np.uint8, offset=4 + 16 * n))
+
+
+def _batches(names: str, rows):
+    ids, blobs = [], []
+    for name, blob in rows:
+        ids.append(name)
+        blobs.append(blob)
+        if len(ids) == 512:
+            yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int32()), pa.array(blobs, pa.binary())], names=[names, "payload"])
+            ids, blobs = [], []
+    if ids:
+        yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int32()), pa.array(blobs, pa.binary())], names=[names, "payload"])
+
+
+def packed_pieces(docs: DataFrame, buckets: int) -> DataFrame:
+    """bucket, payload: the deep pieces of documents, as doc_id, checksum and keys."""
+
+    def rows(batches):
         for batch in batches:
-            ids = np.array([LAST if x is None else x for x in batch.column(0).to_pylist()], dtype=np.int64)
-            texts = batch.column(1)
+            texts, all_ids, held = batch.column(1), _ids(batch.column(0)), []
+
+            def flush(held):
+                columns = [np.concatenate(c) for c in zip(*held, strict=True)]
+                bucket = (columns[2] >> U(32)) * U(buckets) >> U(32)
+                return ((name, _listed(*got)) for name, got in _by_bucket(bucket, columns))
+
             for a, b in batches_of([len(x) if x else 0 for x in texts.to_pylist()], TEXT_BYTES):
-                raw = [(x or "").encode("utf-8", "surrogatepass") for x in texts.slice(a, b - a).to_pylist()]
-                edges = np.cumsum([0] + [len(x) for x in raw])
-                data = np.frombuffer(b"".join(raw), dtype=np.uint8)
-                place, starts, doc, value = stretches(data, edges)
-                if not len(place):
+                raw, edges, data = _raw(texts.slice(a, b - a))
+                at, doc = start_positions(edges)
+                if not len(at):
                     continue
-                check = np.array([zlib.crc32(x) for x in raw], dtype=np.uint32)
-                bucket = (mix(value.astype(U)) >> U(32)) * U(buckets) >> U(32)
-                order = np.argsort(bucket, kind="stable")
-                place, starts, doc, bucket = place[order], starts[order], doc[order], bucket[order]
-                size = starts + SPAN - 1
-                text, upto = collect_bytes(data, place, size), np.r_[0, np.cumsum(size)]
-                local = (place - edges[doc]).astype("<u4")
-                edge = np.flatnonzero(np.r_[True, bucket[1:] != bucket[:-1], True])
-                names, blobs = [], []
-                for x, y in zip(edge[:-1].tolist(), edge[1:].tolist(), strict=True):
-                    names.append(int(bucket[x]))
-                    blobs.append(_pack(ids[a + doc[x:y]], check[doc[x:y]], local[x:y], starts[x:y].astype(np.uint8), text[upto[x] : upto[y]]))
-                for at in range(0, len(names), 512):
-                    yield pa.RecordBatch.from_arrays([pa.array(names[at : at + 512], pa.int32()), pa.array(blobs[at : at + 512], pa.binary())], names=["bucket", "payload"])
-
-    return pick(docs, "doc_id", "text").mapInArrow(run, "bucket int, payload binary")
+                key = piece_keys(data, at)
+                new = np.flatnonzero(np.r_[True, (key[1:] != key[:-1]) | (doc[1:] != doc[:-1])])
+                held.append((all_ids[a + doc[new]], _checks(raw)[doc[new]], key[new]))
+                if len(held) == 4:
+                    yield from flush(held)
+                    held = []
+            if held:
+                yield from flush(held)
+
+    return pick(docs, "doc_id", "text").mapInArrow(lambda batches: _batches("bucket", rows(batches)), "bucket int, payload binary")
+
+
+def shared_pieces(packed: DataFrame, parts: int) -> DataFrame:
+    """part, payload: the pieces of each document that another one has too."""
+
+    def run(table: pa.Table) -> pa.Table:
+        ids, check, key = (np.concatenate(c) for c in zip(*[_unlisted(x.as_py()) for x in table.column("payload")], strict=True))
+        by = np.argsort(key, kind="stable")
+        edge = np.flatnonzero(np.r_[True, key[by][1:] != key[by][:-1]])
+        both = np.minimum.reduceat(ids[by], edge) != np.maximum.reduceat(ids[by], edge)
+        keep = np.zeros(len(key), dtype=bool)
+        keep[by] = np.repeat(both, np.diff(np.r_[edge, len(key)]))
+        at = np.flatnonzero(keep)
+        at = at[np.lexsort((check[at], ids[at]))]
+        got = [(name, _listed(*rows)) for name, rows in _by_bucket(np.mod(ids[at], parts), [ids[at], check[at], key[at]])]
+        return pa.table({"part": pa.array([n for n, _ in got], pa.int32()), "payload": pa.array([b for _, b in got], pa.binary())})
+
+    return packed.groupBy("bucket").applyInArrow(run, "part int, payload binary")
+
+
+def packed_stretches(rows: DataFrame, shared: DataFrame, buckets: int) -> DataFrame:
+    """bucket, payload: doc_id, checksum, place and number of starts of candidate stretches, and their bytes."""
+
+    def run(left: pa.Table, right: pa.Table) -> pa.Table:
+        got = [_unlisted(x.as_py()) for x in right.column("payload")]
+        found = []
+        if got and left.num_rows:
+            ids, check, key = (np.concatenate(c) for c in zip(*got, strict=True))
+            raw, edges, data = _raw(left.column("text"))
+            own, sums = _ids(left.column("doc_id")), _checks(raw)
+            index: dict[tuple[int, int], int] = {}
+            same = np.array([index.setdefault(x, k) for k, x in enumerate(zip(own.tolist(), sums.tolist(), strict=True))])
+            new = np.flatnonzero(np.r_[True, (ids[1:] != ids[:-1]) | (check[1:] != check[:-1])])
+            number = np.array([index.get(x, -1) for x in zip(ids[new].tolist(), check[new].tolist(), strict=True)], dtype=np.int64)
+            number = np.repeat(number, np.diff(np.r_[new, len(ids)]))
+            at, doc = start_positions(edges)
+            ours = same[doc].astype(U) << U(40) | piece_keys(data, at) & U(LOW_MASK) if len(at) else np.zeros(0, dtype=U)
+            keep = np.isin(ours, np.unique(number.astype(U) << U(40) | key))
+            place, starts, doc, value = stretches(data, at[keep], doc[keep])
+            bucket = (mix(value.astype(U)) >> U(32)) * U(buckets) >> U(32)
+            local = (place - edges[doc]).astype("<u4")
+            for name, (i, c, p, n, w) in _by_bucket(bucket, [own[doc], sums[doc], local, starts.astype(np.uint8), place]):
+                found.append((name, _pack(i, c, p, n, collect_bytes(data, w, n.astype(np.int64) + SPAN - 1))))
+        return pa.table({"bucket": pa.array([n for n, _ in found], pa.int32()), "payload": pa.array([b for _, b in found], pa.binary())})
+
+    return rows.groupBy("part").cogroup(shared.groupBy("part")).applyInArrow(run, "bucket int, payload binary")
 
 
 def repeated_spans(packed: DataFrame, doc_buckets: int) -> DataFrame:
@@ -267,15 +362,9 @@ def repeated_spans(packed: DataFrame, doc_buckets: int) -> DataFrame:
         ids, check, place, starts, data = (np.concatenate(c) for c in zip(*got, strict=True))
         del got
         row, lo, hi = bucket_spans(data, starts.astype(np.int64), ids)
-        part = np.mod(ids[row], doc_buckets)
-        order = np.argsort(part, kind="stable")
-        row, lo, hi, part = row[order], lo[order], hi[order], part[order]
-        edge = np.flatnonzero(np.r_[True, part[1:] != part[:-1], True]) if len(part) else [0]
-        names, blobs = [], []
-        for x, y in zip(edge[:-1], edge[1:], strict=True):
-            r = row[x:y]
-            names.append(int(part[x]))
-            blobs.append(_pack(ids[r], check[r], (place[r] + lo[x:y]).astype("<u4"), (place[r] + hi[x:y]).astype("<u4")))
+        by_part = _by_bucket(np.mod(ids[row], doc_buckets), [row, lo, hi])
+        got = [(name, _pack(ids[r], check[r], (place[r] + x).astype("<u4"), (place[r] + y).astype("<u4"))) for name, (r, x, y) in by_part]
+        names, blobs = [n for n, _ in got], [b for _, b in got]
         return pa.table({"part": pa.array(names, pa.int32()), "payload": pa.array(blobs, pa.binary())})
 
     return packed.groupBy("bucket").applyInArrow(run, "part int, payload binary")
@@ -284,9 +373,10 @@ def repeated_spans(packed: DataFrame, doc_buckets: int) -> DataFrame:
 def remove_repeats(docs: DataFrame) -> DataFrame:
     """doc_id, n_bytes, n_removed, n_spans, kept_sha256, and the removed spans as text ``first-last,...`` (byte offsets, last excluded)."""
     size = pick(docs, "text").agg(F.sum(F.octet_length("text"))).first()[0] or 0
-    parts = size // DOC_BUCKET * 2 + 13
-    spans = repeated_spans(packed_stretches(docs, max(8, size // STRETCH_BUCKET + 1)), parts)
+    parts = size // DOC_BUCKET + 13
     rows = pick(docs, "doc_id", "text").withColumn("part", F.pmod(F.coalesce("doc_id", F.lit(LAST)), F.lit(parts)).cast("int"))
+    shared = shared_pieces(packed_pieces(docs, max(8, size // PIECE_BUCKET + 1)), parts)
+    spans = repeated_spans(packed_stretches(rows, shared, max(8, size // STRETCH_BUCKET + 1)), parts)
 
     def run(left: pa.Table, right: pa.Table) -> pa.Table:
         got = [_unpack(x.as_py(), "<i8", "<u4", "<u4", "<u4")[:4] for x in right.column("payload")]
