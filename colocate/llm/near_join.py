@@ -9,9 +9,10 @@ the guarantee; a set that has not gets signatures of further, independent cuts,
 
 Equal sets are one class. Signatures travel packed, to buckets of bounded size; a bucket emits, for each signature
 that several sets share, the pairs of one centre with the others, and the members where there are three or more. Pairs are
-verified on the texts, links are contracted to components, and only signatures whose members still stand in different
-components are tried again: with other centres while that helps, then with all pairs across components. Every pair that shares
-a signature is thus verified or already connected, and no link is lost.
+verified on the texts (unless counts of shingles per cell of the hash space, a lower bound of their difference, rule them out) and
+links are contracted to components. Only groups whose members still stand in different components are looked at again: block by
+block, inside a task, all pairs across components are held against the same bound, first for the best partner of each member, then for
+all that are left. Every pair that shares a signature is thus verified, ruled out or connected already, and no link is lost.
 
 Defined results: null, empty and word-less texts have n_shingles 0 and are their own component; texts of fewer than five
 words are one shingle; repeated rows are equal sets; a null doc_id counts as the largest; empty tables give empty results.
@@ -41,9 +42,8 @@ LOW_BYTES = 5
 PACKED_ROWS = 2500
 #: Rows (two numbers each) of a side that may be broadcast; a larger side is joined by shuffle.
 BROADCAST_ROWS = 2_000_000
-STAR_ROUNDS = 4
-#: Open members' pairs across components are tried at once where there are at most so many for each member.
-ALL_PAIRS = 8
+#: Members of a group of sets with one signature that a task compares with as many others.
+BLOCK_MEMBERS = 1000
 
 
 def size_bands(most: int) -> np.ndarray:
@@ -228,6 +228,66 @@ def shared_signatures(packed: DataFrame) -> DataFrame:
     return packed.groupBy("bucket").applyInArrow(run, "kind int, a long, b long")
 
 
+def across_components(members: DataFrame, first: DataFrame, best_only: bool) -> DataFrame:
+    """Pairs (a, b) of members of one group (g, v, comp, size) in different components whose cell counts allow a link.
+
+    best_only: of each member and other component only the pair with the smallest bound. Groups are compared in blocks of
+    BLOCK_MEMBERS, so a task holds two blocks however large its group is.
+    """
+    blocks = F.ceil(F.col("size") / BLOCK_MEMBERS).cast("int")
+    own = F.pmod(F.xxhash64("v"), blocks).cast("int")
+    spread = members.withColumn("blocks", blocks).withColumn("own", own).withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
+    spread = spread.select("g", "v", "comp", "own", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"))
+    held = spread.join(first.select(F.col("sid").alias("v"), "cells"), "v")
+
+    def run(table: pa.Table) -> pa.Table:
+        v, comp, own = (np.array(table.column(c).to_pylist(), dtype=np.int64) for c in ("v", "comp", "own"))
+        i, j = table.column("i")[0].as_py(), table.column("j")[0].as_py()
+        raw = [x.as_py() for x in table.column("cells")]
+        x, y = [], []
+        level = np.array([0 if r is None else len(r) for r in raw])
+        counts, total = {}, np.zeros(len(v))
+        for n in np.unique(level[level > 0]).tolist():
+            rows = np.flatnonzero(level == n)
+            packed = np.stack([np.frombuffer(raw[r], dtype=np.uint8) for r in rows])
+            counts[n] = np.stack([packed & 15, packed >> 4], axis=2).reshape(len(rows), -1).astype(np.int16)
+            total[rows] = counts[n].sum(axis=1)
+        place = np.zeros(len(v), dtype=np.int64)
+        for n in counts:
+            rows = np.flatnonzero(level == n)
+            place[rows] = np.arange(len(rows))
+
+        def folded(n: int, to: int) -> np.ndarray:
+            return counts[n].reshape(len(counts[n]), 2 * to, -1).sum(axis=2, dtype=np.int16) if n != to else counts[n]
+
+        for r in range(len(v)):
+            if own[r] != i:
+                continue
+            mates = np.flatnonzero((own == j) & (comp != comp[r]) & ((v > v[r]) if i == j else True))
+            if not len(mates):
+                continue
+            bound = np.zeros(len(mates))
+            for n in np.unique(level[mates]).tolist():
+                if n and level[r]:
+                    to, k = min(n, int(level[r])), np.flatnonzero(level[mates] == n)
+                    mine = folded(int(level[r]), to)[place[r]] if level[r] == to else counts[int(level[r])][place[r]].reshape(2 * to, -1).sum(axis=1)
+                    theirs = counts[n][place[mates[k]]].reshape(len(k), 2 * to, -1).sum(axis=2)
+                    bound[k] = np.abs(theirs - mine).sum(axis=1)
+            fits = bound * (UNDER + OVER) <= (total[mates] + total[r]) * (UNDER - OVER)
+            fits |= (level[mates] == 0) | (level[r] == 0)
+            mates, bound = mates[fits], bound[fits]
+            if best_only and len(mates):
+                order = np.lexsort((bound, comp[mates]))
+                mates = mates[order]
+                mates = mates[np.r_[True, comp[mates][1:] != comp[mates][:-1]]]
+            x += [v[r]] * len(mates)
+            y += v[mates].tolist()
+        low, high = np.minimum(x, y), np.maximum(x, y)
+        return pa.table({"a": pa.array(low, pa.int64()), "b": pa.array(high, pa.int64())})
+
+    return held.groupBy("g", "i", "j").applyInArrow(run, "a long, b long")
+
+
 def _sized(side: DataFrame) -> DataFrame:
     """Broadcast a side that is counted and small, leave a larger one to a shuffle join."""
     return F.broadcast(side) if side.count() <= BROADCAST_ROWS else side
@@ -291,28 +351,18 @@ def similarity_components(docs: DataFrame) -> DataFrame:
     links = cut_lineage(verified(pairs, docs, first))
     labels = components(links)
     tried = pairs
-    for turn in range(STAR_ROUNDS + 1):
+    for best_only in (True, False):
         placed = groups.join(labels, "v", "left").select("g", "v", F.coalesce("comp", "v").alias("comp"))
-        open_ = placed.groupBy("g").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi"), F.min(F.struct(F.xxhash64("v", F.lit(turn)).alias("x"), "v", "comp")).alias("c")).filter("lo <> hi")
-        placed = cut_lineage(placed.join(open_.select("g", F.col("c.v").alias("cv"), F.col("c.comp").alias("cc")), "g"))
-        blocks = placed.groupBy("g", "comp").agg(F.count("*").alias("n")).groupBy("g").agg(F.sum("n").alias("n"), F.sum(F.col("n") * F.col("n")).alias("nn"))
-        across, members = blocks.agg(F.sum((F.col("n") * F.col("n") - F.col("nn")) / 2), F.sum("n")).first()
-        if not members:
+        open_ = placed.groupBy("g").agg(F.count("*").alias("size"), F.min("comp").alias("lo"), F.max("comp").alias("hi")).filter("lo <> hi").select("g", "size")
+        more = across_components(placed.join(open_, "g"), first, best_only)
+        more = cut_lineage(more.distinct().join(tried, ["a", "b"], "left_anti"))
+        if not more.limit(1).count():
             break
-        last = turn == STAR_ROUNDS or across <= ALL_PAIRS * members
-        if last:
-            other = placed.select("g", F.col("v").alias("cv"), F.col("comp").alias("cc"))
-            more = placed.select("g", "v", "comp").join(other, "g").filter("comp < cc").select("v", "cv")
-        else:
-            more = placed.filter("comp <> cc").select("v", "cv")
-        more = cut_lineage(more.select(F.least("v", "cv").alias("a"), F.greatest("v", "cv").alias("b")).distinct().join(tried, ["a", "b"], "left_anti"))
         new = cut_lineage(verified(more, docs, first))
+        tried = tried.unionByName(more)
         if new.limit(1).count():
             links = links.unionByName(new)
             labels = components(links)
-        if last:
-            break
-        tried = tried.unionByName(more)
     placed = sets.join(labels.withColumnRenamed("v", "sid"), "sid", "left").select("doc_id", "n_shingles", F.coalesce("comp", "sid").alias("comp"))
     smallest = placed.filter("comp IS NOT NULL").groupBy("comp").agg(F.min("doc_id").alias("component_id"))
     return placed.join(smallest, "comp", "left").select("doc_id", "n_shingles", F.coalesce("component_id", "doc_id").alias("component_id"))

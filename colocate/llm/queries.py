@@ -3,7 +3,7 @@
 from __future__ import annotations
 
 from .common import table
-from . import chat_format, decontaminate, exact_dedup, licences, near_join, quality, repeats, sharding, toxicity
+from . import chat_format, decontaminate, exact_dedup, licences, near_join, piece_sampling, quality, repeats, sharding, toxicity
 
 
 def op1(spark, sf_dir):
@@ -37,6 +37,10 @@ def op7(spark, sf_dir):
     return chat_format.digest(chat_format.format_conversations(rows.unionByName(added)))
 
 
+def op8(spark, sf_dir):
+    return piece_sampling.sampled_encodings(table(spark, sf_dir, "documents"), k=2, digest=True)
+
+
 def op9(spark, sf_dir):
     return decontaminate.contamination(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark")).drop("longest_match")
 
@@ -65,6 +69,7 @@ QUERIES = {
     "op5_licence_scan": op5,
     "op6_sharding": op6,
     "op7_chat_format": op7,
+    "op8_piece_sampling": op8,
     "op9_decontamination": op9,
     "op10_near_join": op10,
 }
