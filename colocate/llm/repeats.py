@@ -8,7 +8,7 @@ A bucket is a collection of many short documents; equal stretches enter it once.
 right, each round puts one more symbol of every document in front and moves the suffixes to their places by one sequential, stable
 pass over the preceding symbols; in the last 50 rounds the borders between common prefixes move along, one symbol deeper each round,
 so that in the end neighbours without a border are equal in 50 bytes. A bucket's columns are bounded, so the sequential files of the
-method stay in the task's memory, and a lost executor loses no file that another task needs. A stretch none of whose 24-byte pieces
+method stay in the task's memory, and a lost executor loses no file that another task needs. A stretch none of whose 40-byte pieces
 stands in another distinct stretch needs no order: its strings are its own. The first document of a string is the smallest.
 
 What later documents lose travels back as packed spans to the rows of ``docs``, which are dealt out once, by doc_id.
@@ -31,10 +31,12 @@ from pyspark.sql import functions as F
 from .bytewise import BASE, BYTE, U, batches_of, mix, powers
 from .common import pick
 
-SPAN, PIECE, DEEP, MOST_STARTS = 50, 12, 24, 32
+SPAN, PIECE, DEEP, DEEPER, MOST_STARTS = 50, 12, 24, 40, 32
 TEXT_BYTES = 4 << 20
 #: Bytes of text behind one bucket of pieces, one of stretches, and in one part of the documents.
-PIECE_BUCKET, STRETCH_BUCKET, DOC_BUCKET = 16 << 20, 16 << 20, 3 << 20
+PIECE_BUCKET, STRETCH_BUCKET, DOC_BUCKET = 16 << 20, 8 << 20, 3 << 20
+#: Bytes of stretches ordered at once; a bucket is worked through in such collections, cut by the smallest piece too.
+COLLECTION_BYTES = 1 << 20
 LOW_BYTES, LOW_MASK = 5, (1 << 40) - 1
 LAST = (1 << 63) - 1
 
@@ -122,17 +124,21 @@ def distinct_strings(data: np.ndarray, start: np.ndarray, size: np.ndarray) -> t
 
 def collection_order(text: np.ndarray, start: np.ndarray, end: np.ndarray, depth: int) -> tuple[np.ndarray, np.ndarray]:
     """Sorted suffixes (places in ``text``) of the documents text[start:end], shorter first; and whether each differs from the one before it in the first ``depth`` symbols."""
-    begins = np.zeros(len(text) + 1, dtype=bool)
-    begins[start] = True
+    before = np.empty(len(text) + 1, dtype=np.int16)  # symbol in front of each place, -1 at a document's begin
+    before[0], before[1:] = -1, text
+    before[start] = -1
     ends = end.astype(np.int32)
     order, border = ends, np.zeros(len(ends), dtype=bool)
-    flat, rounds = border, int((end - start).max()) if len(start) else 0
-    for turn in range(max(rounds, depth)):
-        open_ = np.flatnonzero(~begins[order]).astype(np.int32)
-        came = open_[np.argsort(text[order[open_] - 1], kind="stable")]
+    flat, rounds = border, max(int((end - start).max()) if len(start) else 0, depth)
+    for turn in range(rounds):
+        symbol = before[order]
+        open_ = np.flatnonzero(symbol >= 0).astype(np.int32)
+        symbol = symbol[open_].astype(np.uint8)
+        by = np.argsort(symbol, kind="stable")
+        came = open_[by]
         placed = order[came] - 1
-        if turn >= max(rounds, depth) - depth and len(placed):
-            symbol, upto = text[placed], np.cumsum(border, dtype=np.int32)[came]
+        if turn >= rounds - depth and len(placed):
+            symbol, upto = symbol[by], np.cumsum(border, dtype=np.int32)[came]
             border = np.concatenate([flat, [True], (symbol[1:] != symbol[:-1]) | (upto[1:] != upto[:-1])])
         order = np.concatenate([ends, placed])
         if len(border) != len(order):
@@ -179,7 +185,7 @@ def bucket_spans(data: np.ndarray, starts: np.ndarray, doc: np.ndarray) -> tuple
     inside, length = start[first], size[first]
     own = collect_bytes(data, inside, length)
     base = np.cumsum(length) - length
-    deep = sliding_min(rolling(own, DEEP), SPAN - DEEP + 1)[ranges(base, n)]
+    deep = smallest_pieces(own, DEEPER)[ranges(base, n)]
     string = np.repeat(np.arange(len(n)), n)
     new = np.flatnonzero(np.r_[True, (deep[1:] != deep[:-1]) | (string[1:] != string[:-1])])
     value, who = deep[new], string[new]
@@ -342,13 +348,18 @@ def packed_stretches(rows: DataFrame, shared: DataFrame, buckets: int) -> DataFr
             number = np.array([index.get(x, -1) for x in zip(ids[new].tolist(), check[new].tolist(), strict=True)], dtype=np.int64)
             number = np.repeat(number, np.diff(np.r_[new, len(ids)]))
             at, doc = start_positions(edges)
-            ours = same[doc].astype(U) << U(40) | piece_keys(data, at) & U(LOW_MASK) if len(at) else np.zeros(0, dtype=U)
-            keep = np.isin(ours, np.unique(number.astype(U) << U(40) | key))
+            if not len(at):
+                return pa.table({"bucket": pa.array([], pa.int32()), "payload": pa.array([], pa.binary())})
+            ours = piece_keys(data, at)
+            turn = np.flatnonzero(np.r_[True, (ours[1:] != ours[:-1]) | (doc[1:] != doc[:-1])])
+            keep = np.isin(same[doc[turn]].astype(U) << U(40) | ours[turn] & U(LOW_MASK), np.unique(number.astype(U) << U(40) | key))
+            keep = np.repeat(keep, np.diff(np.r_[turn, len(at)]))
             place, starts, doc, value = stretches(data, at[keep], doc[keep])
-            bucket = (mix(value.astype(U)) >> U(32)) * U(buckets) >> U(32)
+            mixed = mix(value.astype(U))
+            bucket = (mixed >> U(32)) * U(buckets) >> U(32)
             local = (place - edges[doc]).astype("<u4")
-            for name, (i, c, p, n, w) in _by_bucket(bucket, [own[doc], sums[doc], local, starts.astype(np.uint8), place]):
-                found.append((name, _pack(i, c, p, n, collect_bytes(data, w, n.astype(np.int64) + SPAN - 1))))
+            for name, (i, c, p, n, x, w) in _by_bucket(bucket, [own[doc], sums[doc], local, starts.astype(np.uint8), (mixed & U(255)).astype(np.uint8), place]):
+                found.append((name, _pack(i, c, p, n, x, collect_bytes(data, w, n.astype(np.int64) + SPAN - 1))))
         return pa.table({"bucket": pa.array([n for n, _ in found], pa.int32()), "payload": pa.array([b for _, b in found], pa.binary())})
 
     return rows.groupBy("part").cogroup(shared.groupBy("part")).applyInArrow(run, "bucket int, payload binary")
@@ -358,10 +369,19 @@ def repeated_spans(packed: DataFrame, doc_buckets: int) -> DataFrame:
     """part (doc_id modulo doc_buckets), payload: doc_id, checksum, first byte and byte behind the last of repeated spans."""
 
     def run(table: pa.Table) -> pa.Table:
-        got = [_unpack(x.as_py(), "<i8", "<u4", "<u4", "u1") for x in table.column("payload")]
-        ids, check, place, starts, data = (np.concatenate(c) for c in zip(*got, strict=True))
+        got = [_unpack(x.as_py(), "<i8", "<u4", "<u4", "u1", "u1") for x in table.column("payload")]
+        ids, check, place, starts, mixed, data = (np.concatenate(c) for c in zip(*got, strict=True))
         del got
-        row, lo, hi = bucket_spans(data, starts.astype(np.int64), ids)
+        starts = starts.astype(np.int64)
+        size = starts + SPAN - 1
+        begin, sets = np.cumsum(size) - size, min(255, len(data) // COLLECTION_BYTES + 1)
+        found = []
+        for j in range(sets):
+            rows = np.flatnonzero(mixed % np.uint8(sets) == j)
+            if len(rows):
+                r, x, y = bucket_spans(collect_bytes(data, begin[rows], size[rows]), starts[rows], ids[rows])
+                found.append((rows[r], x, y))
+        row, lo, hi = (np.concatenate(c) for c in zip(*found, strict=True))
         by_part = _by_bucket(np.mod(ids[row], doc_buckets), [row, lo, hi])
         got = [(name, _pack(ids[r], check[r], (place[r] + x).astype("<u4"), (place[r] + y).astype("<u4"))) for name, (r, x, y) in by_part]
         names, blobs = [n for n, _ in got], [b for _, b in got]
