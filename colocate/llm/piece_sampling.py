@@ -36,6 +36,7 @@ ZIPF_SHIFT = 2.7
 #: Log-weight of a character spelt in bytes, below every piece's.
 BYTES_WEIGHT = -20.0
 LONGEST = 16
+PREFIX = -2
 
 
 @dataclass
@@ -51,17 +52,19 @@ class Pieces:
     probes: int
 
     def find(self, key: np.ndarray) -> np.ndarray:
-        """Piece of each key, -1 for none."""
+        """Piece of each key, PREFIX for what only begins one, -1 for none."""
         slot = ((key * U(0x9E3779B97F4A7C15)) >> U(self.shift)).astype(np.int64)
-        out = np.where(self.keys[slot] == key, self.values[slot], np.int32(-1))
-        left = np.flatnonzero((out < 0) & (self.values[slot] >= 0))
+        there = self.values[slot]
+        hit = self.keys[slot] == key
+        out = np.where(hit, there, np.int32(-1))
+        left = np.flatnonzero(~hit & (there != -1))
         for step in range(1, self.probes):
             if not len(left):
                 break
             at = (slot[left] + step) & (len(self.keys) - 1)
             hit = self.keys[at] == key[left]
             out[left[hit]] = self.values[at[hit]]
-            left = left[~hit & (self.values[at] >= 0)]
+            left = left[~hit & (self.values[at] != -1)]
         return out
 
 
@@ -78,19 +81,21 @@ def load_pieces(path: str = MODEL_PATH, theta: float = 1.0) -> Pieces:
             texts[k] = bytes([int(name[3:5], 16)])
         elif not (model.is_control(k) or model.is_unknown(k)):
             texts[k] = name.replace("▁", " ").encode()
-            if "▁" not in name[1:] and model.get_score(k) > -1e8 and len(name) <= LONGEST:
+            if "▁" not in name[1:] and (model.get_score(k) > -1e8 or name == "▁") and len(name) <= LONGEST:
                 usable.append(k)
     weight = np.zeros(n)
-    weight[usable] = [-theta * math.log(max(-model.get_score(k), 0) + ZIPF_SHIFT) for k in usable]
-    bits = max(4, (4 * len(usable)).bit_length())
+    weight[usable] = [-theta * math.log(min(max(-model.get_score(k), 0), n) + ZIPF_SHIFT) for k in usable]  # a lone space has no rank: the last
+    entries = {names[k][:m]: PREFIX for k in usable for m in range(1, len(names[k]))}
+    entries.update({names[k]: k for k in usable})
+    bits = max(4, (3 * len(entries)).bit_length())
     keys, values = np.zeros(1 << bits, dtype=U), np.full(1 << bits, -1, dtype=np.int32)
     probes = 1
     with np.errstate(over="ignore"):
-        for k in usable:
-            codes = np.array([ord(c) for c in names[k]], dtype=U)
+        for name, k in entries.items():
+            codes = np.array([ord(c) for c in name], dtype=U)
             key = (mix(codes) * powers(BASE, len(codes))).sum(dtype=U)
             slot, step = int((key * U(0x9E3779B97F4A7C15)) >> U(64 - bits)), 1
-            while values[slot] >= 0:
+            while values[slot] != -1:
                 slot, step = (slot + 1) & ((1 << bits) - 1), step + 1
             keys[slot], values[slot], probes = key, k, max(probes, step)
     return Pieces(texts, byte_ids, keys, values, weight, 64 - bits, probes + 1)
@@ -122,28 +127,33 @@ def lattice(units: list[str], pieces: Pieces) -> Lattice:
     cum = np.zeros(n + 1, dtype=U)
     np.cumsum(mix(codes.astype(U)) * powers(BASE, n), out=cum[1:])
     back = powers(INVERSE, n + 1)
-    live = np.arange(n)
-    froms, tos, names = [], [], []
+    live = np.arange(n, dtype=np.int32)
+    end32 = end.astype(np.int32)
+    filled = np.zeros(n + 1, dtype=np.int32)
+    found = []
     for length in range(1, LONGEST + 1):
-        live = live[end[live] - live >= length]
+        live = live[end32[live] - live >= length]
         if not len(live):
             break
         got = pieces.find((cum[live + length] - cum[live]) * back[live])
-        keep = got >= 0 if length > 1 else np.ones(len(live), dtype=bool)
-        froms.append(live[keep])
-        tos.append(live[keep] + length)
-        names.append(got[keep])
-    arc, to, piece = np.concatenate(froms), np.concatenate(tos), np.concatenate(names)
-    order = np.argsort(arc, kind="stable")
-    arc, to, piece = arc[order], to[order], piece[order]
+        rows, named = (live, np.maximum(got, -1)) if length == 1 else (live[got >= 0], got[got >= 0])
+        found.append((rows, length, named, filled[rows]))
+        filled[rows] += 1
+        live = live[got != -1]
+    arc_from = np.zeros(n + 1, dtype=np.int64)
+    np.cumsum(filled[:n], out=arc_from[1:])
+    arc, to, piece = (np.empty(int(arc_from[-1]), dtype=np.int32) for _ in range(3))
+    for rows, length, got, rank in found:  # by node, shorter arcs first
+        at = arc_from[rows] + rank
+        arc[at], to[at], piece[at] = rows, rows + length, got
     weight = np.where(piece >= 0, pieces.weight[piece], BYTES_WEIGHT)
-    arc_from = np.searchsorted(arc, np.arange(n + 1))
     # backward pass: nodes by their distance to the end of the unit
     total = np.zeros(n + 1)
-    left = end[arc] - arc
-    by_distance = np.argsort(left, kind="stable")
+    left = end32[arc] - arc
+    longest = int(left.max(initial=0))
+    by_distance = np.argsort(left.astype(np.uint8 if longest < 256 else np.uint16 if longest < 65536 else np.int32), kind="stable")
     edge = np.flatnonzero(np.r_[True, np.diff(left[by_distance]) != 0, True])
-    last = to == end[arc]
+    last = to == end32[arc]
     for a, b in zip(edge[:-1], edge[1:], strict=True):
         rows = by_distance[a:b]
         value = weight[rows] + np.where(last[rows], 0.0, total[to[rows]])
@@ -160,11 +170,12 @@ def lattice(units: list[str], pieces: Pieces) -> Lattice:
 
 
 def uniform(seed: np.ndarray, *salts) -> np.ndarray:
-    """Uniform in (0, 1) from seeds and salts."""
+    """Uniform in (0, 1) from seeds and small salts."""
     with np.errstate(over="ignore"):
-        x = seed
+        salt = np.zeros(1, dtype=U)
         for s in salts:
-            x = mix(x + np.asarray(s).astype(U) * U(0x9E3779B97F4A7C15) + U(1))
+            salt = salt * U(0xD1342543DE82EF95) + np.asarray(s).astype(U) + U(1)
+        x = mix(seed + salt * U(0x9E3779B97F4A7C15))
     return ((x >> U(12)).astype(np.float64) + 0.5) * 2.0**-52
 
 
@@ -216,14 +227,18 @@ class Draw:
 
 def sample_block(keys: list[int], texts: list[str], k: int, pieces: Pieces) -> list[list[tuple[np.ndarray, float, float, float]]]:
     """For each text its draws, best first: piece ids, log-probability, perturbed value, log of the inclusion probability."""
-    index: dict[str, int] = {}
-    units_of = [[index.setdefault(u, len(index)) for u in t.split(" ")] for t in texts]
+    split = [t.split(" ") for t in texts]
+    size = np.array([len(u) for u in split], dtype=np.int64)
+    every = [u for s in split for u in s]
+    index = {u: n for n, u in enumerate(dict.fromkeys(every))}
+    units = np.fromiter(map(index.__getitem__, every), dtype=np.int64, count=len(every))
+    units_of = np.split(units, np.cumsum(size)[:-1])
     lat = lattice(list(index), pieces)
+    del split, every, index
     seeds = mix(np.array([key & (1 << 64) - 1 for key in keys], dtype=U) ^ U(0x5851F42D4C957F2D))
     node_of_arc = np.repeat(np.arange(len(lat.codes)), np.diff(lat.arc_from))
     # the first draw of all texts at once
-    size = np.array([len(u) for u in units_of], dtype=np.int64)
-    start = lat.starts[np.concatenate([np.asarray(u, dtype=np.int64) for u in units_of])]
+    start = lat.starts[units]
     inner = np.arange(len(start)) - np.repeat(np.cumsum(size) - size, size)
     seed_of = lambda rows, no: mix(np.repeat(seeds, rows) + no.astype(U) * U(0xD1342543DE82EF95))
     arcs, count = walk(lat, start, seed_of(size, inner), 0)
@@ -270,7 +285,7 @@ def sample_block(keys: list[int], texts: list[str], k: int, pieces: Pieces) -> l
         rows, numbers, nodes = [], [], []
         for d, best, at, arc, _, node in chosen:
             u0 = int(best.unit[at])
-            later = lat.starts[np.asarray(units_of[d][u0 + 1 :], dtype=np.int64)] if u0 + 1 < len(units_of[d]) else np.zeros(0, dtype=np.int64)
+            later = lat.starts[units_of[d][u0 + 1 :]]
             to = int(lat.arc_to[arc])
             nodes.append(np.r_[to if to < lat.end[node] else -1, later].astype(np.int64))
             numbers.append(np.arange(u0, u0 + len(nodes[-1])))
