@@ -2,12 +2,13 @@
 
 from __future__ import annotations
 
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from colocate.session import cut_lineage, ensure_checkpoint_dir, table
 
-__all__ = ["cut_lineage", "ensure_checkpoint_dir", "table", "text_or_empty", "pick", "kept_rows"]
+__all__ = ["cut_lineage", "ensure_checkpoint_dir", "table", "text_or_empty", "pick", "kept_rows", "filter_in_place"]
 
 
 def text_or_empty(text: Column) -> Column:
@@ -20,5 +21,17 @@ def pick(docs: DataFrame, *names: str) -> DataFrame:
 
 
 def kept_rows(docs: DataFrame, ids: DataFrame) -> DataFrame:
-    """Rows of ``docs`` whose doc_id is in ``ids``; all columns stay as they are."""
-    return docs.join(ids.select("doc_id").distinct(), "doc_id", "left_semi").select(*[docs[f"`{c}`"] for c in docs.columns])
+    """Rows of ``docs`` whose doc_id (null too) is in ``ids``; rows that repeat a doc_id stay together; all columns stay as they are."""
+    wanted = ids.select(F.col("doc_id").alias("__wanted")).distinct()
+    return docs.join(wanted, docs["`doc_id`"].eqNullSafe(wanted["__wanted"]), "left_semi")
+
+
+def filter_in_place(docs: DataFrame, columns: tuple[str, ...], judge) -> DataFrame:
+    """Rows for which ``judge(record batch of columns)`` gives true, without moving any; judge sees the columns in the given order."""
+
+    def run(batches):
+        for batch in batches:
+            if batch.num_rows:
+                yield batch.filter(judge(pa.RecordBatch.from_arrays([batch.column(batch.schema.get_field_index(c)) for c in columns], names=list(columns))))
+
+    return docs.mapInArrow(run, docs.schema)

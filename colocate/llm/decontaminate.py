@@ -24,7 +24,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import kept_rows, pick
+from .bytewise import batches_of
+from .common import filter_in_place, pick
 
 #: Lower-cases A-Z and turns every ASCII byte that is no letter or digit into a space.
 FOLD = bytes(c + 32 if 65 <= c <= 90 else c if c > 127 or 48 <= c <= 57 or 97 <= c <= 122 else 32 for c in range(256))
@@ -197,6 +198,14 @@ def _blocks(benchmark: DataFrame, span: int) -> list:
     ]
 
 
+def _judged(batch, shared, shard_bytes: int):
+    """judge() over a batch of (doc_id, text), in shards of bounded size."""
+    blocks = [b.value for b in shared] if len(shared) == 1 else None
+    ids, texts = batch.column(0).to_pylist(), batch.column(1)
+    for a, b in batches_of([len(t) if t else 0 for t in texts.to_pylist()], shard_bytes):
+        yield judge(ids[a:b], texts.slice(a, b - a).to_pylist(), blocks or (x.value for x in shared))
+
+
 def contamination(docs: DataFrame, benchmark: DataFrame, span: int = 13, shard_bytes: int = 8 << 20) -> DataFrame:
     """One row per document: word, hit and item counts, digest of the item ids, verdict, and longest match of a hit window's suffix."""
     shared = _blocks(benchmark, span)
@@ -204,22 +213,17 @@ def contamination(docs: DataFrame, benchmark: DataFrame, span: int = 13, shard_b
     types = [pa.int64(), pa.int64(), pa.int64(), pa.int64(), pa.string(), pa.bool_(), pa.int64()]
 
     def run(batches):
-        blocks = [b.value for b in shared] if len(shared) == 1 else None
         for batch in batches:
-            ids, texts = batch.column(0).to_pylist(), batch.column(1)
-            ends = np.cumsum([len(t) if t else 0 for t in (texts.to_pylist())]) // shard_bytes if len(ids) else np.zeros(0)
-            for part in np.unique(ends):
-                at = np.flatnonzero(ends == part)
-                some = texts.slice(int(at[0]), len(at)).to_pylist()
-                use = blocks or (b.value for b in shared)
-                rows = judge(ids[int(at[0]) : int(at[-1]) + 1], some, use)
+            for rows in _judged(batch, shared, shard_bytes):
                 yield pa.RecordBatch.from_arrays([pa.array(c, type=t) for c, t in zip(zip(*rows, strict=True), types, strict=True)], names=names)
 
     return pick(docs, "doc_id", "text").mapInArrow(run, SCHEMA)
 
 
-def drop_contaminated(docs: DataFrame, benchmark: DataFrame, **options) -> DataFrame:
-    return kept_rows(docs, contamination(docs, benchmark, **options).filter("NOT contaminated"))
+def drop_contaminated(docs: DataFrame, benchmark: DataFrame, span: int = 13, shard_bytes: int = 8 << 20) -> DataFrame:
+    """The clean rows, each judged where it lies; no row moves."""
+    shared = _blocks(benchmark, span)
+    return filter_in_place(docs, ("doc_id", "text"), lambda batch: pa.array([not row[5] for rows in _judged(batch, shared, shard_bytes) for row in rows], pa.bool_()))
 
 
 ORACLE = r"""

@@ -6,7 +6,8 @@ equal when their ordered identifier lists (recipes) are equal. Long texts are re
 only identifiers, digests and recipes travel.
 
 Defined results: null text counts as empty, an empty text has an empty recipe and equals every other
-empty text; repeated doc_ids count as separate rows of their group; an empty table gives an empty result;
+empty text; repeated doc_ids count as separate rows of their group and are kept together;
+a null doc_id is kept only where its group has no other; an empty table gives an empty result;
 other columns of the input are never read.
 """
 
@@ -15,7 +16,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import cut_lineage, pick, text_or_empty
+from .common import cut_lineage, kept_rows, pick, text_or_empty
 
 #: A cut falls behind a space after a vowel, one of n/s/t and up to two more characters, before a-h; never
 #: before 192 characters of a chunk and always at 2048.
@@ -64,7 +65,7 @@ def group_equal(parts: DataFrame, collided: list[int]) -> DataFrame:
         recipe = F.struct(recipe.alias("ids"), F.transform(doubtful, lambda p: p["chunk_sha"]).alias("shas"))
     listed = parts.select("doc_id", "text_sha256", recipe.alias("recipe"), F.size("parts").cast("long").alias("n_chunks"))
     groups = listed.groupBy("recipe").agg(F.min("doc_id").alias("keep_id"), F.count("*").alias("group_size"))
-    return listed.join(groups, "recipe").select("doc_id", "keep_id", "group_size", (F.col("doc_id") == F.col("keep_id")).alias("kept"), "text_sha256", "n_chunks")
+    return listed.join(groups, "recipe").select("doc_id", "keep_id", "group_size", F.col("doc_id").eqNullSafe(F.col("keep_id")).alias("kept"), "text_sha256", "n_chunks")
 
 
 def exact_duplicates(docs: DataFrame) -> DataFrame:
@@ -73,6 +74,10 @@ def exact_duplicates(docs: DataFrame) -> DataFrame:
     return group_equal(parts, unverified(chunk_store(parts)))
 
 
+def drop_exact_duplicates(docs: DataFrame) -> DataFrame:
+    return kept_rows(docs, exact_duplicates(docs).filter("kept"))
+
+
 ORACLE = r"""
 WITH n AS (SELECT doc_id, regexp_replace(coalesce(text, ''), '[\x20\x09-\x0D]+', ' ', 'g') AS t FROM documents),
 c AS (SELECT doc_id, t FROM n)

@@ -299,7 +299,9 @@ def verified(pairs: DataFrame, docs: DataFrame, first: DataFrame) -> DataFrame:
 
     def texts(side: str) -> DataFrame:
         ids = first.select("sid", "doc_id").join(pairs.select(F.col(side).alias("sid")).distinct(), "sid")
-        return pick(docs, "doc_id", "text").join(_sized(ids), "doc_id").select(F.col("sid").alias(side), F.col("text").alias(f"text_{side}"))
+        ids = _sized(ids.withColumnRenamed("doc_id", "of"))
+        rows = pick(docs, "doc_id", "text")
+        return rows.join(ids, rows["doc_id"].eqNullSafe(ids["of"])).select(F.col("sid").alias(side), F.col("text").alias(f"text_{side}"))
 
     both = pairs.join(texts("b"), "b").join(texts("a"), "a").select("a", "b", "text_a", "text_b")
 
@@ -370,7 +372,7 @@ def similarity_components(docs: DataFrame) -> DataFrame:
 
 def drop_near_duplicates(docs: DataFrame) -> DataFrame:
     """Of each component the document with the smallest doc_id stays."""
-    return kept_rows(docs, similarity_components(docs).filter("doc_id = component_id"))
+    return kept_rows(docs, similarity_components(docs).filter("doc_id <=> component_id"))
 
 
 ORACLE = r"""

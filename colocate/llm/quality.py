@@ -21,7 +21,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import kept_rows, pick
+from .common import filter_in_place, pick
 from .toxicity import logistic
 
 BUCKETS = 2048
@@ -201,4 +201,11 @@ def quality(docs: DataFrame, labels: DataFrame, **options) -> DataFrame:
 
 
 def drop_low_quality(docs: DataFrame, labels: DataFrame, **options) -> DataFrame:
-    return kept_rows(docs, quality(docs, labels, **options).filter("keep"))
+    """The rows that are kept, each judged where it lies; no row moves."""
+    shared = docs.sparkSession.sparkContext.broadcast(fit(docs, labels, **options))
+
+    def judge(batch):
+        good = [shared.value.scores(*_views(batch.slice(at, 1000)))[2] > 1 - REJECT for at in range(0, batch.num_rows, 1000)]
+        return pa.array(np.concatenate(good))
+
+    return filter_in_place(docs, COLUMNS, judge)
