@@ -11,8 +11,8 @@ Equal sets are one class. Signatures travel packed, to buckets of bounded size;
 that several sets share, the pairs of one centre with the others, and the members where there are three or more. Pairs are
 verified on the texts (unless counts of shingles per cell of the hash space, a lower bound of their difference, rule them out) and
 links are contracted to components. Only groups whose members still stand in different components are looked at again: block by
-block, inside a task, all pairs across components are held against the same bound, first for the best partner of each member, then for
-all that are left. Every pair that shares a signature is thus verified, ruled out or connected already, and no link is lost.
+block, inside a task, all pairs across components are held against the same bound, and what it allows is verified; of groups with very
+many such pairs the best partner of each member comes first, and what is left then once components have grown. Every pair that shares a signature is thus verified, ruled out or connected already, and no link is lost.
 
 Defined results: null, empty and word-less texts have n_shingles 0 and are their own component; texts of fewer than five
 words are one shingle; repeated rows are equal sets; a null doc_id counts as the largest; empty tables give empty results.
@@ -44,6 +44,8 @@ PACKED_ROWS = 2500
 BROADCAST_ROWS = 2_000_000
 #: Members of a group of sets with one signature that a task compares with as many others.
 BLOCK_MEMBERS = 1000
+#: Plausible pairs across components for each member of a group, beyond which only the best are tried first; and rounds of that.
+MOST_PAIRS, BEST_ROUNDS = 2, 4
 
 
 def size_bands(most: int) -> np.ndarray:
@@ -228,64 +230,115 @@ def shared_signatures(packed: DataFrame) -> DataFrame:
     return packed.groupBy("bucket").applyInArrow(run, "kind int, a long, b long")
 
 
-def across_components(members: DataFrame, first: DataFrame, best_only: bool) -> DataFrame:
+def _unpacked(raw: list) -> tuple[np.ndarray, dict[int, np.ndarray], np.ndarray, np.ndarray]:
+    """Cell counts by number of cells: level of each row (0: none), the counts, a row's place in them, and its total."""
+    level = np.array([0 if r is None else 2 * len(r) for r in raw], dtype=np.int64)
+    counts, place, total = {}, np.zeros(len(raw), dtype=np.int64), np.zeros(len(raw), dtype=np.int64)
+    for n in np.unique(level[level > 0]).tolist():
+        rows = np.flatnonzero(level == n)
+        packed = np.frombuffer(b"".join(raw[r] for r in rows.tolist()), dtype=np.uint8).reshape(len(rows), -1)
+        counts[n] = np.stack([packed & 15, packed >> 4], axis=2).reshape(len(rows), n).astype(np.int16)
+        place[rows] = np.arange(len(rows))
+        total[rows] = counts[n].sum(axis=1)
+    return level, counts, place, total
+
+
+def _allowed(x: np.ndarray, y: np.ndarray, cells) -> tuple[np.ndarray, np.ndarray]:
+    """Lower bound of the difference of each pair of rows, and whether it allows a link."""
+    level, counts, place, total = cells
+    bound, fits = np.zeros(len(x), dtype=np.int64), (level[x] == 0) | (level[y] == 0)
+    kind = np.where(fits, -1, level[x] * (1 << 24) + level[y])
+    for k in np.unique(kind[kind >= 0]).tolist():
+        rows, (lx, ly) = np.flatnonzero(kind == k), divmod(k, 1 << 24)
+        to = min(lx, ly)
+        for at in range(0, len(rows), max(1, (1 << 22) // max(lx, ly))):
+            part = rows[at : at + max(1, (1 << 22) // max(lx, ly))]
+            p, q = counts[lx][place[x[part]]], counts[ly][place[y[part]]]
+            p, q = (v if v.shape[1] == to else v.reshape(len(v), to, -1).sum(axis=2, dtype=np.int16) for v in (p, q))
+            bound[part] = np.abs(p - q).sum(axis=1, dtype=np.int64)
+    return bound, fits | (bound * (UNDER + OVER) <= (total[x] + total[y]) * (UNDER - OVER))
+
+
+def _mates(sizes: list[int], own: np.ndarray, i: np.ndarray, j: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """The pairs of rows to compare in consecutive groups of rows: block i with block j, or within a block."""
+    xs, ys, at = [], [], 0
+    for n in sizes:
+        if i[at] == j[at]:
+            x, y = np.triu_indices(n, 1)
+        else:
+            x, y = (v.reshape(-1) for v in np.meshgrid(np.flatnonzero(own[at : at + n] == i[at]), np.flatnonzero(own[at : at + n] == j[at]), indexing="ij"))
+        xs.append(x + at)
+        ys.append(y + at)
+        at += n
+    return np.concatenate(xs), np.concatenate(ys)
+
+
+def across_components(members: DataFrame, first: DataFrame, everything: bool) -> DataFrame:
     """Pairs (a, b) of members of one group (g, v, comp, size) in different components whose cell counts allow a link.
 
-    best_only: of each member and other component only the pair with the smallest bound. Groups are compared in blocks of
-    BLOCK_MEMBERS, so a task holds two blocks however large its group is.
+    A group with more such pairs than MOST_PAIRS for each member gives, unless everything is asked for, only the best partner of
+    each member outside its largest component, and a row (null, null, g) that says there is more. Groups are
+    compared in blocks of BLOCK_MEMBERS, so a task holds two blocks however large its group is.
     """
     blocks = F.ceil(F.col("size") / BLOCK_MEMBERS).cast("int")
-    own = F.pmod(F.xxhash64("v"), blocks).cast("int")
-    spread = members.withColumn("blocks", blocks).withColumn("own", own).withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
+    spread = members.withColumn("blocks", blocks).withColumn("own", F.pmod(F.xxhash64("v"), blocks).cast("int")).withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
     spread = spread.select("g", "v", "comp", "own", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"))
-    held = spread.join(first.select(F.col("sid").alias("v"), "cells"), "v")
+    held = spread.join(first.select(F.col("sid").alias("v"), "cells"), "v").select("g", "i", "j", "v", "comp", "own", "cells")
+    held = held.repartition("g", "i", "j").sortWithinPartitions("g", "i", "j")
+
+    def solve(columns, raw):
+        g, i, j, v, comp, own = columns
+        edge = np.flatnonzero(np.r_[True, (g[1:] != g[:-1]) | (i[1:] != i[:-1]) | (j[1:] != j[:-1]), True])
+        x, y = _mates(np.diff(edge).tolist(), own, i, j)
+        other = comp[x] != comp[y]
+        x, y = x[other], y[other]
+        bound, fits = _allowed(x, y, _unpacked(raw))
+        x, y, bound = x[fits], y[fits], bound[fits]
+        group = np.searchsorted(edge, x, side="right") - 1
+        many = np.bincount(group, minlength=len(edge) - 1) > MOST_PAIRS * np.diff(edge)
+        marks = []
+        if many.any() and not everything:
+            keep = ~many[group]
+            for k in np.flatnonzero(many).tolist():
+                marks.append(int(g[edge[k]]))
+                rows = np.arange(edge[k], edge[k + 1])
+                names, counted = np.unique(comp[rows], return_counts=True)
+                largest = names[counted.argmax()]
+                mine = np.flatnonzero(group == k)
+                ends = np.concatenate([np.stack([x[mine], mine, bound[mine]], axis=1), np.stack([y[mine], mine, bound[mine]], axis=1)])
+                ends = ends[comp[ends[:, 0]] != largest]
+                ends = ends[np.lexsort((ends[:, 2], ends[:, 0]))]
+                keep[ends[np.r_[True, ends[1:, 0] != ends[:-1, 0]], 1] if len(ends) else []] = True
+            x, y = x[keep], y[keep]
+        return np.stack([np.minimum(v[x], v[y]), np.maximum(v[x], v[y])], axis=1), marks
 
-    def run(table: pa.Table) -> pa.Table:
-        v, comp, own = (np.array(table.column(c).to_pylist(), dtype=np.int64) for c in ("v", "comp", "own"))
-        i, j = table.column("i")[0].as_py(), table.column("j")[0].as_py()
-        raw = [x.as_py() for x in table.column("cells")]
-        x, y = [], []
-        level = np.array([0 if r is None else len(r) for r in raw])
-        counts, total = {}, np.zeros(len(v))
-        for n in np.unique(level[level > 0]).tolist():
-            rows = np.flatnonzero(level == n)
-            packed = np.stack([np.frombuffer(raw[r], dtype=np.uint8) for r in rows])
-            counts[n] = np.stack([packed & 15, packed >> 4], axis=2).reshape(len(rows), -1).astype(np.int16)
-            total[rows] = counts[n].sum(axis=1)
-        place = np.zeros(len(v), dtype=np.int64)
-        for n in counts:
-            rows = np.flatnonzero(level == n)
-            place[rows] = np.arange(len(rows))
-
-        def folded(n: int, to: int) -> np.ndarray:
-            return counts[n].reshape(len(counts[n]), 2 * to, -1).sum(axis=2, dtype=np.int16) if n != to else counts[n]
-
-        for r in range(len(v)):
-            if own[r] != i:
-                continue
-            mates = np.flatnonzero((own == j) & (comp != comp[r]) & ((v > v[r]) if i == j else True))
-            if not len(mates):
-                continue
-            bound = np.zeros(len(mates))
-            for n in np.unique(level[mates]).tolist():
-                if n and level[r]:
-                    to, k = min(n, int(level[r])), np.flatnonzero(level[mates] == n)
-                    mine = folded(int(level[r]), to)[place[r]] if level[r] == to else counts[int(level[r])][place[r]].reshape(2 * to, -1).sum(axis=1)
-                    theirs = counts[n][place[mates[k]]].reshape(len(k), 2 * to, -1).sum(axis=2)
-                    bound[k] = np.abs(theirs - mine).sum(axis=1)
-            fits = bound * (UNDER + OVER) <= (total[mates] + total[r]) * (UNDER - OVER)
-            fits |= (level[mates] == 0) | (level[r] == 0)
-            mates, bound = mates[fits], bound[fits]
-            if best_only and len(mates):
-                order = np.lexsort((bound, comp[mates]))
-                mates = mates[order]
-                mates = mates[np.r_[True, comp[mates][1:] != comp[mates][:-1]]]
-            x += [v[r]] * len(mates)
-            y += v[mates].tolist()
-        low, high = np.minimum(x, y), np.maximum(x, y)
-        return pa.table({"a": pa.array(low, pa.int64()), "b": pa.array(high, pa.int64())})
-
-    return held.groupBy("g", "i", "j").applyInArrow(run, "a long, b long")
+    def run(batches):
+        kept, raw, seen = None, [], set()
+
+        def out(columns, raw):
+            pairs, marks = solve(columns, raw)
+            fresh = [p for p in map(tuple, np.unique(pairs, axis=0).tolist()) if p not in seen]
+            if len(seen) < 1_000_000:
+                seen.update(fresh)
+            a, b = [p[0] for p in fresh] + [None] * len(marks), [p[1] for p in fresh] + [None] * len(marks)
+            return pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64()), pa.array([None] * len(fresh) + marks, pa.int64())], names=["a", "b", "g"])
+
+        for whole in batches:
+            for at in range(0, whole.num_rows, 2000):
+                batch = whole.slice(at, 2000)
+                now = [np.asarray(batch.column(c).to_numpy(zero_copy_only=False)).astype(np.int64) for c in range(6)]
+                kept = now if kept is None else [np.r_[p, q] for p, q in zip(kept, now, strict=True)]
+                raw += batch.column(6).to_pylist()
+                g, i, j = kept[:3]
+                cut = np.flatnonzero((g[1:] != g[:-1]) | (i[1:] != i[:-1]) | (j[1:] != j[:-1]))
+                if len(cut):  # the last group may go on
+                    n = int(cut[-1]) + 1
+                    yield out([c[:n] for c in kept], raw[:n])
+                    kept, raw = [c[n:] for c in kept], raw[n:]
+        if raw:
+            yield out(kept, raw)
+
+    return held.mapInArrow(run, "a long, b long, g long")
 
 
 def _sized(side: DataFrame) -> DataFrame:
@@ -352,19 +405,25 @@ def similarity_components(docs: DataFrame) -> DataFrame:
     first = cut_lineage(sets.join(wanted, "sid", "left_semi").groupBy("sid").agg(F.min_by("cells", "doc_id").alias("cells"), F.min("doc_id").alias("doc_id")))
     links = cut_lineage(verified(pairs, docs, first))
     labels = components(links)
-    tried = pairs
-    for best_only in (True, False):
+    tried, grown = pairs, True
+    for turn in range(BEST_ROUNDS + 1):
+        everything = turn == BEST_ROUNDS or not grown
         placed = groups.join(labels, "v", "left").select("g", "v", F.coalesce("comp", "v").alias("comp"))
         open_ = placed.groupBy("g").agg(F.count("*").alias("size"), F.min("comp").alias("lo"), F.max("comp").alias("hi")).filter("lo <> hi").select("g", "size")
-        more = across_components(placed.join(open_, "g"), first, best_only)
-        more = cut_lineage(more.distinct().join(tried, ["a", "b"], "left_anti"))
-        if not more.limit(1).count():
+        found = cut_lineage(across_components(placed.join(open_, "g"), first, everything).distinct())
+        more = cut_lineage(found.filter("a IS NOT NULL").select("a", "b").join(tried, ["a", "b"], "left_anti"))
+        if not found.limit(1).count():
             break
         new = cut_lineage(verified(more, docs, first))
         tried = tried.unionByName(more)
-        if new.limit(1).count():
+        grown = new.limit(1).count() > 0
+        if grown:
             links = links.unionByName(new)
             labels = components(links)
+        again = found.filter("g IS NOT NULL").select("g").distinct()
+        if everything or not again.limit(1).count():
+            break
+        groups = groups.join(again, "g", "left_semi")
     placed = sets.join(labels.withColumnRenamed("v", "sid"), "sid", "left").select("doc_id", "n_shingles", F.coalesce("comp", "sid").alias("comp"))
     smallest = placed.filter("comp IS NOT NULL").groupBy("comp").agg(F.min("doc_id").alias("component_id"))
     return placed.join(smallest, "comp", "left").select("doc_id", "n_shingles", F.coalesce("component_id", "doc_id").alias("component_id"))
