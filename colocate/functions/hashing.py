@@ -9,6 +9,7 @@ from __future__ import annotations
 from collections.abc import Callable
 
 import numpy as np
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -64,6 +65,10 @@ class HashFamily:
         return records.select("record_id", F.size("items").cast("long").alias("weight"), *[c.alias(f"h{j + 1}") for j, c in enumerate(columns)])
 
 
+def _smallest(items: Column, hashed: Callable[[Column], Column]) -> Column:
+    return F.coalesce(F.array_min(F.transform(items, lambda x: hashed(x))), F.lit(EMPTY).cast("long"))
+
+
 class MinHash(HashFamily):
     """k-way min-hash: entries of two records agree with the probability of their Jaccard similarity.
 
@@ -75,16 +80,15 @@ class MinHash(HashFamily):
 
     def signature_columns(self, items, meta=None):
         if self.base == "xxhash64":
-            return [F.coalesce(F.array_min(F.transform(items, lambda x, j=j: F.xxhash64(x, F.lit(j + 1000 * self.seed)))), F.lit(EMPTY).cast("long")) for j in range(self.k)]
+            return [_smallest(items, lambda x: F.xxhash64(x, F.lit(j + 1000 * self.seed))) for j in range(self.k)]
         if self.base == "arrow":
             packed = minhash_udf(self.seeds)(items)
             return [packed[j] for j in range(self.k)]
-        return [F.coalesce(F.array_min(F.transform(items, lambda x, a=a, b=b: affine(x, a, b))), F.lit(EMPTY).cast("long")) for a, b in self.seeds]
+        return [_smallest(items, lambda x: affine(x, a, b)) for a, b in self.seeds]
 
 
 def minhash_udf(seeds: list[tuple[int, int]]):
     """Arrow twin of MinHash: minima over the flat item buffer, all k at once."""
-    import pyarrow as pa
     from pyspark.sql.functions import arrow_udf
 
     @arrow_udf("array<bigint>")
@@ -111,7 +115,7 @@ class JackknifeHash(HashFamily):
 
     def signature_columns(self, items, meta=None):
         rest = lambda j: F.filter(items, lambda x: F.pmod(x, F.lit(self.k)) != j)
-        return [F.coalesce(F.array_min(F.transform(rest(j), lambda x: affine(x, self.a, self.b))), F.lit(EMPTY).cast("long")) for j in range(self.k)]
+        return [_smallest(rest(j), lambda x: affine(x, self.a, self.b)) for j in range(self.k)]
 
 
 class CosineHash(HashFamily):
