@@ -21,6 +21,7 @@ from __future__ import annotations
 import hashlib
 import math
 from dataclasses import dataclass
+from itertools import chain
 
 import numpy as np
 import pyarrow as pa
@@ -220,7 +221,8 @@ class Draw:
     arcs: np.ndarray
     unit: np.ndarray  # unit of the text, of each arc
     value: float
-    log_p: np.ndarray  # before each arc, and of the whole path
+    before: np.ndarray  # log-probability before each arc
+    log_p: float  # of the whole path
     opened: np.ndarray  # maximum of what branches off before each arc; -inf where it belongs to an earlier path
     taken: dict[int, list[int]]
 
@@ -229,7 +231,7 @@ def sample_block(keys: list[int], texts: list[str], k: int, pieces: Pieces) -> l
     """For each text its draws, best first: piece ids, log-probability, perturbed value, log of the inclusion probability."""
     split = [t.split(" ") for t in texts]
     size = np.array([len(u) for u in split], dtype=np.int64)
-    every = [u for s in split for u in s]
+    every = list(chain.from_iterable(split))
     index = {u: n for n, u in enumerate(dict.fromkeys(every))}
     units = np.fromiter(map(index.__getitem__, every), dtype=np.int64, count=len(every))
     units_of = np.split(units, np.cumsum(size)[:-1])
@@ -244,22 +246,27 @@ def sample_block(keys: list[int], texts: list[str], k: int, pieces: Pieces) -> l
     arcs, count = walk(lat, start, seed_of(size, inner), 0)
     edge = np.r_[0, np.cumsum(count)][np.r_[0, np.cumsum(size)]]
     unit = np.repeat(inner, count)
-    draws: list[list[Draw]] = []
     single = lat.arc_from[1:] - lat.arc_from[:-1] == 1
 
-    def finish(d, arcs, unit, value, shared, draw) -> Draw:
-        p = np.concatenate([[0.0], np.cumsum(lat.log_p[arcs])])
+    def finish(who, edge, arcs, unit, value, shared, draw) -> list[Draw]:
+        """The paths arcs[edge[n]:edge[n + 1]] of texts who[n], with the maxima of what branches off behind the shared arcs."""
+        count = np.diff(edge)
+        of, log_p = np.repeat(np.arange(len(who)), count), lat.log_p[arcs]
+        total = np.cumsum(log_p)
+        base = np.r_[0.0, total][edge[:-1]]
+        before = total - log_p - base[of]
+        inner = np.arange(len(arcs)) - edge[:-1][of]
         with np.errstate(divide="ignore"):
-            rest = p[:-1] + np.log(-np.expm1(lat.log_p[arcs]))
+            rest = before + np.log(-np.expm1(log_p))
         rest[single[node_of_arc[arcs]]] = -np.inf
-        opened = truncated(rest, np.full(len(arcs), value), uniform(np.full(len(arcs), seeds[d], dtype=U), draw, np.arange(len(arcs)), 77))
-        opened[:shared] = -np.inf
-        return Draw(arcs, unit, value, p, opened, {})
+        opened = truncated(rest, value[of], uniform(seeds[who][of], draw, inner, 77))
+        opened[inner < shared[of]] = -np.inf
+        ends = np.r_[0.0, total][edge[1:]] - base
+        return [Draw(arcs[x:y], unit[x:y], float(value[n]), before[x:y], float(ends[n]), opened[x:y], {}) for n, (x, y) in enumerate(zip(edge[:-1].tolist(), edge[1:].tolist(), strict=True))]
 
     top = -np.log(-np.log(uniform(seeds, 999)))
-    for d in range(len(texts)):
-        a, b = edge[d], edge[d + 1]
-        draws.append([finish(d, arcs[a:b], unit[a:b], float(top[d]), 0, 0)])
+    everyone = np.arange(len(texts))
+    draws = [[x] for x in finish(everyone, edge, arcs, unit, top, np.zeros(len(texts), dtype=np.int64), 0)]
     for turn in range(1, k):
         # split the best open set of each text
         chosen = []
@@ -277,7 +284,7 @@ def sample_block(keys: list[int], texts: list[str], k: int, pieces: Pieces) -> l
             u = float(uniform(seeds[d : d + 1], turn, at, 55)[0])
             arc = free[min(int(np.searchsorted(np.cumsum(share) / share.sum(), u)), len(free) - 1)]
             used.append(arc)
-            rest = np.array([best.log_p[at] + (np.logaddexp.reduce(lat.log_p[left]) if (left := [x for x in free if x != arc]) else -np.inf)])
+            rest = np.array([best.before[at] + (np.logaddexp.reduce(lat.log_p[left]) if (left := [x for x in free if x != arc]) else -np.inf)])
             best.opened[at] = truncated(rest, np.array([value]), uniform(seeds[d : d + 1], turn, at, 66))[0]
             chosen.append((d, best, at, arc, value, node))
         if not chosen:
@@ -295,11 +302,15 @@ def sample_block(keys: list[int], texts: list[str], k: int, pieces: Pieces) -> l
         size = np.array([len(x) for x in nodes])
         edge = np.r_[0, np.cumsum(count)][np.r_[0, np.cumsum(size)]]
         unit = np.repeat(flat, count)
-        for j, (d, best, at, arc, value, _) in enumerate(chosen):
-            a, b = edge[j], edge[j + 1]
-            new_arcs = np.concatenate([best.arcs[:at], [arc], got[a:b]])
-            new_unit = np.concatenate([best.unit[: at + 1], unit[a:b]])
-            draws[d].append(finish(d, new_arcs, new_unit, value, at + 1, turn))
+        new_arcs, new_unit = [], []
+        for j, (_, best, at, arc, _, _) in enumerate(chosen):
+            new_arcs += [best.arcs[:at], [arc], got[edge[j] : edge[j + 1]]]
+            new_unit += [best.unit[: at + 1], unit[edge[j] : edge[j + 1]]]
+        shared = np.array([c[2] + 1 for c in chosen])
+        ends = np.r_[0, np.cumsum(shared + np.diff(edge))]
+        made = finish(np.array([c[0] for c in chosen]), ends, np.concatenate(new_arcs).astype(np.int64), np.concatenate(new_unit), np.array([c[4] for c in chosen]), shared, turn)
+        for (d, *_), x in zip(chosen, made, strict=True):
+            draws[d].append(x)
     return [[_emit(lat, pieces, x, max(float(y.opened.max(initial=-np.inf)) for y in own)) for x in own] for own in draws]
 
 
@@ -313,16 +324,20 @@ def _emit(lat: Lattice, pieces: Pieces, draw: Draw, threshold: float) -> tuple[n
             parts += [ids[at:row], np.array([pieces.byte_ids[x] for x in chr(SPACE_MARK if code == HIDDEN_MARK else code).encode("utf-8", "surrogatepass")], dtype=np.int32)]
             at = row + 1
         ids = np.concatenate([*parts, ids[at:]])
-    log_p = float(draw.log_p[-1])
+    log_p = draw.log_p
     x = log_p - threshold
     inclusion = 0.0 if x > 4 else x if x < -30 else math.log(-math.expm1(-math.exp(x)))
     return ids.astype(np.uint16), log_p, draw.value, inclusion
 
 
-def decode(ids, pieces: Pieces) -> str:
-    """The text of a piece sequence."""
+def decode_bytes(ids, pieces: Pieces) -> bytes:
+    """The UTF-8 bytes of a piece sequence's text."""
     joined = b"".join(map(pieces.bytes_of.__getitem__, np.asarray(ids).tolist()))
-    return joined[1:].decode("utf-8", "surrogatepass") if joined[:1] == b" " else joined.decode("utf-8", "surrogatepass")
+    return joined[1:] if joined[:1] == b" " else joined
+
+
+def decode(ids, pieces: Pieces) -> str:
+    return decode_bytes(ids, pieces).decode("utf-8", "surrogatepass")
 
 
 def unpack_ids(packed: bytes) -> np.ndarray:
@@ -349,9 +364,10 @@ def sampled_encodings(docs: DataFrame, k: int = 2, theta: float = 1.0, model_pat
                 got = dict(zip(full, sample_block([keys[j] if keys[j] is not None else -(1 << 62) for j in full], [some[j] for j in full], k, pieces), strict=True)) if full else {}
                 rows = []
                 for j, text in enumerate(some):
+                    raw = text.encode("utf-8", "surrogatepass") if digest else b""
                     for n, (path, log_p, value, inclusion) in enumerate(got.get(j, [(np.zeros(0, dtype=np.uint16), 0.0, 0.0, 0.0)])):
                         packed = path.astype("<u2").tobytes()
-                        tail = (hashlib.sha256(packed).hexdigest(), decode(path, pieces) == text) if digest else (packed,)
+                        tail = (hashlib.sha256(packed).hexdigest(), decode_bytes(path, pieces) == raw) if digest else (packed,)
                         rows.append((keys[j], n + 1, len(path), *tail, log_p, value, inclusion))
                 types = [pa.int64(), pa.int32(), pa.int64(), *([pa.string(), pa.bool_()] if digest else [pa.binary()]), pa.float64(), pa.float64(), pa.float64()]
                 yield pa.RecordBatch.from_arrays([pa.array(c, type=t) for c, t in zip(zip(*rows, strict=True), types, strict=True)], names=names)
