@@ -137,10 +137,14 @@ def kmeans(vectors: DataFrame, k: int, rounds: int = 20, tolerance: float = 1e-6
 
 
 def indicator_vectors(records: DataFrame, dim: int = 64) -> DataFrame:
-    """Item sets as hashed indicator counts, for the Euclidean policy."""
-    slots = F.transform("items", lambda x: F.pmod(x, F.lit(dim)))
-    counts = F.transform(F.sequence(F.lit(0), F.lit(dim - 1)), lambda d: F.size(F.filter(slots, lambda s: s == d)).cast("double"))
-    return records.select("record_id", counts.alias("items"))
+    """Item sets as counts of their items in hashed slots, for the Euclidean policy."""
+
+    def run(batches):
+        for batch in batches:
+            rows = [np.bincount(np.mod(np.asarray(x, dtype=np.int64), dim), minlength=dim).astype(float) for x in batch.column(1).to_pylist()]
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(rows, pa.list_(pa.float64()))], names=["record_id", "items"])
+
+    return records.select("record_id", "items").mapInArrow(run, "record_id long, items array<double>")
 
 
 def place(records: DataFrame, policy: str, n_machines: int, **options) -> DataFrame:
