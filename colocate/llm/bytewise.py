@@ -2,9 +2,14 @@
 
 from __future__ import annotations
 
+import ctypes
+
 import numpy as np
+import pyarrow as pa
+import pyarrow.compute as pc
 
 U = np.uint64
+_C = ctypes.CDLL(None)
 _SEED = np.random.RandomState(20240607)
 #: A random odd multiplier, its inverse modulo 2^64, and a random 64-bit value for each byte.
 BASE = int(_SEED.randint(1, 2**31)) * 2**33 + int(_SEED.randint(1, 2**31)) * 2 + 1
@@ -91,6 +96,18 @@ def set_id(shingles: np.ndarray) -> int:
         return int(mix(np.array([mix(shingles ^ U(0x5851F42D4C957F2D)).sum() + U(len(shingles))], dtype=U)).view(np.int64)[0])
 
 
+def release() -> None:
+    """Give freed memory back to the system: workers live on, and share their executor's memory with the next task's."""
+    pa.default_memory_pool().release_unused()
+    if hasattr(_C, "malloc_trim"):
+        _C.malloc_trim(0)
+
+
+def lengths(texts: pa.Array) -> list[int]:
+    """Bytes of each text of an Arrow column, without making Python strings."""
+    return pc.fill_null(pc.binary_length(texts), 0).to_pylist()
+
+
 def batches_of(sizes: list[int], most: int) -> list[tuple[int, int]]:
     """Cut a list into ranges of about ``most`` bytes, at least one element each."""
     out, at, held = [], 0, 0

@@ -8,6 +8,11 @@ from pyspark.sql import functions as F
 
 from colocate.session import cut_lineage, ensure_checkpoint_dir, table
 
+from .bytewise import release
+
+#: Rows that a filter judges and passes on at once.
+ROWS_AT_ONCE = 2000
+
 __all__ = ["cut_lineage", "ensure_checkpoint_dir", "table", "text_or_empty", "pick", "kept_rows", "filter_in_place"]
 
 
@@ -30,8 +35,10 @@ def filter_in_place(docs: DataFrame, columns: tuple[str, ...], judge) -> DataFra
     """Rows for which ``judge(record batch of columns)`` gives true, without moving any; judge sees the columns in the given order."""
 
     def run(batches):
-        for batch in batches:
-            if batch.num_rows:
+        for whole in batches:
+            for at in range(0, whole.num_rows, ROWS_AT_ONCE):
+                batch = whole.slice(at, ROWS_AT_ONCE)
                 yield batch.filter(judge(pa.RecordBatch.from_arrays([batch.column(batch.schema.get_field_index(c)) for c in columns], names=list(columns))))
+            release()
 
     return docs.mapInArrow(run, docs.schema)

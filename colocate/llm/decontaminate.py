@@ -24,7 +24,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .bytewise import batches_of
+from .bytewise import batches_of, lengths
 from .common import filter_in_place, pick
 
 #: Lower-cases A-Z and turns every ASCII byte that is no letter or digit into a space.
@@ -202,11 +202,11 @@ def _judged(batch, shared, shard_bytes: int):
     """judge() over a batch of (doc_id, text), in shards of bounded size."""
     blocks = [b.value for b in shared] if len(shared) == 1 else None
     ids, texts = batch.column(0).to_pylist(), batch.column(1)
-    for a, b in batches_of([len(t) if t else 0 for t in texts.to_pylist()], shard_bytes):
+    for a, b in batches_of(lengths(texts), shard_bytes):
         yield judge(ids[a:b], texts.slice(a, b - a).to_pylist(), blocks or (x.value for x in shared))
 
 
-def contamination(docs: DataFrame, benchmark: DataFrame, span: int = 13, shard_bytes: int = 8 << 20) -> DataFrame:
+def contamination(docs: DataFrame, benchmark: DataFrame, span: int = 13, shard_bytes: int = 2 << 20) -> DataFrame:
     """One row per document: word, hit and item counts, digest of the item ids, verdict, and longest match of a hit window's suffix."""
     shared = _blocks(benchmark, span)
     names = [f.split()[0] for f in SCHEMA.split(", ")]
@@ -220,7 +220,7 @@ def contamination(docs: DataFrame, benchmark: DataFrame, span: int = 13, shard_b
     return pick(docs, "doc_id", "text").mapInArrow(run, SCHEMA)
 
 
-def drop_contaminated(docs: DataFrame, benchmark: DataFrame, span: int = 13, shard_bytes: int = 8 << 20) -> DataFrame:
+def drop_contaminated(docs: DataFrame, benchmark: DataFrame, span: int = 13, shard_bytes: int = 2 << 20) -> DataFrame:
     """The clean rows, each judged where it lies; no row moves."""
     shared = _blocks(benchmark, span)
     return filter_in_place(docs, ("doc_id", "text"), lambda batch: pa.array([not row[5] for rows in _judged(batch, shared, shard_bytes) for row in rows], pa.bool_()))

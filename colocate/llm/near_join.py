@@ -25,7 +25,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .bytewise import U, batches_of, mix, set_id, shingle_sets
+from .bytewise import U, batches_of, lengths, mix, release, set_id, shingle_sets
 from .common import cut_lineage, kept_rows, pick
 
 WIDTH = 5
@@ -35,11 +35,11 @@ SUBPARTS = 3
 CUTS = 3
 TEXT_BYTES = 2 << 20
 #: Bytes of text whose signatures share a bucket.
-BUCKET_BYTES = 16 << 20
+BUCKET_BYTES = 8 << 20
 #: Of a signature; its bucket is known beside them, and what still collides is only one more pair to verify.
 LOW_BYTES = 5
 #: Documents whose signatures are packed at once.
-PACKED_ROWS = 2500
+PACKED_ROWS = 1500
 #: Rows (two numbers each) of a side that may be broadcast; a larger side is joined by shuffle.
 BROADCAST_ROWS = 2_000_000
 #: Members of a group of sets with one signature that a task compares with as many others.
@@ -137,13 +137,13 @@ def document_sets(docs: DataFrame) -> DataFrame:
     def run(batches):
         for batch in batches:
             texts = batch.column(1)
-            sizes = [len(x) if x else 0 for x in texts.to_pylist()]
-            for a, b in batches_of(sizes, TEXT_BYTES):
+            for a, b in batches_of(lengths(texts), TEXT_BYTES):
                 sets = shingle_sets(texts.slice(a, b - a).to_pylist(), WIDTH)
                 yield pa.RecordBatch.from_arrays(
                     [batch.column(0).slice(a, b - a), pa.array([set_id(s) if len(s) else None for s in sets], pa.int64()), pa.array([len(s) for s in sets], pa.int64()), pa.array([cell_counts(s) if len(s) else None for s in sets], pa.binary())],
                     names=["doc_id", "sid", "n_shingles", "cells"],
                 )
+            release()
 
     return pick(docs, "doc_id", "text").mapInArrow(run, "doc_id long, sid long, n_shingles long, cells binary")
 
@@ -156,10 +156,11 @@ def packed_signatures(docs: DataFrame, buckets: int) -> DataFrame:
         for batch in batches:
             for low in range(0, batch.num_rows, PACKED_ROWS):
                 yield from pack(batch.column(0).slice(low, PACKED_ROWS), seen)
+            release()
 
     def pack(texts, seen):
         sids, counts, sigs = [], [], []
-        for a, b in batches_of([len(x) if x else 0 for x in texts.to_pylist()], TEXT_BYTES):
+        for a, b in batches_of(lengths(texts), TEXT_BYTES):
             for s in shingle_sets(texts.slice(a, b - a).to_pylist(), WIDTH):
                 if len(s) and (sid := set_id(s)) not in seen:
                     seen.add(sid)
@@ -223,6 +224,7 @@ def shared_signatures(packed: DataFrame) -> DataFrame:
         _, once = np.unique(group[large], return_index=True)
         large = large[once]
         rows = np.concatenate([np.arange(edge[g], edge[g + 1]) for g in large]) if len(large) else np.zeros(0, dtype=np.int64)
+        release()
         a = np.r_[pairs[:, 0], np.repeat(group[large], size[large])]
         b = np.r_[pairs[:, 1], sid[rows]]
         return pa.table({"kind": pa.array(np.r_[np.zeros(len(pairs)), np.ones(len(rows))].astype(np.int32)), "a": pa.array(a.astype(np.int64)), "b": pa.array(b.astype(np.int64))})
@@ -361,7 +363,7 @@ def verified(pairs: DataFrame, docs: DataFrame, first: DataFrame) -> DataFrame:
     def run(batches):
         for batch in batches:
             a, b, ta, tb = batch.column(0).to_pylist(), batch.column(1).to_pylist(), batch.column(2), batch.column(3)
-            for lo, hi in batches_of([len(x) for x in tb.to_pylist()], TEXT_BYTES):
+            for lo, hi in batches_of(lengths(tb), TEXT_BYTES):
                 right = shingle_sets(tb.slice(lo, hi - lo).to_pylist(), WIDTH)
                 left: dict[int, np.ndarray] = {}
                 first = [k for k in range(lo, hi) if a[k] not in left and left.setdefault(a[k], np.zeros(0, dtype=U)) is not None]

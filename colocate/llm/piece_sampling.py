@@ -27,7 +27,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
-from .bytewise import BASE, INVERSE, U, batches_of, mix, powers
+from .bytewise import BASE, INVERSE, U, batches_of, lengths, mix, powers, release
 from .common import pick
 
 MODEL_PATH = "/opt/tokenizers/piece_bpe_32k.model"
@@ -358,7 +358,7 @@ def sampled_encodings(docs: DataFrame, k: int = 2, theta: float = 1.0, model_pat
         pieces = shared.value
         for batch in batches:
             ids, texts = batch.column(0), batch.column(1)
-            for a, b in batches_of([len(x) if x else 0 for x in texts.to_pylist()], BLOCK_BYTES):
+            for a, b in batches_of(lengths(texts), BLOCK_BYTES):
                 keys, some = ids.slice(a, b - a).to_pylist(), [x or "" for x in texts.slice(a, b - a).to_pylist()]
                 full = [j for j, x in enumerate(some) if x]
                 got = dict(zip(full, sample_block([keys[j] if keys[j] is not None else -(1 << 62) for j in full], [some[j] for j in full], k, pieces), strict=True)) if full else {}
@@ -371,6 +371,7 @@ def sampled_encodings(docs: DataFrame, k: int = 2, theta: float = 1.0, model_pat
                         rows.append((keys[j], n + 1, len(path), *tail, log_p, value, inclusion))
                 types = [pa.int64(), pa.int32(), pa.int64(), *([pa.string(), pa.bool_()] if digest else [pa.binary()]), pa.float64(), pa.float64(), pa.float64()]
                 yield pa.RecordBatch.from_arrays([pa.array(c, type=t) for c, t in zip(zip(*rows, strict=True), types, strict=True)], names=names)
+            release()
 
     schema = SCHEMA.replace("ids binary", "ids_sha256 string, round_trip boolean") if digest else SCHEMA
     names = [f.split()[0] for f in schema.split(", ")]

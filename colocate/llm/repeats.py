@@ -28,7 +28,7 @@ import zstandard
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .bytewise import BASE, BYTE, U, batches_of, mix, powers
+from .bytewise import BASE, BYTE, U, batches_of, lengths, mix, powers, release
 from .common import pick
 
 SPAN, PIECE, DEEP, DEEPER, MOST_STARTS = 50, 12, 24, 40, 32
@@ -297,7 +297,7 @@ def packed_pieces(docs: DataFrame, buckets: int) -> DataFrame:
                 bucket = (columns[2] >> U(32)) * U(buckets) >> U(32)
                 return ((name, _listed(*got)) for name, got in _by_bucket(bucket, columns))
 
-            for a, b in batches_of([len(x) if x else 0 for x in texts.to_pylist()], TEXT_BYTES):
+            for a, b in batches_of(lengths(texts), TEXT_BYTES):
                 raw, edges, data = _raw(texts.slice(a, b - a))
                 at, doc = start_positions(edges)
                 if not len(at):
@@ -382,6 +382,7 @@ def repeated_spans(packed: DataFrame, doc_buckets: int) -> DataFrame:
                 r, x, y = bucket_spans(collect_bytes(data, begin[rows], size[rows]), starts[rows], ids[rows])
                 found.append((rows[r], x, y))
         row, lo, hi = (np.concatenate(c) for c in zip(*found, strict=True))
+        release()
         by_part = _by_bucket(np.mod(ids[row], doc_buckets), [row, lo, hi])
         got = [(name, _pack(ids[r], check[r], (place[r] + x).astype("<u4"), (place[r] + y).astype("<u4"))) for name, (r, x, y) in by_part]
         names, blobs = [n for n, _ in got], [b for _, b in got]
