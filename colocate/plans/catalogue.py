@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from colocate.plans import methods
+from colocate.plans import methods, relational, streamed, workloads  # noqa: F401
 from colocate.plans.registry import ORACLES, QUERIES
 
 

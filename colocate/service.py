@@ -17,7 +17,7 @@ from colocate.operators import compress, locator, policies
 from colocate.session import ensure_checkpoint_dir
 
 KINDS = ("transactions", "graph_set", "tree_set", "graph", "tree")
-FIELDS = "name string, source string, save_path string, n_machines int, machine_names array<string>, policy string, item_type string, kind string, index_mode string, local_sizes map<int,bigint>, checksum bigint, user string, replica string"
+FIELDS = "name string, source string, save_path string, n_machines int, machine_names array<string>, policy string, item_type string, kind string, index_mode string, local_sizes map<string,bigint>, checksum bigint, user string, replica string"
 
 
 def checksum(records: DataFrame) -> DataFrame:
