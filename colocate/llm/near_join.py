@@ -44,6 +44,8 @@ PACKED_ROWS = 1500
 BROADCAST_ROWS = 2_000_000
 #: Members of a group of sets with one signature that a task compares with as many others.
 BLOCK_MEMBERS = 1000
+#: Groups from this size on are merged where they overlap, to at most so many times the largest.
+LARGE_GROUP, MERGE_GROWTH = 200, 5
 #: Plausible pairs across components for each member of a group, beyond which only the best are tried first; and rounds of that.
 MOST_PAIRS, BEST_ROUNDS = 2, 4
 
@@ -343,6 +345,23 @@ def across_components(members: DataFrame, first: DataFrame, everything: bool) ->
     return held.mapInArrow(run, "a long, b long, g long")
 
 
+def merged_groups(groups: DataFrame) -> DataFrame:
+    """(g, v) with large, overlapping groups as one: many signatures of a cluster of near copies have nearly the same members.
+
+    Large groups with the same member of smallest hash become their union, unless it is more than MERGE_GROWTH times the largest of them
+    (groups around one common member only). Every two members of a group stay together.
+    """
+    sizes = groups.groupBy("g").agg(F.count("*").alias("n"), F.min(F.struct(F.xxhash64("v").alias("x"), "v")).alias("c")).select("g", "n", F.col("c.v").alias("m"))
+    large = cut_lineage(sizes.filter(F.col("n") >= LARGE_GROUP))
+    if not large.limit(1).count():
+        return groups
+    inside = groups.join(large, "g").select("m", "v").distinct()
+    fits = inside.groupBy("m").agg(F.count("*").alias("union")).join(large.groupBy("m").agg(F.max("n").alias("most")), "m").filter(F.col("union") <= MERGE_GROWTH * F.col("most")).select("m")
+    fits = cut_lineage(fits)
+    gone = large.join(fits, "m").select("g")
+    return cut_lineage(groups.join(gone, "g", "left_anti").unionByName(inside.join(fits, "m").select(F.col("m").alias("g"), "v")))
+
+
 def _sized(side: DataFrame) -> DataFrame:
     """Broadcast a side that is counted and small, leave a larger one to a shuffle join."""
     return F.broadcast(side) if side.count() <= BROADCAST_ROWS else side
@@ -401,7 +420,7 @@ def similarity_components(docs: DataFrame) -> DataFrame:
     size = pick(docs, "text").agg(F.sum(F.octet_length("text"))).first()[0] or 0
     found = cut_lineage(shared_signatures(packed_signatures(docs, max(8, size // BUCKET_BYTES + 1))))
     pairs = cut_lineage(found.filter("kind = 0").select("a", "b").distinct())
-    groups = cut_lineage(found.filter("kind = 1").select(F.col("a").alias("g"), F.col("b").alias("v")).distinct())
+    groups = merged_groups(cut_lineage(found.filter("kind = 1").select(F.col("a").alias("g"), F.col("b").alias("v")).distinct()))
     # one document for each set of a candidate pair; the members of groups are all in pairs
     wanted = pairs.select(F.col("a").alias("sid")).unionByName(pairs.select(F.col("b").alias("sid"))).distinct()
     first = cut_lineage(sets.join(wanted, "sid", "left_semi").groupBy("sid").agg(F.min_by("cells", "doc_id").alias("cells"), F.min("doc_id").alias("doc_id")))
