@@ -44,6 +44,8 @@ PACKED_ROWS = 1500
 BROADCAST_ROWS = 2_000_000
 #: Members of a group of sets with one signature that a task compares with as many others.
 BLOCK_MEMBERS = 1000
+#: Links and labels that one partition holds while components are found.
+EDGES_A_PARTITION = 200_000
 #: Groups from this size on are merged where they overlap, to at most so many times the largest.
 LARGE_GROUP, MERGE_GROWTH = 200, 5
 #: Plausible pairs across components for each member of a group, beyond which only the best are tried first; and rounds of that.
@@ -355,11 +357,11 @@ def merged_groups(groups: DataFrame) -> DataFrame:
     large = cut_lineage(sizes.filter(F.col("n") >= LARGE_GROUP))
     if not large.limit(1).count():
         return groups
-    inside = groups.join(large, "g").select("m", "v").distinct()
+    inside = cut_lineage(groups.join(_sized(large), "g").select("m", "v").distinct())
     fits = inside.groupBy("m").agg(F.count("*").alias("union")).join(large.groupBy("m").agg(F.max("n").alias("most")), "m").filter(F.col("union") <= MERGE_GROWTH * F.col("most")).select("m")
     fits = cut_lineage(fits)
     gone = large.join(fits, "m").select("g")
-    return cut_lineage(groups.join(gone, "g", "left_anti").unionByName(inside.join(fits, "m").select(F.col("m").alias("g"), "v")))
+    return cut_lineage(groups.join(_sized(gone), "g", "left_anti").unionByName(inside.join(_sized(fits), "m").select(F.col("m").alias("g"), "v")))
 
 
 def _sized(side: DataFrame) -> DataFrame:
@@ -401,14 +403,19 @@ def verified(pairs: DataFrame, docs: DataFrame, first: DataFrame) -> DataFrame:
 
 
 def components(edges: DataFrame) -> DataFrame:
-    """v, comp: the smallest vertex each vertex of an edge list (a, b) is connected with. Minimum labels with pointer jumping."""
-    both = cut_lineage(edges.select("a", "b").unionByName(edges.select(F.col("b").alias("a"), F.col("a").alias("b"))).distinct())
-    labels = cut_lineage(both.groupBy(F.col("a").alias("v")).agg(F.least(F.first("a"), F.min("b")).alias("comp")))
+    """v, comp: the smallest vertex each vertex of an edge list (a, b) is connected with. Minimum labels with pointer jumping.
+
+    Links are few beside the documents, so their rounds run in as many partitions as their number asks for.
+    """
+    edges = cut_lineage(edges)
+    parts = 1 + edges.count() // EDGES_A_PARTITION
+    both = cut_lineage(edges.select("a", "b").unionByName(edges.select(F.col("b").alias("a"), F.col("a").alias("b"))).coalesce(parts).distinct().coalesce(parts))
+    labels = cut_lineage(both.groupBy(F.col("a").alias("v")).agg(F.least(F.first("a"), F.min("b")).alias("comp")).coalesce(parts))
     while True:
-        near = both.join(labels.select(F.col("v").alias("b"), "comp"), "b").groupBy(F.col("a").alias("v")).agg(F.min("comp").alias("near"))
-        step = labels.join(near, "v").select("v", F.col("comp").alias("old"), F.least("comp", "near").alias("comp"))
+        near = both.join(labels.select(F.col("v").alias("b"), "comp"), "b").coalesce(parts).groupBy(F.col("a").alias("v")).agg(F.min("comp").alias("near"))
+        step = cut_lineage(labels.join(near, "v").select("v", F.col("comp").alias("old"), F.least("comp", "near").alias("comp")).coalesce(parts))
         far = step.select(F.col("v").alias("comp"), F.col("comp").alias("far"))
-        labels = cut_lineage(step.join(far, "comp").select("v", "old", F.least("comp", "far").alias("comp")))
+        labels = cut_lineage(step.join(far, "comp").select("v", "old", F.least("comp", "far").alias("comp")).coalesce(parts))
         if not labels.filter("comp <> old").limit(1).count():
             return labels.select("v", "comp")
         labels = labels.select("v", "comp")
