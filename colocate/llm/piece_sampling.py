@@ -94,7 +94,7 @@ def load_pieces(path: str = MODEL_PATH, theta: float = 1.0) -> Pieces:
     with np.errstate(over="ignore"):
         for name, k in entries.items():
             codes = np.array([ord(c) for c in name], dtype=U)
-            key = (mix(codes) * powers(BASE, len(codes))).sum(dtype=U)
+            key = (mix(codes + U(1)) * powers(BASE, len(codes))).sum(dtype=U)  # no code may count as nothing
             slot, step = int((key * U(0x9E3779B97F4A7C15)) >> U(64 - bits)), 1
             while values[slot] != -1:
                 slot, step = (slot + 1) & ((1 << bits) - 1), step + 1
@@ -126,7 +126,7 @@ def lattice(units: list[str], pieces: Pieces) -> Lattice:
     n = len(codes)
     end = np.repeat(starts + size, size)
     cum = np.zeros(n + 1, dtype=U)
-    np.cumsum(mix(codes.astype(U)) * powers(BASE, n), out=cum[1:])
+    np.cumsum(mix(codes.astype(U) + U(1)) * powers(BASE, n), out=cum[1:])
     back = powers(INVERSE, n + 1)
     live = np.arange(n, dtype=np.int32)
     end32 = end.astype(np.int32)
