@@ -1,4 +1,4 @@
-"""Queries of the paper's methods, variants, baselines and measures (N=8 machines, K=8 hashes, T=20 unless said otherwise)."""
+"""Queries of the methods, variants, baselines and measures (N=8 machines, K=8 hashes, T=20 unless said otherwise)."""
 
 from __future__ import annotations
 
