@@ -433,12 +433,11 @@ def similarity_components(docs: DataFrame) -> DataFrame:
     first = cut_lineage(sets.join(wanted, "sid", "left_semi").groupBy("sid").agg(F.min_by("cells", "doc_id").alias("cells"), F.min("doc_id").alias("doc_id")))
     links = cut_lineage(verified(pairs, docs, first))
     labels = components(links)
-    tried, grown, again = pairs, True, None
+    tried, grown = pairs, True
     for turn in range(BEST_ROUNDS + 1):
         everything = turn == BEST_ROUNDS or not grown
         placed = groups.join(labels, "v", "left").select("g", "v", F.coalesce("comp", "v").alias("comp"))
         open_ = placed.groupBy("g").agg(F.count("*").alias("size"), F.min("comp").alias("lo"), F.max("comp").alias("hi")).filter("lo <> hi").select("g", "size")
-        open_ = open_ if again is None else open_.join(again, "g", "left_semi")
         found = cut_lineage(across_components(placed.join(open_, "g"), first, everything).distinct())
         more = cut_lineage(found.filter("a IS NOT NULL").select("a", "b").join(tried, ["a", "b"], "left_anti"))
         if not found.limit(1).count():
@@ -452,6 +451,7 @@ def similarity_components(docs: DataFrame) -> DataFrame:
         again = found.filter("g IS NOT NULL").select("g").distinct()
         if everything or not again.limit(1).count():
             break
+        groups = cut_lineage(groups.join(_sized(again), "g", "left_semi"))
     placed = sets.join(labels.withColumnRenamed("v", "sid"), "sid", "left").select("doc_id", "n_shingles", F.coalesce("comp", "sid").alias("comp"))
     smallest = placed.filter("comp IS NOT NULL").groupBy("comp").agg(F.min("doc_id").alias("component_id"))
     return placed.join(smallest, "comp", "left").select("doc_id", "n_shingles", F.coalesce("component_id", "doc_id").alias("component_id"))
