@@ -1,10 +1,14 @@
 """Licence recognition by sentence rules (DataFrame functions only).
 
-Every text is cut into sentences; each sentence, in lower case with everything but letters and digits made one
-space, is looked up among known licence sentences, and the sequence of identifiers found, in text order, is
+Every text, in lower case with everything but letters and digits made one separator, is cut into sentences; known licence
+sentences are looked up among them, and the sequence of identifiers found, in text order, is
 matched against ordered rules: a rule holds when its identifiers occur in that order, with other known sentences
 between them allowed. Everything is row-local: one pass, no shuffle.
 
+A sentence ends for certain at a blank (or sign-only) line and behind . ! ? before white space. At a single line break, and behind
+; : before white space, it may end or go on: a known sentence is found across such places (wrapped text, with signs of a
+comment before each line; ``SPDX-License-Identifier: MIT``), as long as it begins and ends where a sentence may.
+
 Defined results: null and empty texts have no sentences; repeated sentences repeat their identifier; an empty
 table gives an empty result.
 """
@@ -67,16 +71,22 @@ RULES = (
     ("MIT", ("SPDX_MIT",)),
     ("Proprietary", ("RESERVED",)),
 )
-#: Sentences end at line breaks and behind . ! ? ; : before white space.
-BREAK = r"[\n\r]+|(?<=[.!?;:])[ \t]+"
-#: Every known sentence has one of these words; a text without them has no known sentence.
-ANCHORS = ("licens", "permission", "redistribut", "licensed", "free software", "rights reserved")
-assert all(any(a in s for a in ANCHORS) or "obtain a copy of the license" in s for s in SENTENCES)
+#: What stands between two words, taken whole: where a sentence must end it becomes H, where it may S, else a blank. The text is in lower case, so these are no letters of it.
+GAP = "(?<![^a-z0-9HS])%s[^a-z0-9HS]++"
+MUST_END = GAP % r"(?=[^a-z0-9HS]*?(?:[.!?][ \t\n\r]|(?:\r\n?+|\n)[^a-z0-9HS]*?[\n\r]))"
+MAY_END = GAP % r"(?=[^a-z0-9HS]*?(?:[;:][ \t]|[\n\r]))"
+#: Every known sentence has one of these within a word; a text without them has no known sentence.
+ANCHORS = ("licens", "permission", "redistribut", "reserved")
+assert all(any(a in s for a in ANCHORS) for s in SENTENCES)
+#: Every place where a known sentence stands, from one possible end to another; the longest at each place, and none hides the next one.
+FIND = "(?<![^HS])(?=(" + "|".join(s.replace(" ", "[ S]") for s in sorted(SENTENCES, key=len, reverse=True)) + ")(?![^HS]))"
 
 
-def sentences(text: Column) -> Column:
-    plain = lambda s: F.trim(F.regexp_replace(F.lower(s), "[^a-z0-9]+", " "))
-    return F.transform(F.split(text, BREAK), plain)
+def marked_words(text: Column) -> Column:
+    words = F.lower(text)
+    for gap, sign in ((MUST_END, "H"), (MAY_END, "S"), (GAP % "", " ")):
+        words = F.regexp_replace(words, gap, sign)
+    return F.trim(words)
 
 
 def _known() -> Column:
@@ -93,7 +103,7 @@ def scan_licences(docs: DataFrame) -> DataFrame:
     any_anchor = F.lower(text).contains(ANCHORS[0])
     for a in ANCHORS[1:]:
         any_anchor = any_anchor | F.lower(text).contains(a)
-    found = F.filter(F.transform(F.filter(sentences(text), lambda s: F.length(s) >= min(map(len, SENTENCES))), lambda s: F.element_at(_known(), s)), lambda x: x.isNotNull())
+    found = F.transform(F.regexp_extract_all(marked_words(text), F.lit(FIND), F.lit(1)), lambda s: F.element_at(_known(), F.translate(s, "S", " ")))
     ids = pick(docs, "doc_id", "text").select("doc_id", F.when(any_anchor, found).otherwise(F.array().cast("array<string>")).alias("ids"))
     joined = ids.select("doc_id", F.size("ids").cast("long").alias("n_known"), F.array_join("ids", ";").alias("sentence_ids"))
     held = [F.when(F.col("sentence_ids").rlike(rule_pattern(seq)), F.lit(name)) for name, seq in RULES]

@@ -62,6 +62,65 @@ def test_licence_rules_need_their_order(spark):
     assert got == [("MIT", 1), ("MIT", 2), ("", 2), ("", 0), ("", 0), ("", 0), ("CC-BY-NC-4.0", 2)]
 
 
+def test_licences_in_their_normal_form_are_found(spark):
+    apache = """Copyright 2024 Some One
+
+Licensed under the Apache License, Version 2.0 (the "License");
+you may not use this file except in compliance with the License.
+You may obtain a copy of the License at
+
+    http://www.apache.org/licenses/LICENSE-2.0
+
+Unless required by applicable law or agreed to in writing, software
+distributed under the License is distributed on an "AS IS" BASIS,
+WITHOUT WARRANTIES OR CONDITIONS OF ANY KIND, either express or implied.
+See the License for the specific language governing permissions and
+limitations under the License."""
+    mit = """MIT License
+
+Permission is hereby granted, free of charge, to any person obtaining a copy
+of this software and associated documentation files (the "Software"), to deal
+in the Software without restriction, including without limitation the rights
+to use, copy, modify, merge, publish, distribute, sublicense, and/or sell
+copies of the Software, and to permit persons to whom the Software is
+furnished to do so, subject to the following conditions:
+
+The above copyright notice and this permission notice shall be included in all
+copies or substantial portions of the Software."""
+    bsd2 = """Redistribution and use in source and binary forms, with or without
+modification, are permitted provided that the following conditions are met:
+
+1. Redistributions of source code must retain the above copyright notice, this
+   list of conditions and the following disclaimer.
+
+2. Redistributions in binary form must reproduce the above copyright notice,
+   this list of conditions and the following disclaimer in the documentation
+   and/or other materials provided with the distribution."""
+    bsd3 = f"""{bsd2}
+
+3. Neither the name of the copyright holder nor the names of its
+   contributors may be used to endorse or promote products derived from
+   this software without specific prior written permission."""
+    gpl = """This program is free software%s you can redistribute it and/or modify
+it under the terms of the GNU General Public License as published by
+the Free Software Foundation, either version %d of the License, or
+(at your option) any later version."""
+    work = "This work is licensed under the GNU General Public\nLicense, version %d."
+    cc = "This work is licensed under a Creative Commons\nAttribution 4.0 International License."
+    want = [
+        (apache, "Apache-2.0;Apache-2.0-header"), (mit, "MIT"), (bsd2, "BSD-2-Clause"), (bsd3, "BSD-2-Clause;BSD-3-Clause"),
+        (gpl % (":", 3), "GPL-3.0-or-later"), (gpl % (";", 2), "GPL-2.0-or-later"), (work % 2, "GPL-2.0-only"), (work % 3, "GPL-3.0-only"),
+        *((f"SPDX-License-Identifier: {n}", n) for n in ("MIT", "Apache-2.0", "GPL-3.0-only")), ("SPDX-License-Identifier: BSD-3-Clause", "BSD-3-Clause"),
+        (cc, "CC-BY-4.0"), ("Licensed under\nCC BY-NC 4.0", "CC-BY-NC-4.0"), ("Licensed under\nCC BY-SA 4.0", "CC-BY-SA-4.0"), ("Released under the\nMIT License", "MIT"), ("Foo, all rights\nreserved.", ""), ("Foo.\nAll rights\nreserved.", "Proprietary"),
+    ]
+    signed = lambda sign, text, end="\n": end.join(f"{sign} {line}".rstrip() for line in text.split("\n"))
+    for make in (lambda t: t, lambda t: signed("#", t), lambda t: signed("//", t, "\r\n"), lambda t: f"/*\n{signed(' *', t)}\n */\nint main() {{ }}"):
+        got = [r.licences for r in licences.scan_licences(docs(spark, [make(t) for t, _ in want])).orderBy("doc_id").collect()]
+        assert got == [name for _, name in want]
+    apart = ["Released under\n\nthe MIT License", "Released under. The MIT License", "SPDX-License-Identifier:\n#\n# MIT", "not released under the MIT License", "-" * 200_000 + "\n" + "\u4e2d" * 200_000 + " licens"]
+    assert {(r.licences, r.n_known) for r in licences.scan_licences(docs(spark, apart)).collect()} == {("", 0)}
+
+
 def test_maximal_segments_against_brute_force():
     random.seed(2)
     for _ in range(300):
