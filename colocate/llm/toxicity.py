@@ -57,6 +57,18 @@ def log_odds(toxic_docs: float, clean_docs: float, n_toxic: float, n_clean: floa
     return delta, delta / math.sqrt(1 / a + 1 / b)
 
 
+def significant(counts: DataFrame, n_toxic: int, n_clean: int) -> DataFrame:
+    """f, delta and z, as log_odds() gives them, of the features that count as toxic evidence; ``counts`` has f, toxic and clean."""
+    toxic, clean = F.col("toxic").cast("double"), F.col("clean").cast("double")
+    share = PRIOR * (toxic + clean) / float(n_toxic + n_clean)
+    a, b = toxic + share, clean + share
+    delta = F.log(a / (n_toxic + PRIOR - a)) - F.log(b / (n_clean + PRIOR - b))
+    # delta > 0 just where the share of toxic documents is above that of clean ones; no term is 0 there
+    above = (F.col("toxic") >= DOCS_LEAST) & (F.col("toxic") * n_clean > F.col("clean") * n_toxic)
+    weighed = counts.select("f", F.when(above, delta).alias("delta"), F.when(above, delta / F.sqrt(1 / a + 1 / b)).alias("z"))
+    return weighed.filter(F.col("z") >= Z_LEAST)
+
+
 def maximal_segments(places: np.ndarray, scores: np.ndarray, drift: float) -> list[tuple[float, int, int]]:
     """All maximal-scoring segments (score, first word, last word); words between the given places cost ``drift`` each."""
     kept: list[list] = []  # [sum before, sum with, first, last], each as cumulative sums
@@ -139,25 +151,22 @@ def fit(docs: DataFrame, labels: DataFrame, most_rows: int = 20_000) -> ToxicMod
     def count(batches):
         for batch in batches:
             seen: dict[str, list[int]] = {}
-            n = [0, 0]
             for text, toxic in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
-                n[toxic] += 1
                 for f in {f for w in set(tokens(text)) for f in features(w)}:
                     seen.setdefault(f, [0, 0])[toxic] += 1
-            seen[""] = n
             yield pa.RecordBatch.from_arrays(
                 [pa.array(list(seen), pa.string()), pa.array([v[1] for v in seen.values()], pa.int64()), pa.array([v[0] for v in seen.values()], pa.int64())], names=["f", "toxic", "clean"]
             )
 
     counts = rows.filter("counted").select("text", "toxic").mapInArrow(count, "f string, toxic long, clean long").groupBy("f").agg(F.sum("toxic").alias("toxic"), F.sum("clean").alias("clean"))
-    # the sample is bounded, and so are the features with some toxic documents
-    got = {r.f: (r.toxic, r.clean) for r in counts.filter((F.col("f") == "") | ((F.col("toxic") >= DOCS_LEAST) & (F.col("toxic") * 4 > F.col("clean")))).collect()}
-    n_toxic, n_clean = got.pop("", (0, 0))
+    sizes = {r.toxic: r["count"] for r in rows.filter("counted").groupBy("toxic").count().collect()}
+    n_toxic, n_clean = sizes.get(1, 0), sizes.get(0, 0)
     if not n_toxic or not n_clean:
         share = (n_toxic + 0.5) / (n_toxic + n_clean + 1)
         return ToxicModel({}, betas=(math.log(share / (1 - share)), 0.0, 0.0, 0.0))
-    scored = {f: log_odds(a, b, n_toxic, n_clean) for f, (a, b) in got.items()}
-    model = ToxicModel({f: d - CAUTION * d / z for f, (d, z) in scored.items() if d > 0 and z >= Z_LEAST})
+    # all features of the bounded sample are weighed where they lie; only significant ones come to the driver
+    kept = significant(counts, n_toxic, n_clean).collect()
+    model = ToxicModel({r.f: r.delta - CAUTION * r.delta / r.z for r in kept})
     shared = rows.sparkSession.sparkContext.broadcast(model)
 
     def measure(batches):

@@ -149,6 +149,23 @@ def test_toxicity_finds_held_out_documents_and_ignores_other_columns(spark):
     assert {(r.score, r.predicted) for r in scores} == {(0.5, 1)}
 
 
+def test_rare_toxic_labels_do_not_hide_words_frequent_in_clean_documents(spark):
+    texts = ["vile words here"] * 60 + ["other words here"] * 60 + ["vile words there"] * 300 + ["calm words there"] * 5700
+    marks = spark.createDataFrame([(i, int(i < 120)) for i in range(len(texts))], "doc_id long, toxic int")
+    weights = toxicity.fit(docs(spark, texts), marks).weights
+    assert {"=vile", "vile"} <= set(weights) and "=calm" not in weights and "=words" not in weights
+
+
+def test_significant_features_equal_log_odds(spark):
+    random.seed(4)
+    counts = {f"f{k}": (random.randint(0, 200), random.randint(0, 19_800) // random.choice([1, 10, 1000])) for k in range(500)} | {"rare": (100, 401), "all": (200, 19_800), "toxic": (200, 0), "clean": (0, 19_800), "few": (3, 0)}
+    got = toxicity.significant(spark.createDataFrame([(f, a, b) for f, (a, b) in counts.items()], "f string, toxic long, clean long"), 200, 19_800).collect()
+    want = {f: toxicity.log_odds(a, b, 200, 19_800) for f, (a, b) in counts.items() if a >= toxicity.DOCS_LEAST and a * 19_800 != b * 200}
+    want = {f: v for f, v in want.items() if v[0] > 0 and v[1] >= toxicity.Z_LEAST}
+    assert "rare" in want and {r.f for r in got} == set(want)
+    assert all((r.delta, r.z) == pytest.approx(want[r.f]) for r in got)
+
+
 def test_quality_views_and_small_tables(spark):
     d = "/root/testdata/sf0.1"
     got = Q.op2(spark, d).join(table(spark, d, "labels"), "doc_id").groupBy("quality", "keep").count().collect()
