@@ -3,7 +3,8 @@
 Words are mapped to the benchmark's vocabulary; a shard (one Arrow batch of documents) keeps the runs of benchmark
 words that are long enough to hold a window, builds the suffix array of these runs, and every benchmark suffix is
 binary-searched in it, symbol by symbol, which gives its longest verbatim match and all its places. A window is 13
-consecutive words of an item, or the whole item if it is shorter; document words inside any occurrence are hit.
+consecutive words of an item, or the whole item if it is shorter; document words inside any occurrence are hit. The
+matches of a document are its longest stretches, for each item, that hold a window and stand verbatim in the item.
 
 The corpus is read once and never moves. The benchmark is sent to the executors in blocks of bounded size, as many
 as it needs; a task works through them one after the other.
@@ -31,7 +32,9 @@ from .common import filter_in_place, pick
 FOLD = bytes(c + 32 if 65 <= c <= 90 else c if c > 127 or 48 <= c <= 57 or 97 <= c <= 122 else 32 for c in range(256))
 #: Bytes of benchmark text in one broadcast block.
 BLOCK_BYTES = 32 << 20
-SCHEMA = "doc_id long, n_words long, n_hit long, n_items long, items_sha256 string, contaminated boolean, longest_match long"
+#: Pairs of benchmark suffix and place that are looked at together.
+PAIRS_AT_ONCE = 1 << 20
+SCHEMA = "doc_id long, n_words long, n_hit long, n_items long, items_sha256 string, contaminated boolean, longest_match long, matches array<struct<item:string,word:long,length:long>>"
 
 
 def words_of(text: str | None) -> list[bytes]:
@@ -127,8 +130,42 @@ def search(text: np.ndarray, order: np.ndarray, block: TestBlock) -> tuple[np.nd
     return longest, w_lo, w_hi
 
 
-def scan_shard(sequences: list[list[bytes]], block: TestBlock, hit: np.ndarray, offsets: np.ndarray, items: list[set], longest: np.ndarray) -> None:
-    """Mark hit words, item names and longest matches of one shard's documents for one benchmark block."""
+def stretches(text: np.ndarray, order: np.ndarray, block: TestBlock, hits: np.ndarray, lo: np.ndarray, hi: np.ndarray):
+    """(place in the text, item, length) arrays: each occurrence of a window that no match reaches from the left, as far as it goes to the right."""
+    ends = np.cumsum(hi[hits] - lo[hits])
+    a = 0
+    while a < len(hits):
+        b = max(a + 1, int(np.searchsorted(ends, (ends[a - 1] if a else 0) + PAIRS_AT_ONCE, side="right")))
+        part = hits[a:b]
+        n = hi[part] - lo[part]
+        suffix = np.repeat(part, n)
+        p = order[np.arange(int(n.sum())) + np.repeat(lo[part] - np.r_[0, np.cumsum(n)[:-1]], n)]
+        before = block.symbols[block.starts[suffix] - 1]  # a 0 stands in front of each item (at -1 for the first)
+        first = (before == 0) | (before != text[p - 1])
+        suffix, p = suffix[first], p[first]
+        length, live = block.window[suffix].copy(), np.arange(len(p))
+        while live.size:
+            symbol = block.symbols[block.starts[suffix[live]] + length[live]]
+            live = live[(symbol > 0) & (symbol == text[p[live] + length[live]])]
+            length[live] += 1
+        yield p, block.owner[suffix], length
+        a = b
+
+
+def longest_stretches(found: dict[str, set]) -> list[tuple[str, int, int]]:
+    """(item, word, length) without those that lie in another one of the same item, in order."""
+    out = []
+    for item in sorted(found):
+        end = -1
+        for word, n in sorted(found[item], key=lambda m: (m[0], -m[1])):
+            if word + n > end:
+                out.append((item, word, n))
+                end = word + n
+    return out
+
+
+def scan_shard(sequences: list[list[bytes]], block: TestBlock, hit: np.ndarray, offsets: np.ndarray, items: list[dict]) -> None:
+    """Mark hit words, and the (word, length) of matches by item name, of one shard's documents for one benchmark block."""
     if not block.names:
         return
     get, total = block.vocabulary.get, int(offsets[-1])
@@ -147,28 +184,22 @@ def scan_shard(sequences: list[list[bytes]], block: TestBlock, hit: np.ndarray,
     where = np.arange(int(size.sum())) + shift
     text = ids[where]
     order = suffix_array(text, block.longest)
-    match, lo, hi = search(text, order, block)
+    _, lo, hi = search(text, order, block)
     doc_of_place = lambda p: np.searchsorted(place, p, side="right") - 1
-    # longest match of any kind: deepest suffix found at a place
     hits = np.flatnonzero(hi > lo)
     if not hits.size:
         return
-    # equal windows share one interval: take each interval once, with all items that own it
-    spans, which = np.unique(np.stack([lo[hits], hi[hits], block.window[hits]], axis=1), axis=0, return_inverse=True)
-    which = which.reshape(-1)
-    owners: dict[int, set] = {}
-    deepest = np.zeros(len(spans), dtype=np.int64)
-    np.maximum.at(deepest, which, match[hits])
-    for w, h in zip(which.tolist(), hits.tolist(), strict=True):
-        owners.setdefault(w, set()).add(block.names[block.owner[h]])
+    for p, owner, length in stretches(text, order, block, hits, lo, hi):
+        docs = doc_of_place(where[p])
+        for d, o, word, n in zip(docs.tolist(), owner.tolist(), (where[p] - place[docs]).tolist(), length.tolist(), strict=True):
+            items[d].setdefault(block.names[o], set()).add((word, n))
+    # equal windows share one interval: take each interval once
+    spans = np.unique(np.stack([lo[hits], hi[hits], block.window[hits]], axis=1), axis=0)
     marks = np.zeros(len(ids) + 1, dtype=np.int64)
-    for w, (a, b, n) in enumerate(spans.tolist()):
+    for a, b, n in spans.tolist():
         at = where[order[a:b]]
         np.add.at(marks, at, 1)
         np.add.at(marks, at + n, -1)
-        for d in np.unique(doc_of_place(at)).tolist():
-            items[d] |= owners[w]
-            longest[d] = max(longest[d], min(int(deepest[w]), len(sequences[d])))
     covered = np.cumsum(marks[:-1]) > 0
     for k in range(len(sequences)):
         hit[offsets[k] : offsets[k + 1]] |= covered[place[k] : place[k] + len(sequences[k])]
@@ -177,13 +208,13 @@ def scan_shard(sequences: list[list[bytes]], block: TestBlock, hit: np.ndarray,
 def judge(ids: list, texts: list, blocks: list[TestBlock]) -> list[tuple]:
     sequences = [words_of(t) for t in texts]
     offsets = np.r_[0, np.cumsum([len(s) for s in sequences])].astype(np.int64)
-    hit, items, longest = np.zeros(int(offsets[-1]), dtype=bool), [set() for _ in texts], np.zeros(len(texts), dtype=np.int64)
+    hit, items = np.zeros(int(offsets[-1]), dtype=bool), [{} for _ in texts]
     for block in blocks:
-        scan_shard(sequences, block, hit, offsets, items, longest)
+        scan_shard(sequences, block, hit, offsets, items)
     out = []
     for k, doc_id in enumerate(ids):
-        n, got = len(sequences[k]), int(hit[offsets[k] : offsets[k + 1]].sum())
-        out.append((doc_id, n, got, len(items[k]), hashlib.sha256(",".join(sorted(items[k])).encode()).hexdigest(), got > 0 and 20 * got >= n, int(longest[k])))
+        n, matches, got = len(sequences[k]), longest_stretches(items[k]), int(hit[offsets[k] : offsets[k + 1]].sum())
+        out.append((doc_id, n, got, len(items[k]), hashlib.sha256(",".join(sorted(items[k])).encode()).hexdigest(), got > 0 and 20 * got >= n, max((m[2] for m in matches), default=0), matches))
     return out
 
 
@@ -207,10 +238,10 @@ def _judged(batch, shared, shard_bytes: int):
 
 
 def contamination(docs: DataFrame, benchmark: DataFrame, span: int = 13, shard_bytes: int = 2 << 20) -> DataFrame:
-    """One row per document: word, hit and item counts, digest of the item ids, verdict, and longest match of a hit window's suffix."""
+    """One row per document: word, hit and item counts, digest of the item ids, verdict, length of its longest match, and all matches (item, first document word, length)."""
     shared = _blocks(benchmark, span)
     names = [f.split()[0] for f in SCHEMA.split(", ")]
-    types = [pa.int64(), pa.int64(), pa.int64(), pa.int64(), pa.string(), pa.bool_(), pa.int64()]
+    types = [pa.int64(), pa.int64(), pa.int64(), pa.int64(), pa.string(), pa.bool_(), pa.int64(), pa.list_(pa.struct([("item", pa.string()), ("word", pa.int64()), ("length", pa.int64())]))]
 
     def run(batches):
         for batch in batches:

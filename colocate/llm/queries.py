@@ -42,7 +42,7 @@ def op8(spark, sf_dir):
 
 
 def op9(spark, sf_dir):
-    return decontaminate.contamination(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark")).drop("longest_match")
+    return decontaminate.contamination(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark")).drop("longest_match", "matches")
 
 
 def op10(spark, sf_dir):

@@ -3,8 +3,8 @@
 Words and word beginnings get log-odds of standing in toxic documents, with an informative Dirichlet prior taken from
 the counts of both classes; what is significantly toxic scores its log-odds, every other word a small negative
 drift, so the expected score of a text is negative. A linear scan finds all maximal-scoring segments of a text; the best
-segment's score follows an extreme-value law whose parameters are fitted on clean training texts, and its tail
-probability, with the sum over all segments, is turned into a probability on training rows the word statistics did not see.
+segment's score follows an extreme-value law whose parameters are fitted on clean training texts; every segment whose tail
+probability under it is small is a toxic passage. The best segment's tail probability, with the sum over all segments, is turned into a probability on training rows the word statistics did not see.
 
 Learned from labelled rows only, from at most ``most_rows`` of them (those with the smallest hash of doc_id) and never from
 rows whose crc32(doc_id) mod 5 is 0. A score reads the text alone.
@@ -32,6 +32,8 @@ HEADS = (4, 5, 6, 7, 8)
 Z_LEAST, DOCS_LEAST = 3.0, 4
 #: A feature scores its log-odds less this many standard errors.
 CAUTION = 1.5
+#: A segment is a toxic passage up to this extreme-value tail probability.
+TAIL_MOST = 0.05
 PRIOR = 50.0
 DRIFT = 0.05
 
@@ -117,6 +119,11 @@ class ToxicModel:
         z = self.rate * (best - self.mode) - math.log(max(n_words, 1))
         return z if z > 30 else -math.log(-math.expm1(-math.exp(-z)) or 1e-300) if z > -5 else 0.0
 
+    def passages(self, segs: list, n_words: int) -> list[tuple[float, int, int, float]]:
+        """(score, first word, last word, tail probability) of every significant segment, in text order."""
+        tails = [math.exp(-self.surprise(s, n_words)) for s, _, _ in segs]
+        return [(s, a, b, tail) for (s, a, b), tail in zip(segs, tails, strict=True) if tail <= TAIL_MOST]
+
     def inputs(self, segs: list, n_words: int) -> tuple[float, float, float]:
         best = max((s for s, _, _ in segs), default=0.0)
         return self.surprise(best, n_words), sum(s for s, _, _ in segs), math.log1p(n_words)
@@ -194,10 +201,10 @@ def fit(docs: DataFrame, labels: DataFrame, most_rows: int = 20_000) -> ToxicMod
 
 
 def score(docs: DataFrame, model: ToxicModel) -> DataFrame:
-    """doc_id, score, predicted, n_passages, and score and word span of the best passage (null if none)."""
+    """doc_id, score, predicted, number of significant passages, score and word span of the best segment, significant or not (null if none), and all significant passages."""
     shared = docs.sparkSession.sparkContext.broadcast(model)
-    types = [pa.int64(), pa.float64(), pa.int32(), pa.int64(), pa.float64(), pa.int64(), pa.int64()]
-    names = ["doc_id", "score", "predicted", "n_passages", "best_score", "best_from", "best_to"]
+    types = [pa.int64(), pa.float64(), pa.int32(), pa.int64(), pa.float64(), pa.int64(), pa.int64(), pa.list_(pa.struct([("score", pa.float64()), ("first", pa.int64()), ("last", pa.int64()), ("tail", pa.float64())]))]
+    names = ["doc_id", "score", "predicted", "n_passages", "best_score", "best_from", "best_to", "passages"]
 
     def run(batches):
         use = shared.value
@@ -207,14 +214,15 @@ def score(docs: DataFrame, model: ToxicModel) -> DataFrame:
                 words = tokens(text.as_py())
                 segs = use.segments(words, cache)
                 p = use.probability(segs, len(words))
+                passages = use.passages(segs, len(words))
                 best = max(segs, default=(None, None, None), key=lambda s: s[0])
-                out.append((doc_id, p, int(p >= 0.5), len(segs), *best))
+                out.append((doc_id, p, int(p >= 0.5), len(passages), *best, passages))
                 if len(cache) > 200_000:
                     cache.clear()
             if out:
                 yield pa.RecordBatch.from_arrays([pa.array(c, type=t) for c, t in zip(zip(*out, strict=True), types, strict=True)], names=names)
 
-    return pick(docs, "doc_id", "text").mapInArrow(run, "doc_id long, score double, predicted int, n_passages long, best_score double, best_from long, best_to long")
+    return pick(docs, "doc_id", "text").mapInArrow(run, "doc_id long, score double, predicted int, n_passages long, best_score double, best_from long, best_to long, passages array<struct<score:double,first:long,last:long,tail:double>>")
 
 
 def toxicity(docs: DataFrame, labels: DataFrame, **options) -> DataFrame:

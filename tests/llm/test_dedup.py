@@ -156,6 +156,35 @@ def brute_contamination(docs, items):
     return out
 
 
+def brute_matches(docs, items):
+    out = {}
+    for i, t in enumerate(docs):
+        w, got = words(t), []
+        for item, u in items:
+            v, at = words(u), set()
+            n = min(13, len(v))
+            for p in range(len(w) if v else 0):
+                for j in range(len(v) - n + 1):
+                    k = 0
+                    while j + k < len(v) and p + k < len(w) and v[j + k] == w[p + k]:
+                        k += 1
+                    if k >= n:
+                        at.add((p, p + k))
+            got += [(str(item), a, b - a) for a, b in at if not any(x <= a and b <= y and (x, y) != (a, b) for x, y in at)]
+        out[i] = sorted(got)
+    return out
+
+
+def test_all_matches_have_their_place_and_their_own_length(spark):
+    item = [f"w{k}" for k in range(40)]
+    twice = ["x", *item[5:20], "y", "z", *item[20:40]]
+    docs = [" ".join(twice), " ".join(["q", *item]), " ".join(item[2:15]), " ".join(["a"] * 30)]
+    items = [(1, " ".join(item)), (2, " ".join(["a"] * 20)), (3, " ".join(item[30:]))]
+    got = {r.doc_id: ([tuple(m) for m in r.matches], r.longest_match) for r in decontaminate.contamination(frame(spark, docs), spark.createDataFrame(items, "item_id long, text string")).collect()}
+    assert {d: m for d, (m, _) in got.items()} == brute_matches(docs, items)
+    assert got[0] == ([("1", 1, 15), ("1", 18, 20), ("3", 28, 10)], 20) and got[2] == ([("1", 0, 13)], 13)
+
+
 def test_contamination(spark):
     random.seed(6)
     vocabulary = ["Ab", "cd", "é", "9", "x_y", "z"]
@@ -165,6 +194,8 @@ def test_contamination(spark):
     bench = spark.createDataFrame(items, "item_id long, text string")
     got = decontaminate.contamination(frame(spark, docs), bench)
     assert sorted(tuple(r)[:6] for r in got.collect()) == brute_contamination(docs, items)
+    want = brute_matches(docs, items)
+    assert {r.doc_id: [tuple(m) for m in r.matches] for r in got.collect()} == want and all(r.longest_match == max((m[2] for m in r.matches), default=0) for r in got.collect())
     blocks = [decontaminate.test_block(items[:4], 13), decontaminate.test_block(items[4:], 13)]
     assert sorted(r[:6] for r in decontaminate.judge(list(range(len(docs))), docs, blocks)) == brute_contamination(docs, items)
     clean = {r.doc_id for r in decontaminate.drop_contaminated(frame(spark, docs), bench).collect()}

@@ -166,6 +166,15 @@ def test_significant_features_equal_log_odds(spark):
     assert all((r.delta, r.z) == pytest.approx(want[r.f]) for r in got)
 
 
+def test_every_significant_passage_is_given(spark):
+    bad, calm = " vile" * 10, " calm" * 2000
+    model = toxicity.ToxicModel({"=vile": 2.0, "=dull": 0.5}, rate=1.0)
+    r = toxicity.score(docs(spark, [calm + bad + calm + bad + " vile" + calm + " dull" + calm, calm + " dull", None]), model).orderBy("doc_id").collect()
+    assert [[(round(p.score, 6), p.first, p.last) for p in x.passages] for x in r] == [[(20.0, 2000, 2009), (22.0, 4010, 4020)], [], []]
+    assert [x.n_passages for x in r] == [2, 0, 0] and (r[0].best_score, r[0].best_from, r[0].best_to) == (22.0, 4010, 4020) and r[1].best_score == 0.5
+    assert all(0 < p.tail <= toxicity.TAIL_MOST for p in r[0].passages) and r[0].passages[0].tail > r[0].passages[1].tail
+
+
 def test_quality_views_and_small_tables(spark):
     d = "/root/testdata/sf0.1"
     got = Q.op2(spark, d).join(table(spark, d, "labels"), "doc_id").groupBy("quality", "keep").count().collect()
