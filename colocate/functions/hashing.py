@@ -13,10 +13,14 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from colocate.session import cut_lineage
+
 PRIME = (1 << 31) - 1
 EMPTY = PRIME
 #: Entry for a missing k-th item, and the base of the ranks of items that were not sampled.
 PAD, UNRANKED = 1 << 62, 1 << 40
+#: Items of one frequency are numbered in ranges of so many bits.
+RANGE_BITS = 20
 
 
 def affine_seeds(k: int, seed: int = 1) -> list[tuple[int, int]]:
@@ -157,24 +161,40 @@ def sampled(records: DataFrame, fraction: float) -> DataFrame:
     return records if fraction >= 1 else records.filter(record_coin(F.col("record_id")) < int(fraction * PRIME))
 
 
-def item_ranks(records: DataFrame, fraction: float = 1.0, most_ranks: int = 1_000_000) -> DataFrame:
-    """item, n, rank (0: most frequent in the sample; ties by item), at most ``most_ranks``."""
-    counts = sampled(records, fraction).select(F.explode("items").alias("item")).groupBy("item").agg(F.count("*").alias("n"))
+def item_histogram(records: DataFrame, fraction: float = 1.0) -> DataFrame:
+    """item, n, rank (0: most frequent in the sample; ties by item) and before, the uses of all items of lower rank.
+
+    No task orders all items: an item's rank is the number of more frequent ones, of equally frequent ones in lower item
+    ranges, and of those below it in its range. Only the distinct frequencies, at most the root of twice the uses, are in one task.
+    """
     from pyspark.sql import Window
 
-    top = counts.orderBy(F.desc("n"), "item").limit(most_ranks)
-    return top.withColumn("rank", F.row_number().over(Window.orderBy(F.desc("n"), "item")).cast("long") - 1)
+    counts = sampled(records, fraction).select(F.explode("items").alias("item")).groupBy("item").agg(F.count("*").alias("n"))
+    counts = cut_lineage(counts).withColumn("range", F.shiftright("item", RANGE_BITS))  # used twice here, and often by callers
+    before = lambda what, w: F.coalesce(F.sum(what).over(w.rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
+    ranges = counts.groupBy("n", "range").agg(F.count("*").alias("size"))
+    levels = ranges.groupBy("n").agg(F.sum("size").alias("size"))
+    levels = levels.select("n", before("size", Window.orderBy(F.desc("n"))).alias("items_above"), before(F.col("n") * F.col("size"), Window.orderBy(F.desc("n"))).alias("uses_above"))
+    ranges = ranges.select("n", "range", before("size", Window.partitionBy("n").orderBy("range")).alias("below")).join(levels, "n")
+    inside = F.row_number().over(Window.partitionBy("n", "range").orderBy("item")).cast("long") - 1
+    level = counts.withColumn("inside", inside).join(ranges, ["n", "range"]).withColumn("level", F.col("below") + F.col("inside"))
+    return level.select("item", "n", (F.col("items_above") + F.col("level")).alias("rank"), (F.col("uses_above") + F.col("n") * F.col("level")).alias("before"))
+
+
+def item_ranks(records: DataFrame, fraction: float = 1.0) -> DataFrame:
+    """item, n, rank (0: most frequent in the sample; ties by item) of every item."""
+    return item_histogram(records, fraction).drop("before")
 
 
 class FrequencyRank(HashFamily):
     """The k-th entry is the k-th most frequent item of the record, as its rank in a sample's item histogram."""
 
-    def __init__(self, k: int = 8, sample_fraction: float = 1.0, most_ranks: int = 1_000_000):
-        self.k, self.fraction, self.most_ranks = k, sample_fraction, most_ranks
+    def __init__(self, k: int = 8, sample_fraction: float = 1.0):
+        self.k, self.fraction = k, sample_fraction
 
     def ranked(self, records: DataFrame) -> DataFrame:
-        """record_id, weight, ranks (ascending). The histogram has a bounded number of ranks and may be broadcast."""
-        ranks = item_ranks(records, self.fraction, self.most_ranks).select("item", "rank")
+        """record_id, weight, ranks (ascending). The histogram has a rank for every item of the sample; it is broadcast only where it is found small."""
+        ranks = item_ranks(records, self.fraction).select("item", "rank")
         flat = records.select("record_id", F.size("items").cast("long").alias("weight"), F.explode_outer("items").alias("item"))
         rank = F.coalesce("rank", F.col("item") + F.lit(UNRANKED))
         return flat.join(ranks, "item", "left").groupBy("record_id", "weight").agg(F.sort_array(F.collect_list(rank)).alias("ranks"))

@@ -128,13 +128,10 @@ _PROP = "cum AS (SELECT item, CAST((coalesce(sum(n) OVER (ORDER BY rank ROWS BET
 
 
 def proportional_bins(records: DataFrame, bins: int, fraction: float = 1.0) -> DataFrame:
-    """record_id, bin of its most frequent item, edges by cumulative sampled frequency. The histogram is one row an item, so its running sum is small."""
-    from pyspark.sql import Window
-
-    ranks = H.item_ranks(records, fraction)
-    before = F.coalesce(F.sum("n").over(Window.orderBy("rank").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
+    """record_id, bin of its most frequent item, edges by cumulative sampled frequency."""
+    ranks = H.item_histogram(records, fraction)
     total = ranks.agg(F.sum("n").alias("total"))
-    edges = ranks.withColumn("before", before).crossJoin(F.broadcast(total)).select("item", F.expr(f"(before * {bins}) div total").alias("bin"))
+    edges = ranks.crossJoin(F.broadcast(total)).select("item", F.expr(f"(before * {bins}) div total").alias("bin"))
     return records.select("record_id", F.explode("items").alias("item")).join(edges, "item").groupBy("record_id").agg(F.min("bin").alias("bin"))
 
 

@@ -1,10 +1,12 @@
 import random
+from collections import Counter
 from itertools import combinations
 
 import pytest
 from pyspark.sql import functions as F
 
 from colocate.functions import hashing as H
+from colocate.plans.methods import proportional_bins
 
 
 def records(spark, rows):
@@ -37,6 +39,27 @@ def test_k_is_checked():
         H.affine_seeds(65)
 
 
+def test_item_histogram_against_brute_force(spark):
+    random.seed(9)
+    pool = [*range(30), *((1 << 20) + k for k in range(-15, 15)), *random.sample(range(1 << 31), 40)]
+    rows = [(n, sorted(random.sample(pool, random.randint(0, 12)))) for n in range(60)]
+    uses = Counter(x for _, items in rows for x in items)
+    ranked, want, before = sorted(uses.items(), key=lambda x: (-x[1], x[0])), {}, 0
+    for rank, (item, n) in enumerate(ranked):
+        want[item] = (n, rank, before)
+        before += n
+    assert {r.item: (r.n, r.rank, r.before) for r in H.item_histogram(records(spark, rows)).collect()} == want
+    assert H.item_ranks(records(spark, [(1, [])])).count() == 0
+
+
+def test_items_beyond_a_million_keep_their_rank(spark):
+    rows = spark.range(1201).select(F.col("id").alias("record_id"), F.when(F.col("id") == 1200, F.array(F.lit(1_199_999))).otherwise(F.sequence(F.col("id") * 1000, F.col("id") * 1000 + 999)).alias("items"))
+    got = H.item_ranks(rows)
+    assert got.count() == 1_200_000 and got.filter(F.col("rank") != F.when(F.col("item") == 1_199_999, 0).otherwise(F.col("item") + 1)).count() == 0
+    assert H.FrequencyRank(1).ranked(rows).filter(F.element_at("ranks", -1) > 1_199_999).count() == 0
+    assert proportional_bins(rows, 16).count() == 1201
+
+
 def test_geometric_bins_give_the_most_frequent_item_the_first_half(spark):
     df = spark.createDataFrame([("a", [0]), ("ab", [0, 1]), ("b", [1]), ("c", [2]), ("none", [])], "name string, ranks array<bigint>")
     got = dict(df.select("name", H.geometric_bin(F.col("ranks"), 16).alias("b")).collect())
