@@ -3,6 +3,8 @@
 from __future__ import annotations
 
 import ctypes
+import hashlib
+import re
 
 import numpy as np
 import pyarrow as pa
@@ -18,6 +20,8 @@ BYTE = _SEED.randint(0, 2**32, 256, dtype=np.uint64) << U(32) | _SEED.randint(0,
 LOWER = bytes(c + 32 if 65 <= c <= 90 else c for c in range(256))
 SPACE = np.zeros(256, dtype=bool)
 SPACE[[9, 10, 11, 12, 13, 32]] = True
+BLANKS = b"\t\n\x0b\x0c\r "
+WORD = re.compile(rb"[^\x20\x09-\x0D]+")
 #: Bytes hashed at once.
 PIECE = 1 << 21
 _powers: dict[int, np.ndarray] = {}
@@ -90,10 +94,20 @@ def shingle_sets(texts: list[str | None], width: int = 5) -> list[np.ndarray]:
     return out
 
 
-def set_id(shingles: np.ndarray) -> int:
-    """A 64-bit identity of a set of shingle hashes, as a signed number."""
+def set_id(shingles: np.ndarray, text: str | None, width: int) -> bytes | None:
+    """A 128-bit identity of the shingle set of a text; of a set of one shingle by its words, since one hash has 64 bits only."""
+    if not len(shingles):
+        return None
+    if len(shingles) == 1:
+        words, left = [], (text or "").encode("utf-8", "surrogatepass").translate(LOWER)
+        while len(words) < width and (left := left.lstrip(BLANKS)):
+            word = WORD.match(left)[0]
+            words.append(word)
+            left = left[len(word) :]
+        return hashlib.blake2b(b" ".join(words), digest_size=16).digest()
     with np.errstate(over="ignore"):
-        return int(mix(np.array([mix(shingles ^ U(0x5851F42D4C957F2D)).sum() + U(len(shingles))], dtype=U)).view(np.int64)[0])
+        halves = [mix(np.array([mix(shingles ^ U(salt)).sum() + U(len(shingles))], dtype=U)) for salt in (0x5851F42D4C957F2D, 0x2545F4914F6CDD1D)]
+    return np.concatenate(halves).tobytes()
 
 
 def release() -> None:

@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import uuid
+
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
@@ -13,7 +15,12 @@ from .bytewise import release
 #: Rows that a filter judges and passes on at once.
 ROWS_AT_ONCE = 2000
 
-__all__ = ["cut_lineage", "ensure_checkpoint_dir", "table", "text_or_empty", "pick", "kept_rows", "filter_in_place"]
+#: Rows of a side that may be broadcast; a larger side is joined by shuffle.
+BROADCAST_ROWS = 1_000_000
+#: A key with more rows than this, and than a HOT_SHARE-th of all, is looked up by broadcast; there are at most HOT_SHARE of them.
+HOT_ROWS, HOT_SHARE = 300, 100_000
+
+__all__ = ["cut_lineage", "ensure_checkpoint_dir", "table", "text_or_empty", "pick", "kept_rows", "filter_in_place", "stored", "sized", "hot_keys", "lookup"]
 
 
 def text_or_empty(text: Column) -> Column:
@@ -31,6 +38,37 @@ def kept_rows(docs: DataFrame, ids: DataFrame) -> DataFrame:
     return docs.join(wanted, docs["`doc_id`"].eqNullSafe(wanted["__wanted"]), "left_semi")
 
 
+def stored(df: DataFrame) -> DataFrame:
+    """Cut lineage by a table in the shared checkpoint folder: columnar, compressed, read again by as few columns and tasks as its size asks for.
+
+    Unlike a checkpoint it keeps no partitioning; after many joins of checkpoints the planner's list of equivalent partitionings grows exponentially.
+    """
+    path = f"{ensure_checkpoint_dir(df.sparkSession)}/stored-{uuid.uuid4().hex}"
+    df.write.parquet(path)
+    return df.sparkSession.read.schema(df.schema).parquet(path)
+
+
+def sized(side: DataFrame) -> DataFrame:
+    """Broadcast a (checkpointed) side that is counted and small, leave a larger one to a shuffle join."""
+    return F.broadcast(side) if side.count() <= BROADCAST_ROWS else side
+
+
+def hot_keys(rows: DataFrame, key: str) -> DataFrame:
+    """The keys that hold very many of the rows, at most HOT_SHARE of them."""
+    least = max(HOT_ROWS, rows.count() // HOT_SHARE)
+    return stored(rows.groupBy(key).count().filter(F.col("count") > least).select(key))
+
+
+def lookup(rows: DataFrame, values: DataFrame, key: str, how: str = "inner", hot: DataFrame | None = None) -> DataFrame:
+    """Join many (checkpointed) rows with few values a key; those of hot keys by broadcast, so that none makes a hot task."""
+    hot = hot_keys(rows, key) if hot is None else hot
+    if not hot.limit(1).count():
+        return rows.join(values, key, how)
+    beside = F.broadcast(values.join(F.broadcast(hot), key, "left_semi"))
+    rest = rows.join(F.broadcast(hot), key, "left_anti").join(values, key, how)
+    return rest.unionByName(rows.join(F.broadcast(hot), key, "left_semi").join(beside, key, how))
+
+
 def filter_in_place(docs: DataFrame, columns: tuple[str, ...], judge) -> DataFrame:
     """Rows for which ``judge(record batch of columns)`` gives true, without moving any; judge sees the columns in the given order."""
 

@@ -26,26 +26,28 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .bytewise import U, batches_of, lengths, mix, release, set_id, shingle_sets
-from .common import cut_lineage, kept_rows, pick
+from .common import hot_keys, kept_rows, lookup, pick, sized, stored
 
 WIDTH = 5
 #: Jaccard bound as a ratio.
 OVER, UNDER = 80, 100
+#: Sets of fewer shingles are similar to no other set: m of m + 1 is the most that two sets of different size share.
+SMALLEST = -(-OVER // (UNDER - OVER))
 SUBPARTS = 3
-CUTS = 3
+CUTS = 12
 TEXT_BYTES = 2 << 20
 #: Bytes of text whose signatures share a bucket.
-BUCKET_BYTES = 8 << 20
+BUCKET_BYTES = 16 << 20
 #: Of a signature; its bucket is known beside them, and what still collides is only one more pair to verify.
-LOW_BYTES = 5
-#: Documents whose signatures are packed at once.
-PACKED_ROWS = 1500
-#: Rows (two numbers each) of a side that may be broadcast; a larger side is joined by shuffle.
-BROADCAST_ROWS = 2_000_000
+SIGNATURE_BITS = 30
+#: Of a set's identity, in buckets; names that collide stand for all their sets.
+NAME_BYTES = 5
+#: Signatures that are packed at once.
+PACKED_SIGNATURES = 500_000
+#: Partners of one centre that are verified in one stretch, to which the centre's text goes once.
+CENTRE_PAIRS = 256
 #: Members of a group of sets with one signature that a task compares with as many others.
 BLOCK_MEMBERS = 1000
-#: Links and labels that one partition holds while components are found.
-EDGES_A_PARTITION = 200_000
 #: Groups from this size on are merged where they overlap, to at most so many times the largest.
 LARGE_GROUP, MERGE_GROWTH = 200, 5
 #: Plausible pairs across components for each member of a group, beyond which only the best are tried first; and rounds of that.
@@ -74,9 +76,14 @@ def parts_of(band: int) -> tuple[int, int]:
     return k, k // 2 + 1 + (k // 2 + 19) // 20
 
 
-def signatures(shingles: np.ndarray) -> np.ndarray:
-    """All signatures of a set, for its own band and the next one."""
-    band, out = band_of(len(shingles)), []
+def signatures(shingles: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """All signatures of a set, for its own band and the next one, and whether each is of its own band.
+
+    Sets of fewer than SMALLEST shingles are similar to no other set and have none.
+    """
+    if len(shingles) < SMALLEST:
+        return np.zeros(0, dtype=U), np.zeros(0, dtype=bool)
+    band, out, own = band_of(len(shingles)), [], []
     with np.errstate(over="ignore"):
         for tag in (band, band + 1):
             k, n1 = parts_of(tag)
@@ -94,133 +101,149 @@ def signatures(shingles: np.ndarray) -> np.ndarray:
                 name = np.arange(cells, dtype=U).reshape(n1, SUBPARTS) + U((tag * CUTS + cut) << 40)
                 sig = mix(value + mix(name + U(0xE7037ED1A0B428DB)))
                 enough = int(((count > 0).sum(axis=1) >= 2).sum()) > k // 2
-                if enough or cut < CUTS - 1:
-                    out.append(sig[held])
+                out.append(sig[held] if enough or cut < CUTS - 1 else sig.reshape(-1))
+                own.append(np.full(len(out[-1]), tag == band))
                 if enough:
                     break
-                if cut == CUTS - 1:
-                    out.append(sig.reshape(-1))
-    return np.concatenate(out)
+    return np.concatenate(out), np.concatenate(own)
 
 
-def cell_counts(shingles: np.ndarray) -> bytes | None:
-    """Shingles in each of 2^j equal cells of the hash space, two counts a byte; none in the rare case that 4 bits don't hold one.
+def cell_counts(shingles: np.ndarray) -> bytes:
+    """The size of a set, and its shingles in each of 2^j equal cells of the hash space, two counts (15 at most) a byte.
 
-    The summed differences of two sets' counts are a lower bound of their symmetric difference.
+    The summed differences of two sets' counts are a lower bound of their symmetric difference; a cut-off count only lowers it.
     """
-    j = max(3, (len(shingles) // 2).bit_length())
-    counts = np.bincount((shingles >> U(64 - j)).astype(np.int64), minlength=1 << j)
-    return (counts[::2] | counts[1::2] << 4).astype(np.uint8).tobytes() if counts.max() < 16 else None
+    j = max(3, (len(shingles) // 4).bit_length())
+    counts = np.minimum(np.bincount((shingles >> U(64 - j)).astype(np.int64), minlength=1 << j), 15)
+    return len(shingles).to_bytes(4, "little") + (counts[::2] | counts[1::2] << 4).astype(np.uint8).tobytes()
 
 
-def may_be_similar(x: bytes | None, y: bytes | None) -> bool:
-    if x is None or y is None:
-        return True
-    a, b = (np.frombuffer(v, dtype=np.uint8) for v in (x, y))
+def difference_bound(x: bytes, y: bytes) -> int | None:
+    """A lower bound of the symmetric difference of two sets by their cell counts; None if it rules a link out."""
+    a, b = (np.frombuffer(v, dtype=np.uint8, offset=4) for v in (x, y))
     a, b = (np.stack([v & 15, v >> 4], axis=1).reshape(-1).astype(np.int32) for v in (a, b))
     n = min(len(a), len(b))
     a, b = a.reshape(n, -1).sum(axis=1), b.reshape(n, -1).sum(axis=1)
-    return int(np.abs(a - b).sum()) * (UNDER + OVER) <= int(a.sum() + b.sum()) * (UNDER - OVER)
+    size = [int.from_bytes(v[:4], "little") for v in (x, y)]
+    bound = max(int(np.abs(a - b).sum()), abs(size[0] - size[1]))
+    return bound if bound * (UNDER + OVER) <= sum(size) * (UNDER - OVER) else None
 
 
-def plausible(pairs: DataFrame, first: DataFrame) -> DataFrame:
-    """The pairs whose cell counts do not rule them out; the texts of the others need not move."""
-    of = lambda side: first.select(F.col("sid").alias(side), F.col("cells").alias(f"cells_{side}"))
+def plausible(pairs: DataFrame, classes: DataFrame) -> DataFrame:
+    """(a, b, bound) of the pairs whose cell counts do not rule them out; the texts of the others need not move."""
+    of = lambda side: classes.select(F.col("num").alias(side), F.col("cells").alias(f"cells_{side}"))
 
     def run(batches):
         for batch in batches:
-            x, y = batch.column(2), batch.column(3)
-            yield pa.RecordBatch.from_arrays([c.filter(pa.array([may_be_similar(p.as_py(), q.as_py()) for p, q in zip(x, y, strict=True)], pa.bool_())) for c in batch.columns[:2]], names=["a", "b"])
+            bounds = [difference_bound(p.as_py(), q.as_py()) for p, q in zip(batch.column(2), batch.column(3), strict=True)]
+            whole = pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(bounds, pa.int64())], names=["a", "b", "bound"])
+            yield whole.filter(whole.column(2).is_valid())
 
-    return pairs.join(of("b"), "b").join(of("a"), "a").select("a", "b", "cells_a", "cells_b").mapInArrow(run, "a long, b long")
+    near = F.least("n_a", "n_b") * UNDER >= F.greatest("n_a", "n_b") * OVER
+    sized = pairs.filter(near).select("a", "b") if "n_a" in pairs.columns else pairs
+    return lookup(sized, of("a"), "a").join(of("b"), "b").select("a", "b", "cells_a", "cells_b").mapInArrow(run, "a long, b long, bound long")
 
 
 def document_sets(docs: DataFrame) -> DataFrame:
-    """doc_id, sid (identity of the shingle set, null if empty), n_shingles, cells (its cell counts)."""
+    """doc_id, sid (128-bit identity of the shingle set, null if empty), n_shingles, cells (its cell counts)."""
 
     def run(batches):
         for batch in batches:
             texts = batch.column(1)
             for a, b in batches_of(lengths(texts), TEXT_BYTES):
-                sets = shingle_sets(texts.slice(a, b - a).to_pylist(), WIDTH)
+                part = texts.slice(a, b - a).to_pylist()
+                sets = shingle_sets(part, WIDTH)
                 yield pa.RecordBatch.from_arrays(
-                    [batch.column(0).slice(a, b - a), pa.array([set_id(s) if len(s) else None for s in sets], pa.int64()), pa.array([len(s) for s in sets], pa.int64()), pa.array([cell_counts(s) if len(s) else None for s in sets], pa.binary())],
+                    [batch.column(0).slice(a, b - a), pa.array([set_id(s, t, WIDTH) for s, t in zip(sets, part, strict=True)], pa.binary()), pa.array([len(s) for s in sets], pa.int64()), pa.array([cell_counts(s) if len(s) else None for s in sets], pa.binary())],
                     names=["doc_id", "sid", "n_shingles", "cells"],
                 )
             release()
 
-    return pick(docs, "doc_id", "text").mapInArrow(run, "doc_id long, sid long, n_shingles long, cells binary")
+    return pick(docs, "doc_id", "text").mapInArrow(run, "doc_id long, sid binary, n_shingles long, cells binary")
 
 
 def packed_signatures(docs: DataFrame, buckets: int) -> DataFrame:
-    """bucket, payload: set ids, signature counts, and five bytes of each signature."""
+    """bucket, payload: for each signature 30 bits and two marks (first of its set, of the set's own band), then the five-byte names of the sets."""
 
     def run(batches):
-        seen: set[int] = set()
+        seen: set[bytes] = set()
         for batch in batches:
-            for low in range(0, batch.num_rows, PACKED_ROWS):
-                yield from pack(batch.column(0).slice(low, PACKED_ROWS), seen)
+            texts, held, waiting = batch.column(0), 0, ([], [], [])
+            for a, b in batches_of(lengths(texts), TEXT_BYTES):
+                part = texts.slice(a, b - a).to_pylist()
+                for s, t in zip(shingle_sets(part, WIDTH), part, strict=True):
+                    if len(s) >= SMALLEST and (sid := set_id(s, t, WIDTH)) not in seen:
+                        seen.add(sid)
+                        sig, own = signatures(s)
+                        for column, value in zip(waiting, (sid[:NAME_BYTES], sig, own), strict=True):
+                            column.append(value)
+                        held += len(sig)
+                        if held >= PACKED_SIGNATURES:
+                            yield from pack(*waiting)
+                            held, waiting = 0, ([], [], [])
+            yield from pack(*waiting)
             release()
 
-    def pack(texts, seen):
-        sids, counts, sigs = [], [], []
-        for a, b in batches_of(lengths(texts), TEXT_BYTES):
-            for s in shingle_sets(texts.slice(a, b - a).to_pylist(), WIDTH):
-                if len(s) and (sid := set_id(s)) not in seen:
-                    seen.add(sid)
-                    sids.append(sid)
-                    sigs.append(signatures(s))
-                    counts.append(len(sigs[-1]))
-        if not sids:
+    def pack(names, sigs, owns):
+        if not names:
             return
-        sig, owner = np.concatenate(sigs), np.repeat(np.arange(len(sids)), counts)
-        del sigs
+        sig, own, owner = np.concatenate(sigs), np.concatenate(owns), np.repeat(np.arange(len(names)), [len(s) for s in sigs])
+        all_names = np.frombuffer(b"".join(names), dtype=np.uint8).reshape(-1, NAME_BYTES)
         bucket = ((sig >> U(32)) * U(buckets) >> U(32)).astype(np.int32)
         order = np.argsort(bucket, kind="stable")
-        sig, owner, bucket = sig[order], owner[order], bucket[order]
+        sig, own, owner, bucket = (x[order] for x in (sig, own, owner, bucket))
+        fresh = np.r_[True, (bucket[1:] != bucket[:-1]) | (owner[1:] != owner[:-1])]
+        word = (sig & U((1 << SIGNATURE_BITS) - 1)).astype("<u4") | own.astype("<u4") << SIGNATURE_BITS | fresh.astype("<u4") << SIGNATURE_BITS + 1
         edge = np.flatnonzero(np.r_[True, bucket[1:] != bucket[:-1], True])
-        ids, blobs, all_sids = [], [], np.array(sids, dtype="<i8")
+        ids, blobs = bucket[edge[:-1]].tolist(), []
         for a, b in zip(edge[:-1].tolist(), edge[1:].tolist(), strict=True):
-            who = owner[a:b]
-            new = np.flatnonzero(np.r_[True, who[1:] != who[:-1]])
-            low = np.ascontiguousarray(sig[a:b]).view(np.uint8).reshape(-1, 8)[:, :LOW_BYTES]
-            ids.append(int(bucket[a]))
-            blobs.append(len(new).to_bytes(4, "little") + all_sids[who[new]].tobytes() + np.diff(np.r_[new, b - a]).astype("<u2").tobytes() + low.tobytes())
+            blobs.append((b - a).to_bytes(4, "little") + word[a:b].tobytes() + all_names[owner[a:b][fresh[a:b]]].tobytes())
         for at in range(0, len(ids), 256):
             yield pa.RecordBatch.from_arrays([pa.array(ids[at : at + 256], pa.int32()), pa.array(blobs[at : at + 256], pa.binary())], names=["bucket", "payload"])
 
     return pick(docs, "text").mapInArrow(run, "bucket int, payload binary")
 
 
+def unpacked_signatures(payloads: list[bytes]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(signature, name, own band or not) of all rows of a bucket."""
+    sig, name, own = [], [], []
+    for raw in payloads:
+        n = int.from_bytes(raw[:4], "little")
+        word = np.frombuffer(raw, "<u4", n, 4)
+        low = np.frombuffer(raw, np.uint8, offset=4 + 4 * n).reshape(-1, NAME_BYTES)
+        wide = np.zeros((len(low), 8), dtype=np.uint8)
+        wide[:, 8 - NAME_BYTES :] = low
+        sig.append(word & ((1 << SIGNATURE_BITS) - 1))
+        own.append(word >> SIGNATURE_BITS & 1 == 1)
+        name.append(wide.view(">i8").reshape(-1).astype(np.int64)[np.cumsum(word >> SIGNATURE_BITS + 1) - 1])
+    return np.concatenate(sig), np.concatenate(name), np.concatenate(own)
+
+
 def shared_signatures(packed: DataFrame) -> DataFrame:
-    """kind 0: a candidate pair (a, b); kind 1: set b is a member of the group a of sets that share a signature."""
+    """kind 0: a candidate pair (a, b) of set names; kind 1: set b is a member of the group a of sets that share a signature.
+
+    Sets that share a signature of the band above their own need it only where a set of that band has it too.
+    """
 
     def run(table: pa.Table) -> pa.Table:
-        sig, sid = [], []
-        for blob in table.column("payload"):
-            raw = blob.as_py()
-            n = int.from_bytes(raw[:4], "little")
-            counts = np.frombuffer(raw, "<u2", n, 4 + 8 * n)
-            low = np.frombuffer(raw, np.uint8, offset=4 + 10 * n).reshape(-1, LOW_BYTES)
-            wide = np.zeros((len(low), 8), dtype=np.uint8)
-            wide[:, :LOW_BYTES] = low
-            sig.append(wide.view("<u8").reshape(-1))
-            sid.append(np.repeat(np.frombuffer(raw, "<i8", n, 4), counts))
-        sig, sid = np.concatenate(sig), np.concatenate(sid)
+        sig, sid, own = unpacked_signatures([blob.as_py() for blob in table.column("payload")])
         order = np.argsort(sig, kind="stable")
-        sig, sid = sig[order], sid[order]
+        sig, sid, own = sig[order], sid[order], own[order]
         same = sig[1:] == sig[:-1]
         keep = np.r_[same, False] | np.r_[False, same]
-        sig, sid = sig[keep], sid[keep]
-        order = np.lexsort((sid, sig))
-        sig, sid = sig[order], sid[order]
+        sig, sid, own = sig[keep], sid[keep], own[keep]
+        order = np.lexsort((sid, ~own, sig))
+        sig, sid, own = sig[order], sid[order], own[order]
+        lead = np.r_[True, sig[1:] != sig[:-1]] if len(sig) else np.zeros(0, dtype=bool)
+        useful = np.repeat(own[lead], np.diff(np.flatnonzero(np.r_[lead, True]))) if len(sig) else lead
+        sig, sid = sig[useful], sid[useful]
         fresh = np.r_[True, (sig[1:] != sig[:-1]) | (sid[1:] != sid[:-1])] if len(sig) else np.zeros(0, dtype=bool)
         sig, sid = sig[fresh], sid[fresh]
         edge = np.flatnonzero(np.r_[True, sig[1:] != sig[:-1], True]) if len(sig) else np.zeros(1, dtype=np.int64)
         size = np.diff(edge)
         centre = np.repeat(sid[edge[:-1]], size)
         pairs = np.stack([centre, sid], axis=1)[centre != sid]
-        pairs = np.unique(pairs, axis=0)
+        pairs = np.unique(np.sort(pairs, axis=1), axis=0)
         with np.errstate(over="ignore"):
             cum = np.r_[np.zeros(1, dtype=U), np.cumsum(mix(sid.view(U)))]
             group = mix(cum[edge[1:]] - cum[edge[:-1]]).view(np.int64) if len(size) else np.zeros(0, dtype=np.int64)
@@ -236,24 +259,25 @@ def shared_signatures(packed: DataFrame) -> DataFrame:
     return packed.groupBy("bucket").applyInArrow(run, "kind int, a long, b long")
 
 
-def _unpacked(raw: list) -> tuple[np.ndarray, dict[int, np.ndarray], np.ndarray, np.ndarray]:
-    """Cell counts by number of cells: level of each row (0: none), the counts, a row's place in them, and its total."""
-    level = np.array([0 if r is None else 2 * len(r) for r in raw], dtype=np.int64)
-    counts, place, total = {}, np.zeros(len(raw), dtype=np.int64), np.zeros(len(raw), dtype=np.int64)
-    for n in np.unique(level[level > 0]).tolist():
+def _unpacked(raw: list[bytes]) -> tuple[np.ndarray, dict[int, np.ndarray], np.ndarray, np.ndarray]:
+    """Cell counts by number of cells: that number for each row, the counts, a row's place in them, and its size."""
+    level = np.array([2 * (len(r) - 4) for r in raw], dtype=np.int64)
+    size = np.array([int.from_bytes(r[:4], "little") for r in raw], dtype=np.int64)
+    counts, place = {}, np.zeros(len(raw), dtype=np.int64)
+    for n in np.unique(level).tolist():
         rows = np.flatnonzero(level == n)
-        packed = np.frombuffer(b"".join(raw[r] for r in rows.tolist()), dtype=np.uint8).reshape(len(rows), -1)
+        packed = np.frombuffer(b"".join(raw[r][4:] for r in rows.tolist()), dtype=np.uint8).reshape(len(rows), -1)
         counts[n] = np.stack([packed & 15, packed >> 4], axis=2).reshape(len(rows), n).astype(np.int16)
         place[rows] = np.arange(len(rows))
-        total[rows] = counts[n].sum(axis=1)
-    return level, counts, place, total
+    return level, counts, place, size
 
 
 def _allowed(x: np.ndarray, y: np.ndarray, cells) -> tuple[np.ndarray, np.ndarray]:
     """Lower bound of the difference of each pair of rows, and whether it allows a link."""
-    level, counts, place, total = cells
-    bound, fits = np.zeros(len(x), dtype=np.int64), (level[x] == 0) | (level[y] == 0)
-    kind = np.where(fits, -1, level[x] * (1 << 24) + level[y])
+    level, counts, place, size = cells
+    bound = np.abs(size[x] - size[y])
+    fits = bound * (UNDER + OVER) <= (size[x] + size[y]) * (UNDER - OVER)
+    kind = np.where(fits, level[x] * (1 << 24) + level[y], -1)
     for k in np.unique(kind[kind >= 0]).tolist():
         rows, (lx, ly) = np.flatnonzero(kind == k), divmod(k, 1 << 24)
         to = min(lx, ly)
@@ -261,8 +285,8 @@ def _allowed(x: np.ndarray, y: np.ndarray, cells) -> tuple[np.ndarray, np.ndarra
             part = rows[at : at + max(1, (1 << 22) // max(lx, ly))]
             p, q = counts[lx][place[x[part]]], counts[ly][place[y[part]]]
             p, q = (v if v.shape[1] == to else v.reshape(len(v), to, -1).sum(axis=2, dtype=np.int16) for v in (p, q))
-            bound[part] = np.abs(p - q).sum(axis=1, dtype=np.int64)
-    return bound, fits | (bound * (UNDER + OVER) <= (total[x] + total[y]) * (UNDER - OVER))
+            bound[part] = np.maximum(bound[part], np.abs(p - q).sum(axis=1, dtype=np.int64))
+    return bound, fits & (bound * (UNDER + OVER) <= (size[x] + size[y]) * (UNDER - OVER))
 
 
 def _mates(sizes: list[int], own: np.ndarray, i: np.ndarray, j: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -279,7 +303,7 @@ def _mates(sizes: list[int], own: np.ndarray, i: np.ndarray, j: np.ndarray) -> t
     return np.concatenate(xs), np.concatenate(ys)
 
 
-def across_components(members: DataFrame, first: DataFrame, everything: bool) -> DataFrame:
+def across_components(members: DataFrame, classes: DataFrame, everything: bool) -> DataFrame:
     """Pairs (a, b) of members of one group (g, v, comp, size) in different components whose cell counts allow a link.
 
     A group with more such pairs than MOST_PAIRS for each member gives, unless everything is asked for, only the best partner of
@@ -289,7 +313,7 @@ def across_components(members: DataFrame, first: DataFrame, everything: bool) ->
     blocks = F.ceil(F.col("size") / BLOCK_MEMBERS).cast("int")
     spread = members.withColumn("blocks", blocks).withColumn("own", F.pmod(F.xxhash64("v"), blocks).cast("int")).withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
     spread = spread.select("g", "v", "comp", "own", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"))
-    held = spread.join(first.select(F.col("sid").alias("v"), "cells"), "v").select("g", "i", "j", "v", "comp", "own", "cells")
+    held = spread.join(classes.select(F.col("num").alias("v"), "cells"), "v").select("g", "i", "j", "v", "comp", "own", "cells")
     held = held.repartition("g", "i", "j").sortWithinPartitions("g", "i", "j")
 
     def solve(columns, raw):
@@ -354,95 +378,118 @@ def merged_groups(groups: DataFrame) -> DataFrame:
     (groups around one common member only). Every two members of a group stay together.
     """
     sizes = groups.groupBy("g").agg(F.count("*").alias("n"), F.min(F.struct(F.xxhash64("v").alias("x"), "v")).alias("c")).select("g", "n", F.col("c.v").alias("m"))
-    large = cut_lineage(sizes.filter(F.col("n") >= LARGE_GROUP))
+    large = stored(sizes.filter(F.col("n") >= LARGE_GROUP))
     if not large.limit(1).count():
         return groups
-    inside = cut_lineage(groups.join(_sized(large), "g").select("m", "v").distinct())
+    inside = stored(groups.join(sized(large), "g").select("m", "v").distinct())
     fits = inside.groupBy("m").agg(F.count("*").alias("union")).join(large.groupBy("m").agg(F.max("n").alias("most")), "m").filter(F.col("union") <= MERGE_GROWTH * F.col("most")).select("m")
-    fits = cut_lineage(fits)
+    fits = stored(fits)
     gone = large.join(fits, "m").select("g")
-    return cut_lineage(groups.join(_sized(gone), "g", "left_anti").unionByName(inside.join(_sized(fits), "m").select(F.col("m").alias("g"), "v")))
-
+    return stored(groups.join(sized(gone), "g", "left_anti").unionByName(inside.join(sized(fits), "m").select(F.col("m").alias("g"), "v")))
 
-def _sized(side: DataFrame) -> DataFrame:
-    """Broadcast a side that is counted and small, leave a larger one to a shuffle join."""
-    return F.broadcast(side) if side.count() <= BROADCAST_ROWS else side
 
+def verified(pairs: DataFrame, docs: DataFrame, classes: DataFrame) -> DataFrame:
+    """The pairs (a, b) of class numbers whose sets are similar, by their shingles.
 
-def verified(pairs: DataFrame, docs: DataFrame, first: DataFrame) -> DataFrame:
-    """The pairs (a, b) of set ids whose sets are similar, by their shingles. first: a document (doc_id) of each set (sid)."""
-    pairs = cut_lineage(plausible(pairs, first))
-
-    def texts(side: str) -> DataFrame:
-        ids = first.select("sid", "doc_id").join(pairs.select(F.col(side).alias("sid")).distinct(), "sid")
-        ids = _sized(ids.withColumnRenamed("doc_id", "of"))
-        rows = pick(docs, "doc_id", "text")
-        return rows.join(ids, rows["doc_id"].eqNullSafe(ids["of"])).select(F.col("sid").alias(side), F.col("text").alias(f"text_{side}"))
-
-    both = pairs.join(texts("b"), "b").join(texts("a"), "a").select("a", "b", "text_a", "text_b")
+    A text goes once to each stretch of at most about CENTRE_PAIRS pairs around one centre ``a``; the rows of a stretch are
+    read one after the other, the centre first.
+    """
+    many = stored(pairs.groupBy("a").count().filter(F.col("count") > CENTRE_PAIRS))
+    stretch = pairs.join(sized(many), "a", "left").select("a", "b", F.coalesce(F.pmod(F.xxhash64("b"), F.ceil(F.col("count") / CENTRE_PAIRS)), F.lit(0)).alias("salt"))
+    stretch = stored(stretch)
+    roles = stretch.select("a", "salt", F.col("b").alias("num"), F.lit(1).alias("role")).unionByName(stretch.select("a", "salt", F.col("a").alias("num"), F.lit(0).alias("role")).distinct())
+    routes = lookup(roles, classes.select("num", "sid", F.col("doc_id").alias("of")), "num").withColumnRenamed("num", "b")
+    routes = sized(stored(routes))
+    rows = pick(docs, "doc_id", "text")
+    moved = rows.join(routes, rows["doc_id"].eqNullSafe(routes["of"])).select("a", "salt", "role", "b", "sid", "text")
+    moved = moved.repartition("a", "salt").sortWithinPartitions("a", "salt", "role")
 
     def run(batches):
+        centre, left = None, None
         for batch in batches:
-            a, b, ta, tb = batch.column(0).to_pylist(), batch.column(1).to_pylist(), batch.column(2), batch.column(3)
-            for lo, hi in batches_of(lengths(tb), TEXT_BYTES):
-                right = shingle_sets(tb.slice(lo, hi - lo).to_pylist(), WIDTH)
-                left: dict[int, np.ndarray] = {}
-                first = [k for k in range(lo, hi) if a[k] not in left and left.setdefault(a[k], np.zeros(0, dtype=U)) is not None]
-                for k, s in zip(first, shingle_sets([ta[k].as_py() for k in first], WIDTH), strict=True):
-                    left[a[k]] = s
-                good = []
+            a, salt, role, b, sid, texts = (batch.column(k) for k in range(6))
+            a, salt, role, b, sid = (c.to_pylist() for c in (a, salt, role, b, sid))
+            for lo, hi in batches_of(lengths(texts), TEXT_BYTES):
+                part, good = texts.slice(lo, hi - lo).to_pylist(), []
+                sets = shingle_sets(part, WIDTH)
                 for k in range(lo, hi):
-                    x, y = left[a[k]], right[k - lo]
-                    common = len(np.intersect1d(x, y, assume_unique=True))
-                    if UNDER * common >= OVER * (len(x) + len(y) - common) and set_id(x) == a[k] and set_id(y) == b[k]:
-                        good.append(k)
+                    mine = sets[k - lo]
+                    if set_id(mine, part[k - lo], WIDTH) != sid[k]:
+                        continue  # another text under the same doc_id
+                    if not role[k]:
+                        centre, left = (a[k], salt[k]), mine
+                    elif centre == (a[k], salt[k]):
+                        common = len(np.intersect1d(left, mine, assume_unique=True))
+                        if UNDER * common >= OVER * (len(left) + len(mine) - common):
+                            good.append(k)
                 if good:
                     yield pa.RecordBatch.from_arrays([pa.array([a[k] for k in good], pa.int64()), pa.array([b[k] for k in good], pa.int64())], names=["a", "b"])
 
-    return both.mapInArrow(run, "a long, b long")
+    return moved.mapInArrow(run, "a long, b long").distinct()
 
 
 def components(edges: DataFrame) -> DataFrame:
     """v, comp: the smallest vertex each vertex of an edge list (a, b) is connected with. Minimum labels with pointer jumping.
 
-    Links are few beside the documents, so their rounds run in as many partitions as their number asks for.
+    Vertices of very many links and labels of very many vertices are looked up by broadcast (``lookup``).
     """
-    edges = cut_lineage(edges)
-    parts = 1 + edges.count() // EDGES_A_PARTITION
-    both = cut_lineage(edges.select("a", "b").unionByName(edges.select(F.col("b").alias("a"), F.col("a").alias("b"))).coalesce(parts).distinct().coalesce(parts))
-    labels = cut_lineage(both.groupBy(F.col("a").alias("v")).agg(F.least(F.first("a"), F.min("b")).alias("comp")).coalesce(parts))
+    both = stored(edges.select("a", "b").unionByName(edges.select(F.col("b").alias("a"), F.col("a").alias("b"))).distinct())
+    labels = stored(both.groupBy(F.col("a").alias("v")).agg(F.least(F.first("a"), F.min("b")).alias("comp")))
+    hubs = hot_keys(both, "b")
     while True:
-        near = both.join(labels.select(F.col("v").alias("b"), "comp"), "b").coalesce(parts).groupBy(F.col("a").alias("v")).agg(F.min("comp").alias("near"))
-        step = cut_lineage(labels.join(near, "v").select("v", F.col("comp").alias("old"), F.least("comp", "near").alias("comp")).coalesce(parts))
+        near = lookup(both, labels.select(F.col("v").alias("b"), "comp"), "b", hot=hubs).groupBy(F.col("a").alias("v")).agg(F.min("comp").alias("near"))
+        step = stored(labels.join(near, "v").select("v", F.col("comp").alias("old"), F.least("comp", "near").alias("comp")))
         far = step.select(F.col("v").alias("comp"), F.col("comp").alias("far"))
-        labels = cut_lineage(step.join(far, "comp").select("v", "old", F.least("comp", "far").alias("comp")).coalesce(parts))
+        labels = stored(lookup(step, far, "comp").select("v", "old", F.least("comp", "far").alias("comp")))
         if not labels.filter("comp <> old").limit(1).count():
             return labels.select("v", "comp")
         labels = labels.select("v", "comp")
 
 
+def set_classes(sets: DataFrame) -> DataFrame:
+    """num (fixed by the checkpoint), sid, name (in buckets), doc_id (the smallest), n, cells of each distinct set that is not empty."""
+    one = sets.filter("sid IS NOT NULL").groupBy("sid").agg(F.min("doc_id").alias("doc_id"), F.first("n_shingles").alias("n"), F.first("cells").alias("cells"))
+    name = F.conv(F.hex(F.substring("sid", 1, NAME_BYTES)), 16, 10).cast("long")
+    return stored(one.select(F.monotonically_increasing_id().alias("num"), "sid", name.alias("name"), "doc_id", "n", "cells"))
+
+
+def across(pairs: DataFrame, labels: DataFrame) -> DataFrame:
+    """The pairs whose two ends are not in one component yet."""
+    at = lambda side: labels.select(F.col("v").alias(side), F.col("comp").alias(f"comp_{side}"))
+    placed = lookup(pairs, at("a"), "a", "left").join(at("b"), "b", "left")
+    return placed.filter(~F.coalesce("comp_a", "a").eqNullSafe(F.coalesce("comp_b", "b"))).select("a", "b")
+
+
 def similarity_components(docs: DataFrame) -> DataFrame:
     """doc_id, n_shingles, component_id: the smallest doc_id reachable over links of at least 80 % Jaccard similarity."""
-    sets = cut_lineage(document_sets(docs))
+    sets = stored(document_sets(docs))
+    classes = set_classes(sets)
     size = pick(docs, "text").agg(F.sum(F.octet_length("text"))).first()[0] or 0
-    found = cut_lineage(shared_signatures(packed_signatures(docs, max(8, size // BUCKET_BYTES + 1))))
-    pairs = cut_lineage(found.filter("kind = 0").select("a", "b").distinct())
-    groups = merged_groups(cut_lineage(found.filter("kind = 1").select(F.col("a").alias("g"), F.col("b").alias("v")).distinct()))
-    # one document for each set of a candidate pair; the members of groups are all in pairs
-    wanted = pairs.select(F.col("a").alias("sid")).unionByName(pairs.select(F.col("b").alias("sid"))).distinct()
-    first = cut_lineage(sets.join(wanted, "sid", "left_semi").groupBy("sid").agg(F.min_by("cells", "doc_id").alias("cells"), F.min("doc_id").alias("doc_id")))
-    links = cut_lineage(verified(pairs, docs, first))
+    found = stored(shared_signatures(packed_signatures(docs, max(8, size // BUCKET_BYTES + 1))).distinct())
+    named = lambda side: classes.filter(F.col("n") >= SMALLEST).select(F.col("name").alias(side), F.col("num").alias(f"num_{side}"), F.col("n").alias(f"n_{side}"))
+    pairs = lookup(found.filter("kind = 0").select("a", "b"), named("a"), "a").join(named("b"), "b")
+    pairs = stored(plausible(pairs.select(F.col("num_a").alias("a"), F.col("num_b").alias("b"), "n_a", "n_b"), classes))
+    groups = found.filter("kind = 1").select(F.col("a").alias("g"), "b").join(named("b"), "b").select("g", F.col("num_b").alias("v"))
+    groups = merged_groups(stored(groups))
+    # the most similar partner of each set first: what that connects needs no more texts
+    best = stored(pairs.groupBy("b").agg(F.min(F.struct("bound", "a")).alias("x")).select(F.col("x.a").alias("a"), "b"))
+    links = stored(verified(best, docs, classes))
     labels = components(links)
-    tried, grown = pairs, True
+    rest = stored(across(pairs.select("a", "b").join(best, ["a", "b"], "left_anti"), labels))
+    new = stored(verified(rest, docs, classes))
+    if new.limit(1).count():
+        links = links.unionByName(new)
+        labels = components(links)
+    tried, grown = best.unionByName(rest), True
     for turn in range(BEST_ROUNDS + 1):
         everything = turn == BEST_ROUNDS or not grown
         placed = groups.join(labels, "v", "left").select("g", "v", F.coalesce("comp", "v").alias("comp"))
         open_ = placed.groupBy("g").agg(F.count("*").alias("size"), F.min("comp").alias("lo"), F.max("comp").alias("hi")).filter("lo <> hi").select("g", "size")
-        found = cut_lineage(across_components(placed.join(open_, "g"), first, everything).distinct())
-        more = cut_lineage(found.filter("a IS NOT NULL").select("a", "b").join(tried, ["a", "b"], "left_anti"))
+        found = stored(across_components(placed.join(open_, "g"), classes, everything).distinct())
+        more = stored(found.filter("a IS NOT NULL").select("a", "b").join(tried, ["a", "b"], "left_anti"))
         if not found.limit(1).count():
             break
-        new = cut_lineage(verified(more, docs, first))
+        new = stored(verified(more, docs, classes))
         tried = tried.unionByName(more)
         grown = new.limit(1).count() > 0
         if grown:
@@ -451,10 +498,11 @@ def similarity_components(docs: DataFrame) -> DataFrame:
         again = found.filter("g IS NOT NULL").select("g").distinct()
         if everything or not again.limit(1).count():
             break
-        groups = cut_lineage(groups.join(_sized(again), "g", "left_semi"))
-    placed = sets.join(labels.withColumnRenamed("v", "sid"), "sid", "left").select("doc_id", "n_shingles", F.coalesce("comp", "sid").alias("comp"))
-    smallest = placed.filter("comp IS NOT NULL").groupBy("comp").agg(F.min("doc_id").alias("component_id"))
-    return placed.join(smallest, "comp", "left").select("doc_id", "n_shingles", F.coalesce("component_id", "doc_id").alias("component_id"))
+        groups = stored(groups.join(sized(again), "g", "left_semi"))
+    placed = stored(classes.select("num", "sid", "doc_id").join(labels.withColumnRenamed("v", "num"), "num", "left").select("sid", F.col("doc_id").alias("own"), F.coalesce("comp", "num").alias("comp")))
+    smallest = stored(placed.groupBy("comp").agg(F.min("own").alias("component_id")))
+    answers = stored(lookup(placed, smallest, "comp").select("sid", "component_id"))
+    return lookup(sets.select("doc_id", "sid", "n_shingles"), answers, "sid", "left").select("doc_id", "n_shingles", F.coalesce("component_id", "doc_id").alias("component_id"))
 
 
 def drop_near_duplicates(docs: DataFrame) -> DataFrame:

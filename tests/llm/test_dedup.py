@@ -98,9 +98,10 @@ def test_similar_sets_share_a_signature():
             y = np.concatenate([x[: size - drop], rng.randint(0, 2**63, rng.randint(0, drop + 1), dtype=np.int64).astype(np.uint64)])
             x, y = np.unique(x), np.unique(y)
             common = len(np.intersect1d(x, y))
-            if len(y) and 100 * common >= 80 * (len(x) + len(y) - common):
-                assert np.intersect1d(near_join.signatures(x), near_join.signatures(y)).size
-                assert near_join.may_be_similar(near_join.cell_counts(x), near_join.cell_counts(y))
+            if common < len(x) and 100 * common >= 80 * (len(x) + len(y) - common):
+                (p, own_p), (q, own_q) = near_join.signatures(x), near_join.signatures(y)
+                assert np.intersect1d(p[own_p], q).size or np.intersect1d(p, q[own_q]).size
+                assert near_join.difference_bound(near_join.cell_counts(x), near_join.cell_counts(y)) <= len(x) + len(y) - 2 * common
 
 
 def test_repeats(spark, texts):
