@@ -26,7 +26,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .bytewise import U, batches_of, lengths, mix, release, set_id, shingle_sets
-from .common import hot_keys, kept_rows, lookup, pick, sized, stored
+from .common import BROADCAST_ROWS, kept_rows, lookup, pick, sized, stored
 
 WIDTH = 5
 #: Jaccard bound as a ratio.
@@ -46,6 +46,8 @@ NAME_BYTES = 5
 PACKED_SIGNATURES = 500_000
 #: Partners of one centre that are verified in one stretch, to which the centre's text goes once.
 CENTRE_PAIRS = 256
+#: Links that one task contracts.
+EDGES_A_PARTITION = 300_000
 #: Members of a group of sets with one signature that a task compares with as many others.
 BLOCK_MEMBERS = 1000
 #: Groups from this size on are merged where they overlap, to at most so many times the largest.
@@ -139,9 +141,7 @@ def plausible(pairs: DataFrame, classes: DataFrame) -> DataFrame:
             whole = pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(bounds, pa.int64())], names=["a", "b", "bound"])
             yield whole.filter(whole.column(2).is_valid())
 
-    near = F.least("n_a", "n_b") * UNDER >= F.greatest("n_a", "n_b") * OVER
-    sized = pairs.filter(near).select("a", "b") if "n_a" in pairs.columns else pairs
-    return lookup(sized, of("a"), "a").join(of("b"), "b").select("a", "b", "cells_a", "cells_b").mapInArrow(run, "a long, b long, bound long")
+    return lookup(pairs, of("a"), "a").join(of("b"), "b").select("a", "b", "cells_a", "cells_b").mapInArrow(run, "a long, b long, bound long")
 
 
 def document_sets(docs: DataFrame) -> DataFrame:
@@ -371,35 +371,39 @@ def across_components(members: DataFrame, classes: DataFrame, everything: bool)
     return held.mapInArrow(run, "a long, b long, g long")
 
 
-def merged_groups(groups: DataFrame) -> DataFrame:
-    """(g, v) with large, overlapping groups as one: many signatures of a cluster of near copies have nearly the same members.
+def merged_groups(groups: DataFrame, n: int) -> DataFrame:
+    """(g, v) of the n rows with large, overlapping groups as one: many signatures of a cluster of near copies have nearly the same members.
 
     Large groups with the same member of smallest hash become their union, unless it is more than MERGE_GROWTH times the largest of them
     (groups around one common member only). Every two members of a group stay together.
     """
     sizes = groups.groupBy("g").agg(F.count("*").alias("n"), F.min(F.struct(F.xxhash64("v").alias("x"), "v")).alias("c")).select("g", "n", F.col("c.v").alias("m"))
-    large = stored(sizes.filter(F.col("n") >= LARGE_GROUP))
+    large = stored(sizes.filter(F.col("n") >= LARGE_GROUP), n // LARGE_GROUP)
     if not large.limit(1).count():
         return groups
-    inside = stored(groups.join(sized(large), "g").select("m", "v").distinct())
+    inside = stored(groups.join(sized(large), "g").select("m", "v").distinct(), n)
     fits = inside.groupBy("m").agg(F.count("*").alias("union")).join(large.groupBy("m").agg(F.max("n").alias("most")), "m").filter(F.col("union") <= MERGE_GROWTH * F.col("most")).select("m")
-    fits = stored(fits)
+    fits = stored(fits, n // LARGE_GROUP)
     gone = large.join(fits, "m").select("g")
-    return stored(groups.join(sized(gone), "g", "left_anti").unionByName(inside.join(sized(fits), "m").select(F.col("m").alias("g"), "v")))
+    return stored(groups.join(sized(gone), "g", "left_anti").unionByName(inside.join(sized(fits), "m").select(F.col("m").alias("g"), "v")), n)
 
 
 def verified(pairs: DataFrame, docs: DataFrame, classes: DataFrame) -> DataFrame:
-    """The pairs (a, b) of class numbers whose sets are similar, by their shingles.
+    """The pairs (a, b) of class numbers whose sets are similar, by their shingles; a stored table.
 
     A text goes once to each stretch of at most about CENTRE_PAIRS pairs around one centre ``a``; the rows of a stretch are
     read one after the other, the centre first.
     """
-    many = stored(pairs.groupBy("a").count().filter(F.col("count") > CENTRE_PAIRS))
-    stretch = pairs.join(sized(many), "a", "left").select("a", "b", F.coalesce(F.pmod(F.xxhash64("b"), F.ceil(F.col("count") / CENTRE_PAIRS)), F.lit(0)).alias("salt"))
-    stretch = stored(stretch)
+    n = pairs.count()
+    if not n:
+        return pairs.select("a", "b")
+    many = stored(pairs.groupBy("a").count().filter(F.col("count") > CENTRE_PAIRS), n)
+    stretch = pairs.join(F.broadcast(many) if n <= BROADCAST_ROWS * CENTRE_PAIRS else many, "a", "left").select("a", "b", F.coalesce(F.pmod(F.xxhash64("b"), F.ceil(F.col("count") / CENTRE_PAIRS)), F.lit(0)).alias("salt"))
+    stretch = stored(stretch, n)
     roles = stretch.select("a", "salt", F.col("b").alias("num"), F.lit(1).alias("role")).unionByName(stretch.select("a", "salt", F.col("a").alias("num"), F.lit(0).alias("role")).distinct())
-    routes = lookup(roles, classes.select("num", "sid", F.col("doc_id").alias("of")), "num").withColumnRenamed("num", "b")
-    routes = sized(stored(routes))
+    routes = roles.join(classes.select("num", "sid", F.col("doc_id").alias("of")), "num").withColumnRenamed("num", "b")
+    routes = stored(routes, 2 * n)
+    routes = F.broadcast(routes) if 2 * n <= BROADCAST_ROWS else routes
     rows = pick(docs, "doc_id", "text")
     moved = rows.join(routes, rows["doc_id"].eqNullSafe(routes["of"])).select("a", "salt", "role", "b", "sid", "text")
     moved = moved.repartition("a", "salt").sortWithinPartitions("a", "salt", "role")
@@ -425,84 +429,126 @@ def verified(pairs: DataFrame, docs: DataFrame, classes: DataFrame) -> DataFrame
                 if good:
                     yield pa.RecordBatch.from_arrays([pa.array([a[k] for k in good], pa.int64()), pa.array([b[k] for k in good], pa.int64())], names=["a", "b"])
 
-    return moved.mapInArrow(run, "a long, b long").distinct()
+    return stored(moved.mapInArrow(run, "a long, b long").distinct(), n)
+
+
+def contracted(edges: DataFrame) -> DataFrame:
+    """v, comp: in each partition of the edges (a, b) every vertex with the smallest one it is connected with there."""
+
+    def run(batches):
+        up: dict[int, int] = {}
+
+        def root(x: int) -> int:
+            top = x
+            while (y := up.setdefault(top, top)) != top:
+                top = y
+            while up[x] != top:
+                up[x], x = top, up[x]
+            return top
+
+        for batch in batches:
+            for a, b in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
+                x, y = root(a), root(b)
+                up[max(x, y)] = min(x, y)
+        names = list(up)
+        for at in range(0, len(names), 10_000):
+            part = names[at : at + 10_000]
+            yield pa.RecordBatch.from_arrays([pa.array(part, pa.int64()), pa.array([root(x) for x in part], pa.int64())], names=["v", "comp"])
+
+    return edges.select("a", "b").mapInArrow(run, "v long, comp long")
 
 
-def components(edges: DataFrame) -> DataFrame:
-    """v, comp: the smallest vertex each vertex of an edge list (a, b) is connected with. Minimum labels with pointer jumping.
+def components(edges: DataFrame, n: int) -> DataFrame:
+    """v, comp: the smallest vertex each vertex of an edge list (a, b) of n rows is connected with.
 
-    Vertices of very many links and labels of very many vertices are looked up by broadcast (``lookup``).
+    Every EDGES_A_PARTITION edges are contracted by one task; what several tasks hold goes on by minimum labels with pointer jumping. Vertices of very many
+    links and labels of very many vertices are looked up by broadcast (``lookup``).
     """
-    both = stored(edges.select("a", "b").unionByName(edges.select(F.col("b").alias("a"), F.col("a").alias("b"))).distinct())
-    labels = stored(both.groupBy(F.col("a").alias("v")).agg(F.least(F.first("a"), F.min("b")).alias("comp")))
-    hubs = hot_keys(both, "b")
+    parts = 1 + n // EDGES_A_PARTITION
+    local = stored(contracted(edges.coalesce(1) if parts == 1 else edges.repartition(parts, "a")))
+    if parts == 1:
+        return local
+    edges = local.filter("v <> comp").select(F.col("v").alias("a"), F.col("comp").alias("b")).distinct()
+    both = stored(edges.unionByName(edges.select(F.col("b").alias("a"), F.col("a").alias("b"))), 2 * n)
+    labels = stored(both.groupBy(F.col("a").alias("v")).agg(F.least(F.first("a"), F.min("b")).alias("comp")), 2 * n)
     while True:
-        near = lookup(both, labels.select(F.col("v").alias("b"), "comp"), "b", hot=hubs).groupBy(F.col("a").alias("v")).agg(F.min("comp").alias("near"))
-        step = stored(labels.join(near, "v").select("v", F.col("comp").alias("old"), F.least("comp", "near").alias("comp")))
+        near = lookup(both, labels.select(F.col("v").alias("b"), "comp"), "b").groupBy(F.col("a").alias("v")).agg(F.min("comp").alias("near"))
+        step = stored(labels.join(near, "v").select("v", F.col("comp").alias("old"), F.least("comp", "near").alias("comp")), 2 * n)
         far = step.select(F.col("v").alias("comp"), F.col("comp").alias("far"))
-        labels = stored(lookup(step, far, "comp").select("v", "old", F.least("comp", "far").alias("comp")))
+        labels = stored(lookup(step, far, "comp").select("v", "old", F.least("comp", "far").alias("comp")), 2 * n)
         if not labels.filter("comp <> old").limit(1).count():
             return labels.select("v", "comp")
         labels = labels.select("v", "comp")
 
 
-def set_classes(sets: DataFrame) -> DataFrame:
-    """num (fixed by the checkpoint), sid, name (in buckets), doc_id (the smallest), n, cells of each distinct set that is not empty."""
+def set_classes(sets: DataFrame, n: int) -> DataFrame:
+    """num (fixed where it is stored), sid, name (in buckets), doc_id (the smallest), n, cells of each distinct set that is not empty."""
     one = sets.filter("sid IS NOT NULL").groupBy("sid").agg(F.min("doc_id").alias("doc_id"), F.first("n_shingles").alias("n"), F.first("cells").alias("cells"))
     name = F.conv(F.hex(F.substring("sid", 1, NAME_BYTES)), 16, 10).cast("long")
-    return stored(one.select(F.monotonically_increasing_id().alias("num"), "sid", name.alias("name"), "doc_id", "n", "cells"))
+    return stored(one.select(F.monotonically_increasing_id().alias("num"), "sid", name.alias("name"), "doc_id", "n", "cells"), n)
 
 
-def across(pairs: DataFrame, labels: DataFrame) -> DataFrame:
-    """The pairs whose two ends are not in one component yet."""
+def across(pairs: DataFrame, labels: DataFrame, n: int) -> DataFrame:
+    """The (n) pairs whose two ends are not in one component yet."""
     at = lambda side: labels.select(F.col("v").alias(side), F.col("comp").alias(f"comp_{side}"))
-    placed = lookup(pairs, at("a"), "a", "left").join(at("b"), "b", "left")
+    placed = lookup(pairs, at("a"), "a", "left", n).join(at("b"), "b", "left")
     return placed.filter(~F.coalesce("comp_a", "a").eqNullSafe(F.coalesce("comp_b", "b"))).select("a", "b")
 
 
 def similarity_components(docs: DataFrame) -> DataFrame:
     """doc_id, n_shingles, component_id: the smallest doc_id reachable over links of at least 80 % Jaccard similarity."""
     sets = stored(document_sets(docs))
-    classes = set_classes(sets)
+    rows = sets.count()
+    classes = set_classes(sets, rows)
     size = pick(docs, "text").agg(F.sum(F.octet_length("text"))).first()[0] or 0
     found = stored(shared_signatures(packed_signatures(docs, max(8, size // BUCKET_BYTES + 1))).distinct())
+    n = {r.kind: r["count"] for r in found.groupBy("kind").count().collect()}
+    n_pairs, n_members = n.get(0, 0), n.get(1, 0)
     named = lambda side: classes.filter(F.col("n") >= SMALLEST).select(F.col("name").alias(side), F.col("num").alias(f"num_{side}"), F.col("n").alias(f"n_{side}"))
-    pairs = lookup(found.filter("kind = 0").select("a", "b"), named("a"), "a").join(named("b"), "b")
-    pairs = stored(plausible(pairs.select(F.col("num_a").alias("a"), F.col("num_b").alias("b"), "n_a", "n_b"), classes))
+    pairs = lookup(found.filter("kind = 0").select("a", "b"), named("a"), "a", n=n_pairs).join(named("b"), "b")
+    near = F.least("n_a", "n_b") * UNDER >= F.greatest("n_a", "n_b") * OVER
+    pairs = stored(pairs.filter(near).select(F.col("num_a").alias("a"), F.col("num_b").alias("b")))
+    pairs = stored(plausible(pairs, classes))
+    n_pairs = pairs.count()
     groups = found.filter("kind = 1").select(F.col("a").alias("g"), "b").join(named("b"), "b").select("g", F.col("num_b").alias("v"))
-    groups = merged_groups(stored(groups))
+    groups = merged_groups(stored(groups, n_members), n_members)
     # the most similar partner of each set first: what that connects needs no more texts
-    best = stored(pairs.groupBy("b").agg(F.min(F.struct("bound", "a")).alias("x")).select(F.col("x.a").alias("a"), "b"))
-    links = stored(verified(best, docs, classes))
-    labels = components(links)
-    rest = stored(across(pairs.select("a", "b").join(best, ["a", "b"], "left_anti"), labels))
-    new = stored(verified(rest, docs, classes))
-    if new.limit(1).count():
-        links = links.unionByName(new)
-        labels = components(links)
+    best = stored(pairs.groupBy("b").agg(F.min(F.struct("bound", "a")).alias("x")).select(F.col("x.a").alias("a"), "b"), n_pairs)
+    links = verified(best, docs, classes)
+    n_links = links.count()
+    labels = components(links, n_links)
+    rest = stored(across(stored(pairs.select("a", "b").join(best, ["a", "b"], "left_anti"), n_pairs), labels, n_pairs), n_pairs)
     tried, grown = best.unionByName(rest), True
+
+    def link(more: DataFrame) -> bool:
+        nonlocal links, n_links, labels
+        new = verified(more, docs, classes)
+        n_new = new.count()
+        if n_new:
+            links, n_links = links.unionByName(new), n_links + n_new
+            labels = components(links, n_links)
+        return n_new > 0
+
+    link(rest)
     for turn in range(BEST_ROUNDS + 1):
         everything = turn == BEST_ROUNDS or not grown
         placed = groups.join(labels, "v", "left").select("g", "v", F.coalesce("comp", "v").alias("comp"))
         open_ = placed.groupBy("g").agg(F.count("*").alias("size"), F.min("comp").alias("lo"), F.max("comp").alias("hi")).filter("lo <> hi").select("g", "size")
-        found = stored(across_components(placed.join(open_, "g"), classes, everything).distinct())
-        more = stored(found.filter("a IS NOT NULL").select("a", "b").join(tried, ["a", "b"], "left_anti"))
-        if not found.limit(1).count():
+        found = stored(across_components(placed.join(stored(open_, n_members), "g"), classes, everything).distinct())
+        n_found = found.count()
+        if not n_found:
             break
-        new = stored(verified(more, docs, classes))
+        more = stored(found.filter("a IS NOT NULL").select("a", "b").join(tried, ["a", "b"], "left_anti"), n_found)
         tried = tried.unionByName(more)
-        grown = new.limit(1).count() > 0
-        if grown:
-            links = links.unionByName(new)
-            labels = components(links)
-        again = found.filter("g IS NOT NULL").select("g").distinct()
+        grown = link(more)
+        again = stored(found.filter("g IS NOT NULL").select("g").distinct(), n_found)
         if everything or not again.limit(1).count():
             break
-        groups = stored(groups.join(sized(again), "g", "left_semi"))
-    placed = stored(classes.select("num", "sid", "doc_id").join(labels.withColumnRenamed("v", "num"), "num", "left").select("sid", F.col("doc_id").alias("own"), F.coalesce("comp", "num").alias("comp")))
-    smallest = stored(placed.groupBy("comp").agg(F.min("own").alias("component_id")))
-    answers = stored(lookup(placed, smallest, "comp").select("sid", "component_id"))
-    return lookup(sets.select("doc_id", "sid", "n_shingles"), answers, "sid", "left").select("doc_id", "n_shingles", F.coalesce("component_id", "doc_id").alias("component_id"))
+        groups = stored(groups.join(sized(again), "g", "left_semi"), n_members)
+    placed = stored(classes.select("num", "sid", "doc_id").join(labels.withColumnRenamed("v", "num"), "num", "left").select("sid", F.col("doc_id").alias("own"), F.coalesce("comp", "num").alias("comp")), rows)
+    smallest = placed.groupBy("comp").agg(F.min("own").alias("component_id"))
+    answers = stored(lookup(placed, stored(smallest, rows), "comp", n=rows).select("sid", "component_id"), rows)
+    return lookup(sets.select("doc_id", "sid", "n_shingles"), answers, "sid", "left", rows).select("doc_id", "n_shingles", F.coalesce("component_id", "doc_id").alias("component_id"))
 
 
 def drop_near_duplicates(docs: DataFrame) -> DataFrame:

@@ -7,7 +7,7 @@ import zlib
 
 import pytest
 
-from colocate.llm import bytewise, decontaminate, exact_dedup, near_join, repeats
+from colocate.llm import bytewise, common, decontaminate, exact_dedup, near_join, repeats
 
 SCHEMA = "doc_id long, text string, lang string, source string, n_chars long, score double"
 
@@ -45,10 +45,56 @@ def test_exact_groups(spark, texts):
 
 
 def test_exact_recipes_tell_colliding_identifiers_apart(spark):
-    parts = exact_dedup.recipes(frame(spark, ["one", "two", "one"]))
-    fake = parts.selectExpr("doc_id", "text_sha256", "transform(parts, p -> named_struct('chunk_id', 7L, 'chunk_sha', p.chunk_sha)) AS parts")
-    assert exact_dedup.unverified(exact_dedup.chunk_store(fake)) == [7]
-    assert [r.group_size for r in sorted(exact_dedup.group_equal(fake, [7]).collect())] == [2, 1, 2]
+    parts = exact_dedup.recipes(frame(spark, ["one", "two", "one", None]))
+    fake = parts.selectExpr("monotonically_increasing_id() AS row", "doc_id", "text_sha256", "transform(parts, p -> named_struct('chunk_id', 7L, 'chunk_sha', p.chunk_sha)) AS parts")
+    collided = exact_dedup.unverified(exact_dedup.chunk_store(fake))
+    assert [r[0] for r in collided.collect()] == [7]
+    assert [r.group_size for r in sorted(exact_dedup.group_equal(fake, collided).collect())] == [2, 1, 2, 1]
+
+
+def test_hot_keys_are_looked_up_apart(spark):
+    rows = spark.createDataFrame([(k if k % 3 else 0, k) for k in range(3000)] + [(None, -1)], "key long, n long")
+    values = spark.createDataFrame([(k, -k) for k in range(0, 3000, 2)], "key long, v long")
+    assert [r[0] for r in common.hot_keys(rows, "key").collect()] == [0]
+    for how in ("inner", "left"):
+        assert sorted(common.lookup(rows, values, "key", how).collect(), key=str) == sorted(rows.join(values, "key", how).collect(), key=str)
+
+
+def test_names_that_differ_in_case_or_repeat(spark):
+    texts = ["same text of a row here", "same text of a row here", "other text", None]
+    clash = frame(spark, texts).withColumnRenamed("score", "Doc_Id").withColumnRenamed("source", "TEXT").withColumnRenamed("lang", "n_chars ")
+    for call in (exact_dedup.exact_duplicates, near_join.similarity_components, repeats.remove_repeats):
+        assert sorted(r.doc_id for r in call(clash).select("doc_id").collect()) == [0, 1, 2, 3]
+    assert exact_dedup.drop_exact_duplicates(clash).columns == clash.columns and exact_dedup.drop_exact_duplicates(clash).count() == 3
+    assert near_join.drop_near_duplicates(clash).count() == 3
+    assert decontaminate.drop_contaminated(clash, spark.createDataFrame([(1, "other text")], "item_id long, text string")).toDF(*"abcdef").count() == 3
+
+
+def test_many_different_short_texts_do_not_meet(spark):
+    docs = spark.range(20_000).selectExpr("id AS doc_id", "concat('w', id) AS text")
+    got = near_join.similarity_components(docs)
+    assert got.filter("component_id = doc_id AND n_shingles = 1").count() == 20_000
+
+
+def test_very_long_near_equal_texts(spark):
+    long = " ".join(f"w{k}" for k in range(1_000_000))
+    got = near_join.similarity_components(frame(spark, [long, long + " tail", "w1 " + long, "w1 w2"])).collect()
+    assert sorted((r.doc_id, r.n_shingles, r.component_id) for r in got) == [(0, 999_996, 0), (1, 999_997, 0), (2, 999_997, 0), (3, 1, 3)]
+
+
+def test_groups_beyond_the_bounds_lose_no_link(spark, monkeypatch):
+    """Many sets that share signatures without being similar, and clusters among them, with every bound made small."""
+    for name, value in (("LARGE_GROUP", 3), ("MERGE_GROWTH", 1), ("BLOCK_MEMBERS", 4), ("BEST_ROUNDS", 1), ("CENTRE_PAIRS", 2), ("PACKED_SIGNATURES", 50), ("EDGES_A_PARTITION", 20)):
+        monkeypatch.setattr(near_join, name, value)
+    for name, value in (("FEW_ROWS", 10), ("HOT_ROWS", 5), ("ROWS_A_FILE", 50)):
+        monkeypatch.setattr(common, name, value)
+    random.seed(8)
+    passage, texts = [f"p{k}" for k in range(60)], []
+    for k in range(60):
+        tail = [f"t{k % 12}x{j}" for j in range(random.choice([6, 12, 18]))]
+        cut = random.randrange(0, 8)
+        texts.append(" ".join(passage[cut:] + tail))
+    assert sorted(tuple(r) for r in near_join.similarity_components(frame(spark, texts)).collect()) == brute_components(texts)
 
 
 def shingles(t):
@@ -120,6 +166,31 @@ def test_repeats(spark, texts):
         assert (got[d].n_bytes, got[d].n_removed, got[d].n_spans, got[d].kept_sha256) == (len(b), sum(gone), spans, hashlib.sha256(kept).hexdigest())
 
 
+def test_strings_with_one_hash_are_told_apart(monkeypatch):
+    import numpy as np
+
+    data = np.frombuffer(b"abcabcabdaab", np.uint8)
+    start, size = np.array([0, 3, 6, 9, 9]), np.array([3, 3, 3, 2, 3])
+    want = [0, 0, 1, 2, 3]
+    for broken in (False, True):
+        if broken:
+            monkeypatch.setattr(repeats, "mix", lambda x: x * np.uint64(0))
+        first, which = repeats.distinct_strings(data, start, size)
+        groups = [first[w] for w in which]
+        assert [groups.index(g) for g in groups] == [0, 0, 2, 3, 4] and len(first) == len(set(want))
+
+
+def test_repeats_with_null_strided_and_repeated_ids(spark):
+    random.seed(12)
+    passage = " ".join(str(random.random()) for _ in range(8))
+    texts = [passage + str(k % 7) for k in range(60)]
+    ids = [None] * 20 + [13 * k for k in range(20)] + [5] * 20
+    got = repeats.remove_repeats(frame(spark, texts, ids)).collect()
+    assert len(got) == 60
+    for r in got:
+        assert (r.n_removed > 0) == (r.doc_id is None or r.doc_id > 0)
+
+
 def test_collection_order_is_the_suffix_order():
     import numpy as np
 
