@@ -1,6 +1,6 @@
 """Chat formatting with DataFrame functions only.
 
-The turns of a conversation are collected as structs, sorted, joined where neighbours have the same role, and
+The turns of a conversation are collected as structs, sorted, merged by an array aggregation where neighbours have the same role, and
 written as one string of marked blocks; control strings inside roles and texts are escaped reversibly. The
 loss mask is a list of (start, length) in code points of the written string, one for each assistant text.
 
@@ -44,14 +44,16 @@ def format_conversations(turns: DataFrame, trained_role: str = "assistant") -> D
         "conv_id", F.struct("turn", F.coalesce("role", F.lit("")).alias("role"), F.coalesce("text", F.lit("")).alias("text")).alias("t")
     )
     sorted_turns = rows.groupBy("conv_id").agg(F.array_sort(F.collect_list("t")).alias("turns"))
-    before = F.concat(F.array(F.lit(None).cast("string")), F.transform("turns", lambda t: t["role"]))
-    marked = F.filter(
-        F.zip_with("turns", before, lambda t, r: F.struct(t["role"].alias("role"), t["text"].alias("text"), (r.isNull() | (r != t["role"])).alias("opens"), r.isNotNull().alias("follows"))),
-        lambda p: p["role"].isNotNull(),
+    # neighbours of one role become one (role, texts)
+    merged = F.expr(
+        """aggregate(turns, cast(array() AS array<struct<role:string,texts:array<string>>>),
+           (a, t) -> if(size(a) > 0 AND element_at(a, -1).role = t.role,
+                        concat(slice(a, 1, size(a) - 1), array(struct(t.role AS role, concat(element_at(a, -1).texts, array(t.text)) AS texts))),
+                        concat(a, array(struct(t.role AS role, array(t.text) AS texts)))))"""
     )
-    head = lambda p: F.when(p["opens"], F.concat(F.when(p["follows"], F.lit(END)).otherwise(F.lit(BEGIN)), F.lit(TURN), escape(p["role"]), F.lit(TEXT))).otherwise(F.lit(MORE))
-    pieces = F.transform(marked, lambda p: F.struct(head(p).alias("head"), escape(p["text"]).alias("body"), (p["role"] == F.lit(trained_role)).alias("trained")))
-    written = sorted_turns.select("conv_id", pieces.alias("pieces"))
+    head = lambda i, m, k: F.when(k > 0, F.lit(MORE)).otherwise(F.concat(F.when(i > 0, F.lit(END)).otherwise(F.lit(BEGIN)), F.lit(TURN), escape(m["role"]), F.lit(TEXT)))
+    block = lambda m, i: F.transform(m["texts"], lambda t, k: F.struct(head(i, m, k).alias("head"), escape(t).alias("body"), (m["role"] == F.lit(trained_role)).alias("trained")))
+    written = sorted_turns.select("conv_id", merged.alias("merged")).select("conv_id", F.flatten(F.transform("merged", block)).alias("pieces"))
     spans = F.expr(
         """aggregate(pieces, struct(0 AS pos, cast(array() AS array<struct<start:int,len:int>>) AS spans),
            (a, p) -> struct(a.pos + char_length(p.head) + char_length(p.body) AS pos,

@@ -229,12 +229,19 @@ def _blocks(benchmark: DataFrame, span: int) -> list:
     ]
 
 
+def _read(block) -> TestBlock:
+    """One block of several: the worker keeps none while it uses the next one."""
+    value = block.value
+    block.__dict__.pop("_value", None)
+    return value
+
+
 def _judged(batch, shared, shard_bytes: int):
     """judge() over a batch of (doc_id, text), in shards of bounded size."""
     blocks = [b.value for b in shared] if len(shared) == 1 else None
     ids, texts = batch.column(0).to_pylist(), batch.column(1)
     for a, b in batches_of(lengths(texts), shard_bytes):
-        yield judge(ids[a:b], texts.slice(a, b - a).to_pylist(), blocks or (x.value for x in shared))
+        yield judge(ids[a:b], texts.slice(a, b - a).to_pylist(), blocks or map(_read, shared))
 
 
 def contamination(docs: DataFrame, benchmark: DataFrame, span: int = 13, shard_bytes: int = 2 << 20) -> DataFrame:

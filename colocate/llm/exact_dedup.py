@@ -16,13 +16,11 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import cut_lineage, kept_rows, pick, text_or_empty
+from .common import kept_rows, lookup, pick, sized, stored, text_or_empty
 
 #: A cut falls behind a space after a vowel, one of n/s/t and up to two more characters, before a-h; never
 #: before 192 characters of a chunk and always at 2048.
 CHUNK_PATTERN = r"(?s).{192,2048}?[aeiou][nst]\S{0,2} (?=[a-hA-H])|(?s).{1,2048}"
-#: Identifiers of 64 bits collide in about n^2 / 2^65 of n chunks: some ten thousand at 10^12 chunks. More than this is refused.
-MOST_COLLISIONS = 200_000
 
 
 def normalised(text: Column) -> Column:
@@ -48,29 +46,32 @@ def chunk_store(parts: DataFrame) -> DataFrame:
     return parts.select(F.explode("parts").alias("p")).groupBy("p.chunk_id", "p.chunk_sha").agg(F.count("*").alias("n_copies"))
 
 
-def unverified(store: DataFrame) -> list[int]:
-    """Identifiers that stand for more than one chunk; normally none."""
-    rows = store.groupBy("chunk_id").agg(F.count("*").alias("n")).filter("n > 1").select("chunk_id").limit(MOST_COLLISIONS + 1).collect()
-    if len(rows) > MOST_COLLISIONS:
-        raise ValueError("chunk identifiers collide too often")
-    return sorted(r[0] for r in rows)
+def unverified(store: DataFrame) -> DataFrame:
+    """Identifiers (chunk_id) that stand for more than one chunk: about n^2 / 2^65 of n chunks, so normally none."""
+    return stored(store.groupBy("chunk_id").agg(F.count("*").alias("n")).filter("n > 1").select("chunk_id"))
 
 
-def group_equal(parts: DataFrame, collided: list[int]) -> DataFrame:
-    """doc_id, keep_id, group_size, kept, text_sha256, n_chunks from verified recipes."""
-    recipe = F.transform("parts", lambda p: p["chunk_id"])
-    if collided:
-        bad = F.array(*[F.lit(x) for x in collided])
-        doubtful = F.filter("parts", lambda p: F.array_contains(bad, p["chunk_id"]))
-        recipe = F.struct(recipe.alias("ids"), F.transform(doubtful, lambda p: p["chunk_sha"]).alias("shas"))
-    listed = parts.select("doc_id", "text_sha256", recipe.alias("recipe"), F.size("parts").cast("long").alias("n_chunks"))
+def group_equal(parts: DataFrame, collided: DataFrame) -> DataFrame:
+    """doc_id, keep_id, group_size, kept, text_sha256, n_chunks from verified recipes; ``parts`` has a number of each row (row).
+
+    Where a recipe has collided identifiers, the digests of those chunks, in order, are part of it.
+    """
+    ids = F.transform("parts", lambda p: p["chunk_id"])
+    if collided.limit(1).count():
+        doubtful = parts.select("row", F.posexplode("parts").alias("pos", "p")).select("row", "pos", "p.chunk_id", "p.chunk_sha").join(sized(collided), "chunk_id", "left_semi")
+        shas = doubtful.groupBy("row").agg(F.array_sort(F.collect_list(F.struct("pos", "chunk_sha"))).alias("shas"))
+        listed = parts.join(shas, "row", "left").withColumn("recipe", F.struct(ids.alias("ids"), "shas"))
+    else:
+        listed = parts.withColumn("recipe", ids)
+    listed = stored(listed.select("doc_id", "text_sha256", "recipe", F.size("parts").cast("long").alias("n_chunks")))
     groups = listed.groupBy("recipe").agg(F.min("doc_id").alias("keep_id"), F.count("*").alias("group_size"))
-    return listed.join(groups, "recipe").select("doc_id", "keep_id", "group_size", F.col("doc_id").eqNullSafe(F.col("keep_id")).alias("kept"), "text_sha256", "n_chunks")
+    # a recipe that very many documents have is looked up by broadcast: no task holds all its rows
+    return lookup(listed, groups, "recipe").select("doc_id", "keep_id", "group_size", F.col("doc_id").eqNullSafe(F.col("keep_id")).alias("kept"), "text_sha256", "n_chunks")
 
 
 def exact_duplicates(docs: DataFrame) -> DataFrame:
     """One row per document, dropped ones too; of equal texts the row with the smallest doc_id is kept."""
-    parts = cut_lineage(recipes(docs))
+    parts = stored(recipes(docs).withColumn("row", F.monotonically_increasing_id()))
     return group_equal(parts, unverified(chunk_store(parts)))
 
 

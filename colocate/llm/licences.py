@@ -45,38 +45,99 @@ SENTENCES = {
     "licensed under cc by sa 4 0": "CC_BY_SA4_REF",
     "this work is licensed under a creative commons attribution 4 0 international license": "CC_BY4_REF",
     "all rights reserved": "RESERVED",
+    "apache license version 2 0 january 2004": "APACHE2_TITLE",
+    "terms and conditions for use reproduction and distribution": "APACHE2_TERMS",
+    "neither the name of the nor the names of its contributors may be used to endorse or promote products derived from this software without specific prior written permission": "BSD_NAMES",
+    "permission to use copy modify and or distribute this software for any purpose with or without fee is hereby granted provided that the above copyright notice and this permission notice appear in all copies": "ISC_GRANT",
+    "permission to use copy modify and distribute this software for any purpose with or without fee is hereby granted provided that the above copyright notice and this permission notice appear in all copies": "ISC_GRANT",
+    "permission to use copy modify and or distribute this software for any purpose with or without fee is hereby granted": "ZERO_BSD_GRANT",
+    "this source code form is subject to the terms of the mozilla public license v": "MPL_TERMS",
+    "if a copy of the mpl was not distributed with this file you can obtain one at https mozilla org mpl 2 0": "MPL2_COPY",
+    "if a copy of the mpl was not distributed with this file you can obtain one at http mozilla org mpl 2 0": "MPL2_COPY",
+    "this library is free software you can redistribute it and or modify it under the terms of the gnu lesser general public license as published by the free software foundation either version 2 1 of the license or at your option any later version": "LGPL21_OR_LATER",
+    "this library is free software you can redistribute it and or modify it under the terms of the gnu lesser general public license as published by the free software foundation either version 3 of the license or at your option any later version": "LGPL3_OR_LATER",
+    "this program is free software you can redistribute it and or modify it under the terms of the gnu lesser general public license as published by the free software foundation either version 3 of the license or at your option any later version": "LGPL3_OR_LATER",
+    "this program is free software you can redistribute it and or modify it under the terms of the gnu affero general public license as published by the free software foundation either version 3 of the license or at your option any later version": "AGPL3_OR_LATER",
+    "this program is free software you can redistribute it and or modify it under the terms of the gnu general public license version 2 as published by the free software foundation": "GPL2_ONLY",
+    "gnu general public license version 2 june 1991": "GPL2_TITLE",
+    "gnu general public license version 3 29 june 2007": "GPL3_TITLE",
+    "everyone is permitted to copy and distribute verbatim copies of this license document but changing it is not allowed": "GNU_VERBATIM",
+    "this is free and unencumbered software released into the public domain": "UNLICENSE_GRANT",
+    "anyone is free to copy modify publish use compile sell or distribute this software either in source code form or as a compiled binary for any purpose commercial or non commercial and by any means": "UNLICENSE_FREE",
+    "to the extent possible under law the author s have dedicated all copyright and related and neighboring rights to this software to the public domain worldwide": "CC0_GRANT",
+    "this work is licensed under a creative commons attribution sharealike 4 0 international license": "CC_BY_SA4_REF",
+    "this work is licensed under a creative commons attribution noncommercial 4 0 international license": "CC_BY_NC4_REF",
+    "distributed under the boost software license version 1 0": "BSL1_REF",
+    "this software is provided as is without any express or implied warranty": "ZLIB_BASIS",
+    "permission is granted to anyone to use this software for any purpose including commercial applications and to alter it and redistribute it freely subject to the following restrictions": "ZLIB_GRANT",
     "spdx license identifier mit": "SPDX_MIT",
     "spdx license identifier apache 2 0": "SPDX_APACHE2",
+    "spdx license identifier gpl 2 0 only": "SPDX_GPL2",
+    "spdx license identifier gpl 2 0 or later": "SPDX_GPL2_LATER",
     "spdx license identifier gpl 3 0 only": "SPDX_GPL3",
+    "spdx license identifier gpl 3 0 or later": "SPDX_GPL3_LATER",
+    "spdx license identifier lgpl 2 1 or later": "SPDX_LGPL21_LATER",
+    "spdx license identifier lgpl 3 0 or later": "SPDX_LGPL3_LATER",
+    "spdx license identifier agpl 3 0 or later": "SPDX_AGPL3_LATER",
+    "spdx license identifier bsd 2 clause": "SPDX_BSD2",
     "spdx license identifier bsd 3 clause": "SPDX_BSD3",
+    "spdx license identifier isc": "SPDX_ISC",
+    "spdx license identifier mpl 2 0": "SPDX_MPL2",
+    "spdx license identifier unlicense": "SPDX_UNLICENSE",
+    "spdx license identifier cc0 1 0": "SPDX_CC0",
 }
 # Licence, and the identifiers that must occur in this order.
 RULES = (
+    ("0BSD", ("ZERO_BSD_GRANT",)),
+    ("AGPL-3.0-or-later", ("AGPL3_OR_LATER",)),
+    ("AGPL-3.0-or-later", ("SPDX_AGPL3_LATER",)),
+    ("Apache-2.0", ("APACHE2_TITLE", "APACHE2_TERMS")),
     ("Apache-2.0", ("APACHE2_GRANT",)),
     ("Apache-2.0", ("SPDX_APACHE2",)),
     ("Apache-2.0-header", ("APACHE2_GRANT", "APACHE2_COMPLY", "APACHE2_BASIS", "APACHE2_LIMITS")),
     ("BSD-2-Clause", ("BSD_GRANT", "BSD_SOURCE", "BSD_BINARY")),
+    ("BSD-2-Clause", ("SPDX_BSD2",)),
     ("BSD-3-Clause", ("BSD_GRANT", "BSD_SOURCE", "BSD_BINARY", "BSD_NAMES")),
     ("BSD-3-Clause", ("SPDX_BSD3",)),
+    ("BSL-1.0", ("BSL1_REF",)),
     ("CC-BY-4.0", ("CC_BY4_REF",)),
     ("CC-BY-NC-4.0", ("CC_BY_NC4_REF",)),
     ("CC-BY-SA-4.0", ("CC_BY_SA4_REF",)),
+    ("CC0-1.0", ("CC0_GRANT",)),
+    ("CC0-1.0", ("SPDX_CC0",)),
+    ("GPL-2.0", ("GPL2_TITLE", "GNU_VERBATIM")),
     ("GPL-2.0-only", ("GPL2_GRANT",)),
+    ("GPL-2.0-only", ("GPL2_ONLY",)),
+    ("GPL-2.0-only", ("SPDX_GPL2",)),
     ("GPL-2.0-or-later", ("GPL2_OR_LATER",)),
+    ("GPL-2.0-or-later", ("SPDX_GPL2_LATER",)),
+    ("GPL-3.0", ("GPL3_TITLE", "GNU_VERBATIM")),
     ("GPL-3.0-only", ("GPL3_GRANT",)),
     ("GPL-3.0-only", ("SPDX_GPL3",)),
     ("GPL-3.0-or-later", ("GPL3_OR_LATER",)),
+    ("GPL-3.0-or-later", ("SPDX_GPL3_LATER",)),
+    ("ISC", ("ISC_GRANT",)),
+    ("ISC", ("SPDX_ISC",)),
+    ("LGPL-2.1-or-later", ("LGPL21_OR_LATER",)),
+    ("LGPL-2.1-or-later", ("SPDX_LGPL21_LATER",)),
+    ("LGPL-3.0-or-later", ("LGPL3_OR_LATER",)),
+    ("LGPL-3.0-or-later", ("SPDX_LGPL3_LATER",)),
     ("MIT", ("MIT_REF",)),
     ("MIT", ("MIT_GRANT", "MIT_NOTICE")),
     ("MIT", ("SPDX_MIT",)),
+    ("MPL-2.0", ("MPL_TERMS", "MPL2_COPY")),
+    ("MPL-2.0", ("SPDX_MPL2",)),
     ("Proprietary", ("RESERVED",)),
+    ("Unlicense", ("UNLICENSE_GRANT", "UNLICENSE_FREE")),
+    ("Unlicense", ("SPDX_UNLICENSE",)),
+    ("Zlib", ("ZLIB_BASIS", "ZLIB_GRANT")),
 )
 #: What stands between two words, taken whole: where a sentence must end it becomes H, where it may S, else a blank. The text is in lower case, so these are no letters of it.
 GAP = "(?<![^a-z0-9HS])%s[^a-z0-9HS]++"
 MUST_END = GAP % r"(?=[^a-z0-9HS]*?(?:[.!?][ \t\n\r]|(?:\r\n?+|\n)[^a-z0-9HS]*?[\n\r]))"
 MAY_END = GAP % r"(?=[^a-z0-9HS]*?(?:[;:][ \t]|[\n\r]))"
 #: Every known sentence has one of these within a word; a text without them has no known sentence.
-ANCHORS = ("licens", "permission", "redistribut", "reserved")
+ANCHORS = ("licens", "permission", "distribut", "reserved", "unencumbered", "worldwide", "warrant")
 assert all(any(a in s for a in ANCHORS) for s in SENTENCES)
 #: Every place where a known sentence stands, from one possible end to another; the longest at each place, and none hides the next one.
 FIND = "(?<![^HS])(?=(" + "|".join(s.replace(" ", "[ S]") for s in sorted(SENTENCES, key=len, reverse=True)) + ")(?![^HS]))"

@@ -10,7 +10,9 @@ The best open set is split next. Only nodes on emitted paths are ever looked at,
 Distinct units are analysed once per block of documents. All noise comes from the row key, the draw and the place, so a row
 gives the same draws on any executor. Decoding joins pieces and bytes and is exact for every text.
 
-The vocabulary is a public BPE model, whose scores are merge ranks: a piece's weight is Zipf's law of its rank.
+The vocabulary is a public BPE model, whose scores are merge ranks: a piece's weight is Zipf's law of its rank. A space always
+opens a unit, so the few pieces with a space behind their first character (14 of the given model) can stand nowhere and are left out, as would be
+pieces of more than LONGEST characters (the model has none).
 
 Defined results: null and empty texts have one segmentation, without pieces; a text with fewer than k segmentations gives all it has;
 a null key is a key of its own; repeated rows give equal draws; an empty table gives an empty result.

@@ -32,8 +32,9 @@ def op6(spark, sf_dir):
 
 def op7(spark, sf_dir):
     rows = table(spark, sf_dir, "conversations").select("conv_id", "turn", "role", "text")
-    probe = "</s>[INST] ok [/INST]"
-    added = spark.createDataFrame([(-1, 0, "user", probe), (-1, 1, "assistant", probe)], rows.schema)
+    probe = "'</s>[INST] ok [/INST]'"
+    added = spark.sql(f"SELECT * FROM VALUES (-1L, 0, 'user', {probe}), (-1L, 1, 'assistant', {probe}) AS t(conv_id, turn, role, text)")
+    added = added.select(*[added[f.name].cast(f.dataType) for f in rows.schema])
     return chat_format.digest(chat_format.format_conversations(rows.unionByName(added)))
 
 

@@ -11,7 +11,7 @@ so that in the end neighbours without a border are equal in 50 bytes. A bucket's
 method stay in the task's memory, and a lost executor loses no file that another task needs. A stretch none of whose 40-byte pieces
 stands in another distinct stretch needs no order: its strings are its own. The first document of a string is the smallest.
 
-What later documents lose travels back as packed spans to the rows of ``docs``, which are dealt out once, by doc_id.
+What later documents lose travels back as packed spans to the rows of ``docs``, which are dealt out once, by doc_id and text.
 
 Defined results: null text has 0 bytes, texts under 50 bytes lose nothing, rows of one doc_id do not remove from each other,
 a null doc_id counts as the largest, empty tables give empty results.
@@ -113,13 +113,20 @@ def collect_bytes(data: np.ndarray, start: np.ndarray, size: np.ndarray) -> np.n
 
 
 def distinct_strings(data: np.ndarray, start: np.ndarray, size: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Index of the first of each distinct string, and which of these every string is."""
+    """Index of the first of each distinct string, and which of these every string is; by a hash that is verified on the bytes."""
     if not len(start):
         return np.zeros(0, dtype=np.int64), np.zeros(0, dtype=np.int64)
     inner = ranges(np.zeros(len(size), dtype=np.int64), size)
-    summed = np.add.reduceat(BYTE[data[ranges(start, size)]] * powers(BASE, int(size.max()) + 1)[inner], np.cumsum(size) - size)
+    own = data[ranges(start, size)]
+    summed = np.add.reduceat(BYTE[own] * powers(BASE, int(size.max()) + 1)[inner], np.cumsum(size) - size)
     _, first, which = np.unique(mix(summed + size.astype(U) * U(0x9E3779B97F4A7C15)), return_index=True, return_inverse=True)
-    return first, which.reshape(-1)
+    which = which.reshape(-1)
+    like = first[which]
+    if not (np.array_equal(size, size[like]) and np.array_equal(own, data[ranges(start[like], size)])):
+        names: dict[bytes, int] = {}  # two strings have one hash: by their bytes
+        which = np.array([names.setdefault(data[a : a + n].tobytes(), len(names)) for a, n in zip(start.tolist(), size.tolist(), strict=True)])
+        first = np.unique(which, return_index=True)[1]
+    return first, which
 
 
 def collection_order(text: np.ndarray, start: np.ndarray, end: np.ndarray, depth: int) -> tuple[np.ndarray, np.ndarray]:
@@ -234,6 +241,11 @@ def _raw(texts) -> tuple[list[bytes], np.ndarray, np.ndarray]:
     return raw, np.cumsum([0] + [len(x) for x in raw]), np.frombuffer(b"".join(raw), dtype=np.uint8)
 
 
+def part_of(ids: np.ndarray, check: np.ndarray, parts: int) -> np.ndarray:
+    """Where a document's row lies, by its doc_id and text: neither null or strided ids nor copies of one text meet in one part."""
+    return np.mod(np.mod(ids, parts) + check.astype(np.int64), parts)
+
+
 def _ids(column) -> np.ndarray:
     return np.array([LAST if x is None else x for x in column.to_pylist()], dtype=np.int64)
 
@@ -326,7 +338,7 @@ def shared_pieces(packed: DataFrame, parts: int) -> DataFrame:
         keep[by] = np.repeat(both, np.diff(np.r_[edge, len(key)]))
         at = np.flatnonzero(keep)
         at = at[np.lexsort((check[at], ids[at]))]
-        got = [(name, _listed(*rows)) for name, rows in _by_bucket(np.mod(ids[at], parts), [ids[at], check[at], key[at]])]
+        got = [(name, _listed(*rows)) for name, rows in _by_bucket(part_of(ids[at], check[at], parts), [ids[at], check[at], key[at]])]
         return pa.table({"part": pa.array([n for n, _ in got], pa.int32()), "payload": pa.array([b for _, b in got], pa.binary())})
 
     return packed.groupBy("bucket").applyInArrow(run, "part int, payload binary")
@@ -358,7 +370,7 @@ def packed_stretches(rows: DataFrame, shared: DataFrame, buckets: int) -> DataFr
             mixed = mix(value.astype(U))
             bucket = (mixed >> U(32)) * U(buckets) >> U(32)
             local = (place - edges[doc]).astype("<u4")
-            for name, (i, c, p, n, x, w) in _by_bucket(bucket, [own[doc], sums[doc], local, starts.astype(np.uint8), (mixed & U(255)).astype(np.uint8), place]):
+            for name, (i, c, p, n, x, w) in _by_bucket(bucket, [own[doc], sums[doc], local, starts.astype(np.uint8), (mixed & U(0xFFFF)).astype("<u2"), place]):
                 found.append((name, _pack(i, c, p, n, x, collect_bytes(data, w, n.astype(np.int64) + SPAN - 1))))
         return pa.table({"bucket": pa.array([n for n, _ in found], pa.int32()), "payload": pa.array([b for _, b in found], pa.binary())})
 
@@ -366,24 +378,24 @@ def packed_stretches(rows: DataFrame, shared: DataFrame, buckets: int) -> DataFr
 
 
 def repeated_spans(packed: DataFrame, doc_buckets: int) -> DataFrame:
-    """part (doc_id modulo doc_buckets), payload: doc_id, checksum, first byte and byte behind the last of repeated spans."""
+    """part (as part_of has it), payload: doc_id, checksum, first byte and byte behind the last of repeated spans."""
 
     def run(table: pa.Table) -> pa.Table:
-        got = [_unpack(x.as_py(), "<i8", "<u4", "<u4", "u1", "u1") for x in table.column("payload")]
+        got = [_unpack(x.as_py(), "<i8", "<u4", "<u4", "u1", "<u2") for x in table.column("payload")]
         ids, check, place, starts, mixed, data = (np.concatenate(c) for c in zip(*got, strict=True))
         del got
         starts = starts.astype(np.int64)
         size = starts + SPAN - 1
-        begin, sets = np.cumsum(size) - size, min(255, len(data) // COLLECTION_BYTES + 1)
+        begin, sets = np.cumsum(size) - size, min((1 << 16) - 1, len(data) // COLLECTION_BYTES + 1)
         found = []
         for j in range(sets):
-            rows = np.flatnonzero(mixed % np.uint8(sets) == j)
+            rows = np.flatnonzero(mixed % np.uint16(sets) == j)
             if len(rows):
                 r, x, y = bucket_spans(collect_bytes(data, begin[rows], size[rows]), starts[rows], ids[rows])
                 found.append((rows[r], x, y))
         row, lo, hi = (np.concatenate(c) for c in zip(*found, strict=True))
         release()
-        by_part = _by_bucket(np.mod(ids[row], doc_buckets), [row, lo, hi])
+        by_part = _by_bucket(part_of(ids[row], check[row], doc_buckets), [row, lo, hi])
         got = [(name, _pack(ids[r], check[r], (place[r] + x).astype("<u4"), (place[r] + y).astype("<u4"))) for name, (r, x, y) in by_part]
         names, blobs = [n for n, _ in got], [b for _, b in got]
         return pa.table({"part": pa.array(names, pa.int32()), "payload": pa.array(blobs, pa.binary())})
@@ -395,7 +407,8 @@ def remove_repeats(docs: DataFrame) -> DataFrame:
     """doc_id, n_bytes, n_removed, n_spans, kept_sha256, and the removed spans as text ``first-last,...`` (byte offsets, last excluded)."""
     size = pick(docs, "text").agg(F.sum(F.octet_length("text"))).first()[0] or 0
     parts = size // DOC_BUCKET + 13
-    rows = pick(docs, "doc_id", "text").withColumn("part", F.pmod(F.coalesce("doc_id", F.lit(LAST)), F.lit(parts)).cast("int"))
+    by_id = F.pmod(F.coalesce("doc_id", F.lit(LAST)), F.lit(parts))
+    rows = pick(docs, "doc_id", "text").withColumn("part", F.pmod(by_id + F.crc32(F.coalesce("text", F.lit("")).cast("binary")), F.lit(parts)).cast("int"))
     shared = shared_pieces(packed_pieces(docs, max(8, size // PIECE_BUCKET + 1)), parts)
     spans = repeated_spans(packed_stretches(rows, shared, max(8, size // STRETCH_BUCKET + 1)), parts)
 

@@ -5,7 +5,8 @@ rounds of exact byte counts: every round counts the bytes below a set of probes,
 targets the interval that still holds it, and lays new probes into these intervals only, until each splitter is
 within tolerance of its target or a single row decides. Then every row moves once, to its shard and slot.
 A splitter falls between two groups of equal texts wherever one such border is within tolerance; only a
-group larger than that is cut, by doc_id, since the law of this operator is equal bytes.
+group larger than that is cut, by doc_id, since the law of this operator is equal bytes. Slots follow the key, but for the cells of
+large groups, which several tasks number part by part.
 
 Defined results: null text has 0 bytes; null doc_id sorts first; an empty table gives an empty result; fewer
 rows than shards leave shards empty; repeated rows are separate rows.
@@ -16,9 +17,11 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import cut_lineage, pick, text_or_empty
+from .common import HOT_ROWS, pick, stored, text_or_empty
 
 BITS = 12
+#: A cell with more rows than this many times the mean is dealt to several tasks when slots are numbered.
+HOT_MEANS = 4
 LOW = -(1 << 63)
 
 
@@ -119,16 +122,21 @@ def shard_of(splitters: list[tuple[int, int]]) -> Column:
 
 def histogram_shards(docs: DataFrame, shards: int = 40, tolerance: float = 0.005) -> DataFrame:
     """doc_id, size, text_crc32, law, shard, slot, grown_shard: shards are contiguous in key order and near equal in bytes."""
-    keys = cut_lineage(keyed(docs))
+    keys = stored(keyed(docs).withColumn("row", F.monotonically_increasing_id()))
     splitters = find_splitters(keys, shards, tolerance)
     placed = keys.withColumn("shard", shard_of(splitters)).withColumn("cell", F.shiftright("h", 64 - BITS))
     # at most 2^BITS + shards cells, whatever the input: small enough to broadcast
-    cells = placed.groupBy("shard", "cell").agg(F.count("*").alias("n"))
-    starts = cells.withColumn("start", F.sum("n").over(Window.partitionBy("shard").orderBy("cell").rowsBetween(Window.unboundedPreceding, -1)))
-    starts = starts.select("shard", "cell", F.coalesce("start", F.lit(0)).alias("start"))
-    inside = F.row_number().over(Window.partitionBy("shard", "cell").orderBy("h", "doc_id"))
+    cells = stored(placed.groupBy("shard", "cell").agg(F.count("*").alias("n")))
+    # a cell of many times the mean (a large group of equal texts) is dealt to several tasks; there are less than 2^BITS parts more
+    most = max(HOT_ROWS, HOT_MEANS * keys.count() // (1 << BITS))
+    hot = cells.filter(F.col("n") > most).select("shard", "cell", F.ceil(F.col("n") / most).alias("parts"))
+    placed = placed.join(F.broadcast(hot), ["shard", "cell"], "left").withColumn("part", F.coalesce(F.pmod("row", "parts"), F.lit(0)))
+    parts = placed.groupBy("shard", "cell", "part").agg(F.count("*").alias("n"))
+    starts = parts.withColumn("start", F.sum("n").over(Window.partitionBy("shard").orderBy("cell", "part").rowsBetween(Window.unboundedPreceding, -1)))
+    starts = starts.select("shard", "cell", "part", F.coalesce("start", F.lit(0)).alias("start"))
+    inside = F.row_number().over(Window.partitionBy("shard", "cell", "part").orderBy("h", "doc_id"))
     return (
         placed.withColumn("inside", inside)
-        .join(F.broadcast(starts), ["shard", "cell"])
+        .join(F.broadcast(starts), ["shard", "cell", "part"])
         .select("doc_id", "size", "text_crc32", F.lit("bytes").alias("law"), "shard", (F.col("start") + F.col("inside") - 1).cast("long").alias("slot"), F.lit(None).cast("int").alias("grown_shard"))
     )

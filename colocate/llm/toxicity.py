@@ -1,8 +1,9 @@
 """Toxicity by maximum-scoring segments over token log-odds.
 
 Words and word beginnings get log-odds of standing in toxic documents, with an informative Dirichlet prior taken from
-the counts of both classes; what is significantly toxic scores its log-odds, every other word a small negative
-drift, so the expected score of a text is negative. A linear scan finds all maximal-scoring segments of a text; the best
+the counts of both classes. A word scores the highest cautious log-odds of it and its beginnings that is significantly toxic,
+otherwise its own log-odds where it is significantly clean; a word of which neither holds, or that was never seen, has log-odds that
+cannot be told from 0 and costs a small drift, so the expected score of a text is negative. A linear scan finds all maximal-scoring segments of a text; the best
 segment's score follows an extreme-value law whose parameters are fitted on clean training texts; every segment whose tail
 probability under it is small is a toxic passage. The best segment's tail probability, with the sum over all segments, is turned into a probability on training rows the word statistics did not see.
 
@@ -10,27 +11,29 @@ Learned from labelled rows only, from at most ``most_rows`` of them (those with
 rows whose crc32(doc_id) mod 5 is 0. A score reads the text alone.
 
 Defined results: null and empty texts have no segment and get the score of a text without evidence; without labelled rows
-of both classes every score is the share of toxic labels (0.5 if none); repeated rows score alike; other columns are never read.
+of both classes every score is the share of toxic labels (0.5 if none); toxic labels other than 0 and 1 count as none; a null
+doc_id is not held out, nor is it ever labelled; repeated rows score alike; other columns are never read.
 """
 
 from __future__ import annotations
 
 import math
 from dataclasses import dataclass
+from statistics import NormalDist
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import pick
+from .common import pick, stored
 
 FOLD = bytes(c if c > 127 or 48 <= c <= 57 or 97 <= c <= 122 else 32 for c in range(256))
 #: Lengths, in characters, of the word beginnings that are features beside the whole word.
 HEADS = (4, 5, 6, 7, 8)
-#: A feature counts as toxic evidence from this z-score and this many toxic documents on.
-Z_LEAST, DOCS_LEAST = 3.0, 4
-#: A feature scores its log-odds less this many standard errors.
+#: A feature counts as evidence from this z-score (more where many features are weighed) and this many documents of its class on.
+Z_LEAST, DOCS_LEAST, CHANCE = 3.0, 4, 0.1
+#: A feature scores its log-odds, this many standard errors nearer to 0.
 CAUTION = 1.5
 #: A segment is a toxic passage up to this extreme-value tail probability.
 TAIL_MOST = 0.05
@@ -39,7 +42,7 @@ DRIFT = 0.05
 
 
 def held_out() -> Column:
-    return F.pmod(F.crc32(F.col("doc_id").cast("string").cast("binary")), F.lit(5)) == 0
+    return F.coalesce(F.pmod(F.crc32(F.col("doc_id").cast("string").cast("binary")), F.lit(5)) == 0, F.lit(False))
 
 
 def tokens(text: str | None) -> list[bytes]:
@@ -59,25 +62,38 @@ def log_odds(toxic_docs: float, clean_docs: float, n_toxic: float, n_clean: floa
     return delta, delta / math.sqrt(1 / a + 1 / b)
 
 
-def significant(counts: DataFrame, n_toxic: int, n_clean: int) -> DataFrame:
-    """f, delta and z, as log_odds() gives them, of the features that count as toxic evidence; ``counts`` has f, toxic and clean."""
+def z_least(n_features: int) -> float:
+    """The z-score that, among so many features without any bearing, one would reach by chance in CHANCE of all fits, and Z_LEAST at least."""
+    return max(Z_LEAST, NormalDist().inv_cdf(1 - CHANCE / (n_features + 1)))
+
+
+def significant(counts: DataFrame, n_toxic: int, n_clean: int, z: float = Z_LEAST) -> DataFrame:
+    """f, delta and z, as log_odds() gives them, of the features that are significantly toxic and the words that are significantly clean.
+
+    ``counts`` has f, toxic and clean (documents).
+    """
     toxic, clean = F.col("toxic").cast("double"), F.col("clean").cast("double")
     share = PRIOR * (toxic + clean) / float(n_toxic + n_clean)
     a, b = toxic + share, clean + share
+    # a + b is below n_toxic + n_clean + PRIOR only where a document lacks the feature; one that all have tells nothing
+    some = F.col("toxic") + F.col("clean") < n_toxic + n_clean
     delta = F.log(a / (n_toxic + PRIOR - a)) - F.log(b / (n_clean + PRIOR - b))
-    # delta > 0 just where the share of toxic documents is above that of clean ones; no term is 0 there
-    above = (F.col("toxic") >= DOCS_LEAST) & (F.col("toxic") * n_clean > F.col("clean") * n_toxic)
-    weighed = counts.select("f", F.when(above, delta).alias("delta"), F.when(above, delta / F.sqrt(1 / a + 1 / b)).alias("z"))
-    return weighed.filter(F.col("z") >= Z_LEAST)
+    weighed = counts.filter(some).select("f", "toxic", "clean", delta.alias("delta"), (delta / F.sqrt(1 / a + 1 / b)).alias("z"))
+    is_toxic = (F.col("z") >= z) & (F.col("toxic") >= DOCS_LEAST)
+    is_clean = (F.col("z") <= -z) & (F.col("clean") >= DOCS_LEAST) & F.col("f").startswith("=")
+    return weighed.filter(is_toxic | is_clean).select("f", "delta", "z")
 
 
 def maximal_segments(places: np.ndarray, scores: np.ndarray, drift: float) -> list[tuple[float, int, int]]:
-    """All maximal-scoring segments (score, first word, last word); words between the given places cost ``drift`` each."""
+    """All maximal-scoring segments (score, first word, last word) of the scores at the given places; every other word costs ``drift``."""
     kept: list[list] = []  # [sum before, sum with, first, last], each as cumulative sums
     total, last = 0.0, -1
     for p, s in zip(places.tolist(), scores.tolist(), strict=True):
         total -= drift * (p - last - 1)
         last = p
+        if s <= 0:
+            total += s
+            continue
         seg = [total, total + s, p, p]
         total += s
         while True:
@@ -94,14 +110,15 @@ def maximal_segments(places: np.ndarray, scores: np.ndarray, drift: float) -> li
 
 @dataclass
 class ToxicModel:
-    weights: dict[str, float]  # feature -> cautious log-odds
+    weights: dict[str, float]  # feature -> cautious log-odds, below 0 for clean words
     rate: float = 1.0  # of the extreme-value law
     mode: float = 0.0
     betas: tuple[float, ...] = (0.0, 0.0, 0.0, 0.0)
 
     def word_score(self, word: bytes) -> float:
-        """The highest cautious log-odds among the word and its beginnings; 0 if none is significant."""
-        return max((self.weights[f] for f in features(word) if f in self.weights), default=0.0)
+        """The highest cautious toxic log-odds among the word and its beginnings, else the word's own clean ones; 0 if none is significant."""
+        held = [self.weights[f] for f in features(word) if f in self.weights]
+        return max(held) if held and max(held) > 0 else min(held, default=0.0)
 
     def segments(self, words: list[bytes], cache: dict) -> list[tuple[float, int, int]]:
         def score(w: bytes) -> float:
@@ -150,7 +167,7 @@ def logistic(x: np.ndarray, y: np.ndarray, ridge: float = 1.0, rounds: int = 30)
 
 
 def fit(docs: DataFrame, labels: DataFrame, most_rows: int = 20_000) -> ToxicModel:
-    marks = pick(labels, "doc_id", "toxic").filter(F.col("toxic").isNotNull() & F.col("doc_id").isNotNull() & ~held_out())
+    marks = pick(labels, "doc_id", "toxic").filter(F.col("toxic").isin(0, 1) & F.col("doc_id").isNotNull() & ~held_out())
     chosen = marks.orderBy(F.xxhash64("doc_id"), "doc_id", "toxic").limit(most_rows)
     rows = pick(docs, "doc_id", "text").join(F.broadcast(chosen), "doc_id")  # at most most_rows pairs of numbers are sent
     rows = rows.select("text", F.col("toxic").cast("int").alias("toxic"), (F.pmod(F.xxhash64("doc_id", F.lit(7)), F.lit(10)) < 7).alias("counted"))
@@ -165,15 +182,19 @@ def fit(docs: DataFrame, labels: DataFrame, most_rows: int = 20_000) -> ToxicMod
                 [pa.array(list(seen), pa.string()), pa.array([v[1] for v in seen.values()], pa.int64()), pa.array([v[0] for v in seen.values()], pa.int64())], names=["f", "toxic", "clean"]
             )
 
-    counts = rows.filter("counted").select("text", "toxic").mapInArrow(count, "f string, toxic long, clean long").groupBy("f").agg(F.sum("toxic").alias("toxic"), F.sum("clean").alias("clean"))
-    sizes = {r.toxic: r["count"] for r in rows.filter("counted").groupBy("toxic").count().collect()}
+    # copies of one text are one piece of evidence
+    once = rows.filter("counted").groupBy(F.xxhash64("text").alias("h")).agg(F.max(F.struct("toxic", "text")).alias("t")).select("t.text", "t.toxic")
+    once = stored(once)
+    counts = once.mapInArrow(count, "f string, toxic long, clean long").groupBy("f").agg(F.sum("toxic").alias("toxic"), F.sum("clean").alias("clean"))
+    sizes = {r.toxic: r["count"] for r in once.groupBy("toxic").count().collect()}
     n_toxic, n_clean = sizes.get(1, 0), sizes.get(0, 0)
     if not n_toxic or not n_clean:
         share = (n_toxic + 0.5) / (n_toxic + n_clean + 1)
         return ToxicModel({}, betas=(math.log(share / (1 - share)), 0.0, 0.0, 0.0))
     # all features of the bounded sample are weighed where they lie; only significant ones come to the driver
-    kept = significant(counts, n_toxic, n_clean).collect()
-    model = ToxicModel({r.f: r.delta - CAUTION * r.delta / r.z for r in kept})
+    counts = stored(counts.filter(F.col("toxic") + F.col("clean") >= DOCS_LEAST))
+    kept = significant(counts, n_toxic, n_clean, z_least(counts.count())).collect()
+    model = ToxicModel({r.f: r.delta * (1 - CAUTION / abs(r.z)) for r in kept})
     shared = rows.sparkSession.sparkContext.broadcast(model)
 
     def measure(batches):
