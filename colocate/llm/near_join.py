@@ -115,7 +115,7 @@ def cell_counts(shingles: np.ndarray) -> bytes:
 
     The summed differences of two sets' counts are a lower bound of their symmetric difference; a cut-off count only lowers it.
     """
-    j = max(3, (len(shingles) // 4).bit_length())
+    j = max(6, (len(shingles) // 2).bit_length() + 1)
     counts = np.minimum(np.bincount((shingles >> U(64 - j)).astype(np.int64), minlength=1 << j), 15)
     return len(shingles).to_bytes(4, "little") + (counts[::2] | counts[1::2] << 4).astype(np.uint8).tobytes()
 
