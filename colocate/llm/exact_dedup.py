@@ -16,7 +16,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import kept_rows, lookup, pick, sized, stored, text_or_empty
+from .common import cut_lineage, kept_rows, lookup, pick, sized, stored, text_or_empty
 
 #: A cut falls behind a space after a vowel, one of n/s/t and up to two more characters, before a-h; never
 #: before 192 characters of a chunk and always at 2048.
@@ -63,7 +63,7 @@ def group_equal(parts: DataFrame, collided: DataFrame) -> DataFrame:
         listed = parts.join(shas, "row", "left").withColumn("recipe", F.struct(ids.alias("ids"), "shas"))
     else:
         listed = parts.withColumn("recipe", ids)
-    listed = stored(listed.select("doc_id", "text_sha256", "recipe", F.size("parts").cast("long").alias("n_chunks")))
+    listed = listed.select("doc_id", "text_sha256", "recipe", F.size("parts").cast("long").alias("n_chunks"))
     groups = listed.groupBy("recipe").agg(F.min("doc_id").alias("keep_id"), F.count("*").alias("group_size"))
     # a recipe that very many documents have is looked up by broadcast: no task holds all its rows
     return lookup(listed, groups, "recipe").select("doc_id", "keep_id", "group_size", F.col("doc_id").eqNullSafe(F.col("keep_id")).alias("kept"), "text_sha256", "n_chunks")
@@ -71,7 +71,7 @@ def group_equal(parts: DataFrame, collided: DataFrame) -> DataFrame:
 
 def exact_duplicates(docs: DataFrame) -> DataFrame:
     """One row per document, dropped ones too; of equal texts the row with the smallest doc_id is kept."""
-    parts = stored(recipes(docs).withColumn("row", F.monotonically_increasing_id()))
+    parts = cut_lineage(recipes(docs).withColumn("row", F.monotonically_increasing_id()))
     return group_equal(parts, unverified(chunk_store(parts)))
 
 
