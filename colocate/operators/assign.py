@@ -2,7 +2,8 @@
 
 'exact' is one ordered stream over the groups and the anchor of the tests. 'shards' cuts the group order into ranges that are
 assigned side by side, each with its share of the capacity: one shuffle, state n/S. 'waves' (both assigners) keeps global state in tables: each
-wave of groups votes by joins against what earlier waves placed, and its running weights are trimmed to the capacity.
+wave of groups votes by joins against what earlier waves placed, and its running weights are trimmed to the capacity. Which one
+fits a size says plans.planner, which policies.place_hashed asks.
 """
 
 from __future__ import annotations
@@ -14,8 +15,8 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from colocate.functions.hashing import PRIME, affine_seeds, record_coin
-from colocate.operators.thinning import ThinningSignature, thinning_signatures
-from colocate.session import cut_lineage
+from colocate.operators.thinning import ThinningSignature, merged_signatures, thinning_signatures
+from colocate.session import cut_lineage, sized
 
 OUT = "record_id long, machine_id int"
 
@@ -131,7 +132,7 @@ def _assign(groups: DataFrame, records: DataFrame, make, n_machines: int, cap_fa
         return _stream(rows, ["group_no", "record_id"], lambda: make(n_machines, cap))
     if mode == "shards":
         width = -(-((last or 0) + 1) // shards)
-        rows = rows.select(F.floor(F.col("group_no") / width).cast("int").alias("shard"), "*").repartition("shard")
+        rows = rows.select(F.floor(F.col("group_no") / width).cast("int").alias("shard"), "*").repartitionByRange(shards, "shard")
         return _stream(rows, ["shard", "group_no", "record_id"], lambda: make(n_machines, cap / shards))
     raise ValueError("mode must be exact, shards or waves")
 
@@ -139,14 +140,14 @@ def _assign(groups: DataFrame, records: DataFrame, make, n_machines: int, cap_fa
 def assign_by_links(groups, records, n_machines: int, cap_factor: float = 1.1, mode: str = "exact", shards: int = 4, waves: int = 8, balance: float = 1.0, fallback: str = "least_loaded", weight: str = "items") -> DataFrame:
     """record_id, machine_id for numbered groups of an adjacency (record_id, items = out-links)."""
     if mode == "waves":
-        return _waves(groups, records, n_machines, cap_factor, waves, balance, _link_votes)
+        return _waves(groups, records, n_machines, cap_factor, waves, balance, LinkVotes, fallback=fallback)
     return _assign(groups, records, lambda n, cap: LinkAssigner(n, cap, balance, fallback), n_machines, cap_factor, mode, shards, weight)
 
 
 def assign_by_content(groups, records, n_machines: int, cap_factor: float = 1.1, bound: int = 5000, mode: str = "exact", shards: int = 4, waves: int = 8, tie_break: str = "least_loaded", signature_kind: str = "multiset", balance: float = 1.0, weight: str = "items") -> DataFrame:
     """record_id, machine_id for numbered groups of transactions."""
     if mode == "waves":
-        return _waves(groups, records, n_machines, cap_factor, waves, balance, lambda wave, placed: _content_votes(wave, placed, records, bound))
+        return _waves(groups, records, n_machines, cap_factor, waves, balance, lambda rows: ContentVotes(rows, bound))
     return _assign(groups, records, lambda n, cap: ContentAssigner(n, cap, bound, signature_kind, tie_break, balance), n_machines, cap_factor, mode, shards, weight)
 
 
@@ -156,45 +157,82 @@ def assign_groups(groups, records, n_machines: int, kind: str = "transactions",
     return assign_by_links(groups, records, n_machines, **options) if links else assign_by_content(groups, records, n_machines, **options)
 
 
-def _link_votes(wave: DataFrame, placed: DataFrame) -> DataFrame:
-    links = wave.select("group_no", F.explode("items").alias("dst"))
-    return links.join(placed.select(F.col("record_id").alias("dst"), "machine_id"), "dst").groupBy("group_no", "machine_id").agg(F.count("*").alias("votes"))
+def group_links(rows: DataFrame) -> DataFrame:
+    """group_no, dst_group, votes: the links of numbered groups (record_id, group_no, items), each edge joined once."""
+    links = rows.select("group_no", F.explode("items").alias("record_id")).groupBy("group_no", "record_id").agg(F.count("*").alias("n"))
+    return links.join(rows.select("record_id", F.col("group_no").alias("dst_group")), "record_id").groupBy("group_no", "dst_group").agg(F.sum("n").alias("votes"))
 
 
-def _content_votes(wave: DataFrame, placed: DataFrame, records: DataFrame, bound: int) -> DataFrame:
-    held = placed.join(records, "record_id").select("machine_id", F.explode("items").alias("item"))
-    signature = thinning_signatures(held, bound).select("machine_id", "item")  # at most machines * bound rows
-    items = wave.select("group_no", F.explode("items").alias("item")).distinct()
-    return items.join(signature, "item").groupBy("group_no", "machine_id").agg(F.count("*").alias("votes"))
+class LinkVotes:
+    """Votes of a wave: links to groups of earlier waves, by machine. Edges are joined once; a wave reads its own groups' counts alone."""
 
+    def __init__(self, rows: DataFrame):
+        self.links = cut_lineage(group_links(rows).repartitionByRange("group_no"))
+        self.where = None
 
-def _waves(groups, records, n: int, cap_factor: float, waves: int, balance: float, vote) -> DataFrame:
-    rows = cut_lineage(groups.select("record_id", "group_no").join(records.select("record_id", "items"), "record_id").withColumn("weight", F.size("items").cast("long")))
-    total, last = rows.agg(F.sum("weight"), F.max("group_no")).first()
+    def votes(self, first: int, last: int) -> DataFrame | None:
+        if self.where is None:
+            return None
+        mine = self.links.filter(F.col("group_no").between(first, last))
+        return mine.join(self.where.withColumnRenamed("group_no", "dst_group"), "dst_group").groupBy("group_no", "machine_id").agg(F.sum("votes").alias("votes"))
+
+    def placed(self, chosen: DataFrame) -> None:
+        now = chosen.select("group_no", "machine_id")
+        self.where = cut_lineage(now if self.where is None else self.where.unionByName(now))
+
+
+class ContentVotes:
+    """Votes of a wave: items of a group's union that stand in the machines' bounded signatures, which grow by each wave's items alone."""
+
+    def __init__(self, rows: DataFrame, bound: int):
+        self.items = cut_lineage(rows.select("group_no", F.explode("items").alias("item")).distinct().repartitionByRange("group_no"))
+        self.bound, self.signature = bound, None
+
+    def votes(self, first: int, last: int) -> DataFrame | None:
+        if self.signature is None:
+            return None
+        mine = self.items.filter(F.col("group_no").between(first, last))
+        return mine.join(sized(self.signature.select("machine_id", "item")), "item").groupBy("group_no", "machine_id").agg(F.count("*").alias("votes"))
+
+    def placed(self, chosen: DataFrame) -> None:
+        first, last = chosen.agg(F.min("group_no"), F.max("group_no")).first()
+        held = self.items.filter(F.col("group_no").between(first, last)).join(chosen.select("group_no", "machine_id"), "group_no").select("machine_id", "item")
+        self.signature = cut_lineage(thinning_signatures(held, self.bound) if self.signature is None else merged_signatures(self.signature, held, self.bound))
+
+
+def _waves(groups, records, n: int, cap_factor: float, waves: int, balance: float, voting, fallback: str = "least_loaded") -> DataFrame:
+    """State between waves: the machine of each group, and what ``voting`` keeps; records are read for their sizes, and at the end."""
+    rows = cut_lineage(groups.select("record_id", "group_no").join(records.select("record_id", "items"), "record_id"))
+    sizes = cut_lineage(rows.groupBy("group_no").agg(F.sum(F.size("items").cast("long")).alias("weight")).repartitionByRange("group_no"))
+    total, last = sizes.agg(F.sum("weight"), F.max("group_no")).first()
     spark, cap = rows.sparkSession, cap_factor * (total or 0) / n
-    placed = spark.createDataFrame([], "record_id long, machine_id int, weight long")
     if last is None:
-        return placed.select("record_id", "machine_id")
-    width = -(-(last + 1) // waves)
+        return spark.createDataFrame([], OUT)
+    vote, where, width = voting(rows), None, -(-(last + 1) // waves)
     loads = {m: 0 for m in range(n)}  # one number for each machine
-    for b in range(-(-(last + 1) // width)):
-        wave = rows.filter(F.floor(F.col("group_no") / width) == b)
+    for first in range(0, last + 1, width):
+        wave = sizes.filter(F.col("group_no").between(first, first + width - 1))
         state = F.broadcast(spark.createDataFrame([(m, w) for m, w in loads.items()], "machine_id int, load long"))
-        sizes = wave.groupBy("group_no").agg(F.sum("weight").alias("weight"))
-        votes = vote(wave, placed).join(state, "machine_id").filter(F.col("load") < cap)
-        coin = record_coin(F.col("group_no"), 41) < F.lit(balance * PRIME)
-        best = votes.filter(coin).groupBy("group_no").agg(F.min(F.struct((-F.col("votes")).alias("v"), "load", "machine_id")).alias("b")).select("group_no", F.col("b.machine_id").alias("machine_id"), F.col("b.load").alias("load"))
-        chosen = sizes.join(best, "group_no", "left")
-        running = F.sum("weight").over(Window.partitionBy("machine_id").orderBy("group_no").rowsBetween(Window.unboundedPreceding, -1))
-        chosen = chosen.withColumn("machine_id", F.when(F.col("machine_id").isNotNull() & (F.col("load") + F.coalesce(running, F.lit(0)) < cap), F.col("machine_id")))
-        # the rest, in group order, to the least loaded machines in turn
+        votes, chosen = vote.votes(first, first + width - 1), wave.withColumn("machine_id", F.lit(None).cast("int"))
+        if votes is not None:
+            coin = record_coin(F.col("group_no"), 41) < F.lit(balance * PRIME)
+            open_ = votes.join(state, "machine_id").filter((F.col("load") < cap) & coin)
+            best = open_.groupBy("group_no").agg(F.min(F.struct((-F.col("votes")).alias("v"), "load", "machine_id")).alias("b")).select("group_no", F.col("b.machine_id").alias("machine_id"), F.col("b.load").alias("load"))
+            running = F.sum("weight").over(Window.partitionBy("machine_id").orderBy("group_no").rowsBetween(Window.unboundedPreceding, -1))
+            fits = F.col("machine_id").isNotNull() & (F.col("load") + F.coalesce(running, F.lit(0)) < cap)
+            # groups without a vote have no running weight to sum: they stay out of the window
+            voted = wave.join(best, "group_no").withColumn("machine_id", F.when(fits, F.col("machine_id"))).drop("load")
+            chosen = voted.unionByName(wave.join(best, "group_no", "left_anti").withColumn("machine_id", F.lit(None).cast("int")))
+        chosen = cut_lineage(chosen)
+        # the rest to the machines in turn, by their place in the wave, the least loaded first
         after = dict(loads)
         for m, w in chosen.filter("machine_id IS NOT NULL").groupBy("machine_id").agg(F.sum("weight")).collect():
             after[m] += w
-        order = sorted(range(n), key=lambda m: (after[m], m))
-        turn = F.row_number().over(Window.partitionBy(F.col("machine_id").isNull()).orderBy("group_no")) - 1
-        chosen = chosen.withColumn("machine_id", F.coalesce("machine_id", F.element_at(F.array(*[F.lit(m) for m in order]), (turn % n + 1).cast("int"))))
-        now = wave.select("record_id", "group_no", "weight").join(chosen.select("group_no", "machine_id"), "group_no").select("record_id", F.col("machine_id").cast("int").alias("machine_id"), "weight")
-        placed = cut_lineage(placed.unionByName(now))
-        loads = {m: 0 for m in range(n)} | {m: w for m, w in placed.groupBy("machine_id").agg(F.sum("weight")).collect()}
-    return placed.select("record_id", "machine_id")
+        order = sorted(range(n), key=lambda m: (after[m], m)) if fallback == "least_loaded" else list(range(n))
+        turn = F.element_at(F.array(*[F.lit(m) for m in order]), (F.pmod(F.col("group_no") - first, F.lit(n)) + 1).cast("int"))
+        chosen = cut_lineage(chosen.withColumn("machine_id", F.coalesce("machine_id", turn).cast("int")))
+        vote.placed(chosen)
+        for m, w in chosen.groupBy("machine_id").agg(F.sum("weight")).collect():
+            loads[m] += w
+        where = chosen.select("group_no", "machine_id") if where is None else cut_lineage(where.unionByName(chosen.select("group_no", "machine_id")))
+    return rows.select("record_id", "group_no").join(where, "group_no").select("record_id", "machine_id")

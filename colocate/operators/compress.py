@@ -1,14 +1,16 @@
-"""Record-addressable itemset compression, ring replicas and recovery.
+"""Record-addressable itemset compression, ring replicas and recovery, and a whole-file LZ77 codec.
 
 A machine's records are cut into blocks of similar records (prefix groups of the machine's signatures), so every block fits a task. Inside a
 block a prefix tree of items in frequency order proposes itemsets; the greedy choice by saved words becomes a dictionary, and every
-occurrence is one pointer. Passes repeat with pointers as items. A record decodes from its own row and its machine's dictionary.
+occurrence is one pointer. Passes repeat with pointers as items. Pointers are numbered inside their block. A record decodes from its own row and its block's dictionary.
+
+The LZ77 codec packs a machine's records, in id order, as streams of a bounded size each; a stream is read as a whole.
 """
 
 from __future__ import annotations
 
 import zlib
-from collections import Counter
+from collections import Counter, defaultdict
 
 import pyarrow as pa
 from pyspark.sql import DataFrame
@@ -16,39 +18,73 @@ from pyspark.sql import functions as F
 
 from colocate.functions.hashing import MinHash
 from colocate.operators.prefix_groups import group_by_prefix
+from colocate.session import cut_lineage
 
 WORD = 4
-POINTER = 1 << 40
-
-
-def compress_block(records: list[tuple[int, list[int]]], first_pointer: int, passes: int = 3) -> tuple[dict[int, list[int]], dict[int, list[int]]]:
+#: Items lie below this number, pointers are counted from it.
+POINTER = 1 << 62
+ENCODED = "machine_id int, host int, block long, kind string, id long, words array<bigint>"
+
+
+def frequent_prefixes(rows: dict[int, set[int]]) -> list[tuple[int, tuple[int, ...]]]:
+    """(support, items) of the prefixes that two rows or more share, items by falling frequency; of prefixes with one support the longest.
+
+    The tree is held as linked nodes, so its size is that of the items, however long a row is.
+    """
+    counts = Counter(x for items in rows.values() for x in items)
+    child: dict[tuple[int, int], int] = {}
+    parent, item, support = [0], [0], [0]
+    for items in rows.values():
+        at = 0
+        for x in sorted((x for x in items if counts[x] > 1), key=lambda x: (-counts[x], x)):
+            to = child.get((at, x))
+            if to is None:
+                to = child[at, x] = len(parent)
+                parent.append(at)
+                item.append(x)
+                support.append(0)
+            support[to] += 1
+            at = to
+    closed = [n > 1 for n in support]
+    for node in range(1, len(parent)):
+        if parent[node] and support[node] == support[parent[node]]:
+            closed[parent[node]] = False
+    out = []
+    for node in range(1, len(parent)):
+        if closed[node] and parent[node]:
+            path, at = [], node
+            while at:
+                path.append(item[at])
+                at = parent[at]
+            out.append((support[node], tuple(reversed(path))))
+    return out
+
+
+def compress_block(records: list[tuple[int, list[int]]], passes: int = 3) -> tuple[dict[int, list[int]], dict[int, list[int]]]:
     """(record -> items and pointers, pointer -> items and earlier pointers)."""
     rows = {r: set(items) for r, items in records}
     patterns: dict[int, list[int]] = {}
     for _ in range(passes):
-        counts = Counter(x for items in rows.values() for x in items)
-        tree: dict[tuple[int, ...], int] = Counter()
-        for items in rows.values():
-            order = sorted((x for x in items if counts[x] > 1), key=lambda x: (-counts[x], x))
-            for n in range(2, len(order) + 1):
-                if n > 64:
-                    break
-                tree[tuple(order[:n])] += 1
+        holders_of: dict[int, set[int]] = defaultdict(set)
+        for r, items in rows.items():
+            for x in items:
+                holders_of[x].add(r)
         # a dictionary entry costs its items and one word; each use saves its items but one
-        worth = sorted(((s * len(p) - s - len(p) - 1, p) for p, s in tree.items() if s > 1), key=lambda v: (-v[0], v[1]))
+        worth = sorted(((s * len(p) - s - len(p) - 1, p) for s, p in frequent_prefixes(rows)), key=lambda v: (-v[0], v[1]))
         used = 0
         for saving, pattern in worth:
             if saving <= 0:
                 break
-            want = set(pattern)
-            holders = [r for r, items in rows.items() if want <= items]
+            holders = set.intersection(*sorted((holders_of[x] for x in pattern), key=len))
             if len(holders) * len(pattern) - len(holders) - len(pattern) - 1 <= 0:
                 continue
-            pointer = first_pointer + len(patterns)
+            pointer = POINTER + len(patterns)
             patterns[pointer] = sorted(pattern)
             for r in holders:
-                rows[r] -= want
+                rows[r].difference_update(pattern)
                 rows[r].add(pointer)
+            for x in pattern:
+                holders_of[x] -= holders
             used += 1
         if not used:
             break
@@ -76,51 +112,63 @@ def blocks_of(records: DataFrame, placement: DataFrame, threshold: int = 200, k:
 
 
 def encode(records: DataFrame, placement: DataFrame, n_machines: int, threshold: int = 200, passes: int = 3) -> DataFrame:
-    """machine_id, host (its ring successor), kind ('record'|'pattern'), id, words: one row for each record and dictionary entry."""
+    """machine_id, host (its ring successor), block, kind ('record'|'pattern'), id, words: one row for each record and dictionary entry."""
     if dict(records.dtypes)["items"] in ("array<float>", "array<double>"):
         raise ValueError("ordered vectors are not item sets; use the LZ77 replica")
 
     def run(table: pa.Table) -> pa.Table:
         rows = sorted(zip(table.column("record_id").to_pylist(), table.column("items").to_pylist(), strict=True))
-        # pointers of a machine's blocks never meet: each block owns a range, by its smallest record id
-        encoded, patterns = compress_block(rows, POINTER + rows[0][0] * (1 << 20), passes)
-        machine = table.column("machine_id")[0].as_py()
+        if any(x >= POINTER for _, items in rows for x in items):
+            raise ValueError("items must be below 2^62")
+        encoded, patterns = compress_block(rows, passes)
+        machine, block = (table.column(c)[0].as_py() for c in ("machine_id", "block"))
         kinds = ["record"] * len(encoded) + ["pattern"] * len(patterns)
         return pa.table(
             {
                 "machine_id": pa.array([machine] * len(kinds), pa.int32()),
                 "host": pa.array([(machine + 1) % n_machines] * len(kinds), pa.int32()),
+                "block": pa.array([block] * len(kinds), pa.int64()),
                 "kind": pa.array(kinds, pa.string()),
                 "id": pa.array([*encoded, *patterns], pa.int64()),
                 "words": pa.array([*encoded.values(), *patterns.values()], pa.list_(pa.int64())),
             }
         )
 
-    return blocks_of(records, placement, threshold).groupBy("machine_id", "block").applyInArrow(run, "machine_id int, host int, kind string, id long, words array<bigint>")
+    return blocks_of(records, placement, threshold).groupBy("machine_id", "block").applyInArrow(run, ENCODED)
 
 
-def decode(encoded: DataFrame, passes: int = 6) -> DataFrame:
-    """record_id, machine_id, items: pointers are expanded by joins with the dictionary of their machine, once for each nesting level."""
-    words = encoded.filter("kind = 'record'").select("machine_id", F.col("id").alias("record_id"), F.explode_outer("words").alias("word"))
-    dictionary = encoded.filter("kind = 'pattern'").select("machine_id", F.col("id").alias("word"), "words")
-    plain = words.filter(F.col("word").isNull() | (F.col("word") < POINTER))
-    open_ = words.filter(F.col("word") >= POINTER)
-    for _ in range(passes):
-        grown = open_.join(dictionary, ["machine_id", "word"]).select("machine_id", "record_id", F.explode("words").alias("word"))
-        plain = plain.unionByName(grown.filter(F.col("word") < POINTER))
-        open_ = grown.filter(F.col("word") >= POINTER)
-    return plain.groupBy("record_id", "machine_id").agg(F.array_sort(F.collect_set("word")).alias("items"))
+def flat_dictionary(encoded: DataFrame) -> DataFrame:
+    """machine_id, block, word, item: what each pointer stands for in the end; pointers inside entries are expanded until none is left."""
+    entries = encoded.filter("kind = 'pattern'").select("machine_id", "block", F.col("id").alias("word"), F.explode("words").alias("item"))
+    done, open_ = None, cut_lineage(entries)
+    while True:
+        plain = open_.filter(F.col("item") < POINTER)
+        done = plain if done is None else done.unionByName(plain)
+        nested = open_.filter(F.col("item") >= POINTER)
+        if not nested.limit(1).count():
+            return done
+        inner = entries.select("machine_id", "block", F.col("word").alias("item"), F.col("item").alias("inner"))
+        open_ = cut_lineage(nested.join(inner, ["machine_id", "block", "item"]).select("machine_id", "block", "word", F.col("inner").alias("item")))
+
+
+def decode(encoded: DataFrame) -> DataFrame:
+    """record_id, machine_id, items: pointers are looked up in the dictionary of their block, at whatever depth they are nested."""
+    words = encoded.filter("kind = 'record'").select("machine_id", "block", F.col("id").alias("record_id"), F.explode_outer("words").alias("word"))
+    plain = words.filter(F.col("word").isNull() | (F.col("word") < POINTER)).select("machine_id", "record_id", F.col("word").alias("item"))
+    grown = words.filter(F.col("word") >= POINTER).join(flat_dictionary(encoded), ["machine_id", "block", "word"]).select("machine_id", "record_id", "item")
+    return plain.unionByName(grown).groupBy("record_id", "machine_id").agg(F.array_sort(F.collect_set("item")).alias("items"))
 
 
 def decode_record(encoded: DataFrame, record_id: int) -> list[int]:
     """One record, from its own row and the dictionary entries it needs."""
-    row = encoded.filter((F.col("kind") == "record") & (F.col("id") == record_id)).select("machine_id", "words").first()
+    row = encoded.filter((F.col("kind") == "record") & (F.col("id") == record_id)).select("machine_id", "block", "words").first()
     if row is None:
         raise KeyError(record_id)
     dictionary: dict[int, list[int]] = {}
     need = {x for x in row.words if x >= POINTER}
     while need:
-        got = encoded.filter((F.col("kind") == "pattern") & (F.col("machine_id") == row.machine_id) & F.col("id").isin(list(need))).select("id", "words").collect()
+        here = (F.col("kind") == "pattern") & (F.col("machine_id") == row.machine_id) & (F.col("block") == row.block)
+        got = encoded.filter(here & F.col("id").isin(list(need))).select("id", "words").collect()
         dictionary.update({r.id: r.words for r in got})
         need = {x for r in got for x in r.words if x >= POINTER} - set(dictionary)
     return decode_items(row.words, dictionary)
@@ -134,8 +182,22 @@ def compression_ratio(encoded: DataFrame, records: DataFrame) -> DataFrame:
     return both.select("original_bytes", "data_bytes", "index_bytes", F.round(F.col("original_bytes") / F.col("data_bytes"), 6).alias("ratio_data"), F.round(F.col("original_bytes") / (F.col("data_bytes") + F.col("index_bytes")), 6).alias("ratio_with_index"))
 
 
-def degradation(ratio_n: float, ratio_one: float) -> float:
-    return ratio_n / ratio_one if ratio_one else 0.0
+def layout_sizes(encoded: DataFrame) -> DataFrame:
+    """layout, bytes: packed words alone; with an 8-byte offset a record and entry (records are found without a scan); with a length word instead (read in order); and with delta-coded variable-length words."""
+    plain = F.transform("words", lambda w: F.when(w >= POINTER, w - POINTER).otherwise(w))
+    encoded = encoded.select("kind", "words", plain.alias("plain"))
+    deltas = F.transform("plain", lambda w, k: w - F.coalesce(F.get("plain", k - 1), F.lit(0)))
+    width = F.aggregate(deltas, F.lit(0), lambda s, d: s + F.greatest(F.lit(1), F.ceil(F.log2(F.abs(d) + 1) / 7).cast("int")))
+    entry = F.when(F.col("kind") == "pattern", 1).otherwise(0)
+    sums = encoded.agg(F.sum((F.size("words") + entry) * WORD).alias("packed"), (F.count("*") * 8).alias("index"), (F.count("*") * WORD).alias("lengths"), F.sum(width + entry * WORD).alias("varint"))
+    rows = F.explode(F.array(*[F.struct(F.lit(n).alias("layout"), b.cast("long").alias("bytes")) for n, b in (("packed", F.col("packed")), ("indexed", F.col("packed") + F.col("index")), ("lengths", F.col("packed") + F.col("lengths")), ("delta_varint", F.col("varint") + F.col("index")))]))
+    return sums.select(rows.alias("r")).select("r.*")
+
+
+def degradation(ratios: DataFrame) -> DataFrame:
+    """(policy, machines, ratio) -> and degradation: a ratio's share of the same policy's on its fewest machines."""
+    first = ratios.groupBy("policy").agg(F.min_by("ratio", "machines").alias("one"))
+    return ratios.join(F.broadcast(first), "policy").select("policy", "machines", "ratio", F.round(F.col("ratio") / F.col("one"), 6).alias("degradation"))
 
 
 def pair_patterns(records: DataFrame, placement: DataFrame, threshold: int = 50) -> DataFrame:
@@ -174,6 +236,58 @@ def lz_ratio(records: DataFrame, placement: DataFrame) -> DataFrame:
     return lz_sizes(records, placement).agg(F.sum("original").alias("original_bytes"), F.sum("compressed").alias("data_bytes")).withColumn("ratio", F.round(F.col("original_bytes") / F.col("data_bytes"), 6))
 
 
+#: Raw bytes of one LZ77 stream of a machine's file.
+STREAM_BYTES = 16 << 20
+STREAMS = "machine_id int, host int, stream int, first_id long, last_id long, raw_bytes long, data binary"
+
+
+def lz_encode(records: DataFrame, placement: DataFrame, n_machines: int, stream_bytes: int = STREAM_BYTES) -> DataFrame:
+    """machine_id, host, stream, first_id, last_id, raw_bytes, data: a machine's records in id order as LZ77 streams of bounded size."""
+    placed = records.join(placement, "record_id").select("machine_id", "record_id", "items").repartition("machine_id").sortWithinPartitions("machine_id", "record_id")
+
+    def run(batches):
+        now, held, number = None, None, 0  # held: first id, last id, raw bytes, packer, parts
+
+        def close():
+            first, last, raw, packer, parts = held
+            return pa.RecordBatch.from_pydict(
+                {"machine_id": pa.array([now], pa.int32()), "host": pa.array([(now + 1) % n_machines], pa.int32()), "stream": pa.array([number], pa.int32()), "first_id": [first], "last_id": [last], "raw_bytes": [raw], "data": pa.array([b"".join(parts) + packer.flush()], pa.binary())}
+            )
+
+        for batch in batches:
+            for machine, record, items in zip(*(batch.column(c).to_pylist() for c in range(3)), strict=True):
+                if held and (machine != now or held[2] >= stream_bytes):
+                    yield close()
+                    number, held = number + 1 if machine == now else 0, None
+                if held is None:
+                    now, held = machine, [record, record, 0, zlib.compressobj(6), []]
+                raw = b"".join(x.to_bytes(8, "little", signed=True) for x in (record, len(items), *items))
+                held[1], held[2] = record, held[2] + len(raw)
+                held[4].append(held[3].compress(raw))
+        if held:
+            yield close()
+
+    return placed.mapInArrow(run, STREAMS)
+
+
+def lz_decode(streams: DataFrame) -> DataFrame:
+    """record_id, machine_id, items of all records of the streams."""
+
+    def run(batches):
+        for batch in batches:
+            for machine, data in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
+                words = memoryview(zlib.decompress(data.as_py())).cast("q")
+                ids, items, at = [], [], 0
+                while at < len(words):
+                    n = words[at + 1]
+                    ids.append(words[at])
+                    items.append(words[at + 2 : at + 2 + n].tolist())
+                    at += 2 + n
+                yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array([machine] * len(ids), pa.int32()), pa.array(items, pa.list_(pa.int64()))], names=["record_id", "machine_id", "items"])
+
+    return streams.select("machine_id", "data").mapInArrow(run, "record_id long, machine_id int, items array<bigint>")
+
+
 def ring_replica(placement: DataFrame, n_machines: int) -> DataFrame:
     """record_id, machine_id, host: a machine's data lies also on its ring successor."""
     return placement.select("record_id", "machine_id", F.pmod(F.col("machine_id") + 1, F.lit(n_machines)).cast("int").alias("host"))

@@ -6,6 +6,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from colocate.functions.hashing import record_coin
+from colocate.session import BROADCAST_ROWS, cut_lineage, ordered_parts
 
 MODES = ("range", "local", "global", "none")
 #: Policies whose records have no order that ranges could describe, and those that need no index at all.
@@ -26,16 +27,21 @@ def range_index(placement: DataFrame) -> DataFrame:
 
     Runs are found inside range partitions of the ids and joined across their borders, so no task sees all records.
     """
-    ordered = placement.select("record_id", "machine_id").repartitionByRange("record_id").withColumn("part", F.spark_partition_id())
+    ordered = ordered_parts(placement.select("record_id", "machine_id"), "record_id")
     inside = Window.partitionBy("part").orderBy("record_id")
     marked = ordered.withColumn("new", F.coalesce((F.lag("machine_id").over(inside) != F.col("machine_id")).cast("int"), F.lit(1)))
     numbered = marked.withColumn("run", F.sum("new").over(inside.rowsBetween(Window.unboundedPreceding, 0)))
     runs = numbered.groupBy("part", "run").agg(F.first("machine_id").alias("machine_id"), F.min("record_id").alias("first_id"), F.max("record_id").alias("last_id"))
-    # a run that goes on in the next partition: merge neighbours of one machine
-    by = Window.orderBy("first_id")
-    edge = runs.withColumn("new", F.coalesce((F.lag("machine_id").over(by) != F.col("machine_id")).cast("int"), F.lit(1)))
-    whole = edge.withColumn("run", F.sum("new").over(by.rowsBetween(Window.unboundedPreceding, 0)))
-    return whole.groupBy("run").agg(F.first("machine_id").alias("machine_id"), F.min("first_id").alias("first_id"), F.max("last_id").alias("last_id")).drop("run")
+    runs = cut_lineage(runs)
+    # only the first and the last run of a partition can go on in another one: two rows a partition are stitched
+    last = runs.groupBy("part").agg(F.max("run").alias("last_run"))
+    placed = runs.join(F.broadcast(last), "part").withColumn("border", (F.col("run") == 1) | (F.col("run") == F.col("last_run")))
+    by = Window.orderBy("part", "run")
+    goes_on = (F.lag("part").over(by) < F.col("part")) & (F.lag("machine_id").over(by) == F.col("machine_id"))
+    edge = placed.filter("border").withColumn("new", 1 - F.coalesce(goes_on, F.lit(False)).cast("int"))
+    whole = edge.withColumn("stitched", F.sum("new").over(by.rowsBetween(Window.unboundedPreceding, 0)))
+    whole = whole.groupBy("stitched").agg(F.first("machine_id").alias("machine_id"), F.min("first_id").alias("first_id"), F.max("last_id").alias("last_id")).drop("stitched")
+    return placed.filter("NOT border").select("machine_id", "first_id", "last_id").unionByName(whole)
 
 
 def local_index(placement: DataFrame) -> DataFrame:
@@ -59,8 +65,20 @@ def index_sizes(placement: DataFrame, n_machines: int) -> DataFrame:
 
 
 def look_up_ranges(wanted: DataFrame, index: DataFrame) -> DataFrame:
-    """record_id, machine_id by a range join; ranges are few where a range index fits."""
-    return wanted.join(index, wanted.record_id.between(index.first_id, index.last_id)).select("record_id", "machine_id")
+    """record_id, machine_id by a range join; an index of few ranges, counted first, goes to every task, a larger one is cut into cells of the id space that both sides are dealt by."""
+    index = cut_lineage(index)
+    n, low, high = index.agg(F.count("*"), F.min("first_id"), F.max("last_id")).first()
+    if n <= BROADCAST_ROWS:
+        return wanted.join(F.broadcast(index), wanted.record_id.between(index.first_id, index.last_id)).select("record_id", "machine_id")
+    return look_up_cells(wanted, index, max(1, -(-(high - low + 1) // n)))
+
+
+def look_up_cells(wanted: DataFrame, index: DataFrame, width: int) -> DataFrame:
+    """look_up_ranges by equality of id cells of ``width``: ranges do not overlap, so all of them together fill no more cells than there are, and one each."""
+    cell = lambda c: F.expr(f"{c} div {width}")
+    ranges = index.withColumn("cell", F.explode(F.sequence(cell("first_id"), cell("last_id"))))
+    asked = wanted.select("record_id", cell("record_id").alias("cell"))
+    return asked.join(ranges, "cell").filter(F.col("record_id").between(F.col("first_id"), F.col("last_id"))).select("record_id", "machine_id")
 
 
 def look_up_fanout(wanted: DataFrame, placement: DataFrame, n_machines: int) -> DataFrame:

@@ -1,14 +1,23 @@
-"""Quality and cost measures of placements."""
+"""Quality and cost measures of placements.
+
+Nearest neighbors are found for a set of queries of counted size: blocks of queries go to every task as an inverted index, and
+each task reads its part of the corpus once, counting the items that each of its records shares with each query of the block.
+"""
 
 from __future__ import annotations
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from colocate.functions.hashing import record_coin
+from colocate.session import cut_lineage
 
-#: Items of all queries that may be broadcast as an inverted index; more are joined by shuffle.
-BROADCAST_ITEMS = 5_000_000
+#: Items and queries of one block.
+BLOCK_ITEMS, BLOCK_QUERIES = 2_000_000, 1000
+#: Rows of the corpus that are compared with a block at once.
+ROWS_AT_ONCE = 1000
 
 
 def pick_queries(records: DataFrame, n: int, seed: int = 21) -> DataFrame:
@@ -16,16 +25,93 @@ def pick_queries(records: DataFrame, n: int, seed: int = 21) -> DataFrame:
     return records.orderBy(record_coin(F.col("record_id"), seed), "record_id").limit(n)
 
 
+def every_nth(records: DataFrame, n: int = 50) -> DataFrame:
+    """The agreed query set that grows with the data: ids divisible by n."""
+    return records.filter(F.col("record_id") % n == 0)
+
+
+class QueryBlock:
+    """Inverted index of a block of queries."""
+
+    def __init__(self, rows: list[tuple[int, list[int]]]):
+        self.ids = np.array([r for r, _ in rows], dtype=np.int64)
+        self.sizes = np.array([len(x) for _, x in rows], dtype=np.int64)
+        items = np.concatenate([np.asarray(x, dtype=np.int64) for _, x in rows]) if rows else np.zeros(0, dtype=np.int64)
+        order = np.argsort(items, kind="stable")
+        self.items, first = np.unique(items[order], return_index=True)
+        self.edge = np.r_[first, len(items)]
+        self.query = np.repeat(np.arange(len(rows)), self.sizes)[order]
+
+    def common(self, sizes: np.ndarray, items: np.ndarray) -> np.ndarray:
+        """Matrix rows x queries of the number of shared items; ``items`` of all rows one after the other."""
+        row = np.repeat(np.arange(len(sizes)), sizes)
+        at = np.minimum(np.searchsorted(self.items, items), max(len(self.items) - 1, 0))
+        known = np.flatnonzero(self.items[at] == items) if len(self.items) else np.zeros(0, dtype=np.int64)
+        row, at = row[known], at[known]
+        n = self.edge[at + 1] - self.edge[at]
+        out, q = np.zeros(len(sizes) * len(self.ids), dtype=np.int32), len(self.ids)
+        upto = np.cumsum(n)
+        for a in range(0, len(n), 200_000):  # a bounded number of (row, query) hits at a time
+            b = min(a + 200_000, len(n))
+            step = a
+            while step < b:
+                to = max(step + 1, int(np.searchsorted(upto, (upto[step - 1] if step else 0) + 8_000_000, side="right")))
+                to = min(to, b)
+                size = n[step:to]
+                hits = np.repeat(self.edge[at[step:to]] - (np.cumsum(size) - size), size) + np.arange(int(size.sum()))
+                out += np.bincount(np.repeat(row[step:to], size) * q + self.query[hits], minlength=len(out)).astype(np.int32)
+                step = to
+        return out.reshape(len(sizes), q)
+
+
+def query_blocks(queries: DataFrame) -> list:
+    """Broadcast blocks of the queries; the driver holds one block at a time."""
+    queries = cut_lineage(queries.select("record_id", "items"))
+    total, count = queries.agg(F.coalesce(F.sum(F.size("items")), F.lit(0)), F.count("*")).first()
+    n, spark = max(1, -(-total // BLOCK_ITEMS), -(-count // BLOCK_QUERIES)), queries.sparkSession
+    return [spark.sparkContext.broadcast(QueryBlock(sorted(tuple(r) for r in queries.filter(F.pmod(F.xxhash64("record_id"), F.lit(n)) == b).collect()))) for b in range(n)]
+
+
+def _scored(queries: DataFrame, corpus: DataFrame, keep, tag: str | None = None) -> DataFrame:
+    """q, r, score of the pairs with a common item that ``keep(score matrix rows x queries, record ids, tags, block)`` marks; self excluded."""
+    blocks, columns = query_blocks(queries), ["record_id", "items", *([tag] if tag else [])]
+
+    def run(batches):
+        for whole in batches:
+            for low in range(0, whole.num_rows, ROWS_AT_ONCE):
+                batch = whole.slice(low, ROWS_AT_ONCE)
+                ids = batch.column(0).to_numpy(zero_copy_only=False)
+                lists = batch.column(1)
+                sizes = np.diff(lists.offsets.to_numpy()) if not lists.null_count else np.array([len(x or ()) for x in lists.to_pylist()])
+                items = lists.flatten().to_numpy(zero_copy_only=False)
+                tags = batch.column(2).to_numpy(zero_copy_only=False) if tag else None
+                for shared in blocks:
+                    block = shared.value
+                    if len(blocks) > 1:
+                        shared.__dict__.pop("_value", None)  # a worker keeps one block at a time
+                    common = block.common(sizes, items).astype(np.int64)
+                    score = np.where(common > 0, common * 1_000_000 // np.maximum(sizes[:, None] + block.sizes[None, :] - common, 1), -1)
+                    score[ids[:, None] == block.ids[None, :]] = -1
+                    row, q = np.nonzero(keep(score, ids, tags, block) & (score >= 0))
+                    yield pa.RecordBatch.from_arrays([pa.array(block.ids[q]), pa.array(ids[row].astype(np.int64)), pa.array(score[row, q])], names=["q", "r", "score"])
+
+    return corpus.select(*columns).mapInArrow(run, "q long, r long, score long")
+
+
 def shared_items(queries: DataFrame, corpus: DataFrame) -> DataFrame:
-    """q, r, score: Jaccard in whole millionths of every pair with a common item, self excluded.
+    """q, r, score: Jaccard in whole millionths of every pair with a common item, self excluded."""
+    return _scored(queries, corpus, lambda score, *_: score >= 0)
 
-    The queries are the broadcast side, counted first; the corpus is read once, and only per-task partial counts are shuffled.
-    """
-    asked = queries.select(F.col("record_id").alias("q"), F.size("items").alias("q_size"), F.explode("items").alias("item"))
-    asked = F.broadcast(asked) if (queries.agg(F.sum(F.size("items"))).first()[0] or 0) <= BROADCAST_ITEMS else asked
-    held = corpus.select(F.col("record_id").alias("r"), F.size("items").alias("r_size"), F.explode("items").alias("item"))
-    pairs = held.join(asked, "item").filter("q <> r").groupBy("q", "r", "q_size", "r_size").agg(F.count("*").alias("common"))
-    return pairs.select("q", "r", F.expr("(common * 1000000) div (q_size + r_size - common)").alias("score"))
+
+def _best_in_batch(score: np.ndarray, ids: np.ndarray, k: int) -> np.ndarray:
+    """Mark of the best k rows of each query, ties to the smaller id."""
+    keep = np.zeros(score.shape, dtype=bool)
+    if len(score) <= k:
+        keep[:] = True
+        return keep
+    order = np.lexsort((np.broadcast_to(ids[:, None], score.shape), -score), axis=0)[:k]
+    np.put_along_axis(keep, order, True, axis=0)
+    return keep
 
 
 def top_k(pairs: DataFrame, k: int, *keys: str) -> DataFrame:
@@ -34,8 +120,8 @@ def top_k(pairs: DataFrame, k: int, *keys: str) -> DataFrame:
 
 
 def knn_jaccard(queries: DataFrame, corpus: DataFrame, k: int = 20) -> DataFrame:
-    """q, r, score, pos: exact nearest neighbors; pairs without a common item score 0 and are not listed."""
-    return top_k(shared_items(queries, corpus), k)
+    """q, r, score, pos: exact nearest neighbors; pairs without a common item score 0 and are not listed. Each task sends the best k of its rows alone."""
+    return top_k(_scored(queries, corpus, lambda score, ids, tags, block: _best_in_batch(score, ids, k)), k)
 
 
 def local_pairs(pairs: DataFrame, placement: DataFrame) -> DataFrame:
@@ -45,21 +131,30 @@ def local_pairs(pairs: DataFrame, placement: DataFrame) -> DataFrame:
     return pairs.join(q, "q").join(r, "r").filter("q_machine = r_machine").drop("q_machine", "r_machine")
 
 
-def neighborhood_retention(records: DataFrame, placement: DataFrame, n_queries: int = 1000, k: int = 20) -> DataFrame:
+def local_knn(queries: DataFrame, corpus: DataFrame, placement: DataFrame, k: int = 20) -> DataFrame:
+    """q, r, score, pos: the k nearest neighbors inside a query's machine."""
+    placed = corpus.select("record_id", "items").join(placement.select("record_id", "machine_id"), "record_id")
+    asked = cut_lineage(queries.select("record_id", "items").join(placement.select("record_id", "machine_id"), "record_id"))
+    home = asked.sparkSession.sparkContext.broadcast({r.record_id: r.machine_id for r in asked.select("record_id", "machine_id").collect()})  # one number a query
+
+    def near(score, ids, tags, block):
+        mine = np.array([home.value[q] for q in block.ids.tolist()], dtype=np.int64)
+        score[tags[:, None] != mine[None, :]] = -1
+        return _best_in_batch(score, ids, k)
+
+    return top_k(_scored(asked, placed, near, "machine_id"), k)
+
+
+def neighborhood_retention(records: DataFrame, placement: DataFrame, n_queries: int | None = 1000, k: int = 20, global_best: DataFrame | None = None) -> DataFrame:
     """global_sum, local_sum, retention: what the best k neighbors inside a record's machine keep of the best k of all.
 
-    Pairs are counted once; both rankings are taken from them.
+    ``n_queries`` None: every id divisible by 50. ``global_best`` (knn_jaccard of the same queries) saves its pass where many placements are held against it.
     """
-    pairs = shared_items(pick_queries(records, n_queries), records)
-    q = placement.select(F.col("record_id").alias("q"), F.col("machine_id").alias("q_machine"))
-    r = placement.select(F.col("record_id").alias("r"), F.col("machine_id").alias("r_machine"))
-    both = pairs.join(q, "q").join(r, "r").withColumn("near", F.col("q_machine") == F.col("r_machine"))
-    any_w = Window.partitionBy("q").orderBy(F.desc("score"), "r")
-    near_w = Window.partitionBy("q", "near").orderBy(F.desc("score"), "r")
-    ranked = both.withColumn("pos", F.row_number().over(any_w)).withColumn("near_pos", F.row_number().over(near_w))
-    sums = ranked.agg(
-        F.coalesce(F.sum(F.when(F.col("pos") <= k, F.col("score"))), F.lit(0)).alias("global_sum"), F.coalesce(F.sum(F.when(F.col("near") & (F.col("near_pos") <= k), F.col("score"))), F.lit(0)).alias("local_sum")
-    )
+    queries = pick_queries(records, n_queries) if n_queries is not None else every_nth(records)
+    queries = cut_lineage(queries.select("record_id", "items"))
+    best = knn_jaccard(queries, records, k) if global_best is None else global_best
+    total = lambda pairs, name: pairs.agg(F.coalesce(F.sum("score"), F.lit(0)).alias(name))
+    sums = total(best, "global_sum").crossJoin(total(local_knn(queries, records, placement, k), "local_sum"))
     return sums.withColumn("retention", F.round(F.col("local_sum") / F.greatest("global_sum", F.lit(1)), 6))
 
 
@@ -90,12 +185,13 @@ def load_stats(placement: DataFrame, records: DataFrame, n: int) -> DataFrame:
 def knn_classify(records: DataFrame, labels: DataFrame, k: int = 20, placement: DataFrame | None = None, n_queries: int = 1000) -> DataFrame:
     """n, hits, accuracy of the majority label of the k nearest labelled records (of the same machine, if a placement is given); ties go to the larger label."""
     known = records.join(labels, "record_id")
-    pairs = shared_items(pick_queries(known, n_queries), known)
-    pairs = local_pairs(pairs, placement) if placement is not None else pairs
-    near = top_k(pairs, k).join(labels.select(F.col("record_id").alias("r"), F.col("label").alias("vote")), "r")
+    known = cut_lineage(known)
+    asked = pick_queries(known, n_queries)
+    best = knn_jaccard(asked, known, k) if placement is None else local_knn(asked, known, placement, k)
+    near = best.join(labels.select(F.col("record_id").alias("r"), F.col("label").alias("vote")), "r")
     counts = near.groupBy("q", "vote").agg(F.count("*").alias("n"))
     best = counts.groupBy("q").agg(F.max(F.struct("n", "vote")).alias("b")).select("q", F.col("b.vote").alias("guess"))
-    asked = pick_queries(known, n_queries).select(F.col("record_id").alias("q"), "label").join(best, "q", "left")
+    asked = asked.select(F.col("record_id").alias("q"), "label").join(best, "q", "left")
     sums = asked.agg(F.count("*").alias("n"), F.sum((F.col("guess").eqNullSafe(F.col("label"))).cast("long")).alias("hits"))
     return sums.withColumn("accuracy", F.round(F.col("hits") / F.greatest("n", F.lit(1)), 6))
 

@@ -10,6 +10,8 @@ from pyspark.sql import functions as F
 from colocate.functions.hashing import PRIME, FrequencyRank, HashFamily, MinHash, affine_seeds, geometric_bin, record_coin
 from colocate.operators.assign import assign_groups
 from colocate.operators.prefix_groups import group_by_prefix, number_groups
+from colocate.plans.planner import assigner_mode, grouping_plan
+from colocate.session import cut_lineage, ordered_parts
 from colocate.sources.records import record_numbers
 
 POLICIES = ("single", "random", "round_robin", "minhash", "hashed", "approximate", "sorted", "serial", "euclidean", "ring", "bins")
@@ -44,8 +46,8 @@ def place_serial(records: DataFrame, n: int) -> DataFrame:
 
 def place_sorted(records: DataFrame, n: int, key: Column) -> DataFrame:
     """Order by key and id, cut evenly by cumulative bytes at record borders: range partitions are summed, then summed on inside."""
-    sized = records.select("record_id", key.alias("key"), (F.size("items") * 8).cast("long").alias("bytes"))
-    ordered = sized.repartitionByRange("key", "record_id").withColumn("part", F.spark_partition_id())
+    rows = records.select("record_id", key.alias("key"), (F.size("items") * 8).cast("long").alias("bytes"))
+    ordered = ordered_parts(rows, "key", "record_id")
     sums = ordered.groupBy("part").agg(F.sum("bytes").alias("b"))
     starts = sums.withColumn("start", F.coalesce(F.sum("b").over(Window.orderBy("part").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))).select("part", "start")
     total = F.broadcast(sums.agg(F.greatest(F.sum("b"), F.lit(1)).alias("total")))
@@ -59,10 +61,16 @@ def signature_groups(records: DataFrame, family: HashFamily | None = None, thres
     return number_groups(group_by_prefix((family or MinHash()).sign(records), threshold, **options))
 
 
-def place_hashed(records: DataFrame, n: int, family: HashFamily | None = None, threshold: int = 20, kind: str = "transactions", plan: str = "windows", **options) -> DataFrame:
-    """Hash family -> prefix groups -> assigner."""
+def place_hashed(records: DataFrame, n: int, family: HashFamily | None = None, threshold: int = 20, kind: str = "transactions", plan: str = "auto", mode: str = "auto", **options) -> DataFrame:
+    """Hash family -> prefix groups -> assigner; plan and mode 'auto' follow the sizes (``plans.planner``)."""
+    if "auto" in (plan, mode):
+        records = cut_lineage(records)
+    plan = grouping_plan(records.count(), threshold) if plan == "auto" else plan
     groups = signature_groups(records, family, threshold, plan=plan)
-    return assign_groups(groups, records, n, kind, **options)
+    if mode == "auto":
+        groups = cut_lineage(groups)
+        mode = assigner_mode((groups.agg(F.max("group_no")).first()[0] or 0) + 1, kind)
+    return assign_groups(groups, records, n, kind, mode=mode, **options)
 
 
 def place_bins(records: DataFrame, n: int, bins: int = 256, fraction: float = 1.0) -> DataFrame:

@@ -5,6 +5,8 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from colocate.session import cut_lineage, ordered_parts, sized
+
 DEPTH_RULES = ("all_columns", "skip_last")
 
 
@@ -55,26 +57,27 @@ def _chosen(sized: DataFrame, columns: list[str], threshold: int, keys: list[str
 
 
 def _survivors(signatures: DataFrame, columns: list[str], threshold: int, keys: list[str]) -> DataFrame:
-    done, left = None, signatures
+    """Signatures are computed once, and each level reads only the rows that the level before left; a large block, which later levels cut, is never joined by its key."""
+    done, left = None, cut_lineage(signatures)
     for j in range(1, len(columns) + 1):
-        head = [*keys, *columns[:j]]
+        head, last = [*keys, *columns[:j]], j == len(columns)
         blocks = left.groupBy(*head).agg(F.count("*").alias("group_size"))
-        last = j == len(columns)
-        found = left.join(blocks if last else blocks.filter(F.col("group_size") < threshold), head)
-        found = found.select("record_id", "weight", *keys, F.lit(j).alias("depth"), F.array(*columns[:j]).alias("prefix"), "group_size")
-        done = found if done is None else done.unionByName(found)
-        if last:
-            break
-        large = blocks.filter(F.col("group_size") >= threshold).select(*head)  # at most n / threshold rows
-        left = left.join(large, head, "left_semi")
-        if not large.limit(1).count():
+        large = sized(cut_lineage(blocks.filter(F.col("group_size") >= threshold)))  # at most n / threshold rows
+        found = [left.join(large.drop("group_size"), head, "left_anti").join(blocks.filter(F.col("group_size") < threshold), head)]
+        if last:  # equal signatures stay together, however many they are
+            found.append(left.join(large, head))
+        for rows in found:
+            rows = rows.select("record_id", "weight", *keys, F.lit(j).alias("depth"), F.array(*columns[:j]).alias("prefix"), "group_size")
+            done = rows if done is None else done.unionByName(rows)
+        if last or not large.limit(1).count():
             break
+        left = cut_lineage(left.join(large.drop("group_size"), head, "left_semi"))
     return done
 
 
 def number_groups(groups: DataFrame, keys: tuple[str, ...] = ()) -> DataFrame:
     """group_no from 0 in matrix order: distinct prefixes are range-partitioned, counted, and numbered behind the partitions before."""
-    distinct = groups.select(*keys, "prefix").distinct().repartitionByRange(*keys, "prefix").withColumn("part", F.spark_partition_id())
+    distinct = ordered_parts(groups.select(*keys, "prefix").distinct(), *keys, "prefix")
     counts = distinct.groupBy("part").agg(F.count("*").alias("n"))
     starts = counts.withColumn("start", F.coalesce(F.sum("n").over(Window.orderBy("part").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))).select("part", "start")
     inside = F.row_number().over(Window.partitionBy("part").orderBy(*keys, "prefix"))

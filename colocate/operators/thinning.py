@@ -58,20 +58,32 @@ class ThinningSignature:
         return self.size << self.level
 
 
+def _thinned(distinct: DataFrame, bound: int, key: str, floor: DataFrame | None = None) -> DataFrame:
+    """(key, item, zeros) rows, each once, at each key's lowest level that leaves at most ``bound``; never below ``floor`` (key, floor)."""
+    counts = distinct.groupBy(key, "zeros").agg(F.count("*").alias("n"))
+    down = Window.partitionBy(key).orderBy(F.desc("zeros")).rowsBetween(Window.unboundedPreceding, 0)
+    kept = counts.withColumn("kept", F.sum("n").over(down))
+    # the lowest level that fits lies just above the highest class that no longer does
+    level = kept.groupBy(key).agg(F.coalesce(F.max(F.when(F.col("kept") > bound, F.col("zeros"))) + 1, F.lit(0)).cast("int").alias("level"))
+    if floor is not None:
+        level = level.join(floor, key, "left").select(key, F.greatest("level", F.coalesce("floor", F.lit(0))).alias("level"))
+    return distinct.join(level, key).filter("zeros >= level").select(key, "level", "item")
+
+
 def thinning_signatures(placed_items: DataFrame, bound: int, key: str = "machine_id") -> DataFrame:
     """key, level, item: of each machine's distinct items those at the lowest level that leaves at most ``bound`` of them.
 
     Input (key, item), repeats allowed. Counts per level are combined before the shuffle; the kept part is at most bound rows a machine.
     """
-    distinct = placed_items.select(key, "item").distinct().withColumn("zeros", zeros_of(F.col("item")))
-    counts = distinct.groupBy(key, "zeros").agg(F.count("*").alias("n"))
-    down = Window.partitionBy(key).orderBy(F.desc("zeros")).rowsBetween(Window.unboundedPreceding, 0)
-    fits = counts.withColumn("kept", F.sum("n").over(down)).filter(F.col("kept") <= bound)
-    lowest = fits.groupBy(key).agg(F.min("zeros").alias("fit"))
-    # the level may lie below the smallest fitting class when no item has fewer zeros in between
-    above = counts.join(lowest, key, "left").withColumn("over", F.when(F.col("fit").isNull() | (F.col("zeros") < F.col("fit")), F.col("zeros")))
-    level = above.groupBy(key).agg(F.coalesce(F.max("over") + 1, F.lit(0)).cast("int").alias("level"))
-    return distinct.join(level, key).filter("zeros >= level").select(key, "level", "item")
+    return _thinned(placed_items.select(key, "item").distinct().withColumn("zeros", zeros_of(F.col("item"))), bound, key)
+
+
+def merged_signatures(signature: DataFrame, placed_items: DataFrame, bound: int, key: str = "machine_id") -> DataFrame:
+    """The signature of all items from that of the earlier ones (key, level, item) and the later ones (key, item) alone."""
+    levels = signature.groupBy(key).agg(F.max("level").alias("floor"))  # one row for each machine
+    later = placed_items.select(key, "item").withColumn("zeros", zeros_of(F.col("item"))).join(F.broadcast(levels), key, "left").filter("zeros >= coalesce(floor, 0)")
+    every = later.select(key, "item", "zeros").unionByName(signature.select(key, "item", zeros_of(F.col("item")).alias("zeros"))).distinct()
+    return _thinned(every, bound, key, levels)
 
 
 def reservoir_sample(df: DataFrame, size: int, key: str = "record_id", seed: int = 3) -> DataFrame:

@@ -96,22 +96,22 @@ query("m_minhash_xx")(lambda spark, d: _signed(spark, d, H.MinHash(K, base="xxha
 
 
 def _similar_pairs(spark, d):
-    records = R.doc_tokens(spark, d)
-    signed = H.MinHash(K).sign(records)
-    wide = records.join(signed, "record_id").filter("record_id < 40")
-    left = wide.select(F.col("record_id").alias("a"), F.col("items").alias("x"), *[F.col(f"h{j}").alias(f"l{j}") for j in range(1, K + 1)])
-    right = wide.select(F.col("record_id").alias("b"), F.col("items").alias("y"), *[F.col(f"h{j}").alias(f"r{j}") for j in range(1, K + 1)])
-    both = left.join(right, F.col("a") < F.col("b"))
+    """Estimate and exact similarity of every id divisible by 50 with every record that shares an item with it."""
+    records = cut_lineage(R.doc_tokens(spark, d))
+    signed = cut_lineage(H.MinHash(K).sign(records))
+    pairs = measures.shared_items(measures.every_nth(records), records).select(F.col("q").alias("a"), F.col("r").alias("b"), F.col("score").alias("exact"))
+    left = measures.every_nth(signed).select(F.col("record_id").alias("a"), *[F.col(f"h{j}").alias(f"l{j}") for j in range(1, K + 1)])
+    right = signed.select(F.col("record_id").alias("b"), *[F.col(f"h{j}").alias(f"r{j}") for j in range(1, K + 1)])
     estimate = H.signature_similarity([F.col(f"l{j}") for j in range(1, K + 1)], [F.col(f"r{j}") for j in range(1, K + 1)])
-    return both.select("a", "b", F.round(estimate, 6).alias("estimate"), F.round(H.jaccard(F.col("x"), F.col("y")), 6).alias("exact"))
+    return pairs.join(left, "a").join(right, "b").select("a", "b", F.round(estimate, 6).alias("estimate"), "exact")
 
 
 _EST = " + ".join(f"CASE WHEN x.h{j} = y.h{j} THEN 1 ELSE 0 END" for j in range(1, K + 1))
-_PAIR_SQL = f"""WITH {S.TOK}, {S.sig()}, w AS (SELECT * FROM tok JOIN sig USING (record_id) WHERE record_id < 40),
-p AS (SELECT x.record_id AS a, y.record_id AS b, round(({_EST}) / {K}, 6) AS estimate, len(list_intersect(x.items, y.items)) AS i, len(x.items) + len(y.items) AS n FROM w x JOIN w y ON x.record_id < y.record_id)"""
-query("m_signature_similarity", f"{_PAIR_SQL} SELECT a, b, estimate, round(CASE WHEN n = i THEN 0 ELSE i / (n - i) END, 6) AS exact FROM p")(_similar_pairs)
-query("m_minhash_error_vs_jaccard", f"{_PAIR_SQL} SELECT count(*) AS pairs, round(avg(abs(estimate - round(i / (n - i), 6))), 5) AS mean_error FROM p")(
-    lambda spark, d: _similar_pairs(spark, d).agg(F.count("*").alias("pairs"), F.round(F.avg(F.abs(F.col("estimate") - F.col("exact"))), 5).alias("mean_error"))
+_PAIR_SQL = f"""WITH {S.TOK}, {S.sig()}, qs AS (SELECT record_id, items FROM tok WHERE record_id % 50 = 0), {S.pairs_cte()},
+p AS (SELECT q AS a, r AS b, round(({_EST}) / {K}, 6) AS estimate, score AS exact FROM prs JOIN sig x ON x.record_id = q JOIN sig y ON y.record_id = r)"""
+query("m_signature_similarity", f"{_PAIR_SQL} SELECT a, b, estimate, exact FROM p")(_similar_pairs)
+query("m_minhash_error_vs_jaccard", f"{_PAIR_SQL} SELECT count(*) AS pairs, round(avg(abs(estimate - exact / 1000000)), 5) AS mean_error FROM p")(
+    lambda spark, d: _similar_pairs(spark, d).agg(F.count("*").alias("pairs"), F.round(F.avg(F.abs(F.col("estimate") - F.col("exact") / 1_000_000)), 5).alias("mean_error"))
 )
 query("m_item_histogram_sampled", f"WITH {S.TOK}, {S.sample(0.3)}, {S.RANKS} SELECT item, n, rank FROM rnk")(lambda spark, d: H.item_ranks(R.doc_tokens(spark, d), 0.3))
 query("m_freqrank_signature", f"WITH {S.TOK}, {S.sample(0.3)}, {S.RANKS}, {S.RANKED} SELECT record_id, weight, {S.rank_entries(K)} FROM ranked")(lambda spark, d: _signed(spark, d, H.FrequencyRank(K, 0.3)))
@@ -260,6 +260,20 @@ def _inv_sql(tok: str) -> str:
 
 
 _LINE_TOK = f"{S.LINE_EDGES}, {S.ADJACENCY}"
+_LINK_GROUPS = f"{_LINE_TOK}, {S.sig()}, {S.groups()}"
+_LINKS_EXACT = f"WITH RECURSIVE {_LINK_GROUPS}, {S.assigned(N, 'links')} {_PLC}"
+_PAGE_GROUPS = f"{S.sig()}, {S.groups()}, {S.assigned(N, 'content')}"
+#: A machine signature that is never thinned: then the content assigner is the plain rule that its twin states.
+WHOLE = 1 << 40
+
+
+def page_content(spark, d, n=N, **options):
+    return policies.place_hashed(R.page_links(spark, d), n, H.MinHash(K), T, "transactions", bound=WHOLE, **options)
+
+
+query("m_place_content_pages", f"WITH RECURSIVE {S.LINKS}, {_PAGE_GROUPS} {_PLC}")(lambda spark, d: page_content(spark, d))
+query("m_load_content_pages", S.loads(_PAGE_GROUPS, N, S.LINKS))(lambda spark, d: measures.load_stats(page_content(spark, d), R.page_links(spark, d), N))
+query("m_place_links_half_balance", f"WITH RECURSIVE {_LINK_GROUPS}, {S.assigned(N, 'links', balance=0.5)} {_PLC}")(lambda spark, d: link_placement(spark, d, balance=0.5))
 _POLICIES = {
     "minhash": (lambda spark, d: content_placement(spark, d), R.doc_tokens, H.MinHash(K), S.TOK),
     "hashed": (lambda spark, d: content_placement(spark, d, family=H.CustomHash(_smallest_items, K)), R.doc_tokens, H.CustomHash(_smallest_items, K), S.TOK),
@@ -271,7 +285,7 @@ _POLICIES = {
     "links_shards": (lambda spark, d: link_placement(spark, d, mode="shards"), _line_records, H.MinHash(K), _LINE_TOK),
 }
 for _name, (_place, _build, _family, _tok) in _POLICIES.items():
-    query(f"m_place_{_name}")(lambda spark, d, place=_place: place(spark, d))
+    query(f"m_place_{_name}", _LINKS_EXACT if _name == "links_exact" else None)(lambda spark, d, place=_place: place(spark, d))
     query(f"m_place_{_name}_inv", _inv_sql(_tok))(lambda spark, d, place=_place, build=_build, family=_family: invariants(spark, place(spark, d), build(spark, d), _groups(spark, d, build, family)))
 query("m_place_euclidean")(lambda spark, d: policies.place(R.vectors(spark, d), "euclidean", 10))
 query("m_place_euclidean_inv", "SELECT count(*) AS records, count(DISTINCT vec_id) AS ids FROM embeddings")(
@@ -298,7 +312,9 @@ _TA, _TB = H.affine_seeds(1, 99)[0]
 _TZ = "CASE WHEN h = 0 THEN 31 ELSE length(regexp_extract(bin(h), '(0*)$', 1)) END"
 _THIN = f"""{S.TOK}, {S.round_robin(N)}, dst AS (SELECT DISTINCT machine_id, item FROM (SELECT machine_id, unnest(items) AS item FROM tok JOIN plc USING (record_id))),
 z AS (SELECT machine_id, item, {_TZ} AS zeros FROM (SELECT machine_id, item, {H.affine_sql("item", _TA, _TB)} AS h FROM dst)),
-lv AS (SELECT machine_id, min(l) AS level FROM (SELECT machine_id, l, count(*) FILTER (zeros >= l) AS kept FROM z, range(32) t(l) GROUP BY machine_id, l) WHERE kept <= 5000 GROUP BY machine_id),
+zc AS (SELECT machine_id, zeros, count(*) AS n FROM z GROUP BY machine_id, zeros),
+zk AS (SELECT machine_id, zeros, sum(n) OVER (PARTITION BY machine_id ORDER BY zeros DESC) AS kept FROM zc),
+lv AS (SELECT machine_id, coalesce(max(zeros + 1) FILTER (kept > 5000), 0) AS level FROM zk GROUP BY machine_id),
 thin AS (SELECT machine_id, CAST(level AS INTEGER) AS level, item FROM z JOIN lv USING (machine_id) WHERE zeros >= level)"""
 query("m_thinning_signature", f"WITH {_THIN} SELECT machine_id, level, item FROM thin")(lambda spark, d: thinning_signatures(_held(spark, d), 5000))
 
@@ -327,7 +343,8 @@ query("m_reservoir_sample", f"WITH {S.TOK} SELECT record_id FROM tok ORDER BY {H
 def _(spark, d):
     records = _line_records(spark, d)
     groups = P.number_groups(P.group_by_prefix(H.MinHash(K).sign(records), T)).select("record_id", "group_no")
-    return assign._link_votes(groups.join(records, "record_id"), policies.place_serial(records, N)).select("group_no", "machine_id", "votes")
+    links = groups.join(records, "record_id").select("group_no", F.explode("items").alias("record_id"))
+    return links.join(policies.place_serial(records, N), "record_id").groupBy("group_no", "machine_id").agg(F.count("*").alias("votes"))
 
 
 # indexes
@@ -347,13 +364,13 @@ query(
     "m_index_sizes",
     f"WITH {_ISL} SELECT 'range' AS mode, count(*) * 20 * {N} AS bytes FROM idx UNION ALL SELECT 'local', count(*) * 8 FROM plc UNION ALL SELECT 'global', count(*) * 12 * {N} FROM plc UNION ALL SELECT 'none', 0",
 )(lambda spark, d: locator.index_sizes(_serial(spark, d), N))
-query("m_lookup_range", f"WITH {_ISL} SELECT t.record_id, idx.machine_id FROM tok t JOIN idx ON t.record_id BETWEEN first_id AND last_id WHERE t.record_id % 7 = 0")(
-    lambda spark, d: locator.look_up_ranges(R.doc_nodes(spark, d).filter("record_id % 7 = 0"), locator.range_index(_serial(spark, d)))
+query("m_lookup_range", f"WITH {_ISL} SELECT t.record_id, idx.machine_id FROM tok t JOIN idx ON t.record_id BETWEEN first_id AND last_id")(
+    lambda spark, d: locator.look_up_ranges(R.doc_nodes(spark, d), locator.range_index(_serial(spark, d)))
 )
 query(
     "m_lookup_fanout",
-    f"WITH {S.TOK}, {S.random_place(N)}, a AS (SELECT record_id, CAST({H.record_coin_sql('record_id', 8)} % {N} AS INTEGER) AS asker, machine_id FROM plc WHERE record_id % 7 = 0) SELECT *, CASE WHEN asker = machine_id THEN 0 ELSE {N - 1} END AS messages FROM a",
-)(lambda spark, d: locator.look_up_fanout(R.doc_nodes(spark, d).filter("record_id % 7 = 0"), policies.place_random(R.doc_tokens(spark, d), N), N))
+    f"WITH {S.TOK}, {S.random_place(N)}, a AS (SELECT record_id, CAST({H.record_coin_sql('record_id', 8)} % {N} AS INTEGER) AS asker, machine_id FROM plc) SELECT *, CASE WHEN asker = machine_id THEN 0 ELSE {N - 1} END AS messages FROM a",
+)(lambda spark, d: locator.look_up_fanout(R.doc_nodes(spark, d), policies.place_random(R.doc_tokens(spark, d), N), N))
 
 # redundancy and compression
 
@@ -374,6 +391,25 @@ query("m_survivable_losses", "SELECT a, b, (a + 1) % 8 <> b AND (b + 1) % 8 <> a
 query("m_compress_roundtrip", f"WITH {S.LINKS} SELECT record_id, array_to_string(items, ',') AS items FROM tok")(lambda spark, d: compress.decode(_encoded(spark, d)).select("record_id", joined("items").alias("items")))
 query("m_compress_ratio")(lambda spark, d: compress.compression_ratio(_encoded(spark, d), R.page_links(spark, d)))
 query("m_compress_tokens_ratio")(lambda spark, d: compress.compression_ratio(_encoded(spark, d, R.doc_tokens, N, 50), R.doc_tokens(spark, d)))
+query("m_compress_layouts")(lambda spark, d: compress.layout_sizes(_encoded(spark, d)))
+query("m_lz_roundtrip", f"WITH {S.LINKS} SELECT record_id, CAST(record_id % {N} AS INTEGER) AS machine_id, array_to_string(items, ',') AS items FROM tok")(
+    lambda spark, d: compress.lz_decode(compress.lz_encode(R.page_links(spark, d), _round_robin(R.page_links(spark, d)), N, 1 << 14)).select("record_id", "machine_id", joined("items").alias("items"))
+)
+
+
+@query("m_compress_degradation")
+def _(spark, d):
+    """Ratio on 1, 8 and 32 machines and its share of that on one, for min-hash and round robin."""
+    records, out = cut_lineage(R.page_links(spark, d)), None
+    groups = cut_lineage(policies.signature_groups(records, H.MinHash(K), T))
+    for n in (1, 8, 32):
+        for name, placed in (("minhash", assign.assign_groups(groups, records, n)), ("round_robin", _round_robin(records, n))):
+            row = compress.compression_ratio(compress.encode(records, cut_lineage(placed), n), records).select(F.lit(name).alias("policy"), F.lit(n).alias("machines"), F.col("ratio_data").alias("ratio"))
+            row = cut_lineage(row)
+            out = row if out is None else out.unionByName(row)
+    return compress.degradation(out)
+
+
 query(
     "m_compress_pairs",
     f"""WITH {S.LINKS}, {S.round_robin(N)}, {S.sig(4)}, sigc AS (SELECT sig.*, machine_id FROM sig JOIN plc USING (record_id)), {S.groups(4, 50, key="machine_id", src="sigc")},
@@ -384,7 +420,7 @@ query("m_lz_ratio")(lambda spark, d: compress.lz_ratio(R.page_links(spark, d), _
 
 # neighborhoods
 
-Q = 100
+Q = 1000
 query("m_knn_global", f"WITH {S.TOK}, {S.queries_cte(Q)}, {S.pairs_cte()} SELECT q, r, score, pos FROM (SELECT *, row_number() OVER (PARTITION BY q ORDER BY score DESC, r) AS pos FROM prs) WHERE pos <= 20")(
     lambda spark, d: measures.knn_jaccard(measures.pick_queries(R.doc_tokens(spark, d), Q), R.doc_tokens(spark, d))
 )
@@ -408,6 +444,8 @@ query("m_retention_rr", S.retention(S.round_robin(N), Q))(lambda spark, d: _rete
 query("m_retention_serial", S.retention(S.serial(N), Q))(lambda spark, d: _retention(spark, d, _serial(spark, d)))
 query("m_retention_random", S.retention(S.random_place(N), Q))(lambda spark, d: _retention(spark, d, policies.place_random(R.doc_tokens(spark, d), N)))
 query("m_retention_ring", S.retention(S.ring(N), Q))(lambda spark, d: _retention(spark, d, policies.place_ring(R.doc_tokens(spark, d), N)))
+query("m_retention_content_pages", S.retention(_PAGE_GROUPS, Q, tok=S.LINKS))(lambda spark, d: measures.neighborhood_retention(R.page_links(spark, d), page_content(spark, d), Q))
+query("m_retention_rr_pages", S.retention(S.round_robin(N), Q, tok=S.LINKS))(lambda spark, d: measures.neighborhood_retention(R.page_links(spark, d), _round_robin(R.page_links(spark, d)), Q))
 query("m_retention_minhash")(lambda spark, d: _retention(spark, d, content_placement(spark, d)))
 query("m_retention_approx")(lambda spark, d: _retention(spark, d, content_placement(spark, d, family=H.FrequencyRank(K))))
 
@@ -429,6 +467,8 @@ def _classify_sql(local: bool) -> str:
 query("m_knn_classify_global", _classify_sql(False))(lambda spark, d: measures.knn_classify(R.doc_tokens(spark, d), _labels(spark, d), n_queries=Q))
 query("m_knn_classify_local_rr", _classify_sql(True))(lambda spark, d: measures.knn_classify(R.doc_tokens(spark, d), _labels(spark, d), placement=_round_robin(R.doc_tokens(spark, d)), n_queries=Q))
 
+query("m_knn_classify_local_minhash")(lambda spark, d: measures.knn_classify(R.doc_tokens(spark, d), _labels(spark, d), placement=content_placement(spark, d), n_queries=Q))
+
 # cuts and loads
 
 
@@ -443,19 +483,31 @@ query("m_cut_random", S.cut(f"{_NODES}, {S.random_place(N)}", S.LINE_EDGES))(lam
 query("m_cut_url", S.cut(f"{_URL_TOK}, {S.by_bytes(N, 'ukey')}", S.PAGE_EDGES))(
     lambda spark, d: measures.edge_cut(R.page_graph(spark, d), policies.place(R.page_links(spark, d), "sorted", N, key=policies.url_key(F.col("meta.url"))))
 )
-query("m_cut_minhash")(lambda spark, d: _line_cut(spark, d, link_placement(spark, d)))
+query("m_cut_minhash", S.cut(f"{S.ADJACENCY}, {S.sig()}, {S.groups()}, {S.assigned(N, 'links')}", S.LINE_EDGES))(lambda spark, d: _line_cut(spark, d, link_placement(spark, d)))
 query("m_cut_waves")(lambda spark, d: _line_cut(spark, d, link_placement(spark, d, mode="waves", waves=3)))
 query("m_cut_parts_rr", S.cut(f"tok AS (SELECT p_partkey AS record_id, [] AS items FROM part), {S.round_robin(N)}", S.PART_EDGES))(
     lambda spark, d: measures.edge_cut(R.part_graph(spark, d), _round_robin(table(spark, d, "part").select(F.col("p_partkey").alias("record_id"))))
 )
 
 
-@query("m_balance_tradeoff")
+BALANCES = (1.0, 0.9, 0.75, 0.5)
+
+
+def _balance_sql() -> str:
+    row = lambda b, k: f"SELECT CAST({b} AS DOUBLE) AS balance, round(cut / greatest(edges, 1) * 100, 6) AS percent_cut, mean, stddev, spread FROM c{k}, l{k}"
+    one = lambda b, k: f"""{S.assigned(N, 'links', balance=b, name=f'p{k}')},
+c{k} AS (SELECT count(*) AS edges, coalesce(sum(CASE WHEN a.machine_id <> b.machine_id THEN 1 ELSE 0 END), 0) AS cut FROM edges JOIN p{k} a ON a.record_id = src JOIN p{k} b ON b.record_id = dst),
+m{k} AS (SELECT m, coalesce(sum(len(items)), 0) AS load FROM range({N}) t(m) LEFT JOIN p{k} ON machine_id = m LEFT JOIN tok USING (record_id) GROUP BY m),
+l{k} AS (SELECT round(avg(load), 6) AS mean, round(stddev_pop(load), 6) AS stddev, round(stddev_pop(load) / avg(load), 6) AS spread FROM m{k})"""
+    return f"WITH RECURSIVE {_LINK_GROUPS}, {', '.join(one(b, k) for k, b in enumerate(BALANCES))} " + " UNION ALL ".join(row(b, k) for k, b in enumerate(BALANCES))
+
+
+@query("m_balance_tradeoff", _balance_sql())
 def balance_tradeoff(spark, d):
     """One row for each balance factor: cut and load spread."""
     records, edges, out = cut_lineage(_line_records(spark, d)), cut_lineage(R.line_graph(spark, d)), None
     groups = cut_lineage(policies.signature_groups(records, H.MinHash(K), T))
-    for beta in (1.0, 0.9, 0.75, 0.5):
+    for beta in BALANCES:
         placed = cut_lineage(assign.assign_by_links(groups, records, N, balance=beta))
         row = measures.edge_cut(edges, placed).crossJoin(measures.load_stats(placed, records, N)).select(F.lit(beta).alias("balance"), "percent_cut", "mean", "stddev", "spread")
         out = row if out is None else out.unionByName(row)
@@ -479,7 +531,7 @@ def pattern_gain(spark, d, support: float = 0.6) -> DataFrame:
     """local_total and local_distinct patterns of each policy, and their ratio to the global count."""
     records, out = cut_lineage(R.doc_tokens(spark, d)), None
     for name, placed in (("single", policies.place_single(records)), ("round_robin", _round_robin(records)), ("minhash", content_placement(spark, d))):
-        row = itemsets.pattern_counts(itemsets.closed_itemsets(records, support, placed)).select(F.lit(name).alias("policy"), "local_total", "local_distinct")
+        row = itemsets.pattern_counts(itemsets.closed_itemsets(records, support, placed)).select(F.lit(name).alias("policy"), "local_total", "local_distinct", "truncated")
         out = row if out is None else out.unionByName(row)
     return out
 
@@ -525,6 +577,17 @@ query(
     f"""WITH {S.LINKS}, {S.sig(3, 31)}, f AS (SELECT record_id, unnest([{{'j': 0, 'h': h1}}, {{'j': 1, 'h': h2}}, {{'j': 2, 'h': h3}}]) AS s FROM sig WHERE weight > 0),
     c AS (SELECT s, min({H.affine_sql("record_id", *H.affine_seeds(1, 53)[0])}) AS community FROM f GROUP BY s) SELECT community, count(DISTINCT record_id) AS n_records FROM f JOIN c USING (s) GROUP BY community HAVING count(DISTINCT record_id) > 1""",
 )(lambda spark, d: itemsets.shingle_communities(R.page_links(spark, d)))
+_TIDS = f"""WITH {S.ATTRS}, it AS (SELECT record_id, unnest(items) AS item FROM tok), mn AS (SELECT ceil(round(count(*) * 0.2, 9)) AS least FROM tok),
+f1 AS (SELECT item, count(*) AS support FROM it GROUP BY item HAVING count(*) >= (SELECT least FROM mn)), k AS (SELECT it.* FROM it JOIN f1 USING (item)),
+f2 AS (SELECT a.item AS a, b.item AS b, count(*) AS support FROM k a JOIN k b USING (record_id) WHERE a.item < b.item GROUP BY 1, 2 HAVING count(*) >= (SELECT least FROM mn)),
+f3 AS (SELECT a.item AS a, b.item AS b, c.item AS c, count(*) AS support FROM k a JOIN k b USING (record_id) JOIN k c USING (record_id) WHERE a.item < b.item AND b.item < c.item GROUP BY 1, 2, 3 HAVING count(*) >= (SELECT least FROM mn)),
+c3 AS (SELECT count(*) AS n FROM f2 x JOIN f2 y ON x.a = y.a AND x.b < y.b JOIN f2 z ON z.a = x.b AND z.b = y.b)"""
+_SETS = "SELECT CAST(item AS VARCHAR) AS itemset, support, 1 AS level{0} FROM f1 UNION ALL SELECT a || ',' || b, support, 2{1} FROM f2 UNION ALL SELECT a || ',' || b || ',' || c, support, 3{2} FROM f3"
+query("m_itemset_tid_lists", f"{_TIDS} {_SETS.format('', '', '')}")(lambda spark, d: itemsets.tid_lists(R.order_attrs(spark, d), 0.2, 3))
+query("m_itemset_data_distribution", f"{_TIDS} {_SETS.format(', CAST(NULL AS BIGINT) AS candidates', ', (SELECT count(*) * (count(*) - 1) // 2 FROM f1)', ', (SELECT n FROM c3)')}")(
+    lambda spark, d: itemsets.data_distribution(R.order_attrs(spark, d), _round_robin(R.order_attrs(spark, d)), 0.2, 3)
+)
+query("m_reachability")(lambda spark, d: itemsets.reachability_sizes(R.line_graph(spark, d)))
 query("m_generated_web")(lambda spark, d: summary(R.generated_web(spark, 5000)))
 
 

@@ -1,21 +1,10 @@
-"""Choices that depend on sizes, made when a plan is built."""
+"""Choices that depend on sizes, made when a plan is built; policies.place_hashed and the service ask them."""
 
 from __future__ import annotations
 
-from dataclasses import dataclass
-
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-BROADCAST_ROWS = 2_000_000
-
-
-@dataclass
-class Sizes:
-    records: int
-    groups: int = 0
-    machines: int = 8
-
 
 def grouping_plan(records: int, threshold: int) -> str:
     """windows while one exchange is cheap; survivors once most blocks fall out after the first column."""
@@ -27,11 +16,6 @@ def assigner_mode(groups: int, kind: str) -> str:
     return "exact" if groups <= 100_000 else "waves" if kind == "graph" else "shards"
 
 
-def placement_side(placement: DataFrame, rows: int) -> DataFrame:
-    """Broadcast a placement of known and small size; else leave the join to a shuffle."""
-    return F.broadcast(placement) if rows <= BROADCAST_ROWS else placement
-
-
 def computed_machine(policy: str, n_machines: int, record_no: Column, total: int | None = None) -> Column | None:
     """The machine as an expression where the policy needs no index, so that no join is planned."""
     if policy == "single":
@@ -46,8 +30,3 @@ def computed_machine(policy: str, n_machines: int, record_no: Column, total: int
 def machines_of_range(index: DataFrame, first: int, last: int) -> list[int]:
     """Machines whose runs meet an id range, for a partition filter on machine_id."""
     return sorted(r[0] for r in index.filter((F.col("first_id") <= last) & (F.col("last_id") >= first)).select("machine_id").distinct().collect())
-
-
-def salted_items(item_shares: DataFrame, bound: float = 0.05) -> DataFrame:
-    """Items (item, share) whose share of all uses asks for salting; at most 1 / bound rows."""
-    return item_shares.filter(F.col("share") > bound)

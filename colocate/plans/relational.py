@@ -129,10 +129,10 @@ for _kind in ("broadcast", "merge", "shuffle_hash"):
 
 for _how, _sql in (("left", "LEFT"), ("right", "RIGHT"), ("full", "FULL")):
 
-    @query(f"join_{_how}", f"SELECT coalesce(d.doc_id, l.doc_id) AS doc_id, lang, toxic FROM (SELECT doc_id, lang FROM documents WHERE doc_id % 3 > 0) d {_sql} JOIN (SELECT doc_id, toxic FROM labels WHERE doc_id % 5 > 0) l ON d.doc_id = l.doc_id")
+    @query(f"join_{_how}", f"SELECT coalesce(d.doc_id, l.doc_id) AS doc_id, lang, toxic FROM (SELECT doc_id, lang FROM documents) d {_sql} JOIN (SELECT doc_id, toxic FROM labels) l ON d.doc_id = l.doc_id")
     def _(spark, d, how=_how):
-        docs = table(spark, d, "documents").filter("doc_id % 3 > 0").select("doc_id", "lang")
-        return docs.join(table(spark, d, "labels").filter("doc_id % 5 > 0").select("doc_id", "toxic"), "doc_id", how)
+        docs = table(spark, d, "documents").select("doc_id", "lang")
+        return docs.join(table(spark, d, "labels").select("doc_id", "toxic"), "doc_id", how)
 
 
 query("join_left_semi", "SELECT doc_id FROM documents WHERE doc_id IN (SELECT doc_id FROM labels WHERE toxic = 1)")(lambda spark, d: table(spark, d, "documents").select("doc_id").join(table(spark, d, "labels").filter("toxic = 1"), "doc_id", "left_semi"))

@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from colocate.functions.hashing import EMPTY, PAD, UNRANKED, affine_seeds, affine_sql, record_coin_sql
+from colocate.functions.hashing import EMPTY, PAD, PRIME, UNRANKED, affine_seeds, affine_sql, record_coin_sql
 from colocate.operators.policies import ring_points
 
 WORD = "CAST('0x' || substr(md5({w}), 1, 7) AS BIGINT)"
@@ -81,9 +81,9 @@ def pairs_cte(src: str = "tok") -> str:
     return PAIRS.format(src=src)
 
 
-def retention(place: str, n: int = 100, k: int = 20) -> str:
+def retention(place: str, n: int = 100, k: int = 20, tok: str = TOK) -> str:
     """From tok and plc(record_id, machine_id)."""
-    return f"""WITH {TOK}, {place}, {queries_cte(n)}, {pairs_cte()},
+    return f"""WITH RECURSIVE {tok}, {place}, {queries_cte(n)}, {pairs_cte()},
 b AS (SELECT q, r, score, x.machine_id = y.machine_id AS near FROM prs JOIN plc x ON x.record_id = q JOIN plc y ON y.record_id = r),
 o AS (SELECT *, row_number() OVER (PARTITION BY q ORDER BY score DESC, r) AS pos, row_number() OVER (PARTITION BY q, near ORDER BY score DESC, r) AS npos FROM b),
 s AS (SELECT CAST(coalesce(sum(score) FILTER (pos <= {k}), 0) AS BIGINT) AS global_sum, CAST(coalesce(sum(score) FILTER (near AND npos <= {k}), 0) AS BIGINT) AS local_sum FROM o)
@@ -115,13 +115,13 @@ plc AS (SELECT record_id, CAST(coalesce((SELECT m FROM pts WHERE pos >= coin ORD
 
 
 def cut(place: str, edges: str) -> str:
-    return f"""WITH {edges}, {place},
+    return f"""WITH RECURSIVE {edges}, {place},
 c AS (SELECT count(*) AS edges, CAST(coalesce(sum(CASE WHEN a.machine_id <> b.machine_id THEN 1 ELSE 0 END), 0) AS BIGINT) AS cut FROM edges JOIN plc a ON a.record_id = src JOIN plc b ON b.record_id = dst)
 SELECT edges, cut, round(cut / greatest(edges, 1) * 100, 6) AS percent_cut, round(1 - cut / greatest(edges, 1), 6) AS local_share FROM c"""
 
 
 def loads(place: str, n: int, tok: str = TOK) -> str:
-    return f"""WITH {tok}, {place}, l AS (SELECT m, coalesce(sum(len(items)), 0) AS load FROM range({n}) t(m) LEFT JOIN plc ON plc.machine_id = m LEFT JOIN tok USING (record_id) GROUP BY m)
+    return f"""WITH RECURSIVE {tok}, {place}, l AS (SELECT m, coalesce(sum(len(items)), 0) AS load FROM range({n}) t(m) LEFT JOIN plc ON plc.machine_id = m LEFT JOIN tok USING (record_id) GROUP BY m)
 SELECT CAST(sum(load) AS BIGINT) AS total, CAST(max(load) AS BIGINT) AS most, round(avg(load), 6) AS mean, round(stddev_pop(load), 6) AS stddev, round(stddev_pop(load) / avg(load), 6) AS spread, round(max(load) / avg(load), 6) AS max_ratio FROM l"""
 
 
@@ -134,3 +134,32 @@ s AS (SELECT machine_id, [item] AS items, item AS last, recs, least FROM f
   UNION ALL SELECT s.machine_id, list_append(s.items, f.item), f.item, list_intersect(s.recs, f.recs), s.least FROM s JOIN f ON f.machine_id = s.machine_id AND f.item > s.last WHERE len(list_intersect(s.recs, f.recs)) >= s.least)
 SELECT machine_id, len(recs) AS support, array_to_string(items, ',') AS itemset, false AS truncated FROM s
 WHERE NOT EXISTS (SELECT 1 FROM f WHERE f.machine_id = s.machine_id AND NOT list_contains(s.items, f.item) AND len(list_intersect(s.recs, f.recs)) = len(s.recs))"""
+
+
+def assigned(n: int, kind: str, cap_factor: float = 1.1, balance: float = 1.0, name: str = "plc") -> str:
+    """plc(record_id, machine_id) from tok and grp by a walk over the groups in number order: state is the machine of each earlier group and the machines' loads.
+
+    links: votes are the group's links to records of earlier groups. content: votes are the items of the group that a machine holds.
+    """
+    if kind == "links":
+        earlier = f"""{name}_e AS (SELECT a.g, b.g AS h, count(*) AS v FROM (SELECT g, unnest(items) AS dst FROM {name}_g JOIN tok USING (record_id)) a JOIN {name}_g b ON b.record_id = dst WHERE b.g < a.g GROUP BY 1, 2),
+{name}_v AS (SELECT g, list({{'h': h, 'v': v}}) AS votes FROM {name}_e GROUP BY g)"""
+        votes = "coalesce(CAST(list_sum(list_transform(list_filter(votes, lambda x: placed[x.h + 1] = m), lambda x: x.v)) AS BIGINT), 0)"
+        fits = "c[1] < 0 AND c[2] < cap"
+    else:
+        earlier = f"""{name}_i AS (SELECT DISTINCT g, unnest(items) AS item FROM {name}_g JOIN tok USING (record_id)),
+{name}_h AS (SELECT a.g, a.item, list(b.g) AS hs FROM {name}_i a JOIN {name}_i b ON b.item = a.item AND b.g < a.g GROUP BY 1, 2),
+{name}_v AS (SELECT g, list(hs) AS votes FROM {name}_h GROUP BY g)"""
+        votes = "coalesce(CAST(len(list_filter(votes, lambda hs: len(list_filter(hs, lambda h: placed[h + 1] = m)) > 0)) AS BIGINT), 0)"
+        fits = "c[2] < cap"
+    follows = f"({record_coin_sql('w.g + 1', 41)} < {balance * PRIME})" if balance < 1 else "true"
+    return f"""{name}_g AS (SELECT record_id, dense_rank() OVER (ORDER BY prefix) - 1 AS g FROM grp),
+{name}_w AS (SELECT g, CAST(sum(len(items)) AS BIGINT) AS weight FROM {name}_g JOIN tok USING (record_id) GROUP BY g),
+{earlier},
+{name}_s AS (SELECT g, weight, votes, (SELECT CAST({cap_factor} AS DOUBLE) * sum(weight) / {n} FROM {name}_w) AS cap FROM {name}_w LEFT JOIN {name}_v USING (g)),
+{name}_walk AS (SELECT CAST(-1 AS BIGINT) AS g, CAST([] AS BIGINT[]) AS placed, CAST([{", ".join("0" for _ in range(n))}] AS BIGINT[]) AS loads
+  UNION ALL SELECT g, list_append(placed, best), list_transform(loads, lambda x, i: x + CASE WHEN i = best + 1 THEN weight ELSE 0 END) FROM (
+    SELECT g, weight, placed, loads, CASE WHEN len(cand) > 0 AND follows THEN list_sort(cand)[1][3] ELSE list_sort(list_transform(range({n}), lambda m: [loads[m + 1], m]))[1][2] END AS best FROM (
+      SELECT s.g, weight, placed, loads, {follows} AS follows, list_filter(list_transform(range({n}), lambda m: [-{votes}, loads[m + 1], m]), lambda c: {fits}) AS cand FROM {name}_walk w JOIN {name}_s s ON s.g = w.g + 1))),
+{name}_end AS (SELECT placed FROM {name}_walk ORDER BY g DESC LIMIT 1),
+{name} AS (SELECT record_id, CAST(placed[g + 1] AS INTEGER) AS machine_id FROM {name}_g, {name}_end)"""

@@ -7,12 +7,15 @@ from pyspark.sql import functions as F
 
 from colocate.functions.hashing import FrequencyRank, MinHash
 from colocate.operators import assign, compress, itemsets, measures, policies
+from colocate.plans import twins as S
 from colocate.plans.registry import query
 from colocate.service import PlacementService
 from colocate.session import cut_lineage, table
 from colocate.sources import records as R
 
 K, T = 8, 20
+#: Cluster sizes of the queries; ``bench.py --machines`` runs W1 and W2 on up to 1024.
+MACHINES = (8, 32, 128)
 
 
 def _union(rows: list[DataFrame]) -> DataFrame:
@@ -26,25 +29,28 @@ def _tag(df: DataFrame, policy: str, n: int) -> DataFrame:
     return df.select(F.lit(policy).alias("policy"), F.lit(n).alias("machines"), *df.columns)
 
 
-def neighborhoods(records: DataFrame, machines=(4, 8, 32), n_queries: int = 200, kind: str = "transactions") -> DataFrame:
+def neighborhoods(records: DataFrame, machines=MACHINES, n_queries: int = 1000, kind: str = "transactions", hashed: bool = True) -> DataFrame:
     """W1: share of the 20 best neighbors' similarity kept inside machines, for min-hash, approximate hashing and round robin."""
     records, rows = cut_lineage(records), []
-    groups = {"minhash": cut_lineage(policies.signature_groups(records, MinHash(K), T)), "approximate": cut_lineage(policies.signature_groups(records, FrequencyRank(K), T))}
+    best = cut_lineage(measures.knn_jaccard(measures.pick_queries(records, n_queries), records))  # one pass serves all placements
+    groups = {"minhash": cut_lineage(policies.signature_groups(records, MinHash(K), T)), "approximate": cut_lineage(policies.signature_groups(records, FrequencyRank(K), T))} if hashed else {}
     for n in machines:
         placed = {"round_robin": policies.place_round_robin(records, n)} | {p: assign.assign_groups(g, records, n, kind) for p, g in groups.items()}
         for name, placement in placed.items():
             placement = cut_lineage(placement)
-            row = measures.neighborhood_retention(records, placement, n_queries).select("retention").crossJoin(measures.load_stats(placement, records, n).select("spread"))
+            row = measures.neighborhood_retention(records, placement, n_queries, global_best=best).select("retention").crossJoin(measures.load_stats(placement, records, n).select("spread"))
             rows.append(cut_lineage(_tag(row, name, n)))
     return _union(rows)
 
 
-def cuts(records: DataFrame, edges: DataFrame, machines=(4, 8, 32), order=None) -> DataFrame:
+def cuts(records: DataFrame, edges: DataFrame, machines=MACHINES, order=None, hashed: bool = True) -> DataFrame:
     """W2: percent of edges cut, for link assignment, round robin and an order key (URL order for pages)."""
     records, edges, rows = cut_lineage(records), cut_lineage(edges), []
-    groups = cut_lineage(policies.signature_groups(records, MinHash(K), T))
+    groups = cut_lineage(policies.signature_groups(records, MinHash(K), T)) if hashed else None
     for n in machines:
-        placed = {"minhash": assign.assign_by_links(groups, records, n), "round_robin": policies.place_round_robin(records, n), "ordered": policies.place_sorted(records, n, order if order is not None else F.col("record_id"))}
+        placed = {"round_robin": policies.place_round_robin(records, n), "ordered": policies.place_sorted(records, n, order if order is not None else F.col("record_id"))}
+        if hashed:
+            placed["minhash"] = assign.assign_by_links(groups, records, n)
         for name, placement in placed.items():
             placement = cut_lineage(placement)
             row = measures.edge_cut(edges, placement).select("percent_cut").crossJoin(measures.load_stats(placement, records, n).select("spread"))
@@ -52,9 +58,22 @@ def cuts(records: DataFrame, edges: DataFrame, machines=(4, 8, 32), order=None)
     return _union(rows)
 
 
-def compression(records: DataFrame, machines=(1, 8, 32), kind: str = "transactions") -> DataFrame:
-    """W4: itemset and LZ77 compression ratios of the partitioned data, for min-hash and round robin."""
-    records, rows = cut_lineage(records), []
+def balance(records: DataFrame, edges: DataFrame, machines=MACHINES, factors=(1.0, 0.9, 0.75, 0.5)) -> DataFrame:
+    """W3: cut and load by balance factor, for both ways to place a group that does not follow its links."""
+    records, edges, rows = cut_lineage(records), cut_lineage(edges), []
+    groups = cut_lineage(policies.signature_groups(records, MinHash(K), T))
+    for n in machines:
+        for fallback in ("least_loaded", "round_robin"):
+            for beta in factors:
+                placement = cut_lineage(assign.assign_by_links(groups, records, n, balance=beta, fallback=fallback))
+                row = measures.edge_cut(edges, placement).select("percent_cut").crossJoin(measures.load_stats(placement, records, n).select("mean", "stddev", "spread"))
+                rows.append(cut_lineage(row.select(F.lit(n).alias("machines"), F.lit(fallback).alias("fallback"), F.lit(beta).alias("balance"), *row.columns)))
+    return _union(rows)
+
+
+def compression(records: DataFrame, machines=(1, *MACHINES), kind: str = "transactions") -> DataFrame:
+    """W4: itemset and LZ77 compression ratios of the partitioned data, for min-hash and round robin, and the share of the ratio on one machine."""
+    records, rows = cut_lineage(records.select("record_id", "items")), []
     groups = cut_lineage(policies.signature_groups(records, MinHash(K), T))
     for n in machines:
         for name, placement in (("minhash", assign.assign_groups(groups, records, n, kind)), ("round_robin", policies.place_round_robin(records, n))):
@@ -62,14 +81,19 @@ def compression(records: DataFrame, machines=(1, 8, 32), kind: str = "transactio
             encoded = compress.encode(records, placement, n)
             row = compress.compression_ratio(encoded, records).select("ratio_data", "ratio_with_index").crossJoin(compress.lz_ratio(records, placement).select(F.col("ratio").alias("ratio_lz")))
             rows.append(cut_lineage(_tag(row, name, n)))
-    return _union(rows)
-
-
-def patterns(records: DataFrame, support: float, n: int = 8) -> DataFrame:
-    """W5: closed patterns at one relative support, globally and inside machines; totals and distinct."""
-    records, rows = cut_lineage(records), []
-    for name, placement in (("global", policies.place_single(records)), ("minhash", policies.place_hashed(records, n, MinHash(K), T)), ("round_robin", policies.place_round_robin(records, n))):
-        rows.append(cut_lineage(_tag(itemsets.pattern_counts(itemsets.closed_itemsets(records, support, cut_lineage(placement))), name, n)))
+    every = _union(rows)
+    return every.join(compress.degradation(every.select("policy", "machines", F.col("ratio_data").alias("ratio"))).drop("ratio"), ["policy", "machines"])
+
+
+def patterns(records: DataFrame, supports: tuple[float, ...], n: int = 8) -> DataFrame:
+    """W5: closed patterns by relative support, globally and inside machines; totals and distinct, and whether a count was cut short."""
+    records, rows = cut_lineage(records.select("record_id", "items")), []
+    placed = {"global": policies.place_single(records), "minhash": policies.place_hashed(records, n, MinHash(K), T), "round_robin": policies.place_round_robin(records, n)}
+    for name, placement in placed.items():
+        placement = cut_lineage(placement)
+        for support in supports:
+            row = itemsets.pattern_counts(itemsets.closed_itemsets(records, support, placement))
+            rows.append(cut_lineage(_tag(row, name, n).withColumn("support", F.lit(support))))
     return _union(rows)
 
 
@@ -111,13 +135,30 @@ def euclidean(spark, sf_dir, k: int = 10) -> DataFrame:
     return best.agg(F.sum("n").alias("records"), F.round(F.sum("hits") / F.sum("n"), 6).alias("purity"))
 
 
-def ablations(records: DataFrame, n: int = 8) -> DataFrame:
-    """W9: retention by number of hashes and by threshold."""
+def ablations(records: DataFrame, edges: DataFrame, graph: DataFrame, n: int = 8, n_queries: int = 1000) -> DataFrame:
+    """W9: retention (transactions) by number of hashes, threshold, signature bound and capacity, and kept links (graph) by balance factor; one parameter moves at a time."""
     records, rows = cut_lineage(records), []
-    for k, t in ((4, T), (8, T), (16, T), (8, 10), (8, 50)):
-        placed = cut_lineage(policies.place_hashed(records, n, MinHash(k), t))
-        row = measures.neighborhood_retention(records, placed, 200).select("retention")
-        rows.append(cut_lineage(row.select(F.lit(k).alias("k"), F.lit(t).alias("threshold"), "retention")))
+    best = cut_lineage(measures.knn_jaccard(measures.pick_queries(records, n_queries), records))
+
+    def measured(parameter: str, value: float, **options) -> None:
+        k, t = options.pop("k", K), options.pop("threshold", T)
+        placed = cut_lineage(policies.place_hashed(records, n, MinHash(k), t, **options))
+        row = measures.neighborhood_retention(records, placed, n_queries, global_best=best).select(F.col("retention").alias("kept")).crossJoin(measures.load_stats(placed, records, n).select("spread"))
+        rows.append(cut_lineage(row.select(F.lit(parameter).alias("parameter"), F.lit(float(value)).alias("value"), "kept", "spread")))
+
+    for k in (4, 8, 16, 32):
+        measured("hashes", k, k=k)
+    for t in (10, 20, 50):
+        measured("threshold", t, threshold=t)
+    for w in (500, 5000, 50_000):
+        measured("signature_bound", w, bound=w)
+    for cap in (1.0, 1.1, 1.5, 8.0):
+        measured("capacity", cap, cap_factor=cap)
+    groups, edges = cut_lineage(policies.signature_groups(graph, MinHash(K), T)), cut_lineage(edges)
+    for beta in (1.0, 0.75, 0.5, 0.0):
+        placed = cut_lineage(assign.assign_by_links(groups, graph, n, balance=beta))
+        row = measures.edge_cut(edges, placed).select(F.col("local_share").alias("kept")).crossJoin(measures.load_stats(placed, graph, n).select("spread"))
+        rows.append(cut_lineage(row.select(F.lit("balance").alias("parameter"), F.lit(beta).alias("value"), "kept", "spread")))
     return _union(rows)
 
 
@@ -130,14 +171,52 @@ def _page_records(spark, d):
     return R.adjacency(R.page_graph(spark, d), pages).join(pages.select("record_id", F.struct("url").alias("meta")), "record_id")
 
 
+def _part_records(spark, d):
+    return R.adjacency(R.part_graph(spark, d), table(spark, d, "part").select(F.col("p_partkey").alias("record_id")))
+
+
+def _generated(spark, pages: int = 5000):
+    records = R.generated_web(spark, pages)
+    return records, R.edges_of(records)
+
+
+def _w1_sql(tok: str) -> str:
+    """Baseline rows of W1 by SQL."""
+    places = ", ".join(S.round_robin(n, name=f"p{n}") for n in MACHINES)
+    row = lambda n: f"""SELECT 'round_robin' AS policy, {n} AS machines, (SELECT round(l.s / g.s, 6) FROM (SELECT sum(score) AS s FROM o WHERE n = 0 AND pos <= 20) g, (SELECT sum(score) AS s FROM o WHERE n = {n} AND pos <= 20) l) AS retention,
+(SELECT round(stddev_pop(load) / avg(load), 6) FROM (SELECT m, coalesce(sum(len(items)), 0) AS load FROM range({n}) t(m) LEFT JOIN p{n} ON machine_id = m LEFT JOIN tok USING (record_id) GROUP BY m)) AS spread"""
+    near = " UNION ALL ".join(f"SELECT {n} AS n, q, r, score FROM prs JOIN p{n} a ON a.record_id = q JOIN p{n} b ON b.record_id = r WHERE a.machine_id = b.machine_id" for n in MACHINES)
+    return f"""WITH {tok}, {places}, {S.queries_cte(1000)}, {S.pairs_cte()}, every AS (SELECT 0 AS n, q, r, score FROM prs UNION ALL {near}),
+o AS (SELECT n, score, row_number() OVER (PARTITION BY n, q ORDER BY score DESC, r) AS pos FROM every) {" UNION ALL ".join(row(n) for n in MACHINES)}"""
+
+
+def _w2_sql(edges: str, nodes: str, order: str = "record_id") -> str:
+    """Baseline rows of W2 by SQL; nodes is the table expression tok(record_id, items)."""
+    places = ", ".join(f"{S.round_robin(n, name=f'r{n}')}, {S.by_bytes(n, order, name=f'o{n}')}" for n in MACHINES)
+    row = lambda policy, p, n: f"""SELECT '{policy}' AS policy, {n} AS machines, (SELECT round(sum(CASE WHEN a.machine_id <> b.machine_id THEN 1 ELSE 0 END) / count(*) * 100, 6) FROM edges JOIN {p}{n} a ON a.record_id = src JOIN {p}{n} b ON b.record_id = dst) AS percent_cut,
+(SELECT round(stddev_pop(load) / avg(load), 6) FROM (SELECT m, coalesce(sum(len(items)), 0) AS load FROM range({n}) t(m) LEFT JOIN {p}{n} ON machine_id = m LEFT JOIN tok USING (record_id) GROUP BY m)) AS spread"""
+    return f"WITH {edges}, {nodes}, {places} " + " UNION ALL ".join(row(policy, p, n) for policy, p in (("round_robin", "r"), ("ordered", "o")) for n in MACHINES)
+
+
+_PARTS = "tok AS (SELECT p_partkey AS record_id, coalesce(list_sort(list(dst) FILTER (dst IS NOT NULL)), []) AS items FROM part LEFT JOIN edges ON src = p_partkey GROUP BY 1)"
 query("w1_neighborhoods")(lambda spark, d: neighborhoods(R.doc_tokens(spark, d)))
-query("w1_graph_neighborhoods")(lambda spark, d: neighborhoods(_line_records(spark, d), (8,), kind="graph"))
+query("w1_neighborhoods_baseline", _w1_sql(S.TOK))(lambda spark, d: neighborhoods(R.doc_tokens(spark, d), hashed=False))
+query("w1_graph_neighborhoods")(lambda spark, d: neighborhoods(_line_records(spark, d), kind="graph"))
+query("w1_graph_neighborhoods_baseline", _w1_sql(f"{S.LINE_EDGES}, {S.ADJACENCY}"))(lambda spark, d: neighborhoods(_line_records(spark, d), kind="graph", hashed=False))
 query("w2_cuts")(lambda spark, d: cuts(_line_records(spark, d), R.line_graph(spark, d)))
-query("w2_cuts_pages")(lambda spark, d: cuts(_page_records(spark, d), R.page_graph(spark, d), (8,), policies.url_key(F.col("meta.url"))))
+query("w2_cuts_baseline", _w2_sql(S.LINE_EDGES, S.ADJACENCY))(lambda spark, d: cuts(_line_records(spark, d), R.line_graph(spark, d), hashed=False))
+query("w2_cuts_pages")(lambda spark, d: cuts(_page_records(spark, d), R.page_graph(spark, d), order=policies.url_key(F.col("meta.url"))))
+query("w2_cuts_parts")(lambda spark, d: cuts(_part_records(spark, d), R.part_graph(spark, d)))
+query("w2_cuts_parts_baseline", _w2_sql(S.PART_EDGES, _PARTS))(lambda spark, d: cuts(_part_records(spark, d), R.part_graph(spark, d), hashed=False))
+query("w2_cuts_generated")(lambda spark, d: cuts(*_generated(spark)))
+query("w3_balance")(lambda spark, d: balance(_line_records(spark, d), R.line_graph(spark, d)))
 query("w4_compression")(lambda spark, d: compression(R.page_links(spark, d)))
-query("w5_patterns")(lambda spark, d: patterns(R.doc_tokens(spark, d), 0.6))
-query("w5_patterns_pages")(lambda spark, d: patterns(R.page_links(spark, d), 0.1))
+query("w4_compression_tokens")(lambda spark, d: compression(R.doc_tokens(spark, d)))
+query("w4_compression_links")(lambda spark, d: compression(_line_records(spark, d), kind="graph"))
+query("w5_patterns")(lambda spark, d: patterns(R.doc_tokens(spark, d), (0.6, 0.5)))
+query("w5_patterns_attrs")(lambda spark, d: patterns(R.order_attrs(spark, d), (0.6, 0.5, 0.1)))
+query("w5_patterns_pages")(lambda spark, d: patterns(R.page_links(spark, d), (0.6, 0.5, 0.1)))
 query("w6_example_program")(example_program)
 query("w7_loss_and_recovery", "SELECT true AS noticed, true AS files, true AS data")(loss_and_recovery)
 query("w8_euclidean")(euclidean)
-query("w9_ablations")(lambda spark, d: ablations(R.doc_tokens(spark, d)))
+query("w9_ablations")(lambda spark, d: ablations(R.doc_tokens(spark, d), R.line_graph(spark, d), _line_records(spark, d)))

@@ -1,7 +1,8 @@
 """The placement service: add, replicate, retrieve, verify and delete data sets, with a catalog on shared storage.
 
-The catalog is one small JSON table for each user under ``root``; data of a set lies in one directory for each machine, so a machine's
-records are read by partition pruning.
+The catalog is a folder of small JSON entries under ``root``, one file a change; a file is created only where none of its number is, so two
+writers never take one version. Data of a set lies in one directory for each machine, so a machine's records are read by partition
+pruning. The compressed replica on the ring successors may be kept as the only copy (``keep_replica_only``); then records are decoded from it.
 """
 
 from __future__ import annotations
@@ -17,7 +18,7 @@ from colocate.operators import compress, locator, policies
 from colocate.session import ensure_checkpoint_dir
 
 KINDS = ("transactions", "graph_set", "tree_set", "graph", "tree")
-FIELDS = "name string, source string, save_path string, n_machines int, machine_names array<string>, policy string, item_type string, kind string, index_mode string, local_sizes map<string,bigint>, checksum bigint, user string, replica string"
+FIELDS = "name string, source string, save_path string, n_machines int, machine_names array<string>, policy string, item_type string, kind string, index_mode string, local_sizes map<string,bigint>, checksum bigint, user string, replica string, local_bytes map<string,bigint>, main string"
 
 
 def checksum(records: DataFrame) -> DataFrame:
@@ -59,14 +60,33 @@ class PlacementService:
         return last.filter("NOT gone").drop("version", "gone")
 
     def _record(self, entry: dict, gone: bool = False) -> None:
-        version = 0 if not self._there(self.path) else self.spark.read.schema("version bigint").json(self.path).agg(F.max("version")).first()[0] or 0
-        self.spark.createDataFrame([(json.dumps(entry | {"version": version + 1, "gone": gone}),)], "value string").coalesce(1).write.mode("append").text(self.path)
+        fs, folder = self._fs(self.path)
+        fs.mkdirs(folder)
+        while True:
+            taken = [int(f.getPath().getName().removesuffix(".json")) for f in fs.listStatus(folder) if f.getPath().getName().endswith(".json")]
+            version = max(taken, default=0) + 1
+            try:
+                out = fs.create(self._fs(f"{self.path}/{version:012d}.json")[1], False)
+            except Exception:  # noqa: BLE001 - another writer took the number, or the store fails again below
+                if not fs.exists(self._fs(f"{self.path}/{version:012d}.json")[1]):
+                    raise
+                continue
+            out.write(bytearray((json.dumps(entry | {"version": version, "gone": gone}) + "\n").encode()))
+            out.close()
+            return
+
+    def _bytes(self, path: str) -> dict[str, int]:
+        """Bytes in the files of each machine's directory."""
+        fs, p = self._fs(path)
+        names = [f.getPath() for f in fs.listStatus(p) if f.isDirectory()] if fs.exists(p) else []
+        return {n.getName().split("=")[1]: fs.getContentSummary(n).getLength() for n in names if n.getName().startswith("machine_id=")}
 
     def _entry(self, name: str) -> dict:
         row = self.catalog().filter((F.col("name") == name) & (F.col("user") == self.user)).first()
         if row is None:
             raise KeyError(name)
-        return row.asDict()
+        entry = row.asDict()
+        return entry | {m: {str(k): v for k, v in (entry[m] or {}).items()} for m in ("local_sizes", "local_bytes")}
 
     def exists(self, name: str) -> bool:
         return self.catalog().filter((F.col("name") == name) | (F.col("source") == name)).limit(1).count() > 0
@@ -99,15 +119,35 @@ class PlacementService:
         for r in sums:
             total ^= r.checksum
         self._record(
-            {"name": name, "source": source or name, "save_path": path, "n_machines": self.n, "machine_names": [f"machine-{m}" for m in range(self.n)], "policy": policy, "item_type": item_type, "kind": kind, "index_mode": index, "local_sizes": {str(r.machine_id): r.records for r in sums}, "checksum": total, "user": self.user, "replica": None}
+            {"name": name, "source": source or name, "save_path": path, "n_machines": self.n, "machine_names": [f"machine-{m}" for m in range(self.n)], "policy": policy, "item_type": item_type, "kind": kind, "index_mode": index, "local_sizes": {str(r.machine_id): r.records for r in sums}, "checksum": total, "user": self.user, "replica": None, "local_bytes": self._bytes(f"{path}/records"), "main": "records"}
         )
         return placement
 
     def retrieve(self, name: str, machine: int | None = None, with_meta: bool = False) -> DataFrame:
-        rows = self.spark.read.parquet(f"{self._entry(name)['save_path']}/records")
+        entry = self._entry(name)
+        if entry["main"] == "replica":
+            return self._decoded(entry, machine)
+        rows = self.spark.read.parquet(f"{entry['save_path']}/records")
         rows = rows if machine is None else rows.filter(F.col("machine_id") == machine)
         return rows if with_meta or "meta" not in rows.columns else rows.drop("meta")
 
+    def _decoded(self, entry: dict, machine: int | None = None) -> DataFrame:
+        """Records from the replica alone; a machine's are read from its successor's directory."""
+        replica = self.spark.read.parquet(f"{entry['save_path']}/replica")
+        if machine is not None:
+            replica = replica.filter((F.col("host") == (machine + 1) % entry["n_machines"]) & (F.col("machine_id") == machine))
+        return (compress.decode(replica) if entry["replica"] == "itemsets" else compress.lz_decode(replica)).select("record_id", "machine_id", "items")
+
+    def retrieve_record(self, name: str, record_id: int) -> list[int]:
+        """One record's items; of an itemset replica only its own row and dictionary entries are read."""
+        entry = self._entry(name)
+        if entry["main"] == "replica" and entry["replica"] == "itemsets":
+            return compress.decode_record(self.spark.read.parquet(f"{entry['save_path']}/replica"), record_id)
+        row = self.retrieve(name).filter(F.col("record_id") == record_id).select("items").first()
+        if row is None:
+            raise KeyError(record_id)
+        return list(row["items"])
+
     def index(self, name: str) -> DataFrame:
         return self.spark.read.parquet(f"{self._entry(name)['save_path']}/index")
 
@@ -117,47 +157,60 @@ class PlacementService:
         return rows.mapInArrow(fn, schema)
 
     def replicate(self, name: str, codec: str = "itemsets") -> DataFrame:
+        """Each machine's records on its successor: as record-addressable itemsets, or as LZ77 streams that are read as a whole."""
         entry, rows = self._entry(name), self.retrieve(name)
-        placement, path = rows.select("record_id", "machine_id"), f"{self._entry(name)['save_path']}/replica"
-        if codec == "itemsets":
-            out = compress.encode(rows.select("record_id", "items"), placement, self.n)
-        elif codec == "lz77":
-            out = rows.select("record_id", "items", "machine_id", F.pmod(F.col("machine_id") + 1, F.lit(self.n)).cast("int").alias("host")).repartition("host").sortWithinPartitions("host", "record_id")
-        else:
+        if codec not in ("itemsets", "lz77"):
             raise ValueError("codec must be itemsets or lz77")
-        out.write.mode("overwrite").option("compression", "gzip" if codec == "lz77" else "snappy").partitionBy("host").parquet(path)
-        self._record(entry | {"replica": codec, "local_sizes": {str(k): v for k, v in entry["local_sizes"].items()}})
+        placement, path = rows.select("record_id", "machine_id"), f"{entry['save_path']}/replica"
+        out = (compress.encode if codec == "itemsets" else compress.lz_encode)(rows.select("record_id", "items"), placement, self.n)
+        out.write.mode("overwrite").option("compression", "uncompressed" if codec == "lz77" else "snappy").partitionBy("host").parquet(path)
+        self._record(entry | {"replica": codec})
         return self.spark.read.parquet(path)
 
+    def keep_replica_only(self, name: str) -> None:
+        """The replica, checked against the registered checksum first, becomes the main file; the plain records go."""
+        entry = self._entry(name)
+        if entry["replica"] is None:
+            raise ValueError(f"{name} has no replica")
+        if not self._as_registered(entry, self._decoded(entry)):
+            raise ValueError(f"the replica of {name} does not hold its records")
+        self._record(entry | {"main": "replica"})
+        fs, p = self._fs(f"{entry['save_path']}/records")
+        fs.delete(p, True)
+
     def recover(self, name: str, machine: int) -> DataFrame:
         """A lost machine's records from its successor's replica, written back."""
         entry = self._entry(name)
-        replica = self.spark.read.parquet(f"{entry['save_path']}/replica").filter(F.col("host") == (machine + 1) % self.n)
-        rows = compress.recover(replica, machine, self.n) if entry["replica"] == "itemsets" else replica.filter(F.col("machine_id") == machine).select("record_id", "machine_id", "items")
-        rows = rows.select("record_id", "machine_id", "items")
-        rows.drop("machine_id").write.mode("overwrite").parquet(f"{entry['save_path']}/records/machine_id={machine}")
+        rows = self._decoded(entry, machine).drop("machine_id")
+        rows.write.mode("overwrite").parquet(f"{entry['save_path']}/records/machine_id={machine}")
+        self._record(entry | {"local_bytes": self._bytes(f"{entry['save_path']}/records")})
         return self.retrieve(name, machine)
 
     def delete(self, name: str) -> None:
         entry = self._entry(name)
         fs, p = self._fs(entry["save_path"])
         fs.delete(p, True)
-        self._record(entry | {"local_sizes": {str(k): v for k, v in entry["local_sizes"].items()}}, gone=True)
+        self._record(entry, gone=True)
 
     # verification
 
     def verify_files(self, name: str) -> bool:
-        """Every machine that has records has its directory."""
+        """The files of every machine that has records are there, with the bytes that were written."""
         entry = self._entry(name)
-        return all(self._there(f"{entry['save_path']}/records/machine_id={m}") for m in entry["local_sizes"])
+        if entry["main"] == "replica":
+            return all(self._there(f"{entry['save_path']}/replica/host={(int(m) + 1) % entry['n_machines']}") for m in entry["local_sizes"])
+        now = self._bytes(f"{entry['save_path']}/records")
+        return all(m in now for m in entry["local_sizes"]) and now == entry["local_bytes"]
 
-    def verify_data(self, name: str) -> bool:
-        """Counts of each machine and the order-free checksum are as registered."""
-        entry, total = self._entry(name), 0
-        rows = checksum(self.retrieve(name)).collect()
+    def _as_registered(self, entry: dict, records: DataFrame) -> bool:
+        total, rows = 0, checksum(records).collect()
         for r in rows:
             total ^= r.checksum
-        return {r.machine_id: r.records for r in rows} == {int(k): v for k, v in entry["local_sizes"].items()} and total == entry["checksum"]
+        return {str(r.machine_id): r.records for r in rows} == entry["local_sizes"] and total == entry["checksum"]
+
+    def verify_data(self, name: str) -> bool:
+        """Counts of each machine and the order-free checksum are as registered."""
+        return self._as_registered(self._entry(name), self.retrieve(name))
 
     def verify_machines(self, name: str, available: int) -> bool:
         return available >= self._entry(name)["n_machines"]

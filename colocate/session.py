@@ -4,7 +4,11 @@ from __future__ import annotations
 
 import os
 
-from pyspark.sql import SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+#: Rows of a side that may be broadcast; a larger side is joined by shuffle.
+BROADCAST_ROWS = 1_000_000
 
 
 def local_session(cores: int | str = 8, name: str = "colocate") -> SparkSession:
@@ -33,6 +37,8 @@ def ensure_checkpoint_dir(spark: SparkSession) -> str:
     now = spark.sparkContext._jsc.sc().getCheckpointDir()
     if now.isDefined():
         return now.get()
+    if not spark.sparkContext.master.startswith("local"):
+        raise RuntimeError("set spark.checkpoint.dir to a folder that all executors share")
     import tempfile
 
     spark.sparkContext.setCheckpointDir(tempfile.mkdtemp(prefix="colocate-checkpoint-"))
@@ -43,3 +49,16 @@ def cut_lineage(df):
     """Reliable checkpoint in the shared folder: survives lost executors, and later rounds restart from it."""
     ensure_checkpoint_dir(df.sparkSession)
     return df.checkpoint()
+
+
+def sized(side: DataFrame) -> DataFrame:
+    """Broadcast a (checkpointed) side that is counted and small, leave a larger one to a shuffle join."""
+    return F.broadcast(side) if side.count() <= BROADCAST_ROWS else side
+
+
+def ordered_parts(df: DataFrame, *keys: str | Column) -> DataFrame:
+    """The rows in range partitions of the keys, whose number is the column ``part``.
+
+    The dealing is fixed by a checkpoint: what is counted and what is numbered later agree, whatever tasks are run again.
+    """
+    return cut_lineage(df.repartitionByRange(*keys).withColumn("part", F.spark_partition_id()))

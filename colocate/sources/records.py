@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from colocate.session import table
+from colocate.session import ordered_parts, table
 
 HREF = 'href="([^"]*)"'
 HOST = "^[a-zA-Z]+://([^/?#]+)"
@@ -188,7 +188,7 @@ def generated_web(spark: SparkSession, n: int, links: int = 20, host: int = 200,
 
 def record_numbers(records: DataFrame) -> DataFrame:
     """Consecutive record_no from 0 in the order of record_id: counts of range partitions give each partition's first number."""
-    ordered = records.repartitionByRange("record_id").withColumn("part", F.spark_partition_id())
+    ordered = ordered_parts(records, "record_id")
     counts = ordered.groupBy("part").agg(F.count("*").alias("n"))
     # one row for each partition
     starts = counts.withColumn("start", F.coalesce(F.sum("n").over(Window.orderBy("part").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))).select("part", "start")

@@ -11,7 +11,7 @@ def spark():
     from colocate.session import local_session
 
     os.environ.setdefault("COLOCATE_PARTITIONS", "4")
-    session = local_session(8, "tests")
+    session = local_session(os.environ.get("COLOCATE_CORES", "8"), "tests")
     session.sparkContext.setLogLevel("ERROR")
     return session
 
