@@ -2,7 +2,7 @@
 
 A text, with white-space runs made one space, is cut where its own content says so; each chunk gets an
 8-byte identifier that is verified against the chunk's SHA-256 over the whole corpus, and two documents are
-equal when their ordered identifier lists (recipes) are equal. Long texts are read once, where they lie:
+equal when their ordered identifier lists (recipes) are equal, which their SHA-256 tells. Long texts are read once, where they lie:
 only identifiers, digests and recipes travel.
 
 Defined results: null text counts as empty, an empty text has an empty recipe and equals every other
@@ -56,13 +56,14 @@ def group_equal(parts: DataFrame, collided: DataFrame) -> DataFrame:
 
     Where a recipe has collided identifiers, the digests of those chunks, in order, are part of it.
     """
-    ids = F.transform("parts", lambda p: p["chunk_id"])
+    listing = F.concat_ws(",", F.transform("parts", lambda p: p["chunk_id"].cast("string")))
     if collided.limit(1).count():
         doubtful = parts.select("row", F.posexplode("parts").alias("pos", "p")).select("row", "pos", "p.chunk_id", "p.chunk_sha").join(sized(collided), "chunk_id", "left_semi")
         shas = doubtful.groupBy("row").agg(F.array_sort(F.collect_list(F.struct("pos", "chunk_sha"))).alias("shas"))
-        listed = parts.join(shas, "row", "left").withColumn("recipe", F.struct(ids.alias("ids"), "shas"))
-    else:
-        listed = parts.withColumn("recipe", ids)
+        parts = parts.join(shas, "row", "left")
+        listing = F.concat_ws("|", listing, F.concat_ws(",", F.transform("shas", lambda s: F.hex(s["chunk_sha"]))))
+    # lists of any length are compared, and travel, as their 256-bit digests
+    listed = parts.withColumn("recipe", F.unhex(F.sha2(listing, 256)))
     listed = listed.select("doc_id", "text_sha256", "recipe", F.size("parts").cast("long").alias("n_chunks"))
     groups = listed.groupBy("recipe").agg(F.min("doc_id").alias("keep_id"), F.count("*").alias("group_size"))
     # a recipe that very many documents have is looked up by broadcast: no task holds all its rows
