@@ -10,6 +10,7 @@ from colocate.operators import prefix_groups as P
 from colocate.operators.thinning import merged_signatures, thinning_signatures
 from colocate.service import PlacementService
 from colocate.session import ensure_checkpoint_dir
+from colocate.sources import flatrec
 
 
 def records_of(spark, rows):
@@ -180,6 +181,27 @@ def test_large_inputs_take_other_plans(spark, monkeypatch):
     assert policies.place(records, "minhash", 4).count() == 400 and used[0] == 400 and used[1][1] == "transactions"
 
 
+# flat records
+
+
+def test_flat_records_of_many_splits_and_failed_jobs(spark, tmp_path, monkeypatch):
+    flatrec.register(spark)
+    path = "file://" + str(tmp_path / "flat")
+    frame = lambda low, high: spark.range(low, high, 1, 2).selectExpr("id AS record_id", "sequence(id, id + id % 5) AS items", "concat('<m', id, ' é\n>') AS meta")
+    save = lambda df, mode: df.write.format("flatrec").option("path", path).mode(mode).save()
+    read = lambda: sorted((r.record_id, tuple(r["items"]), r.meta) for r in spark.read.format("flatrec").option("path", path).load().collect())
+    save(frame(0, 120_000), "append")
+    want = [(n, tuple(range(n, n + n % 5 + 1)), f"<m{n} é\n>") for n in range(120_000)]
+    assert read() == want
+    files = sorted(p.name for p in (tmp_path / "flat").iterdir())
+    bad = frame(0, 10).selectExpr("record_id", "if(record_id = 9, array(cast(raise_error('no') AS bigint)), items) AS items", "meta")
+    with pytest.raises(Exception, match="no"):
+        save(bad, "overwrite")
+    assert sorted(p.name for p in (tmp_path / "flat").iterdir()) == files and len(read()) == 120_000
+    save(frame(5, 9), "overwrite")
+    assert read() == want[5:9]
+
+
 # service
 
 
