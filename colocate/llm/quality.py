@@ -11,7 +11,7 @@ training, and score all documents.
 Bounds: at most ``most_labelled`` labelled rows (smallest hash of doc_id) are used to fit; ``good_strata`` and
 ``low_strata`` rows of each label go from view to view in a round, chosen among all documents.
 
-Defined results: null text counts as empty and scores like any text; null lang, source or length is a value of its own;
+Defined results: null text counts as empty and scores like any text; null lang or source is a value of its own, a null length is the text's;
 without labels of both classes every document scores 0.5 and is kept; quality labels other than 0 and 1 count as none;
 repeated rows score alike; ties of sureness go to the smaller doc_id.
 """
@@ -72,9 +72,10 @@ def content_view(data: bytes) -> np.ndarray:
     return out
 
 
-def metadata_view(lang: str | None, source: str | None, n_chars: int | None) -> np.ndarray:
+def metadata_view(lang: str | None, source: str | None, n_chars: int | None, length: int = 0) -> np.ndarray:
+    """The stated length (the text's own, and a mark, where none is stated), language and source."""
     out = np.zeros(4 + SOURCES + LANGS, dtype=np.float32)
-    size = float(np.log1p(max(n_chars or 0, 0)))
+    size = float(np.log1p(max(length if n_chars is None else n_chars, 0)))
     out[:4] = (1.0, size, size * size / 10, float(n_chars is None))
     out[4 + zlib.crc32((source or "").encode()) % SOURCES] = 0.3
     out[4 + SOURCES + zlib.crc32((lang or "").encode()) % LANGS] = 0.3
@@ -170,8 +171,9 @@ def _views(batch) -> tuple[np.ndarray, np.ndarray]:
     texts, lang, source, n = batch.column(1), *(batch.column(i).to_pylist() for i in (2, 3, 4))
     content, metadata = np.zeros((len(lang), BUCKETS + LAYOUT), dtype=np.float32), np.zeros((len(lang), 4 + SOURCES + LANGS), dtype=np.float32)
     for k, t in enumerate(texts):
-        content[k] = content_view((t.as_py() or "").encode("utf-8", "surrogatepass"))
-        metadata[k] = metadata_view(lang[k], source[k], n[k])
+        text = t.as_py() or ""
+        content[k] = content_view(text.encode("utf-8", "surrogatepass"))
+        metadata[k] = metadata_view(lang[k], source[k], n[k], len(text))
     return content, metadata
 
 
