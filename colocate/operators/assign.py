@@ -144,10 +144,12 @@ def assign_by_links(groups, records, n_machines: int, cap_factor: float = 1.1, m
     return _assign(groups, records, lambda n, cap: LinkAssigner(n, cap, balance, fallback), n_machines, cap_factor, mode, shards, weight)
 
 
-def assign_by_content(groups, records, n_machines: int, cap_factor: float = 1.1, bound: int = 5000, mode: str = "exact", shards: int = 4, waves: int = 8, tie_break: str = "least_loaded", signature_kind: str = "multiset", balance: float = 1.0, weight: str = "items") -> DataFrame:
-    """record_id, machine_id for numbered groups of transactions."""
+def assign_by_content(groups, records, n_machines: int, cap_factor: float = 1.1, bound: int = 5000, mode: str = "exact", shards: int = 4, waves: int = 8, tie_break: str = "least_loaded", signature_kind: str = "multiset", balance: float = 1.0, weight: str = "items", signature_impl: str = "thinning") -> DataFrame:
+    """record_id, machine_id for numbered groups of transactions. signature_impl 'theta' (waves only): machines are known by theta sketches."""
+    if signature_impl not in ("thinning", "theta") or signature_impl == "theta" and mode != "waves":
+        raise ValueError("signature_impl must be thinning, or theta in mode waves")
     if mode == "waves":
-        return _waves(groups, records, n_machines, cap_factor, waves, balance, lambda rows: ContentVotes(rows, bound))
+        return _waves(groups, records, n_machines, cap_factor, waves, balance, ThetaVotes if signature_impl == "theta" else lambda rows: ContentVotes(rows, bound))
     return _assign(groups, records, lambda n, cap: ContentAssigner(n, cap, bound, signature_kind, tie_break, balance), n_machines, cap_factor, mode, shards, weight)
 
 
@@ -200,6 +202,32 @@ class ContentVotes:
         self.signature = cut_lineage(thinning_signatures(held, self.bound) if self.signature is None else merged_signatures(self.signature, held, self.bound))
 
 
+class ThetaVotes:
+    """Votes of a wave by theta sketches: the estimated number of items that a group's union and a machine have in common.
+
+    A machine's sketch is the union of its groups' sketches, so a wave reads its own items alone; there is one sketch a machine.
+    """
+
+    def __init__(self, rows: DataFrame, entries_log2: int = 10):
+        self.log2 = entries_log2
+        items = rows.select("group_no", F.explode("items").alias("item"))
+        self.sketches = cut_lineage(items.groupBy("group_no").agg(F.theta_sketch_agg("item", entries_log2).alias("sketch")).repartitionByRange("group_no"))
+        self.held = None
+
+    def votes(self, first: int, last: int) -> DataFrame | None:
+        if self.held is None:
+            return None
+        mine = self.sketches.filter(F.col("group_no").between(first, last))
+        both = mine.crossJoin(F.broadcast(self.held.withColumnRenamed("sketch", "other")))  # one row a machine
+        votes = F.theta_sketch_estimate(F.theta_intersection("sketch", "other"))
+        return both.select("group_no", "machine_id", votes.alias("votes")).filter("votes > 0")
+
+    def placed(self, chosen: DataFrame) -> None:
+        now = self.sketches.join(chosen.select("group_no", "machine_id"), "group_no").select("machine_id", "sketch")
+        every = now if self.held is None else self.held.unionByName(now)
+        self.held = cut_lineage(every.groupBy("machine_id").agg(F.theta_union_agg("sketch", self.log2).alias("sketch")))
+
+
 def _waves(groups, records, n: int, cap_factor: float, waves: int, balance: float, voting, fallback: str = "least_loaded") -> DataFrame:
     """State between waves: the machine of each group, and what ``voting`` keeps; records are read for their sizes, and at the end."""
     rows = cut_lineage(groups.select("record_id", "group_no").join(records.select("record_id", "items"), "record_id"))

@@ -103,38 +103,63 @@ def decode_items(items, dictionary: dict[int, list[int]]) -> list[int]:
     return sorted(out)
 
 
-def blocks_of(records: DataFrame, placement: DataFrame, threshold: int = 200, k: int = 4) -> DataFrame:
-    """machine_id, block, record_id, items."""
+SCOPES = ("machine", "global")
+
+
+def blocks_of(records: DataFrame, placement: DataFrame, threshold: int = 200, k: int = 4, scope: str = "machine") -> DataFrame:
+    """machine_id, block, record_id, items: blocks of similar records of one machine, or of all machines."""
+    if scope not in SCOPES:
+        raise ValueError(f"scope must be one of {SCOPES}")
     placed = records.join(placement, "record_id")
     signed = MinHash(k).sign(placed).join(placement, "record_id")
-    groups = group_by_prefix(signed, threshold, chunk="machine_id").select("record_id", "prefix")
+    groups = group_by_prefix(signed, threshold, chunk="machine_id" if scope == "machine" else None).select("record_id", "prefix")
     return placed.join(groups, "record_id").select("machine_id", F.xxhash64("prefix").alias("block"), "record_id", "items")
 
 
-def encode(records: DataFrame, placement: DataFrame, n_machines: int, threshold: int = 200, passes: int = 3) -> DataFrame:
-    """machine_id, host (its ring successor), block, kind ('record'|'pattern'), id, words: one row for each record and dictionary entry."""
+def _used(words, patterns: dict[int, list[int]]) -> set[int]:
+    """The patterns that words need, at any depth."""
+    out, todo = set(), [x for x in words if x >= POINTER]
+    while todo:
+        x = todo.pop()
+        if x not in out:
+            out.add(x)
+            todo += [y for y in patterns[x] if y >= POINTER]
+    return out
+
+
+def encode(records: DataFrame, placement: DataFrame, n_machines: int, threshold: int = 200, passes: int = 3, scope: str = "machine") -> DataFrame:
+    """machine_id, host (its ring successor), block, kind ('record'|'pattern'), id, words: one row for each record and dictionary entry.
+
+    scope 'machine': patterns of each machine's own records. 'global': patterns of similar records wherever they lie, as if there
+    were one machine; an entry then lies on every machine whose records need it, so that each still decodes alone.
+    """
     if dict(records.dtypes)["items"] in ("array<float>", "array<double>"):
         raise ValueError("ordered vectors are not item sets; use the LZ77 replica")
 
     def run(table: pa.Table) -> pa.Table:
-        rows = sorted(zip(table.column("record_id").to_pylist(), table.column("items").to_pylist(), strict=True))
-        if any(x >= POINTER for _, items in rows for x in items):
+        rows = sorted(zip(*(table.column(c).to_pylist() for c in ("record_id", "items", "machine_id")), strict=True))
+        if any(x >= POINTER for _, items, _ in rows for x in items):
             raise ValueError("items must be below 2^62")
-        encoded, patterns = compress_block(rows, passes)
-        machine, block = (table.column(c)[0].as_py() for c in ("machine_id", "block"))
-        kinds = ["record"] * len(encoded) + ["pattern"] * len(patterns)
+        encoded, patterns = compress_block([r[:2] for r in rows], passes)
+        out, block = [], table.column("block")[0].as_py()
+        for machine in sorted({m for _, _, m in rows}):
+            mine = [(r, encoded[r]) for r, _, m in rows if m == machine]
+            out += [(machine, "record", r, words) for r, words in mine]
+            out += [(machine, "pattern", x, patterns[x]) for x in sorted(_used((x for _, words in mine for x in words), patterns))]
+        machines, kinds, ids, words = (list(c) for c in zip(*out, strict=True))
         return pa.table(
             {
-                "machine_id": pa.array([machine] * len(kinds), pa.int32()),
-                "host": pa.array([(machine + 1) % n_machines] * len(kinds), pa.int32()),
-                "block": pa.array([block] * len(kinds), pa.int64()),
+                "machine_id": pa.array(machines, pa.int32()),
+                "host": pa.array([(m + 1) % n_machines for m in machines], pa.int32()),
+                "block": pa.array([block] * len(out), pa.int64()),
                 "kind": pa.array(kinds, pa.string()),
-                "id": pa.array([*encoded, *patterns], pa.int64()),
-                "words": pa.array([*encoded.values(), *patterns.values()], pa.list_(pa.int64())),
+                "id": pa.array(ids, pa.int64()),
+                "words": pa.array(words, pa.list_(pa.int64())),
             }
         )
 
-    return blocks_of(records, placement, threshold).groupBy("machine_id", "block").applyInArrow(run, ENCODED)
+    keys = ["machine_id", "block"] if scope == "machine" else ["block"]
+    return blocks_of(records, placement, threshold, scope=scope).groupBy(*keys).applyInArrow(run, ENCODED)
 
 
 def flat_dictionary(encoded: DataFrame) -> DataFrame:
@@ -183,14 +208,14 @@ def compression_ratio(encoded: DataFrame, records: DataFrame) -> DataFrame:
 
 
 def layout_sizes(encoded: DataFrame) -> DataFrame:
-    """layout, bytes: packed words alone; with an 8-byte offset a record and entry (records are found without a scan); with a length word instead (read in order); and with delta-coded variable-length words."""
+    """layout, bytes: packed words alone; with each pattern written out where it is used first instead of in a dictionary, which saves that pointer; with an 8-byte offset a record and entry (records are found without a scan); with a length word instead (read in order); and with delta-coded variable-length words."""
     plain = F.transform("words", lambda w: F.when(w >= POINTER, w - POINTER).otherwise(w))
     encoded = encoded.select("kind", "words", plain.alias("plain"))
     deltas = F.transform("plain", lambda w, k: w - F.coalesce(F.get("plain", k - 1), F.lit(0)))
     width = F.aggregate(deltas, F.lit(0), lambda s, d: s + F.greatest(F.lit(1), F.ceil(F.log2(F.abs(d) + 1) / 7).cast("int")))
     entry = F.when(F.col("kind") == "pattern", 1).otherwise(0)
-    sums = encoded.agg(F.sum((F.size("words") + entry) * WORD).alias("packed"), (F.count("*") * 8).alias("index"), (F.count("*") * WORD).alias("lengths"), F.sum(width + entry * WORD).alias("varint"))
-    rows = F.explode(F.array(*[F.struct(F.lit(n).alias("layout"), b.cast("long").alias("bytes")) for n, b in (("packed", F.col("packed")), ("indexed", F.col("packed") + F.col("index")), ("lengths", F.col("packed") + F.col("lengths")), ("delta_varint", F.col("varint") + F.col("index")))]))
+    sums = encoded.agg(F.sum((F.size("words") + entry) * WORD).alias("packed"), (F.count("*") * 8).alias("index"), (F.count("*") * WORD).alias("lengths"), F.sum(entry * WORD).alias("entries"), F.sum(width + entry * WORD).alias("varint"))
+    rows = F.explode(F.array(*[F.struct(F.lit(n).alias("layout"), b.cast("long").alias("bytes")) for n, b in (("packed", F.col("packed")), ("inline_first", F.col("packed") - F.col("entries")), ("indexed", F.col("packed") + F.col("index")), ("lengths", F.col("packed") + F.col("lengths")), ("delta_varint", F.col("varint") + F.col("index")))]))
     return sums.select(rows.alias("r")).select("r.*")
 
 

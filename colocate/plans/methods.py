@@ -279,6 +279,7 @@ _POLICIES = {
     "hashed": (lambda spark, d: content_placement(spark, d, family=H.CustomHash(_smallest_items, K)), R.doc_tokens, H.CustomHash(_smallest_items, K), S.TOK),
     "approx": (lambda spark, d: content_placement(spark, d, family=H.FrequencyRank(K)), R.doc_tokens, H.FrequencyRank(K), S.TOK),
     "content_waves": (lambda spark, d: content_placement(spark, d, mode="waves", waves=3), R.doc_tokens, H.MinHash(K), S.TOK),
+    "content_theta": (lambda spark, d: content_placement(spark, d, mode="waves", waves=3, signature_impl="theta"), R.doc_tokens, H.MinHash(K), S.TOK),
     "content_shards": (lambda spark, d: content_placement(spark, d, mode="shards"), R.doc_tokens, H.MinHash(K), S.TOK),
     "links_exact": (lambda spark, d: link_placement(spark, d), _line_records, H.MinHash(K), _LINE_TOK),
     "links_waves": (lambda spark, d: link_placement(spark, d, mode="waves", waves=3), _line_records, H.MinHash(K), _LINE_TOK),
@@ -391,6 +392,9 @@ query("m_survivable_losses", "SELECT a, b, (a + 1) % 8 <> b AND (b + 1) % 8 <> a
 query("m_compress_roundtrip", f"WITH {S.LINKS} SELECT record_id, array_to_string(items, ',') AS items FROM tok")(lambda spark, d: compress.decode(_encoded(spark, d)).select("record_id", joined("items").alias("items")))
 query("m_compress_ratio")(lambda spark, d: compress.compression_ratio(_encoded(spark, d), R.page_links(spark, d)))
 query("m_compress_tokens_ratio")(lambda spark, d: compress.compression_ratio(_encoded(spark, d, R.doc_tokens, N, 50), R.doc_tokens(spark, d)))
+query("m_compress_global_scope", f"WITH {S.LINKS} SELECT record_id, CAST(record_id % {N} AS INTEGER) AS machine_id, array_to_string(items, ',') AS items FROM tok")(
+    lambda spark, d: compress.decode(compress.encode(R.page_links(spark, d), _round_robin(R.page_links(spark, d)), N, scope="global")).select("record_id", "machine_id", joined("items").alias("items"))
+)
 query("m_compress_layouts")(lambda spark, d: compress.layout_sizes(_encoded(spark, d)))
 query("m_lz_roundtrip", f"WITH {S.LINKS} SELECT record_id, CAST(record_id % {N} AS INTEGER) AS machine_id, array_to_string(items, ',') AS items FROM tok")(
     lambda spark, d: compress.lz_decode(compress.lz_encode(R.page_links(spark, d), _round_robin(R.page_links(spark, d)), N, 1 << 14)).select("record_id", "machine_id", joined("items").alias("items"))
@@ -447,6 +451,8 @@ query("m_retention_ring", S.retention(S.ring(N), Q))(lambda spark, d: _retention
 query("m_retention_content_pages", S.retention(_PAGE_GROUPS, Q, tok=S.LINKS))(lambda spark, d: measures.neighborhood_retention(R.page_links(spark, d), page_content(spark, d), Q))
 query("m_retention_rr_pages", S.retention(S.round_robin(N), Q, tok=S.LINKS))(lambda spark, d: measures.neighborhood_retention(R.page_links(spark, d), _round_robin(R.page_links(spark, d)), Q))
 query("m_retention_minhash")(lambda spark, d: _retention(spark, d, content_placement(spark, d)))
+query("m_retention_theta")(lambda spark, d: _retention(spark, d, content_placement(spark, d, mode="waves", waves=8, signature_impl="theta")))
+query("m_retention_waves")(lambda spark, d: _retention(spark, d, content_placement(spark, d, mode="waves", waves=8)))
 query("m_retention_approx")(lambda spark, d: _retention(spark, d, content_placement(spark, d, family=H.FrequencyRank(K))))
 
 

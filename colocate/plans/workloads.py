@@ -15,7 +15,7 @@ from colocate.sources import records as R
 
 K, T = 8, 20
 #: Cluster sizes of the queries; ``bench.py --machines`` runs W1 and W2 on up to 1024.
-MACHINES = (8, 32, 128)
+MACHINES = (4, 8, 32, 128)
 
 
 def _union(rows: list[DataFrame]) -> DataFrame:

@@ -48,6 +48,16 @@ def test_block_compressor_keeps_what_it_replaces():
         assert {r: compress.decode_items(x, patterns) for r, x in packed.items()} == dict(rows)
 
 
+def test_global_scope_decodes_on_each_machine(spark):
+    base = list(range(1000, 1100))
+    records = records_of(spark, [(n, sorted(base + [n])) for n in range(60)] + [(90, [])])
+    placed = policies.place_round_robin(records, 6)
+    own, wide = (compress.encode(records, placed, 6, threshold=1000, scope=s).cache() for s in compress.SCOPES)
+    assert sets(compress.decode(wide)) == sets(records) == sets(compress.decode(own))
+    for lost in range(6):
+        assert sets(compress.recover(wide, lost, 6)) == {r: x for r, x in sets(records).items() if r % 6 == lost}
+
+
 def test_lz_streams_round_trip(spark):
     random.seed(6)
     records = records_of(spark, [(n - 5, sorted(random.sample(range(1 << 40), random.randint(0, 30)))) for n in range(200)])
@@ -173,6 +183,15 @@ def test_waves_of_one_group_equal_the_exact_content_assigner(spark):
     assert set(waves) == set(exact) and len({waves[n] for n in range(24)}) == 3
 
 
+def test_theta_waves_follow_content(spark):
+    records = records_of(spark, [(n, list(range(1000 * (n % 3), 1000 * (n % 3) + 50))) for n in range(60)])
+    groups = spark.createDataFrame([(n, n) for n in range(60)], "record_id long, group_no long")
+    placed = dict(assign.assign_by_content(groups, records, 3, cap_factor=3, mode="waves", waves=20, signature_impl="theta").collect())
+    assert all(placed[n] == placed[n % 3] for n in range(60)) and len(set(placed.values())) == 3
+    with pytest.raises(ValueError):
+        assign.assign_by_content(groups, records, 3, signature_impl="theta")
+
+
 def test_large_inputs_take_other_plans(spark, monkeypatch):
     records = records_of(spark, [(n, [n % 50, 60 + n % 7]) for n in range(400)])
     used = []
