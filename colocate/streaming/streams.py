@@ -9,7 +9,6 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from colocate.functions.hashing import MinHash
-from colocate.operators.prefix_groups import entries
 from colocate.operators.thinning import ThinningSignature
 from colocate.session import ensure_checkpoint_dir
 
@@ -89,22 +88,30 @@ def thinning_state(spark, sf_dir, n_machines: int, bound: int) -> DataFrame:
 
 def ingest(spark, sf_dir, n_machines: int, path: str, k: int = 4) -> DataFrame:
     """Micro-batches of (user, day) records: signature, then the machine that holds most records of the same first entry, else
-    the least loaded; appended under the batch id, so a batch that runs again replaces itself."""
+    the least loaded ones in turn; appended under the batch id, so a batch that runs again replaces itself.
+
+    What a batch needs of the earlier ones is the state that the one before left: records by first entry and machine. Of the
+    records themselves only the ids are read, to leave out those that are there already.
+    """
     from colocate.sources.records import word_id
 
     rows = event_stream(spark, sf_dir).select((F.col("user_id") * 100000 + F.datediff(F.to_date("ts"), F.lit("1970-01-01").cast("date"))).alias("record_id"), word_id(F.col("event_type")).alias("item"))
 
     def load(batch: DataFrame, batch_id: int) -> None:
         records = batch.groupBy("record_id").agg(F.array_sort(F.collect_set("item")).alias("items"))
-        signed = MinHash(k).sign(records)
-        known = spark.read.parquet(path).filter(F.col("batch") != batch_id) if _has_rows(spark, path) else None
-        key = F.pmod(F.xxhash64(*entries(signed)[:1]), F.lit(n_machines)).cast("int")
-        placed = signed.select("record_id", "h1", key.alias("machine_id"))
-        if known is not None:
-            votes = known.groupBy("h1", "machine_id").agg(F.count("*").alias("n")).groupBy("h1").agg(F.max_by("machine_id", "n").alias("best"))
-            placed = placed.join(votes, "h1", "left").select("record_id", "h1", F.coalesce("best", "machine_id").alias("machine_id"))
-            placed = placed.join(known.select("record_id"), "record_id", "left_anti")
+        signed = MinHash(k).sign(records).select("record_id", "h1")
+        before = f"{path}_state/batch={batch_id - 1}"
+        state = spark.read.parquet(before) if _has_rows(spark, before) else spark.createDataFrame([], "h1 long, machine_id int, n long")
+        loads = {m: 0 for m in range(n_machines)} | {r.machine_id: r.n for r in state.groupBy("machine_id").agg(F.sum("n").alias("n")).collect()}
+        order = F.array(*[F.lit(m) for m in sorted(loads, key=lambda m: (loads[m], m))])
+        turn = F.element_at(order, (F.pmod(F.xxhash64("h1"), F.lit(n_machines)) + 1).cast("int"))
+        votes = state.groupBy("h1").agg(F.max(F.struct("n", (-F.col("machine_id")).alias("m"))).alias("v")).select("h1", (-F.col("v.m")).alias("best"))
+        placed = signed.join(votes, "h1", "left").select("record_id", "h1", F.coalesce("best", turn).cast("int").alias("machine_id"))
+        if _has_rows(spark, path):
+            placed = placed.join(spark.read.parquet(path).filter(F.col("batch") != batch_id).select("record_id"), "record_id", "left_anti")
         placed.write.mode("overwrite").parquet(f"{path}/batch={batch_id}")
+        now = spark.read.parquet(f"{path}/batch={batch_id}").groupBy("h1", "machine_id").agg(F.count("*").alias("n"))
+        state.unionByName(now).groupBy("h1", "machine_id").agg(F.sum("n").alias("n")).write.mode("overwrite").parquet(f"{path}_state/batch={batch_id}")
 
     rows.writeStream.foreachBatch(load).option("checkpointLocation", f"{ensure_checkpoint_dir(spark)}/ingest-{uuid.uuid4().hex}").trigger(availableNow=True).start().awaitTermination()
     return spark.read.parquet(path).select("record_id", "machine_id")
