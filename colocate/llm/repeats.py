@@ -4,7 +4,8 @@ Candidates first: of every 50-byte string the smallest hashed 24-byte piece is l
 travel); a string whose piece stands in one document alone cannot repeat. What is left of a document is cut into stretches of start
 positions with the same smallest hashed 12-byte piece (32 starts at most), so all occurrences of a string meet in the bucket of that piece.
 
-A bucket is a collection of many short documents; equal stretches enter it once. Its Burrows-Wheeler order is built by columns: from the
+A bucket is a collection of many short documents; equal stretches enter it once, and of those that lie in one part of the rows only the
+smallest document's is sent to it, so that a passage of very many documents gives a bucket one stretch a part. Its Burrows-Wheeler order is built by columns: from the
 right, each round puts one more symbol of every document in front and moves the suffixes to their places by one sequential, stable
 pass over the preceding symbols; in the last 50 rounds the borders between common prefixes move along, one symbol deeper each round,
 so that in the end neighbours without a border are equal in 50 bytes. A bucket's columns are bounded, so the sequential files of the
@@ -345,7 +346,10 @@ def shared_pieces(packed: DataFrame, parts: int) -> DataFrame:
 
 
 def packed_stretches(rows: DataFrame, shared: DataFrame, buckets: int) -> DataFrame:
-    """bucket, payload: doc_id, checksum, place and number of starts of candidate stretches, and their bytes."""
+    """bucket, payload: doc_id, checksum, place, number of starts and a tag of candidate stretches, and their bytes.
+
+    No starts: the stretch is known to be repeated, has no bytes here, and its length is the tag.
+    """
 
     def run(left: pa.Table, right: pa.Table) -> pa.Table:
         got = [_unlisted(x.as_py()) for x in right.column("payload")]
@@ -367,11 +371,21 @@ def packed_stretches(rows: DataFrame, shared: DataFrame, buckets: int) -> DataFr
             keep = np.isin(same[doc[turn]].astype(U) << U(40) | ours[turn] & U(LOW_MASK), np.unique(number.astype(U) << U(40) | key))
             keep = np.repeat(keep, np.diff(np.r_[turn, len(at)]))
             place, starts, doc, value = stretches(data, at[keep], doc[keep])
+            size = starts + SPAN - 1
+            # a stretch that a smaller document of this part has as a whole is repeated whatever the other parts hold
+            first, which = distinct_strings(data, place, size)
+            least = np.full(len(first), LAST)
+            np.minimum.at(least, which, own[doc])
+            known = own[doc] > least[which]
             mixed = mix(value.astype(U))
-            bucket = (mixed >> U(32)) * U(buckets) >> U(32)
+            # so its verdict only passes through a bucket, any bucket
+            spread = np.where(known, mix(place.astype(U) ^ (sums[doc].astype(U) << U(32))), mixed)
+            bucket = (spread >> U(32)) * U(buckets) >> U(32)
             local = (place - edges[doc]).astype("<u4")
-            for name, (i, c, p, n, x, w) in _by_bucket(bucket, [own[doc], sums[doc], local, starts.astype(np.uint8), (mixed & U(0xFFFF)).astype("<u2"), place]):
-                found.append((name, _pack(i, c, p, n, x, collect_bytes(data, w, n.astype(np.int64) + SPAN - 1))))
+            n_sent = np.where(known, 0, starts).astype(np.uint8)
+            tag = np.where(known, size.astype(U), mixed & U(0xFFFF)).astype("<u2")
+            for name, (i, c, p, n, x, w) in _by_bucket(bucket, [own[doc], sums[doc], local, n_sent, tag, place]):
+                found.append((name, _pack(i, c, p, n, x, collect_bytes(data, w, np.where(n > 0, n.astype(np.int64) + SPAN - 1, 0)))))
         return pa.table({"bucket": pa.array([n for n, _ in found], pa.int32()), "payload": pa.array([b for _, b in found], pa.binary())})
 
     return rows.groupBy("part").cogroup(shared.groupBy("part")).applyInArrow(run, "bucket int, payload binary")
@@ -385,11 +399,12 @@ def repeated_spans(packed: DataFrame, doc_buckets: int) -> DataFrame:
         ids, check, place, starts, mixed, data = (np.concatenate(c) for c in zip(*got, strict=True))
         del got
         starts = starts.astype(np.int64)
-        size = starts + SPAN - 1
+        size = np.where(starts > 0, starts + SPAN - 1, 0)
         begin, sets = np.cumsum(size) - size, min((1 << 16) - 1, len(data) // COLLECTION_BYTES + 1)
-        found = []
+        known = np.flatnonzero(starts == 0)
+        found = [(known, np.zeros(len(known), dtype=np.int64), mixed[known].astype(np.int64))]
         for j in range(sets):
-            rows = np.flatnonzero(mixed % np.uint16(sets) == j)
+            rows = np.flatnonzero((mixed % np.uint16(sets) == j) & (starts > 0))
             if len(rows):
                 r, x, y = bucket_spans(collect_bytes(data, begin[rows], size[rows]), starts[rows], ids[rows])
                 found.append((rows[r], x, y))
