@@ -39,7 +39,9 @@ TEXT_BYTES = 2 << 20
 #: Bytes of text whose signatures share a bucket.
 BUCKET_BYTES = 16 << 20
 #: Of a signature; its bucket is known beside them, and what still collides is only one more pair to verify.
-SIGNATURE_BITS = 30
+SIGNATURE_BITS = 29
+#: Sets of one pack that share a signature, from which on one of them stands for all in the signature's bucket.
+LOCAL_HOT = 24
 #: Of a set's identity, in buckets; names that collide stand for all their sets.
 NAME_BYTES = 5
 #: Signatures that are packed at once.
@@ -163,7 +165,7 @@ def document_sets(docs: DataFrame) -> DataFrame:
 
 
 def packed_signatures(docs: DataFrame, buckets: int) -> DataFrame:
-    """bucket, payload: for each signature 30 bits and two marks (first of its set, of the set's own band), then the five-byte names of the sets."""
+    """bucket, payload: for each signature 29 bits and three marks (of the set's own band, first of its set, standing for several), then the five-byte names of the sets."""
 
     def run(batches):
         seen: set[bytes] = set()
@@ -189,34 +191,76 @@ def packed_signatures(docs: DataFrame, buckets: int) -> DataFrame:
             return
         sig, own, owner = np.concatenate(sigs), np.concatenate(owns), np.repeat(np.arange(len(names)), [len(s) for s in sigs])
         all_names = np.frombuffer(b"".join(names), dtype=np.uint8).reshape(-1, NAME_BYTES)
-        bucket = ((sig >> U(32)) * U(buckets) >> U(32)).astype(np.int32)
-        order = np.argsort(bucket, kind="stable")
-        sig, own, owner, bucket = (x[order] for x in (sig, own, owner, bucket))
+        bucket = (sig >> U(32)) * U(buckets) >> U(32)
+        key = bucket << U(32) | sig & U((1 << SIGNATURE_BITS) - 1)
+        kept, hot, local = local_groups(key, own, _numbers(all_names)[owner])
+        key, own, owner, hot = key[kept], own[kept], owner[kept], hot[kept]
+        order = np.argsort(key >> U(32), kind="stable")
+        key, own, owner, hot = (x[order] for x in (key, own, owner, hot))
+        bucket = (key >> U(32)).astype(np.int32)
         fresh = np.r_[True, (bucket[1:] != bucket[:-1]) | (owner[1:] != owner[:-1])]
-        word = (sig & U((1 << SIGNATURE_BITS) - 1)).astype("<u4") | own.astype("<u4") << SIGNATURE_BITS | fresh.astype("<u4") << SIGNATURE_BITS + 1
+        word = key.astype("<u4")  # its low half
+        for mark, flags in enumerate((own, fresh, hot)):
+            word |= flags.astype("<u4") << SIGNATURE_BITS + mark
         edge = np.flatnonzero(np.r_[True, bucket[1:] != bucket[:-1], True])
         ids, blobs = bucket[edge[:-1]].tolist(), []
         for a, b in zip(edge[:-1].tolist(), edge[1:].tolist(), strict=True):
             blobs.append((b - a).to_bytes(4, "little") + word[a:b].tobytes() + all_names[owner[a:b][fresh[a:b]]].tobytes())
+        if len(local[0]):
+            # what is known here only passes through a bucket, any bucket
+            ids.append(int(mix(key[:1])[0] % U(buckets)))
+            blobs.append(bytes(4) + b"".join(c.astype("<i8").tobytes() for c in local))
         for at in range(0, len(ids), 256):
             yield pa.RecordBatch.from_arrays([pa.array(ids[at : at + 256], pa.int32()), pa.array(blobs[at : at + 256], pa.binary())], names=["bucket", "payload"])
 
     return pick(docs, "text").mapInArrow(run, "bucket int, payload binary")
 
 
-def unpacked_signatures(payloads: list[bytes]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """(signature, name, own band or not) of all rows of a bucket."""
-    sig, name, own = [], [], []
+def _numbers(names: np.ndarray) -> np.ndarray:
+    wide = np.zeros((len(names), 8), dtype=np.uint8)
+    wide[:, 8 - NAME_BYTES :] = names
+    return wide.view(">i8").reshape(-1).astype(np.int64)
+
+
+def local_groups(key: np.ndarray, own: np.ndarray, name: np.ndarray) -> tuple[np.ndarray, np.ndarray, list[np.ndarray]]:
+    """Signatures that LOCAL_HOT sets or more of one pack share: which rows are still sent to their bucket, which of these stand for
+    several, and (kind, a, b) rows as ``shared_signatures`` gives them.
+
+    Of such a signature one row is sent, the centre, and the sets are members of the group that the signature (not its members) names, so that a
+    bucket gets few rows a pack however many sets share a signature.
+    """
+    order = np.argsort(key, kind="stable")
+    edge = np.flatnonzero(np.r_[True, key[order][1:] != key[order][:-1], True])
+    size = np.diff(edge)
+    kept, hot, rows = np.ones(len(key), dtype=bool), np.zeros(len(key), dtype=bool), [[], [], []]
+    for run in np.flatnonzero(size >= LOCAL_HOT).tolist():
+        at = order[edge[run] : edge[run + 1]]
+        at = at[np.lexsort((name[at], ~own[at]))]
+        group = mix(key[at[:1]]).view(np.int64)[0]
+        kept[at[1:]], hot[at[0]] = False, True
+        others = at[1:] if own[at[0]] else at[:0]
+        centre = name[at[0]]
+        for column, pairs, members in zip(rows, (0, np.minimum(centre, name[others]), np.maximum(centre, name[others])), (1, group, name[at]), strict=True):
+            column += [np.broadcast_to(pairs, len(others)), np.broadcast_to(members, len(at))]
+    return kept, hot, [np.concatenate(c).astype(np.int64) if c else np.zeros(0, dtype=np.int64) for c in rows]
+
+
+def unpacked_signatures(payloads: list[bytes]) -> tuple[list[np.ndarray], np.ndarray]:
+    """[signature, name, own band or not, several or not] of all rows of a bucket, and the (kind, a, b) rows that only pass through."""
+    rows, local = [], [np.zeros((3, 0), dtype=np.int64)]
     for raw in payloads:
         n = int.from_bytes(raw[:4], "little")
+        if not n:
+            local.append(np.frombuffer(raw, "<i8", offset=4).reshape(3, -1))
+            continue
         word = np.frombuffer(raw, "<u4", n, 4)
-        low = np.frombuffer(raw, np.uint8, offset=4 + 4 * n).reshape(-1, NAME_BYTES)
-        wide = np.zeros((len(low), 8), dtype=np.uint8)
-        wide[:, 8 - NAME_BYTES :] = low
-        sig.append(word & ((1 << SIGNATURE_BITS) - 1))
-        own.append(word >> SIGNATURE_BITS & 1 == 1)
-        name.append(wide.view(">i8").reshape(-1).astype(np.int64)[np.cumsum(word >> SIGNATURE_BITS + 1) - 1])
-    return np.concatenate(sig), np.concatenate(name), np.concatenate(own)
+        own, fresh, hot = (word >> SIGNATURE_BITS + mark & 1 == 1 for mark in range(3))
+        name = _numbers(np.frombuffer(raw, np.uint8, offset=4 + 4 * n).reshape(-1, NAME_BYTES))
+        rows.append((word & ((1 << SIGNATURE_BITS) - 1), name[np.cumsum(fresh) - 1], own, hot))
+    if not rows:
+        none = np.zeros(0, dtype=np.int64)
+        return [none.astype("<u4"), none, none > 0, none > 0], np.concatenate(local, axis=1)
+    return [np.concatenate(c) for c in zip(*rows, strict=True)], np.concatenate(local, axis=1)
 
 
 def shared_signatures(packed: DataFrame) -> DataFrame:
@@ -226,35 +270,44 @@ def shared_signatures(packed: DataFrame) -> DataFrame:
     """
 
     def run(table: pa.Table) -> pa.Table:
-        sig, sid, own = unpacked_signatures([blob.as_py() for blob in table.column("payload")])
-        order = np.argsort(sig, kind="stable")
-        sig, sid, own = sig[order], sid[order], own[order]
-        same = sig[1:] == sig[:-1]
-        keep = np.r_[same, False] | np.r_[False, same]
-        sig, sid, own = sig[keep], sid[keep], own[keep]
+        columns, local = unpacked_signatures([blob.as_py() for blob in table.column("payload")])
+        order = np.argsort(columns[0], kind="stable")
+        columns = [c[order] for c in columns]
+        same = columns[0][1:] == columns[0][:-1]
+        keep = np.r_[same, False] | np.r_[False, same] if len(order) else np.zeros(0, dtype=bool)
+        sig, sid, own, hot = (c[keep] for c in columns)
         order = np.lexsort((sid, ~own, sig))
-        sig, sid, own = sig[order], sid[order], own[order]
-        lead = np.r_[True, sig[1:] != sig[:-1]] if len(sig) else np.zeros(0, dtype=bool)
-        useful = np.repeat(own[lead], np.diff(np.flatnonzero(np.r_[lead, True]))) if len(sig) else lead
-        sig, sid = sig[useful], sid[useful]
-        fresh = np.r_[True, (sig[1:] != sig[:-1]) | (sid[1:] != sid[:-1])] if len(sig) else np.zeros(0, dtype=bool)
-        sig, sid = sig[fresh], sid[fresh]
-        edge = np.flatnonzero(np.r_[True, sig[1:] != sig[:-1], True]) if len(sig) else np.zeros(1, dtype=np.int64)
+        sig, sid, own, hot = (c[order] for c in (sig, sid, own, hot))
+
+        def edges() -> np.ndarray:
+            return np.flatnonzero(np.r_[True, sig[1:] != sig[:-1], True]) if len(sig) else np.zeros(1, dtype=np.int64)
+
+        edge = edges()
+        size = np.diff(edge)
+        useful, several = (np.repeat(c, size) for c in (own[edge[:-1]], np.logical_or.reduceat(hot, edge[:-1]) if len(sig) else own))
+        keep = useful & np.r_[True, (sig[1:] != sig[:-1]) | (sid[1:] != sid[:-1])][: len(sig)]
+        sig, sid, several = sig[keep], sid[keep], several[keep]
+        edge = edges()
         size = np.diff(edge)
         centre = np.repeat(sid[edge[:-1]], size)
         pairs = np.stack([centre, sid], axis=1)[centre != sid]
         pairs = np.unique(np.sort(pairs, axis=1), axis=0)
+        several = several[edge[:-1]]
         with np.errstate(over="ignore"):
             cum = np.r_[np.zeros(1, dtype=U), np.cumsum(mix(sid.view(U)))]
             group = mix(cum[edge[1:]] - cum[edge[:-1]]).view(np.int64) if len(size) else np.zeros(0, dtype=np.int64)
-        large = np.flatnonzero(size >= 3)
+            # a group that packs have members of has the signature's name, as local_groups gives it
+            named = mix(U(table.column("bucket")[0].as_py()) << U(32) | sig[edge[:-1]].astype(U)).view(np.int64)
+        group = np.where(several, named, group)
+        large = np.flatnonzero((size >= 3) | several)
         _, once = np.unique(group[large], return_index=True)
         large = large[once]
         rows = np.concatenate([np.arange(edge[g], edge[g + 1]) for g in large]) if len(large) else np.zeros(0, dtype=np.int64)
         release()
-        a = np.r_[pairs[:, 0], np.repeat(group[large], size[large])]
-        b = np.r_[pairs[:, 1], sid[rows]]
-        return pa.table({"kind": pa.array(np.r_[np.zeros(len(pairs)), np.ones(len(rows))].astype(np.int32)), "a": pa.array(a.astype(np.int64)), "b": pa.array(b.astype(np.int64))})
+        kind = np.r_[np.zeros(len(pairs)), np.ones(len(rows)), local[0]].astype(np.int32)
+        a = np.r_[pairs[:, 0], np.repeat(group[large], size[large]), local[1]].astype(np.int64)
+        b = np.r_[pairs[:, 1], sid[rows], local[2]].astype(np.int64)
+        return pa.table({"kind": pa.array(kind), "a": pa.array(a), "b": pa.array(b)})
 
     return packed.groupBy("bucket").applyInArrow(run, "kind int, a long, b long")
 
