@@ -104,6 +104,8 @@ def decode_items(items, dictionary: dict[int, list[int]]) -> list[int]:
 
 
 SCOPES = ("machine", "global")
+#: Records of one block.
+MOST_RECORDS = 20_000
 
 
 def blocks_of(records: DataFrame, placement: DataFrame, threshold: int = 200, k: int = 4, scope: str = "machine") -> DataFrame:
@@ -112,8 +114,11 @@ def blocks_of(records: DataFrame, placement: DataFrame, threshold: int = 200, k:
         raise ValueError(f"scope must be one of {SCOPES}")
     placed = records.join(placement, "record_id")
     signed = MinHash(k).sign(placed).join(placement, "record_id")
-    groups = group_by_prefix(signed, threshold, chunk="machine_id" if scope == "machine" else None).select("record_id", "prefix")
-    return placed.join(groups, "record_id").select("machine_id", F.xxhash64("prefix").alias("block"), "record_id", "items")
+    groups = group_by_prefix(signed, threshold, chunk="machine_id" if scope == "machine" else None)
+    # records of one signature stay together only as far as a task holds them
+    part = F.pmod(F.xxhash64("record_id"), F.ceil(F.col("group_size") / MOST_RECORDS))
+    groups = groups.select("record_id", F.when(F.col("group_size") > MOST_RECORDS, F.xxhash64("prefix", part)).otherwise(F.xxhash64("prefix")).alias("block"))
+    return placed.join(groups, "record_id").select("machine_id", "block", "record_id", "items")
 
 
 def _used(words, patterns: dict[int, list[int]]) -> set[int]:

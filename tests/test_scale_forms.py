@@ -58,6 +58,14 @@ def test_global_scope_decodes_on_each_machine(spark):
         assert sets(compress.recover(wide, lost, 6)) == {r: x for r, x in sets(records).items() if r % 6 == lost}
 
 
+def test_blocks_of_equal_records_are_bounded(spark, monkeypatch):
+    monkeypatch.setattr(compress, "MOST_RECORDS", 50)
+    records = records_of(spark, [(n, [1, 2, 3, 4, 5, 6]) for n in range(600)])
+    blocks = compress.blocks_of(records, policies.place_single(records), threshold=10)
+    assert max(r["count"] for r in blocks.groupBy("block").count().collect()) < 100
+    assert sets(compress.decode(compress.encode(records, policies.place_single(records), 1, threshold=10))) == sets(records)
+
+
 def test_lz_streams_round_trip(spark):
     random.seed(6)
     records = records_of(spark, [(n - 5, sorted(random.sample(range(1 << 40), random.randint(0, 30)))) for n in range(200)])
