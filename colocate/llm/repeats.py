@@ -39,6 +39,8 @@ PIECE_BUCKET, STRETCH_BUCKET, DOC_BUCKET = 16 << 20, 8 << 20, 3 << 20
 #: Bytes of stretches ordered at once; a bucket is worked through in such collections, cut by the smallest piece too.
 COLLECTION_BYTES = 1 << 20
 LOW_BYTES, LOW_MASK = 5, (1 << 40) - 1
+#: Documents of one pack that have a piece, from which on one of them stands for all in the piece's bucket.
+LOCAL_HOT = 24
 LAST = (1 << 63) - 1
 
 
@@ -298,6 +300,21 @@ def _batches(names: str, rows):
         yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int32()), pa.array(blobs, pa.binary())], names=[names, "payload"])
 
 
+def local_pieces(ids: np.ndarray, check: np.ndarray, key: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Pieces that LOCAL_HOT documents or more of one pack have: the rows that are still sent to buckets (of such a piece one), and the rows, in
+    order of document, that are known to be shared."""
+    by = np.argsort(key, kind="stable")
+    edge = np.flatnonzero(np.r_[True, key[by][1:] != key[by][:-1], True])
+    size = np.diff(edge)
+    many = (size >= LOCAL_HOT) & (np.minimum.reduceat(ids[by], edge[:-1]) != np.maximum.reduceat(ids[by], edge[:-1]))
+    sent, known = np.ones(len(key), dtype=bool), np.zeros(len(key), dtype=bool)
+    known[by] = np.repeat(many, size)
+    sent[known] = False
+    sent[by[edge[:-1][many]]] = True
+    at = np.flatnonzero(known)
+    return np.flatnonzero(sent), at[np.lexsort((check[at], ids[at]))]
+
+
 def packed_pieces(docs: DataFrame, buckets: int) -> DataFrame:
     """bucket, payload: the deep pieces of documents, as doc_id, checksum and keys."""
 
@@ -307,8 +324,14 @@ def packed_pieces(docs: DataFrame, buckets: int) -> DataFrame:
 
             def flush(held):
                 columns = [np.concatenate(c) for c in zip(*held, strict=True)]
+                sent, known = local_pieces(*columns)
+                if len(known):
+                    # what is known here only passes through a bucket, any bucket
+                    yield int(mix(columns[2][:1])[0] % U(buckets)), bytes(4) + _listed(*(c[known] for c in columns))
+                columns = [c[sent] for c in columns]
                 bucket = (columns[2] >> U(32)) * U(buckets) >> U(32)
-                return ((name, _listed(*got)) for name, got in _by_bucket(bucket, columns))
+                for name, got in _by_bucket(bucket, columns):
+                    yield name, _listed(*got)
 
             for a, b in batches_of(lengths(texts), TEXT_BYTES):
                 raw, edges, data = _raw(texts.slice(a, b - a))
@@ -331,12 +354,17 @@ def shared_pieces(packed: DataFrame, parts: int) -> DataFrame:
     """part, payload: the pieces of each document that another one has too."""
 
     def run(table: pa.Table) -> pa.Table:
-        ids, check, key = (np.concatenate(c) for c in zip(*[_unlisted(x.as_py()) for x in table.column("payload")], strict=True))
-        by = np.argsort(key, kind="stable")
-        edge = np.flatnonzero(np.r_[True, key[by][1:] != key[by][:-1]])
-        both = np.minimum.reduceat(ids[by], edge) != np.maximum.reduceat(ids[by], edge)
-        keep = np.zeros(len(key), dtype=bool)
-        keep[by] = np.repeat(both, np.diff(np.r_[edge, len(key)]))
+        blobs = [x.as_py() for x in table.column("payload")]
+        known = [_unlisted(b[4:]) for b in blobs if b[:4] == bytes(4)]
+        open_ = [_unlisted(b) for b in blobs if b[:4] != bytes(4)]
+        ids, check, key = (np.concatenate(c) for c in zip(*open_, *known, strict=True))
+        n = sum(len(c[0]) for c in open_)
+        keep = np.ones(len(key), dtype=bool)
+        if n:
+            by = np.argsort(key[:n], kind="stable")
+            edge = np.flatnonzero(np.r_[True, key[by][1:] != key[by][:-1]])
+            both = np.minimum.reduceat(ids[by], edge) != np.maximum.reduceat(ids[by], edge)
+            keep[by] = np.repeat(both, np.diff(np.r_[edge, n]))
         at = np.flatnonzero(keep)
         at = at[np.lexsort((check[at], ids[at]))]
         got = [(name, _listed(*rows)) for name, rows in _by_bucket(part_of(ids[at], check[at], parts), [ids[at], check[at], key[at]])]

@@ -151,7 +151,9 @@ def test_similar_sets_share_a_signature():
                 assert near_join.difference_bound(near_join.cell_counts(x), near_join.cell_counts(y)) <= len(x) + len(y) - 2 * common
 
 
-def test_repeats(spark, texts):
+@pytest.mark.parametrize("hot", [24, 2])
+def test_repeats(spark, texts, monkeypatch, hot):
+    monkeypatch.setattr(repeats, "LOCAL_HOT", hot)
     got = {r.doc_id: r for r in repeats.remove_repeats(frame(spark, texts)).collect()}
     raw, first = [(t or "").encode() for t in texts], {}
     for d, b in enumerate(raw):
