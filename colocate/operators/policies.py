@@ -75,7 +75,8 @@ def place_hashed(records: DataFrame, n: int, family: HashFamily | None = None, t
 
 def place_bins(records: DataFrame, n: int, bins: int = 256, fraction: float = 1.0) -> DataFrame:
     """Geometric bins of the frequency ranks, then bins to machines by cumulative weight."""
-    binned = FrequencyRank(1, fraction).ranked(records).select("record_id", "weight", geometric_bin(F.col("ranks"), bins).alias("bin"))
+    # three numbers a record, read twice: the ranking behind them runs once
+    binned = cut_lineage(FrequencyRank(1, fraction).ranked(records).select("record_id", "weight", geometric_bin(F.col("ranks"), bins).alias("bin")))
     sums = binned.groupBy("bin").agg(F.sum("weight").alias("w"))  # at most ``bins`` rows
     down = Window.orderBy("bin").rowsBetween(Window.unboundedPreceding, -1)
     placed = sums.withColumn("before", F.coalesce(F.sum("w").over(down), F.lit(0))).withColumn("total", F.greatest(F.sum("w").over(Window.partitionBy(F.lit(0))), F.lit(1)))
