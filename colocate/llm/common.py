@@ -99,6 +99,13 @@ def lookup(rows: DataFrame, values: DataFrame, key: str, how: str = "inner", n:
     n = rows.count() if n is None else n
     if n < FEW_ROWS:  # one task could hold them all
         return rows.join(values, key, how)
+    if how == "left":  # rows without a key have nothing to meet
+        bare = rows.filter(F.col(key).isNull()).select("*", *[F.lit(None).cast(t).alias(c) for c, t in values.dtypes if c != key])
+        return _lookup(rows.filter(F.col(key).isNotNull()), values, key, how, n).unionByName(bare)
+    return _lookup(rows, values, key, how, n)
+
+
+def _lookup(rows: DataFrame, values: DataFrame, key: str, how: str, n: int) -> DataFrame:
     hot = hot_keys(rows, key, n)
     if not hot.limit(1).count():
         return rows.join(values, key, how)

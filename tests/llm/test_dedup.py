@@ -52,7 +52,8 @@ def test_exact_recipes_tell_colliding_identifiers_apart(spark):
     assert [r.group_size for r in sorted(exact_dedup.group_equal(fake, collided).collect())] == [2, 1, 2, 1]
 
 
-def test_hot_keys_are_looked_up_apart(spark):
+def test_hot_keys_are_looked_up_apart(spark, monkeypatch):
+    monkeypatch.setattr(common, "FEW_ROWS", 0)
     rows = spark.createDataFrame([(k if k % 3 else 0, k) for k in range(3000)] + [(None, -1)], "key long, n long")
     values = spark.createDataFrame([(k, -k) for k in range(0, 3000, 2)], "key long, v long")
     assert [r[0] for r in common.hot_keys(rows, "key").collect()] == [0]
