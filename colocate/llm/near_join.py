@@ -37,7 +37,7 @@ SUBPARTS = 3
 CUTS = 12
 TEXT_BYTES = 2 << 20
 #: Bytes of text whose signatures share a bucket.
-BUCKET_BYTES = 16 << 20
+BUCKET_BYTES = 8 << 20
 #: Of a signature; its bucket is known beside them, and what still collides is only one more pair to verify.
 SIGNATURE_BITS = 29
 #: Sets of one pack that share a signature, from which on one of them stands for all in the signature's bucket.
@@ -45,7 +45,9 @@ LOCAL_HOT = 24
 #: Of a set's identity, in buckets; names that collide stand for all their sets.
 NAME_BYTES = 5
 #: Signatures that are packed at once.
-PACKED_SIGNATURES = 500_000
+PACKED_SIGNATURES = 300_000
+#: Rows of a bucket that are sorted at once.
+SLICE_ROWS = 300_000
 #: Partners of one centre that are verified in one stretch, to which the centre's text goes once.
 CENTRE_PAIRS = 256
 #: Links that one task contracts.
@@ -263,51 +265,62 @@ def unpacked_signatures(payloads: list[bytes]) -> tuple[list[np.ndarray], np.nda
     return [np.concatenate(c) for c in zip(*rows, strict=True)], np.concatenate(local, axis=1)
 
 
+def shared_rows(bucket: int, sig: np.ndarray, sid: np.ndarray, own: np.ndarray, hot: np.ndarray) -> np.ndarray:
+    """The (kind, a, b) rows of the signatures of a bucket, or of a part of them."""
+    order = np.argsort(sig, kind="stable")
+    sig = sig[order]
+    same = sig[1:] == sig[:-1]
+    keep = np.r_[same, False] | np.r_[False, same] if len(sig) else np.zeros(0, dtype=bool)
+    sig, order = sig[keep], order[keep]
+    sid, own, hot = sid[order], own[order], hot[order]
+    order = np.lexsort((sid, ~own, sig))
+    sig, sid, own, hot = (c[order] for c in (sig, sid, own, hot))
+
+    def edges() -> np.ndarray:
+        return np.flatnonzero(np.r_[True, sig[1:] != sig[:-1], True]) if len(sig) else np.zeros(1, dtype=np.int64)
+
+    edge = edges()
+    size = np.diff(edge)
+    useful, several = (np.repeat(c, size) for c in (own[edge[:-1]], np.logical_or.reduceat(hot, edge[:-1]) if len(sig) else own))
+    keep = useful & np.r_[True, (sig[1:] != sig[:-1]) | (sid[1:] != sid[:-1])][: len(sig)]
+    sig, sid, several = sig[keep], sid[keep], several[keep]
+    edge = edges()
+    size = np.diff(edge)
+    centre = np.repeat(sid[edge[:-1]], size)
+    pairs = np.stack([centre, sid], axis=1)[centre != sid]
+    pairs = np.unique(np.sort(pairs, axis=1), axis=0)
+    several = several[edge[:-1]]
+    with np.errstate(over="ignore"):
+        cum = np.r_[np.zeros(1, dtype=U), np.cumsum(mix(sid.view(U)))]
+        group = mix(cum[edge[1:]] - cum[edge[:-1]]).view(np.int64) if len(size) else np.zeros(0, dtype=np.int64)
+        # a group that packs have members of has the signature's name, as local_groups gives it
+        named = mix(U(bucket) << U(32) | sig[edge[:-1]].astype(U)).view(np.int64)
+    group = np.where(several, named, group)
+    large = np.flatnonzero((size >= 3) | several)
+    _, once = np.unique(group[large], return_index=True)
+    large = large[once]
+    rows = np.concatenate([np.arange(edge[g], edge[g + 1]) for g in large]) if len(large) else np.zeros(0, dtype=np.int64)
+    return np.stack([np.r_[np.zeros(len(pairs), dtype=np.int64), np.ones(len(rows), dtype=np.int64)], np.r_[pairs[:, 0], np.repeat(group[large], size[large])], np.r_[pairs[:, 1], sid[rows]]]).astype(np.int64)
+
+
 def shared_signatures(packed: DataFrame) -> DataFrame:
     """kind 0: a candidate pair (a, b) of set names; kind 1: set b is a member of the group a of sets that share a signature.
 
-    Sets that share a signature of the band above their own need it only where a set of that band has it too.
+    Sets that share a signature of the band above their own need it only where a set of that band has it too. A bucket is worked
+    through in slices of about SLICE_ROWS rows.
     """
 
     def run(table: pa.Table) -> pa.Table:
         columns, local = unpacked_signatures([blob.as_py() for blob in table.column("payload")])
-        order = np.argsort(columns[0], kind="stable")
-        columns = [c[order] for c in columns]
-        same = columns[0][1:] == columns[0][:-1]
-        keep = np.r_[same, False] | np.r_[False, same] if len(order) else np.zeros(0, dtype=bool)
-        sig, sid, own, hot = (c[keep] for c in columns)
-        order = np.lexsort((sid, ~own, sig))
-        sig, sid, own, hot = (c[order] for c in (sig, sid, own, hot))
-
-        def edges() -> np.ndarray:
-            return np.flatnonzero(np.r_[True, sig[1:] != sig[:-1], True]) if len(sig) else np.zeros(1, dtype=np.int64)
-
-        edge = edges()
-        size = np.diff(edge)
-        useful, several = (np.repeat(c, size) for c in (own[edge[:-1]], np.logical_or.reduceat(hot, edge[:-1]) if len(sig) else own))
-        keep = useful & np.r_[True, (sig[1:] != sig[:-1]) | (sid[1:] != sid[:-1])][: len(sig)]
-        sig, sid, several = sig[keep], sid[keep], several[keep]
-        edge = edges()
-        size = np.diff(edge)
-        centre = np.repeat(sid[edge[:-1]], size)
-        pairs = np.stack([centre, sid], axis=1)[centre != sid]
-        pairs = np.unique(np.sort(pairs, axis=1), axis=0)
-        several = several[edge[:-1]]
-        with np.errstate(over="ignore"):
-            cum = np.r_[np.zeros(1, dtype=U), np.cumsum(mix(sid.view(U)))]
-            group = mix(cum[edge[1:]] - cum[edge[:-1]]).view(np.int64) if len(size) else np.zeros(0, dtype=np.int64)
-            # a group that packs have members of has the signature's name, as local_groups gives it
-            named = mix(U(table.column("bucket")[0].as_py()) << U(32) | sig[edge[:-1]].astype(U)).view(np.int64)
-        group = np.where(several, named, group)
-        large = np.flatnonzero((size >= 3) | several)
-        _, once = np.unique(group[large], return_index=True)
-        large = large[once]
-        rows = np.concatenate([np.arange(edge[g], edge[g + 1]) for g in large]) if len(large) else np.zeros(0, dtype=np.int64)
+        bucket, slices, out = table.column("bucket")[0].as_py(), 1 + len(columns[0]) // SLICE_ROWS, [local]
+        part = columns[0] % np.uint32(slices)
+        for k in range(slices):
+            rows = np.flatnonzero(part == k)
+            out.append(shared_rows(bucket, *(c[rows] for c in columns)))
+        del columns, part
+        kind, a, b = np.concatenate(out, axis=1)
         release()
-        kind = np.r_[np.zeros(len(pairs)), np.ones(len(rows)), local[0]].astype(np.int32)
-        a = np.r_[pairs[:, 0], np.repeat(group[large], size[large]), local[1]].astype(np.int64)
-        b = np.r_[pairs[:, 1], sid[rows], local[2]].astype(np.int64)
-        return pa.table({"kind": pa.array(kind), "a": pa.array(a), "b": pa.array(b)})
+        return pa.table({"kind": pa.array(kind.astype(np.int32)), "a": pa.array(a), "b": pa.array(b)})
 
     return packed.groupBy("bucket").applyInArrow(run, "kind int, a long, b long")
 

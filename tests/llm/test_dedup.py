@@ -86,7 +86,7 @@ def test_very_long_near_equal_texts(spark):
 @pytest.mark.parametrize(("packed", "hot"), [(50, 24), (1500, 2), (100_000, 5)])
 def test_groups_beyond_the_bounds_lose_no_link(spark, monkeypatch, packed, hot):
     """Many sets that share signatures without being similar, and clusters among them, with every bound made small."""
-    for name, value in (("LARGE_GROUP", 3), ("MERGE_GROWTH", 1), ("BLOCK_MEMBERS", 4), ("BEST_ROUNDS", 1), ("CENTRE_PAIRS", 2), ("PACKED_SIGNATURES", packed), ("EDGES_A_PARTITION", 20), ("LOCAL_HOT", hot)):
+    for name, value in (("LARGE_GROUP", 3), ("MERGE_GROWTH", 1), ("BLOCK_MEMBERS", 4), ("BEST_ROUNDS", 1), ("CENTRE_PAIRS", 2), ("PACKED_SIGNATURES", packed), ("EDGES_A_PARTITION", 20), ("LOCAL_HOT", hot), ("SLICE_ROWS", packed)):
         monkeypatch.setattr(near_join, name, value)
     for name, value in (("FEW_ROWS", 10), ("HOT_ROWS", 5), ("ROWS_A_FILE", 50)):
         monkeypatch.setattr(common, name, value)
