@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from colocate.session import cut_lineage, ordered_parts, sized
+from colocate.session import BROADCAST_ROWS, cut_lineage, ordered_parts
 
 DEPTH_RULES = ("all_columns", "skip_last")
 
@@ -62,14 +62,16 @@ def _survivors(signatures: DataFrame, columns: list[str], threshold: int, keys:
     for j in range(1, len(columns) + 1):
         head, last = [*keys, *columns[:j]], j == len(columns)
         blocks = left.groupBy(*head).agg(F.count("*").alias("group_size"))
-        large = sized(cut_lineage(blocks.filter(F.col("group_size") >= threshold)))  # at most n / threshold rows
+        large = cut_lineage(blocks.filter(F.col("group_size") >= threshold))  # at most n / threshold rows
+        n_large = large.count()
+        large = F.broadcast(large) if n_large <= BROADCAST_ROWS else large
         found = [left.join(large.drop("group_size"), head, "left_anti").join(blocks.filter(F.col("group_size") < threshold), head)]
         if last:  # equal signatures stay together, however many they are
             found.append(left.join(large, head))
         for rows in found:
             rows = rows.select("record_id", "weight", *keys, F.lit(j).alias("depth"), F.array(*columns[:j]).alias("prefix"), "group_size")
             done = rows if done is None else done.unionByName(rows)
-        if last or not large.limit(1).count():
+        if last or not n_large:
             break
         left = cut_lineage(left.join(large.drop("group_size"), head, "left_semi"))
     return done
