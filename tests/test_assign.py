@@ -81,3 +81,41 @@ def test_thinning_is_bounded_mergeable_and_native_form_agrees(spark):
     assert set(s.items) == {x for x in items if item_hash(x) % (1 << s.level) == 0}
     native = thinning_signatures(spark.createDataFrame([(0, x) for x in items], "machine_id int, item long"), 100).collect()
     assert {r["item"] for r in native} == set(s.items) and {r.level for r in native} == {s.level}
+
+
+def test_variants_share_a_pass_and_equal_the_single_runs(spark):
+    """Signatures that are thinned often, groups that reach over batches and ids beside the dense range, in one pass for all variants."""
+    random.seed(10)
+    base = 1 << 40
+    records = {base + n if n % 3 else n - 90: sorted(random.sample(range(400), random.randint(0, 60))) for n in range(300)}
+    ids = list(records)
+    groups = [ids[n : n + 7] for n in range(0, 300, 7)]
+    g, r = frames(spark, groups, records)
+    spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", 5)
+    try:
+        variants = [{"n_machines": 3, "bound": 40}, {"n_machines": 5, "bound": 100, "signature_kind": "set"}, {"n_machines": 4, "cap_factor": 1.5, "balance": 0.5}]
+        for v, got in zip(variants, assign.assign_each(g, r, variants), strict=True):
+            assert dict(got.collect()) == dict(assign.assign_by_content(g, r, **v).collect()) == reference_content(groups, records, **v)
+        links = {x: sorted(random.sample(ids, 5)) for x in ids}
+        _, adjacent = frames(spark, groups, links)
+        for n, got in zip((2, 6), assign.assign_each(g, adjacent, [{"n_machines": 2}, {"n_machines": 6}], "graph"), strict=True):
+            assert dict(got.collect()) == reference_links(groups, links, n)
+    finally:
+        spark.conf.unset("spark.sql.execution.arrow.maxRecordsPerBatch")
+
+
+def reference_content(groups, records, n_machines, cap_factor=1.1, bound=5000, signature_kind="multiset", balance=1.0):
+    cap = cap_factor * sum(map(len, records.values())) / n_machines
+    weight, held, where = [0] * n_machines, [ThinningSignature(bound, signature_kind) for _ in range(n_machines)], {}
+    for number, rows in enumerate(groups):
+        rows = sorted(rows)
+        union = {x for r in rows for x in records[r]}
+        open_ = [m for m in range(n_machines) if weight[m] < cap]
+        if open_ and assign.follows(number, balance):
+            best = min(open_, key=lambda m: (-held[m].intersect(union), weight[m], m))
+        else:
+            best = min(range(n_machines), key=lambda m: (weight[m], m))
+        for r in rows:
+            held[best].offer(records[r])
+            where[r], weight[best] = best, weight[best] + len(records[r])
+    return where
