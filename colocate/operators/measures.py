@@ -16,6 +16,8 @@ from colocate.session import cut_lineage
 
 #: Items and queries of one block.
 BLOCK_ITEMS, BLOCK_QUERIES = 2_000_000, 1000
+#: Items of so many queries of a block are counted by a matrix product, the most frequent ones first, up to a bound for its size.
+OFTEN, MOST_OFTEN = 20, 4096
 #: Rows of the corpus that are compared with a block at once.
 ROWS_AT_ONCE = 1000
 
@@ -31,25 +33,46 @@ def every_nth(records: DataFrame, n: int = 50) -> DataFrame:
 
 
 class QueryBlock:
-    """Inverted index of a block of queries."""
+    """Inverted index of a block of queries; the items of many queries are also columns of a dense matrix."""
 
-    def __init__(self, rows: list[tuple[int, list[int]]]):
-        self.ids = np.array([r for r, _ in rows], dtype=np.int64)
-        self.sizes = np.array([len(x) for _, x in rows], dtype=np.int64)
-        items = np.concatenate([np.asarray(x, dtype=np.int64) for _, x in rows]) if rows else np.zeros(0, dtype=np.int64)
+    def __init__(self, rows: list[tuple]):
+        self.ids = np.array([r[0] for r in rows], dtype=np.int64)
+        self.sizes = np.array([len(r[1]) for r in rows], dtype=np.int64)
+        self.extra = np.array([r[2] for r in rows], dtype=np.int64).reshape(len(rows), -1) if rows and len(rows[0]) > 2 else None
+        items = np.concatenate([np.asarray(r[1], dtype=np.int64) for r in rows]) if rows else np.zeros(0, dtype=np.int64)
         order = np.argsort(items, kind="stable")
         self.items, first = np.unique(items[order], return_index=True)
         self.edge = np.r_[first, len(items)]
         self.query = np.repeat(np.arange(len(rows)), self.sizes)[order]
+        uses = np.diff(self.edge)
+        often = np.flatnonzero(uses >= OFTEN)
+        often = often[np.argsort(-uses[often], kind="stable")][:MOST_OFTEN]
+        self.slot = np.full(len(self.items), -1)
+        self.slot[often] = np.arange(len(often))
+        self.n_often, self._dense = len(often), None
+
+    def dense(self) -> np.ndarray:
+        """Frequent items x queries; built where it is used, so that the index alone travels."""
+        if self._dense is None:
+            self._dense = np.zeros((self.n_often, len(self.ids)), dtype=np.float32)
+            at = np.repeat(self.slot, np.diff(self.edge))
+            self._dense[at[at >= 0], self.query[at >= 0]] = 1
+        return self._dense
 
     def common(self, sizes: np.ndarray, items: np.ndarray) -> np.ndarray:
-        """Matrix rows x queries of the number of shared items; ``items`` of all rows one after the other."""
+        """Matrix rows x queries of the number of shared items; ``items`` of all rows one after the other, each once a row."""
         row = np.repeat(np.arange(len(sizes)), sizes)
         at = np.minimum(np.searchsorted(self.items, items), max(len(self.items) - 1, 0))
         known = np.flatnonzero(self.items[at] == items) if len(self.items) else np.zeros(0, dtype=np.int64)
         row, at = row[known], at[known]
+        often, q = self.slot[at] >= 0, len(self.ids)
+        out = np.zeros(len(sizes) * q, dtype=np.int32)
+        if often.any():
+            held = np.zeros((len(sizes), self.n_often), dtype=np.float32)
+            held[row[often], self.slot[at[often]]] = 1
+            out += (held @ self.dense()).astype(np.int32).reshape(-1)  # counts below 2^24, which float32 holds exactly
+        row, at = row[~often], at[~often]
         n = self.edge[at + 1] - self.edge[at]
-        out, q = np.zeros(len(sizes) * len(self.ids), dtype=np.int32), len(self.ids)
         upto = np.cumsum(n)
         for a in range(0, len(n), 200_000):  # a bounded number of (row, query) hits at a time
             b = min(a + 200_000, len(n))
@@ -64,54 +87,107 @@ class QueryBlock:
         return out.reshape(len(sizes), q)
 
 
-def query_blocks(queries: DataFrame) -> list:
-    """Broadcast blocks of the queries; the driver holds one block at a time."""
-    queries = cut_lineage(queries.select("record_id", "items"))
+def query_blocks(queries: DataFrame, extra: str | None = None) -> list:
+    """Broadcast blocks of the queries; the driver holds one block at a time. ``extra``: an array column that travels with them."""
+    queries = cut_lineage(queries.select("record_id", "items", *([extra] if extra else [])))
     total, count = queries.agg(F.coalesce(F.sum(F.size("items")), F.lit(0)), F.count("*")).first()
     n, spark = max(1, -(-total // BLOCK_ITEMS), -(-count // BLOCK_QUERIES)), queries.sparkSession
     return [spark.sparkContext.broadcast(QueryBlock(sorted(tuple(r) for r in queries.filter(F.pmod(F.xxhash64("record_id"), F.lit(n)) == b).collect()))) for b in range(n)]
 
 
-def _scored(queries: DataFrame, corpus: DataFrame, keep, tag: str | None = None) -> DataFrame:
-    """q, r, score of the pairs with a common item that ``keep(score matrix rows x queries, record ids, tags, block)`` marks; self excluded."""
-    blocks, columns = query_blocks(queries), ["record_id", "items", *([tag] if tag else [])]
-
-    def run(batches):
-        for whole in batches:
-            for low in range(0, whole.num_rows, ROWS_AT_ONCE):
-                batch = whole.slice(low, ROWS_AT_ONCE)
-                ids = batch.column(0).to_numpy(zero_copy_only=False)
-                lists = batch.column(1)
-                sizes = np.diff(lists.offsets.to_numpy()) if not lists.null_count else np.array([len(x or ()) for x in lists.to_pylist()])
-                items = lists.flatten().to_numpy(zero_copy_only=False)
-                tags = batch.column(2).to_numpy(zero_copy_only=False) if tag else None
-                for shared in blocks:
-                    block = shared.value
-                    if len(blocks) > 1:
-                        shared.__dict__.pop("_value", None)  # a worker keeps one block at a time
-                    common = block.common(sizes, items).astype(np.int64)
-                    score = np.where(common > 0, common * 1_000_000 // np.maximum(sizes[:, None] + block.sizes[None, :] - common, 1), -1)
-                    score[ids[:, None] == block.ids[None, :]] = -1
-                    row, q = np.nonzero(keep(score, ids, tags, block) & (score >= 0))
-                    yield pa.RecordBatch.from_arrays([pa.array(block.ids[q]), pa.array(ids[row].astype(np.int64)), pa.array(score[row, q])], names=["q", "r", "score"])
-
-    return corpus.select(*columns).mapInArrow(run, "q long, r long, score long")
+def _score_matrices(blocks: list, batches):
+    """Number of the block, block, score matrix rows x queries (-1: no common item, or the query itself), record ids and extra rows."""
+    for whole in batches:
+        for low in range(0, whole.num_rows, ROWS_AT_ONCE):
+            batch = whole.slice(low, ROWS_AT_ONCE)
+            ids = batch.column(0).to_numpy(zero_copy_only=False).astype(np.int64)
+            lists = batch.column(1)
+            sizes = np.diff(lists.offsets.to_numpy()) if not lists.null_count else np.array([len(x or ()) for x in lists.to_pylist()])
+            items = lists.flatten().to_numpy(zero_copy_only=False)
+            extra = batch.column(2).flatten().to_numpy(zero_copy_only=False).astype(np.int64).reshape(len(ids), -1) if batch.num_columns > 2 else None
+            for n, shared in enumerate(blocks):
+                block = shared.value
+                if len(blocks) > 1:
+                    shared.__dict__.pop("_value", None)  # a worker keeps one block at a time
+                common = block.common(sizes, items).astype(np.int64)
+                score = np.where(common > 0, common * 1_000_000 // np.maximum(sizes[:, None] + block.sizes[None, :] - common, 1), -1)
+                score[ids[:, None] == block.ids[None, :]] = -1
+                yield n, block, score, ids, extra
 
 
 def shared_items(queries: DataFrame, corpus: DataFrame) -> DataFrame:
     """q, r, score: Jaccard in whole millionths of every pair with a common item, self excluded."""
-    return _scored(queries, corpus, lambda score, *_: score >= 0)
+    blocks = query_blocks(queries)
+
+    def run(batches):
+        for _, block, score, ids, _ in _score_matrices(blocks, batches):
+            row, q = np.nonzero(score >= 0)
+            yield pa.RecordBatch.from_arrays([pa.array(block.ids[q]), pa.array(ids[row]), pa.array(score[row, q])], names=["q", "r", "score"])
+
+    return corpus.select("record_id", "items").mapInArrow(run, "q long, r long, score long")
+
+
+def _equal_entries(block: QueryBlock, extra: np.ndarray, row: np.ndarray, q: np.ndarray) -> np.ndarray:
+    equal = np.zeros(len(row), dtype=np.int64)
+    for j in range(block.extra.shape[1]):
+        equal += extra[row, j] == block.extra[q, j]
+    return equal
 
 
-def _best_in_batch(score: np.ndarray, ids: np.ndarray, k: int) -> np.ndarray:
-    """Mark of the best k rows of each query, ties to the smaller id."""
-    keep = np.zeros(score.shape, dtype=bool)
-    if len(score) <= k:
-        keep[:] = True
-        return keep
-    order = np.lexsort((np.broadcast_to(ids[:, None], score.shape), -score), axis=0)[:k]
-    np.put_along_axis(keep, order, True, axis=0)
-    return keep
+def shared_items_signed(queries: DataFrame, corpus: DataFrame) -> DataFrame:
+    """q, r, score, equal: ``shared_items`` and the number of equal entries of both ``signature`` arrays, in the same pass, so no pair is shuffled."""
+    blocks = query_blocks(queries, "signature")
+
+    def run(batches):
+        for _, block, score, ids, extra in _score_matrices(blocks, batches):
+            row, q = np.nonzero(score >= 0)
+            yield pa.RecordBatch.from_arrays([pa.array(block.ids[q]), pa.array(ids[row]), pa.array(score[row, q]), pa.array(_equal_entries(block, extra, row, q))], names=["q", "r", "score", "equal"])
+
+    return corpus.select("record_id", "items", "signature").mapInArrow(run, "q long, r long, score long, equal long")
+
+
+def signature_errors(queries: DataFrame, corpus: DataFrame) -> DataFrame:
+    """pairs, error: of the pairs of ``shared_items_signed`` their number and the sum of |equal / entries - score|, added up inside the tasks."""
+    blocks = query_blocks(queries, "signature")
+
+    def run(batches):
+        pairs, error = 0, 0.0
+        for _, block, score, _, extra in _score_matrices(blocks, batches):
+            row, q = np.nonzero(score >= 0)
+            estimate = _equal_entries(block, extra, row, q) / block.extra.shape[1]
+            pairs, error = pairs + len(row), error + float(np.abs(np.round(estimate, 6) - score[row, q] / 1_000_000).sum())
+        yield pa.RecordBatch.from_arrays([pa.array([pairs], pa.int64()), pa.array([error], pa.float64())], names=["pairs", "error"])
+
+    return corpus.select("record_id", "items", "signature").mapInArrow(run, "pairs long, error double").agg(F.coalesce(F.sum("pairs"), F.lit(0)).alias("pairs"), F.sum("error").alias("error"))
+
+
+class BestRows:
+    """The best k rows of each query of a block among the batches offered so far, ties to the smaller id."""
+
+    def __init__(self, n_queries: int, k: int):
+        self.k, self.least = k, np.zeros(n_queries, dtype=np.int64)
+        self.last = np.full(n_queries, np.iinfo(np.int64).max)  # id of the k-th row
+        self.q, self.r, self.score = (np.zeros(0, dtype=np.int64) for _ in range(3))
+
+    def offer(self, score: np.ndarray, ids: np.ndarray, where: np.ndarray | None = None) -> None:
+        marked = score >= self.least[None, :]
+        if where is not None:
+            marked &= where
+        if len(score) > self.k and np.count_nonzero(marked) > 4 * self.k * len(self.least):
+            inside = np.where(marked, score, -1)
+            marked &= score >= np.partition(inside, len(score) - self.k, axis=0)[len(score) - self.k][None, :]
+        row, q = np.nonzero(marked)
+        value, r = score[row, q], ids[row]
+        better = (value > self.least[q]) | (r < self.last[q])
+        if not better.any():
+            return
+        q, r, value = (np.r_[old, new[better]] for old, new in ((self.q, q), (self.r, r), (self.score, value)))
+        order = np.lexsort((r, -value, q))
+        q, r, value = q[order], r[order], value[order]
+        place = np.arange(len(q)) - np.searchsorted(q, q)
+        full, kept = place == self.k - 1, place < self.k
+        self.least[q[full]], self.last[q[full]] = value[full], r[full]
+        self.q, self.r, self.score = q[kept], r[kept], value[kept]
 
 
 def top_k(pairs: DataFrame, k: int, *keys: str) -> DataFrame:
@@ -119,9 +195,43 @@ def top_k(pairs: DataFrame, k: int, *keys: str) -> DataFrame:
     return pairs.withColumn("pos", F.row_number().over(w)).filter(F.col("pos") <= k)
 
 
+def knn_placed(queries: DataFrame, corpus: DataFrame, k: int, n_placements: int, everywhere: bool = True) -> DataFrame:
+    """at, q, r, score, pos: the k nearest neighbors of each query inside its machine of placement ``at``, and with ``everywhere`` of all records (at = -1).
+
+    ``machines`` of both sides is an array of one machine a placement; all placements are served by one pass over the corpus, and
+    a task sends the best k of all its rows alone.
+    """
+    blocks = query_blocks(queries, "machines" if n_placements else None)
+    numbers = [*([-1] if everywhere else []), *range(n_placements)]
+
+    def run(batches):
+        best: dict[tuple[int, int], BestRows] = {}
+        names: dict[int, np.ndarray] = {}
+        for n, block, score, ids, extra in _score_matrices(blocks, batches):
+            names[n] = block.ids
+            for at in numbers:
+                kept = best.setdefault((n, at), BestRows(len(block.ids), k))
+                kept.offer(score, ids, None if at < 0 else extra[:, at][:, None] == block.extra[:, at][None, :])
+        for (n, at), kept in best.items():
+            yield pa.RecordBatch.from_arrays([pa.array(np.full(len(kept.q), at), pa.int32()), pa.array(names[n][kept.q]), pa.array(kept.r), pa.array(kept.score)], names=["at", "q", "r", "score"])
+
+    found = corpus.select("record_id", "items", *(["machines"] if n_placements else [])).mapInArrow(run, "at int, q long, r long, score long")
+    return top_k(found, k, "at")
+
+
 def knn_jaccard(queries: DataFrame, corpus: DataFrame, k: int = 20) -> DataFrame:
     """q, r, score, pos: exact nearest neighbors; pairs without a common item score 0 and are not listed. Each task sends the best k of its rows alone."""
-    return top_k(_scored(queries, corpus, lambda score, ids, tags, block: _best_in_batch(score, ids, k)), k)
+    return knn_placed(queries, corpus, k, 0).drop("at")
+
+
+def with_machines(records: DataFrame, placements: list[DataFrame]) -> DataFrame:
+    """record_id and the array ``machines``: one machine a placement, -1 where a placement lacks the record, or all do."""
+    long = None
+    for at, placement in enumerate(placements):
+        rows = placement.select("record_id", F.lit(at).alias("at"), F.col("machine_id").cast("long").alias("machine_id"))
+        long = rows if long is None else long.unionByName(rows)
+    wide = long.groupBy("record_id").agg(F.array(*[F.coalesce(F.max(F.when(F.col("at") == at, F.col("machine_id"))), F.lit(-1)) for at in range(len(placements))]).alias("machines"))
+    return records.join(wide, "record_id", "left").withColumn("machines", F.coalesce("machines", F.array(*[F.lit(-1).cast("long") for _ in placements])))
 
 
 def local_pairs(pairs: DataFrame, placement: DataFrame) -> DataFrame:
@@ -133,29 +243,30 @@ def local_pairs(pairs: DataFrame, placement: DataFrame) -> DataFrame:
 
 def local_knn(queries: DataFrame, corpus: DataFrame, placement: DataFrame, k: int = 20) -> DataFrame:
     """q, r, score, pos: the k nearest neighbors inside a query's machine."""
-    placed = corpus.select("record_id", "items").join(placement.select("record_id", "machine_id"), "record_id")
-    asked = cut_lineage(queries.select("record_id", "items").join(placement.select("record_id", "machine_id"), "record_id"))
-    home = asked.sparkSession.sparkContext.broadcast({r.record_id: r.machine_id for r in asked.select("record_id", "machine_id").collect()})  # one number a query
-
-    def near(score, ids, tags, block):
-        mine = np.array([home.value[q] for q in block.ids.tolist()], dtype=np.int64)
-        score[tags[:, None] != mine[None, :]] = -1
-        return _best_in_batch(score, ids, k)
-
-    return top_k(_scored(asked, placed, near, "machine_id"), k)
+    machine = placement.select("record_id", F.array(F.col("machine_id").cast("long")).alias("machines"))
+    asked, placed = (rows.select("record_id", "items").join(machine, "record_id") for rows in (queries, corpus))
+    return knn_placed(asked, placed, k, 1, everywhere=False).drop("at")
 
 
-def neighborhood_retention(records: DataFrame, placement: DataFrame, n_queries: int | None = 1000, k: int = 20, global_best: DataFrame | None = None) -> DataFrame:
-    """global_sum, local_sum, retention: what the best k neighbors inside a record's machine keep of the best k of all.
+def neighborhood_retentions(records: DataFrame, placements: list[DataFrame], n_queries: int | None = 1000, k: int = 20) -> list[DataFrame]:
+    """For each placement global_sum, local_sum, retention: what the best k neighbors inside a record's machine keep of the best k of all.
 
-    ``n_queries`` None: every id divisible by 50. ``global_best`` (knn_jaccard of the same queries) saves its pass where many placements are held against it.
+    ``n_queries`` None: every id divisible by 50. One pass over the records serves all placements.
     """
     queries = pick_queries(records, n_queries) if n_queries is not None else every_nth(records)
-    queries = cut_lineage(queries.select("record_id", "items"))
-    best = knn_jaccard(queries, records, k) if global_best is None else global_best
-    total = lambda pairs, name: pairs.agg(F.coalesce(F.sum("score"), F.lit(0)).alias(name))
-    sums = total(best, "global_sum").crossJoin(total(local_knn(queries, records, placement, k), "local_sum"))
-    return sums.withColumn("retention", F.round(F.col("local_sum") / F.greatest("global_sum", F.lit(1)), 6))
+    every = with_machines(records.select("record_id", "items"), placements)
+    asked = with_machines(queries.select("record_id", "items"), placements)
+    asked = asked.withColumn("machines", F.transform("machines", lambda m: F.when(m < 0, F.lit(-2).cast("long")).otherwise(m)))  # a query that a placement lacks is on no machine of it
+    sums = cut_lineage(knn_placed(asked, every, k, len(placements)).groupBy("at").agg(F.sum("score").alias("s")))  # one row a placement
+    total = lambda at, name: sums.filter(F.col("at") == at).agg(F.coalesce(F.sum("s"), F.lit(0)).alias(name))
+    both = [total(-1, "global_sum").crossJoin(total(at, "local_sum")) for at in range(len(placements))]
+    return [b.withColumn("retention", F.round(F.col("local_sum") / F.greatest("global_sum", F.lit(1)), 6)) for b in both]
+
+
+def neighborhood_retention(records: DataFrame, placement: DataFrame, n_queries: int | None = 1000, k: int = 20) -> DataFrame:
+    """global_sum, local_sum, retention of one placement."""
+    records = cut_lineage(records.select("record_id", "items"))
+    return neighborhood_retentions(records, [placement], n_queries, k)[0]
 
 
 def edge_cut(edges: DataFrame, placement: DataFrame) -> DataFrame:

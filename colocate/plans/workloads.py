@@ -31,16 +31,15 @@ def _tag(df: DataFrame, policy: str, n: int) -> DataFrame:
 
 def neighborhoods(records: DataFrame, machines=MACHINES, n_queries: int = 1000, kind: str = "transactions", hashed: bool = True) -> DataFrame:
     """W1: share of the 20 best neighbors' similarity kept inside machines, for min-hash, approximate hashing and round robin."""
-    records, rows = cut_lineage(records), []
-    best = cut_lineage(measures.knn_jaccard(measures.pick_queries(records, n_queries), records))  # one pass serves all placements
-    groups = {"minhash": cut_lineage(policies.signature_groups(records, MinHash(K), T)), "approximate": cut_lineage(policies.signature_groups(records, FrequencyRank(K), T))} if hashed else {}
-    for n in machines:
-        placed = {"round_robin": policies.place_round_robin(records, n)} | {p: assign.assign_groups(g, records, n, kind) for p, g in groups.items()}
-        for name, placement in placed.items():
-            placement = cut_lineage(placement)
-            row = measures.neighborhood_retention(records, placement, n_queries, global_best=best).select("retention").crossJoin(measures.load_stats(placement, records, n).select("spread"))
-            rows.append(cut_lineage(_tag(row, name, n)))
-    return _union(rows)
+    records, placed = cut_lineage(records.select("record_id", "items")), {("round_robin", n): policies.place_round_robin(records, n) for n in machines}
+    for name, family in (("minhash", MinHash(K)), ("approximate", FrequencyRank(K))) if hashed else ():
+        groups = cut_lineage(policies.signature_groups(records, family, T))
+        every = assign.assign_each(groups, records, [{"n_machines": n} for n in machines], kind)
+        placed |= {(name, n): p for n, p in zip(machines, every, strict=True)}
+    order = [(name, n) for n in machines for name in ("round_robin", "minhash", "approximate") if (name, n) in placed]
+    kept = measures.neighborhood_retentions(records, [placed[x] for x in order], n_queries)  # one pass serves all placements
+    rows = [row.select("retention").crossJoin(measures.load_stats(placed[name, n], records, n).select("spread")) for (name, n), row in zip(order, kept, strict=True)]
+    return _union([cut_lineage(_tag(row, name, n)) for (name, n), row in zip(order, rows, strict=True)])
 
 
 def cuts(records: DataFrame, edges: DataFrame, machines=MACHINES, order=None, hashed: bool = True) -> DataFrame:
@@ -137,23 +136,18 @@ def euclidean(spark, sf_dir, k: int = 10) -> DataFrame:
 
 def ablations(records: DataFrame, edges: DataFrame, graph: DataFrame, n: int = 8, n_queries: int = 1000) -> DataFrame:
     """W9: retention (transactions) by number of hashes, threshold, signature bound and capacity, and kept links (graph) by balance factor; one parameter moves at a time."""
-    records, rows = cut_lineage(records), []
-    best = cut_lineage(measures.knn_jaccard(measures.pick_queries(records, n_queries), records))
-
-    def measured(parameter: str, value: float, **options) -> None:
-        k, t = options.pop("k", K), options.pop("threshold", T)
-        placed = cut_lineage(policies.place_hashed(records, n, MinHash(k), t, **options))
-        row = measures.neighborhood_retention(records, placed, n_queries, global_best=best).select(F.col("retention").alias("kept")).crossJoin(measures.load_stats(placed, records, n).select("spread"))
+    records, rows = cut_lineage(records.select("record_id", "items")), []
+    moved = [("hashes", k, k, T, {}) for k in (4, 8, 16, 32)] + [("threshold", t, K, t, {}) for t in (10, 20, 50)]
+    moved += [("signature_bound", w, K, T, {"bound": w}) for w in (500, 5000, 50_000)] + [("capacity", cap, K, T, {"cap_factor": cap}) for cap in (1.0, 1.1, 1.5, 8.0)]
+    placed = {}
+    for k, t in dict.fromkeys(m[2:4] for m in moved):  # settings of one grouping share its groups and one pass over them
+        groups, mine = cut_lineage(policies.signature_groups(records, MinHash(k), t)), [j for j, m in enumerate(moved) if m[2:4] == (k, t)]
+        every = assign.assign_each(groups, records, [{"n_machines": n, **moved[j][4]} for j in mine], mode=policies.mode_of(groups))
+        placed |= dict(zip(mine, every, strict=True))
+    kept = measures.neighborhood_retentions(records, [placed[j] for j in range(len(moved))], n_queries)
+    for j, (parameter, value, *_) in enumerate(moved):
+        row = kept[j].select(F.col("retention").alias("kept")).crossJoin(measures.load_stats(placed[j], records, n).select("spread"))
         rows.append(cut_lineage(row.select(F.lit(parameter).alias("parameter"), F.lit(float(value)).alias("value"), "kept", "spread")))
-
-    for k in (4, 8, 16, 32):
-        measured("hashes", k, k=k)
-    for t in (10, 20, 50):
-        measured("threshold", t, threshold=t)
-    for w in (500, 5000, 50_000):
-        measured("signature_bound", w, bound=w)
-    for cap in (1.0, 1.1, 1.5, 8.0):
-        measured("capacity", cap, cap_factor=cap)
     groups, edges = cut_lineage(policies.signature_groups(graph, MinHash(K), T)), cut_lineage(edges)
     for beta in (1.0, 0.75, 0.5, 0.0):
         placed = cut_lineage(assign.assign_by_links(groups, graph, n, balance=beta))

@@ -277,3 +277,49 @@ def test_no_local_folder_on_a_cluster():
         ensure_checkpoint_dir(Session)
 
 
+
+
+def test_signed_pairs_are_scored_without_a_shuffle(spark, sf):
+    """Estimate and exact similarity of a pair come from one pass: pairs, whose number is that of queries times records, are neither joined nor exchanged."""
+    from colocate.plans import catalogue, methods
+
+    pairs = catalogue.queries()["m_signature_similarity"](spark, sf)
+    plan = pairs._jdf.queryExecution().executedPlan().toString()
+    assert "Join" not in plan and "Exchange" not in plan
+    found = pairs.collect()
+    sums = catalogue.queries()["m_minhash_error_vs_jaccard"](spark, sf).first()
+    assert sums.pairs == len(found) and abs(sums.mean_error - sum(abs(r.estimate - r.exact / 1_000_000) for r in found) / len(found)) < 1e-5
+    empty = spark.createDataFrame([], "record_id long, items array<bigint>, signature array<bigint>")
+    assert methods.measures.signature_errors(empty, empty).first().pairs == 0
+
+
+def test_frequent_items_are_counted_by_products(monkeypatch):
+    import numpy as np
+
+    random.seed(12)
+    rows = [(n, sorted({x for x in range(60) if random.random() < 0.9 / (1 + x / 6)})) for n in range(80)]
+    sizes, items = np.array([len(x) for _, x in rows]), np.concatenate([np.array(x, dtype=np.int64) for _, x in rows])
+    want = [[len(set(x) & set(y)) for _, y in rows] for _, x in rows]
+    for often, most in ((1, 4096), (20, 4096), (20, 3), (1000, 4096)):
+        monkeypatch.setattr(measures, "OFTEN", often)
+        monkeypatch.setattr(measures, "MOST_OFTEN", most)
+        assert measures.QueryBlock(rows).common(sizes, items).tolist() == want
+
+
+def test_one_pass_measures_all_placements(spark, monkeypatch):
+    """Several placements at once, small batches and ties at the k-th place give what each placement gives alone."""
+    random.seed(13)
+    monkeypatch.setattr(measures, "ROWS_AT_ONCE", 9)
+    rows = [(n, sorted(random.sample(range(12), 4))) for n in range(90)] + [(n, [1, 2, 3]) for n in range(90, 150)]
+    random.shuffle(rows)
+    records = records_of(spark, rows).repartition(3)
+    places = [policies.place_round_robin(records, 3), policies.place_random(records, 4), policies.place_round_robin(records, 2).filter("record_id % 7 > 0")]
+    known, homes = dict(rows), [dict(p.collect()) for p in places]
+
+    def kept(near):
+        score = lambda q, r: len(set(known[q]) & set(known[r])) * 1_000_000 // len(set(known[q]) | set(known[r]))
+        return sum(sum(sorted((score(q, r) for r in known if r != q and near(q, r)), reverse=True)[:5]) for q in known if q % 50 == 0)
+
+    for home, got in zip(homes, measures.neighborhood_retentions(records, places, None, 5), strict=True):
+        row = got.first()
+        assert (row.global_sum, row.local_sum) == (kept(lambda q, r: True), kept(lambda q, r, h=home: q in h and r in h and h[q] == h[r]))
