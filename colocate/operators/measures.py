@@ -18,6 +18,8 @@ from colocate.session import cut_lineage
 BLOCK_ITEMS, BLOCK_QUERIES = 2_000_000, 1000
 #: Items of so many queries of a block are counted by a matrix product, the most frequent ones first, up to a bound for its size.
 OFTEN, MOST_OFTEN = 20, 4096
+#: Machines (records times placements) that go to every task, where edges are looked up.
+LOOKED_UP = 24_000_000
 #: Rows of the corpus that are compared with a block at once.
 ROWS_AT_ONCE = 1000
 
@@ -279,6 +281,40 @@ def edge_cut(edges: DataFrame, placement: DataFrame) -> DataFrame:
     return sums.select("edges", "cut", F.round(share * 100, 6).alias("percent_cut"), F.round(1 - share, 6).alias("local_share"))
 
 
+def edge_cuts(edges: DataFrame, placements: list[DataFrame]) -> list[DataFrame]:
+    """``edge_cut`` of each placement. While all machines of all records are few numbers they go to every task and one pass over the edges serves them all."""
+    wide = cut_lineage(with_machines(placements[0].select("record_id"), placements))
+    names = [f"m{at}" for at in range(len(placements))]
+    if wide.count() * len(placements) > LOOKED_UP:
+        return [edge_cut(edges, p) for p in placements]
+    held = wide.select("record_id", *[F.get("machines", F.lit(at)).cast("int").alias(m) for at, m in enumerate(names)]).orderBy("record_id").toArrow()
+    ids = held.column("record_id").to_numpy()
+    machines = np.stack([held.column(m).to_numpy() for m in names], axis=1) if len(ids) else np.zeros((0, len(names)), dtype=np.int32)
+    shared = edges.sparkSession.sparkContext.broadcast((ids, machines))
+
+    def run(batches):
+        ids, machines = shared.value
+        every, cut = np.zeros(len(names), dtype=np.int64), np.zeros(len(names), dtype=np.int64)
+        for batch in batches:
+            src, dst = (batch.column(c).to_numpy(zero_copy_only=False) for c in (0, 1))
+            at = [np.minimum(np.searchsorted(ids, x), max(len(ids) - 1, 0)) for x in (src, dst)]
+            known = (ids[at[0]] == src) & (ids[at[1]] == dst) if len(ids) else np.zeros(len(src), dtype=bool)
+            a, b = machines[at[0][known]], machines[at[1][known]]
+            both = (a >= 0) & (b >= 0)
+            every += both.sum(axis=0)
+            cut += (both & (a != b)).sum(axis=0)
+        yield pa.RecordBatch.from_arrays([pa.array(range(len(names)), pa.int32()), pa.array(every), pa.array(cut)], names=["at", "edges", "cut"])
+
+    known = edges.select("src", "dst").filter("src IS NOT NULL AND dst IS NOT NULL")
+    sums = cut_lineage(known.mapInArrow(run, "at int, edges long, cut long").groupBy("at").agg(F.sum("edges").alias("edges"), F.sum("cut").alias("cut")))  # one row a placement
+    share = F.col("cut") / F.greatest("edges", F.lit(1))
+    out = []
+    for at in range(len(placements)):
+        row = sums.filter(F.col("at") == at).agg(F.coalesce(F.sum("edges"), F.lit(0)).alias("edges"), F.coalesce(F.sum("cut"), F.lit(0)).alias("cut"))
+        out.append(row.select("edges", "cut", F.round(share * 100, 6).alias("percent_cut"), F.round(1 - share, 6).alias("local_share")))
+    return out
+
+
 def machine_loads(placement: DataFrame, records: DataFrame, n: int) -> DataFrame:
     """machine_id, load (items); machines without records have 0."""
     held = placement.join(records.select("record_id", F.size("items").cast("long").alias("w")), "record_id").groupBy("machine_id").agg(F.sum("w").alias("load"))

@@ -42,19 +42,18 @@ def neighborhoods(records: DataFrame, machines=MACHINES, n_queries: int = 1000,
     return _union([cut_lineage(_tag(row, name, n)) for (name, n), row in zip(order, rows, strict=True)])
 
 
-def cuts(records: DataFrame, edges: DataFrame, machines=MACHINES, order=None, hashed: bool = True) -> DataFrame:
-    """W2: percent of edges cut, for link assignment, round robin and an order key (URL order for pages)."""
-    records, edges, rows = cut_lineage(records), cut_lineage(edges), []
-    groups = cut_lineage(policies.signature_groups(records, MinHash(K), T)) if hashed else None
+def cuts(records: DataFrame, edges: DataFrame | None = None, machines=MACHINES, order=None, hashed: bool = True) -> DataFrame:
+    """W2: percent of edges (or of the adjacency's own links, each once) cut, for link assignment, round robin and an order key (URL order for pages)."""
+    records, placed = cut_lineage(records), {}
     for n in machines:
-        placed = {"round_robin": policies.place_round_robin(records, n), "ordered": policies.place_sorted(records, n, order if order is not None else F.col("record_id"))}
-        if hashed:
-            placed["minhash"] = assign.assign_by_links(groups, records, n)
-        for name, placement in placed.items():
-            placement = cut_lineage(placement)
-            row = measures.edge_cut(edges, placement).select("percent_cut").crossJoin(measures.load_stats(placement, records, n).select("spread"))
-            rows.append(cut_lineage(_tag(row, name, n)))
-    return _union(rows)
+        placed["round_robin", n] = policies.place_round_robin(records, n)
+        placed["ordered", n] = cut_lineage(policies.place_sorted(records, n, order if order is not None else F.col("record_id")))
+    if hashed:
+        groups = cut_lineage(policies.signature_groups(records, MinHash(K), T))
+        placed |= {("minhash", n): p for n, p in zip(machines, assign.assign_each(groups, records, [{"n_machines": n} for n in machines], "graph"), strict=True)}
+    order = [(name, n) for n in machines for name in ("round_robin", "ordered", "minhash") if (name, n) in placed]
+    cut = measures.edge_cuts(edges if edges is not None else R.edges_of(records), [placed[x] for x in order])
+    return _union([cut_lineage(_tag(row.select("percent_cut").crossJoin(measures.load_stats(placed[name, n], records, n).select("spread")), name, n)) for (name, n), row in zip(order, cut, strict=True)])
 
 
 def balance(records: DataFrame, edges: DataFrame, machines=MACHINES, factors=(1.0, 0.9, 0.75, 0.5)) -> DataFrame:
@@ -169,11 +168,6 @@ def _part_records(spark, d):
     return R.adjacency(R.part_graph(spark, d), table(spark, d, "part").select(F.col("p_partkey").alias("record_id")))
 
 
-def _generated(spark, pages: int = 5000):
-    records = R.generated_web(spark, pages)
-    return records, R.edges_of(records)
-
-
 def _w1_sql(tok: str) -> str:
     """Baseline rows of W1 by SQL."""
     places = ", ".join(S.round_robin(n, name=f"p{n}") for n in MACHINES)
@@ -197,12 +191,12 @@ query("w1_neighborhoods")(lambda spark, d: neighborhoods(R.doc_tokens(spark, d))
 query("w1_neighborhoods_baseline", _w1_sql(S.TOK))(lambda spark, d: neighborhoods(R.doc_tokens(spark, d), hashed=False))
 query("w1_graph_neighborhoods")(lambda spark, d: neighborhoods(_line_records(spark, d), kind="graph"))
 query("w1_graph_neighborhoods_baseline", _w1_sql(f"{S.LINE_EDGES}, {S.ADJACENCY}"))(lambda spark, d: neighborhoods(_line_records(spark, d), kind="graph", hashed=False))
-query("w2_cuts")(lambda spark, d: cuts(_line_records(spark, d), R.line_graph(spark, d)))
-query("w2_cuts_baseline", _w2_sql(S.LINE_EDGES, S.ADJACENCY))(lambda spark, d: cuts(_line_records(spark, d), R.line_graph(spark, d), hashed=False))
-query("w2_cuts_pages")(lambda spark, d: cuts(_page_records(spark, d), R.page_graph(spark, d), order=policies.url_key(F.col("meta.url"))))
-query("w2_cuts_parts")(lambda spark, d: cuts(_part_records(spark, d), R.part_graph(spark, d)))
-query("w2_cuts_parts_baseline", _w2_sql(S.PART_EDGES, _PARTS))(lambda spark, d: cuts(_part_records(spark, d), R.part_graph(spark, d), hashed=False))
-query("w2_cuts_generated")(lambda spark, d: cuts(*_generated(spark)))
+query("w2_cuts")(lambda spark, d: cuts(_line_records(spark, d)))
+query("w2_cuts_baseline", _w2_sql(S.LINE_EDGES, S.ADJACENCY))(lambda spark, d: cuts(_line_records(spark, d), hashed=False))
+query("w2_cuts_pages")(lambda spark, d: cuts(_page_records(spark, d), order=policies.url_key(F.col("meta.url"))))
+query("w2_cuts_parts")(lambda spark, d: cuts(_part_records(spark, d)))
+query("w2_cuts_parts_baseline", _w2_sql(S.PART_EDGES, _PARTS))(lambda spark, d: cuts(_part_records(spark, d), hashed=False))
+query("w2_cuts_generated")(lambda spark, d: cuts(R.chained_pages(spark, d)))
 query("w3_balance")(lambda spark, d: balance(_line_records(spark, d), R.line_graph(spark, d)))
 query("w4_compression")(lambda spark, d: compression(R.page_links(spark, d)))
 query("w4_compression_tokens")(lambda spark, d: compression(R.doc_tokens(spark, d)))

@@ -323,3 +323,14 @@ def test_one_pass_measures_all_placements(spark, monkeypatch):
     for home, got in zip(homes, measures.neighborhood_retentions(records, places, None, 5), strict=True):
         row = got.first()
         assert (row.global_sum, row.local_sum) == (kept(lambda q, r: True), kept(lambda q, r, h=home: q in h and r in h and h[q] == h[r]))
+
+
+def test_cuts_of_many_placements_in_one_pass(spark, monkeypatch):
+    random.seed(14)
+    records = records_of(spark, [(n * 3, []) for n in range(50)])
+    edges = spark.createDataFrame([(random.randrange(60) * 3, random.randrange(60) * 3) for _ in range(400)], "src long, dst long").repartition(3)  # some ends are no records
+    places = [policies.place_round_robin(records, 4), policies.place_random(records, 3), policies.place_round_robin(records, 2).filter("record_id < 100")]
+    want = [measures.edge_cut(edges, p).collect() for p in places]
+    assert [r.collect() for r in measures.edge_cuts(edges, places)] == want
+    monkeypatch.setattr(measures, "LOOKED_UP", 0)
+    assert [r.collect() for r in measures.edge_cuts(edges, places)] == want
