@@ -4,8 +4,9 @@ from __future__ import annotations
 
 import math
 
+import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from colocate.functions.hashing import affine_seeds
@@ -16,34 +17,63 @@ SCHEMA = "machine_id int, support long, itemset string, truncated boolean"
 MOST = 2_000_000
 
 
+#: Transactions whose items are sorted at once.
+ROWS_AT_ONCE = 1 << 18
+
+
+def _bits(marks: np.ndarray) -> bytes:
+    return np.packbits(marks, bitorder="little").tobytes()
+
+
 class BitSupport:
     """Supports of row sets held as bits; the rows' weights are cut into binary places, so a support is a few bit counts."""
 
-    def __init__(self, weights: list[int]):
-        places = max((w.bit_length() for w in weights), default=0)
-        self.masks = [int("".join("1" if w >> p & 1 else "0" for w in reversed(weights)) or "0", 2) for p in range(places)]
+    def __init__(self, weights):
+        weights = np.asarray(weights, dtype=np.int64)
+        places = int(weights.max()).bit_length() if len(weights) else 0
+        self.masks = [int.from_bytes(_bits(weights >> p & 1), "little") for p in range(places)]
 
     def __call__(self, rows: int) -> int:
         return sum((rows & mask).bit_count() << p for p, mask in enumerate(self.masks))
 
 
-def mine_closed(transactions: list[tuple[int, tuple[int, ...]]], least: int, most: int | None = None, frequent: list[int] | None = None, root: tuple[int, ...] | None = None, branches: set[int] | None = None) -> tuple[list[tuple[int, tuple[int, ...]]], bool]:
-    """Closed itemsets (support, items) of weighted transactions by prefix-preserving closure over bit sets; stops at ``most``.
+def rows_by_item(items: np.ndarray, sizes: np.ndarray) -> dict[int, int]:
+    """item -> its transactions as bits; ``items`` of all transactions one after the other. No transaction is an object of its own."""
+    out: dict[int, bytearray] = {}
+    end = np.cumsum(sizes)
+    for low in range(0, len(sizes), ROWS_AT_ONCE):
+        part = sizes[low : low + ROWS_AT_ONCE]
+        mine = items[end[low] - sizes[low] : end[low + len(part) - 1]]
+        row, order = np.repeat(np.arange(len(part)), part), np.argsort(mine, kind="stable")
+        found, first = np.unique(mine[order], return_index=True)
+        for x, rows in zip(found.tolist(), np.split(row[order], first[1:]), strict=True) if len(found) else ():
+            marks = np.zeros(len(part), dtype=bool)
+            marks[rows] = True
+            held = _bits(marks)
+            out.setdefault(x, bytearray(-(-len(sizes) // 8)))[low // 8 : low // 8 + len(held)] = held
+    return {x: int.from_bytes(held, "little") for x, held in out.items()}
+
+
+def mine_closed(transactions: list[tuple[int, tuple[int, ...]]], least: int, most: int | None = None) -> tuple[list[tuple[int, tuple[int, ...]]], bool]:
+    """Closed itemsets (support, items) of weighted transactions; stops at ``most``."""
+    sizes = np.array([len(items) for _, items in transactions], dtype=np.int64)
+    flat = np.array([x for _, items in transactions for x in items], dtype=np.int64)
+    return mine_closed_bits(rows_by_item(flat, sizes), [w for w, _ in transactions], least, most)
+
+
+def mine_closed_bits(rows_of: dict[int, int], weights, least: int, most: int | None = None, frequent: list[int] | None = None, root: tuple[int, ...] | None = None, branches: set[int] | None = None) -> tuple[list[tuple[int, tuple[int, ...]]], bool]:
+    """Closed itemsets (support, items) of weighted transactions, given by item as bit sets, by prefix-preserving closure; stops at ``most``.
 
     With ``branches`` only the itemsets are given that grow from these items of ``frequent`` out of ``root``, the items that all
     records of the machine have; the transactions need be those alone that hold one of them.
     """
-    rows_of: dict[int, int] = {}
-    for n, (_, items) in enumerate(transactions):
-        for x in items:
-            rows_of[x] = rows_of.get(x, 0) | 1 << n
-    support = BitSupport([w for w, _ in transactions])
-    every = (1 << len(transactions)) - 1
+    support = BitSupport(weights)
+    every = (1 << len(weights)) - 1
     if frequent is None:
         frequent = sorted(x for x, rows in rows_of.items() if support(rows) >= least)
     found: list[tuple[int, tuple[int, ...]]] = []
     if root is None:
-        root = tuple(x for x in frequent if rows_of[x] & every == every) if transactions else ()
+        root = tuple(x for x in frequent if rows_of[x] & every == every) if len(weights) else ()
         if root and support(every) >= least:
             found.append((support(every), root))
     stack = [(root, every, -1)]
@@ -78,15 +108,16 @@ def closed_itemsets(records: DataFrame, support: float, placement: DataFrame | N
     sizes = placed.groupBy("machine_id").agg(F.count("*").alias("n"))
     items = placed.select("machine_id", "record_id", F.explode("items").alias("item"))
     counts = items.groupBy("machine_id", "item").agg(F.count("*").alias("c")).join(F.broadcast(sizes), "machine_id")
-    frequent = cut_lineage(counts.filter(F.col("c") >= F.ceil(F.round(F.col("n") * F.lit(support), 9))))
-    kept = items.join(sized(frequent.select("machine_id", "item", "n")), ["machine_id", "item"]).groupBy("machine_id", "record_id", "n").agg(F.array_sort(F.collect_list("item")).alias("items"))
+    frequent = counts.filter(F.col("c") >= F.ceil(F.round(F.col("n") * F.lit(support), 9)))
+    # a frequent item is known by its number in its machine's list
+    frequent = cut_lineage(frequent.withColumn("at", F.row_number().over(Window.partitionBy("machine_id").orderBy("item")) - 1))
+    kept = items.join(sized(frequent.select("machine_id", "item", "at", "n")), ["machine_id", "item"]).groupBy("machine_id", "record_id", "n").agg(F.array_sort(F.collect_list("at")).alias("items"))
     weighted = kept.groupBy("machine_id", "n", "items").agg(F.count("*").alias("w"))
-    home = F.pmod(F.xxhash64("item"), F.lit(shards)).cast("int")
     # items that all records have grow nothing; a machine that has no other items is one shard
-    growing = frequent.withColumn("shard", F.when(F.col("c") < F.col("n"), home))
-    homes = F.array_distinct(F.transform("items", lambda x: F.pmod(F.xxhash64(x), F.lit(shards)).cast("int")))
+    growing = frequent.withColumn("shard", F.when(F.col("c") < F.col("n"), F.pmod("at", F.lit(shards))))
+    homes = F.array_distinct(F.transform("items", lambda x: F.pmod(x, F.lit(shards))))
     dealt = weighted.withColumn("shard", F.explode(homes))
-    held = growing.groupBy("machine_id").agg(F.array_sort(F.collect_list(F.struct("item", "c", "shard"))).alias("every"), F.max("n").alias("n"))
+    held = growing.groupBy("machine_id").agg(F.array_sort(F.collect_list(F.struct("at", "item", "c", "shard"))).alias("every"), F.max("n").alias("n"))
     lists = held.select(F.col("machine_id").alias("machine"), "n", "every", F.explode(F.sequence(F.lit(0), F.lit(shards - 1))).alias("part"))
 
     def run(left: pa.Table, right: pa.Table) -> pa.Table:
@@ -94,13 +125,15 @@ def closed_itemsets(records: DataFrame, support: float, placement: DataFrame | N
         if right.num_rows:
             machine, n, shard = (right.column(c)[0].as_py() for c in ("machine", "n", "part"))
             every = right.column("every")[0].as_py()
-            root = tuple(e["item"] for e in every if e["c"] == n)
+            root = tuple(e["at"] for e in every if e["c"] == n)
             if shard == 0 and root:
                 found.append((n, root))
-            branches = {e["item"] for e in every if e["shard"] == shard}
-            rows = sorted(zip(left.column("w").to_pylist(), map(tuple, left.column("items").to_pylist()), strict=True), key=lambda r: r[1])
-            grown, cut = mine_closed(rows, max(1, math.ceil(round(n * support, 9))), most, [e["item"] for e in every], root, branches)
-            found += grown
+            branches = {e["at"] for e in every if e["shard"] == shard}
+            column = left.column("items")
+            sizes = np.concatenate([np.zeros(0, dtype=np.int64), *[np.diff(c.offsets.to_numpy()).astype(np.int64) for c in column.chunks]])
+            flat = np.concatenate([np.zeros(0, dtype=np.int32), *[c.flatten().to_numpy(zero_copy_only=False) for c in column.chunks]])
+            grown, cut = mine_closed_bits(rows_by_item(flat, sizes), left.column("w").to_numpy(), max(1, math.ceil(round(n * support, 9))), most, [e["at"] for e in every], root, branches)
+            found = [(s, [every[x]["item"] for x in items]) for s, items in found + grown]
         return pa.table(
             {
                 "machine_id": pa.array([machine] * len(found), pa.int32()),

@@ -334,3 +334,23 @@ def test_cuts_of_many_placements_in_one_pass(spark, monkeypatch):
     assert [r.collect() for r in measures.edge_cuts(edges, places)] == want
     monkeypatch.setattr(measures, "LOOKED_UP", 0)
     assert [r.collect() for r in measures.edge_cuts(edges, places)] == want
+
+
+def test_transactions_of_the_miner_are_bits(monkeypatch):
+    """Many transactions become one bit set an item, part by part, in time and memory that follow their items."""
+    import time
+
+    import numpy as np
+
+    monkeypatch.setattr(itemsets, "ROWS_AT_ONCE", 64)
+    random.seed(15)
+    rows = [sorted(random.sample(range(9), random.randint(0, 6))) for _ in range(333)]
+    got = itemsets.rows_by_item(np.array([x for r in rows for x in r], dtype=np.int32), np.array([len(r) for r in rows]))
+    assert got == {x: sum(1 << n for n, r in enumerate(rows) if x in r) for x in range(9)}
+    assert itemsets.rows_by_item(np.zeros(0, dtype=np.int32), np.zeros(3, dtype=np.int64)) == {}
+    monkeypatch.undo()
+    sizes = np.full(600_000, 3)
+    flat = (np.arange(600_000)[:, None] % 7 + np.array([0, 10, 20])).astype(np.int32).reshape(-1)
+    began = time.thread_time()
+    assert len(itemsets.mine_closed_bits(itemsets.rows_by_item(flat, sizes), np.full(600_000, 2), 1000)[0]) == 7
+    assert time.thread_time() - began < 20  # a long integer that grows by one transaction at a time takes minutes
