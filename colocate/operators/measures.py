@@ -250,8 +250,8 @@ def local_knn(queries: DataFrame, corpus: DataFrame, placement: DataFrame, k: in
     return knn_placed(asked, placed, k, 1, everywhere=False).drop("at")
 
 
-def neighborhood_retentions(records: DataFrame, placements: list[DataFrame], n_queries: int | None = 1000, k: int = 20) -> list[DataFrame]:
-    """For each placement global_sum, local_sum, retention: what the best k neighbors inside a record's machine keep of the best k of all.
+def retention_table(records: DataFrame, placements: list[DataFrame], n_queries: int | None = 1000, k: int = 20) -> DataFrame:
+    """at, global_sum, local_sum, retention of each placement: what the best k neighbors inside a record's machine keep of the best k of all.
 
     ``n_queries`` None: every id divisible by 50. One pass over the records serves all placements.
     """
@@ -260,9 +260,16 @@ def neighborhood_retentions(records: DataFrame, placements: list[DataFrame], n_q
     asked = with_machines(queries.select("record_id", "items"), placements)
     asked = asked.withColumn("machines", F.transform("machines", lambda m: F.when(m < 0, F.lit(-2).cast("long")).otherwise(m)))  # a query that a placement lacks is on no machine of it
     sums = cut_lineage(knn_placed(asked, every, k, len(placements)).groupBy("at").agg(F.sum("score").alias("s")))  # one row a placement
-    total = lambda at, name: sums.filter(F.col("at") == at).agg(F.coalesce(F.sum("s"), F.lit(0)).alias(name))
-    both = [total(-1, "global_sum").crossJoin(total(at, "local_sum")) for at in range(len(placements))]
-    return [b.withColumn("retention", F.round(F.col("local_sum") / F.greatest("global_sum", F.lit(1)), 6)) for b in both]
+    every = records.sparkSession.range(len(placements)).select(F.col("id").cast("int").alias("at"))
+    local = every.join(F.broadcast(sums), "at", "left").select("at", F.coalesce("s", F.lit(0)).alias("local_sum"))
+    both = local.crossJoin(F.broadcast(sums.filter("at = -1").agg(F.coalesce(F.sum("s"), F.lit(0)).alias("global_sum"))))
+    return both.select("at", "global_sum", "local_sum", F.round(F.col("local_sum") / F.greatest("global_sum", F.lit(1)), 6).alias("retention"))
+
+
+def neighborhood_retentions(records: DataFrame, placements: list[DataFrame], n_queries: int | None = 1000, k: int = 20) -> list[DataFrame]:
+    """``retention_table`` as one row for each placement."""
+    every = retention_table(records, placements, n_queries, k)
+    return [every.filter(F.col("at") == at).drop("at") for at in range(len(placements))]
 
 
 def neighborhood_retention(records: DataFrame, placement: DataFrame, n_queries: int | None = 1000, k: int = 20) -> DataFrame:
@@ -323,10 +330,27 @@ def machine_loads(placement: DataFrame, records: DataFrame, n: int) -> DataFrame
 
 
 def load_stats(placement: DataFrame, records: DataFrame, n: int) -> DataFrame:
-    loads = machine_loads(placement, records, n)
-    got = loads.agg(F.sum("load").alias("total"), F.max("load").alias("most"), F.avg("load").alias("mean"), F.stddev_pop("load").alias("sd"))
+    return _load_stats(machine_loads(placement, records, n)).drop("at")
+
+
+def load_table(placements: list[DataFrame], records: DataFrame, n: list[int]) -> DataFrame:
+    """at and ``load_stats`` of each placement; ``n``: their numbers of machines. One pass over the sizes serves all placements."""
+    sizes, long = records.select("record_id", F.size("items").cast("long").alias("w")), None
+    for at, placement in enumerate(placements):
+        rows = placement.select("record_id", F.lit(at).alias("at"), "machine_id")
+        long = rows if long is None else long.unionByName(rows)
+    held = long.join(sizes, "record_id").groupBy("at", "machine_id").agg(F.sum("w").alias("load"))
+    machines = F.explode(F.sequence(F.lit(0), F.element_at(F.array(*[F.lit(x) for x in n]), (F.col("id") + 1).cast("int")) - 1)).alias("machine_id")
+    every = records.sparkSession.range(len(n)).select(F.col("id").cast("int").alias("at"), machines)
+    return _load_stats(every.join(held, ["at", "machine_id"], "left").select("at", "machine_id", F.coalesce("load", F.lit(0)).alias("load")))
+
+
+def _load_stats(loads: DataFrame) -> DataFrame:
+    if "at" not in loads.columns:
+        loads = loads.withColumn("at", F.lit(0))
+    got = loads.groupBy("at").agg(F.sum("load").alias("total"), F.max("load").alias("most"), F.avg("load").alias("mean"), F.stddev_pop("load").alias("sd"))
     mean = F.greatest("mean", F.lit(1e-9))
-    return got.select("total", "most", F.round("mean", 6).alias("mean"), F.round("sd", 6).alias("stddev"), F.round(F.col("sd") / mean, 6).alias("spread"), F.round(F.col("most") / mean, 6).alias("max_ratio"))
+    return got.select("at", "total", "most", F.round("mean", 6).alias("mean"), F.round("sd", 6).alias("stddev"), F.round(F.col("sd") / mean, 6).alias("spread"), F.round(F.col("most") / mean, 6).alias("max_ratio"))
 
 
 def knn_classify(records: DataFrame, labels: DataFrame, k: int = 20, placement: DataFrame | None = None, n_queries: int = 1000) -> DataFrame:

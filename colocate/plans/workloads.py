@@ -32,14 +32,20 @@ def _tag(df: DataFrame, policy: str, n: int) -> DataFrame:
 def neighborhoods(records: DataFrame, machines=MACHINES, n_queries: int = 1000, kind: str = "transactions", hashed: bool = True) -> DataFrame:
     """W1: share of the 20 best neighbors' similarity kept inside machines, for min-hash, approximate hashing and round robin."""
     records, placed = cut_lineage(records.select("record_id", "items")), {("round_robin", n): policies.place_round_robin(records, n) for n in machines}
-    for name, family in (("minhash", MinHash(K)), ("approximate", FrequencyRank(K))) if hashed else ():
+    for name, family in (("minhash", MinHash(K, base="arrow")), ("approximate", FrequencyRank(K))) if hashed else ():
         groups = cut_lineage(policies.signature_groups(records, family, T))
         every = assign.assign_each(groups, records, [{"n_machines": n} for n in machines], kind)
         placed |= {(name, n): p for n, p in zip(machines, every, strict=True)}
     order = [(name, n) for n in machines for name in ("round_robin", "minhash", "approximate") if (name, n) in placed]
-    kept = measures.neighborhood_retentions(records, [placed[x] for x in order], n_queries)  # one pass serves all placements
-    rows = [row.select("retention").crossJoin(measures.load_stats(placed[name, n], records, n).select("spread")) for (name, n), row in zip(order, kept, strict=True)]
-    return _union([cut_lineage(_tag(row, name, n)) for (name, n), row in zip(order, rows, strict=True)])
+    kept = _kept_and_spread(records, [placed[x] for x in order], [n for _, n in order], n_queries)
+    labels = records.sparkSession.createDataFrame([(at, name, n) for at, (name, n) in enumerate(order)], "at int, policy string, machines int")
+    return labels.join(kept, "at").orderBy("at").select("policy", "machines", "retention", "spread")
+
+
+def _kept_and_spread(records: DataFrame, placements: list[DataFrame], n: list[int], n_queries: int) -> DataFrame:
+    """at, retention, spread of each placement: one pass over the records and one over their sizes serve all placements."""
+    kept = measures.retention_table(records, placements, n_queries).select("at", "retention")
+    return cut_lineage(kept.join(F.broadcast(measures.load_table(placements, records, n).select("at", "spread")), "at"))  # one row a placement
 
 
 def cuts(records: DataFrame, edges: DataFrame | None = None, machines=MACHINES, order=None, hashed: bool = True) -> DataFrame:

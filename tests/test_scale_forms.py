@@ -354,3 +354,61 @@ def test_transactions_of_the_miner_are_bits(monkeypatch):
     began = time.thread_time()
     assert len(itemsets.mine_closed_bits(itemsets.rows_by_item(flat, sizes), np.full(600_000, 2), 1000)[0]) == 7
     assert time.thread_time() - began < 20  # a long integer that grows by one transaction at a time takes minutes
+
+
+def test_thinned_batches_place_groups_as_whole_ones_do(monkeypatch):
+    """Exact content assignment against a plain form of itself, with batches whose low levels were left out."""
+    import numpy as np
+    import pyarrow as pa
+
+    from colocate.operators import assign
+    from colocate.operators.thinning import ThinningSignature
+
+    random.seed(12)
+    rows = sorted((g, r, sorted({int(random.paretovariate(0.3)) % 5000 for _ in range(random.randint(0, 40))})) for r in range(600) for g in [random.randrange(150)])
+    total, n, bound = sum(len(x) for _, _, x in rows), 5, 60
+    weight, signatures, want = [0] * n, [ThinningSignature(bound) for _ in range(n)], []
+    for g in sorted({g for g, _, _ in rows}):
+        mine = [x for h, _, x in rows if h == g]
+        union = set().union(*mine)
+        open_ = [m for m in range(n) if weight[m] < 1.1 * total / n] or range(n)
+        full = len(open_) == n and min(weight) >= 1.1 * total / n
+        best = min(open_, key=lambda m: (0 if full else -len(union & signatures[m].items.keys()), weight[m], m))
+        for x in mine:
+            signatures[best].offer(x)
+        weight[best] += sum(map(len, mine))
+        want.append(best)
+    monkeypatch.setattr(assign, "THINNED", 16)
+    batch = pa.RecordBatch.from_arrays([pa.array([0] * len(rows), pa.int32()), pa.array([g for g, _, _ in rows]), pa.array([r for _, r, _ in rows]), pa.array([len(x) for _, _, x in rows], pa.int64()), pa.array([x for _, _, x in rows], pa.list_(pa.int64()))], names=["shard", "group_no", "record_id", "weight", "items"])
+    assigner, seen, got = assign.ContentAssigner(n, 1.1 * total / n, bound), 0, []
+    for (_, g), group in assign._groups_of([batch.slice(0, 250), batch.slice(250)], lambda shard: assigner.least_level()):
+        got.append(assigner.place(g, group))
+        seen += len(group.items)
+    assert got == want and seen < total and np.array_equal(assigner.weight, weight)
+    assert [(s.level, s.size, s.items) for s in assigner.signatures] == [(s.level, s.size, s.items) for s in signatures]
+
+
+@pytest.mark.parametrize("fraction", [1.0, 0.4])
+def test_ranks_of_items_go_to_the_tasks(spark, fraction):
+    from colocate.functions.hashing import FrequencyRank
+
+    random.seed(13)
+    rows = [(r, sorted(random.sample(range(80), random.randint(0, 6)))) for r in range(120)] + [(500, None)]
+    df = spark.createDataFrame(rows, "record_id long, items array<bigint>")
+    family = FrequencyRank(3, fraction)
+    signed = family.sign(df)
+    assert sorted(map(tuple, signed.drop("weight").collect())) == sorted(map(tuple, family.sign_joined(df).drop("weight").collect()))
+    assert "Exchange" not in signed._jdf.queryExecution().executedPlan().toString()
+
+
+def test_loads_of_many_placements_in_one_pass(spark, sf):
+    from colocate.operators import measures, policies
+    from colocate.sources import records as R
+
+    records = R.doc_tokens(spark, sf).select("record_id", "items").cache()
+    sizes = [3, 8, 300]  # more machines than records
+    placed = [policies.place_round_robin(records, n) for n in sizes]
+    every = {r.at: r for r in measures.load_table(placed, records, sizes).collect()}
+    for at, n in enumerate(sizes):
+        row = measures.load_stats(placed[at], records, n).first()
+        assert {c: every[at][c] for c in row.asDict()} == row.asDict()
