@@ -7,6 +7,7 @@ from pyspark.sql import functions as F
 
 from colocate.functions.hashing import FrequencyRank, MinHash
 from colocate.operators import assign, compress, itemsets, measures, policies
+from colocate.operators.prefix_groups import group_by_prefix, number_groups
 from colocate.plans import twins as S
 from colocate.plans.registry import query
 from colocate.service import PlacementService
@@ -144,15 +145,16 @@ def ablations(records: DataFrame, edges: DataFrame, graph: DataFrame, n: int = 8
     records, rows = cut_lineage(records.select("record_id", "items")), []
     moved = [("hashes", k, k, T, {}) for k in (4, 8, 16, 32)] + [("threshold", t, K, t, {}) for t in (10, 20, 50)]
     moved += [("signature_bound", w, K, T, {"bound": w}) for w in (500, 5000, 50_000)] + [("capacity", cap, K, T, {"cap_factor": cap}) for cap in (1.0, 1.1, 1.5, 8.0)]
-    placed = {}
+    most, placed = max(m[2] for m in moved), {}
+    signed = cut_lineage(MinHash(most, base="arrow").sign(records))  # a family of fewer hashes has the first of them
     for k, t in dict.fromkeys(m[2:4] for m in moved):  # settings of one grouping share its groups and one pass over them
-        groups, mine = cut_lineage(policies.signature_groups(records, MinHash(k), t)), [j for j, m in enumerate(moved) if m[2:4] == (k, t)]
+        grouped = group_by_prefix(signed.select("record_id", "weight", *[f"h{j + 1}" for j in range(k)]), t)
+        groups, mine = cut_lineage(number_groups(grouped)), [j for j, m in enumerate(moved) if m[2:4] == (k, t)]
         every = assign.assign_each(groups, records, [{"n_machines": n, **moved[j][4]} for j in mine], mode=policies.mode_of(groups))
         placed |= dict(zip(mine, every, strict=True))
-    kept = measures.neighborhood_retentions(records, [placed[j] for j in range(len(moved))], n_queries)
-    for j, (parameter, value, *_) in enumerate(moved):
-        row = kept[j].select(F.col("retention").alias("kept")).crossJoin(measures.load_stats(placed[j], records, n).select("spread"))
-        rows.append(cut_lineage(row.select(F.lit(parameter).alias("parameter"), F.lit(float(value)).alias("value"), "kept", "spread")))
+    kept = _kept_and_spread(records, [placed[j] for j in range(len(moved))], [n] * len(moved), n_queries)
+    labels = records.sparkSession.createDataFrame([(j, m[0], float(m[1])) for j, m in enumerate(moved)], "at int, parameter string, value double")
+    rows.append(labels.join(kept, "at").orderBy("at").select("parameter", "value", F.col("retention").alias("kept"), "spread"))
     groups, edges = cut_lineage(policies.signature_groups(graph, MinHash(K), T)), cut_lineage(edges)
     for beta in (1.0, 0.75, 0.5, 0.0):
         placed = cut_lineage(assign.assign_by_links(groups, graph, n, balance=beta))
