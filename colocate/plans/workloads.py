@@ -79,13 +79,17 @@ def balance(records: DataFrame, edges: DataFrame, machines=MACHINES, factors=(1.
 def compression(records: DataFrame, machines=(1, *MACHINES), kind: str = "transactions") -> DataFrame:
     """W4: itemset and LZ77 compression ratios of the partitioned data, for min-hash and round robin, and the share of the ratio on one machine."""
     records, rows = cut_lineage(records.select("record_id", "items")), []
-    groups = cut_lineage(policies.signature_groups(records, MinHash(K), T))
-    for n in machines:
-        for name, placement in (("minhash", assign.assign_groups(groups, records, n, kind)), ("round_robin", policies.place_round_robin(records, n))):
-            placement = cut_lineage(placement)
-            encoded = compress.encode(records, placement, n)
-            row = compress.compression_ratio(encoded, records).select("ratio_data", "ratio_with_index").crossJoin(compress.lz_ratio(records, placement).select(F.col("ratio").alias("ratio_lz")))
-            rows.append(cut_lineage(_tag(row, name, n)))
+    signed = cut_lineage(MinHash(K, base="arrow").sign(records))
+    groups = cut_lineage(number_groups(group_by_prefix(signed, T)))
+    by_hash = assign.assign_each(groups, records, [{"n_machines": n} for n in machines], kind)
+    signed = signed.select("record_id", "weight", "h1", "h2", "h3", "h4")  # those that the compressor's blocks go by
+    for n, placed in zip(machines, by_hash, strict=True):
+        row = None
+        for name, placement in (("minhash", placed), ("round_robin", policies.place_round_robin(records, n))):
+            if row is None or n > 1:  # one machine holds the same by any policy
+                encoded = compress.encode(records, placement, n, signed=signed)
+                row = cut_lineage(compress.compression_ratio(encoded, records).select("ratio_data", "ratio_with_index").crossJoin(compress.lz_ratio(records, placement).select(F.col("ratio").alias("ratio_lz"))))
+            rows.append(_tag(row, name, n))
     every = _union(rows)
     return every.join(compress.degradation(every.select("policy", "machines", F.col("ratio_data").alias("ratio"))).drop("ratio"), ["policy", "machines"])
 

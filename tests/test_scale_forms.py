@@ -412,3 +412,27 @@ def test_loads_of_many_placements_in_one_pass(spark, sf):
     for at, n in enumerate(sizes):
         row = measures.load_stats(placed[at], records, n).first()
         assert {c: every[at][c] for c in row.asDict()} == row.asDict()
+
+
+def test_shared_prefixes_against_all_prefixes():
+    """(support, prefix) of every branching, against a count of all prefixes; the tree of the rows is never held."""
+    from collections import Counter
+
+    random.seed(14)
+    for _ in range(40):
+        rows = {r: {int(random.paretovariate(0.7)) % 25 - 3 for _ in range(random.randint(0, 12))} for r in range(random.randint(0, 30))}
+        counts = Counter(x for items in rows.values() for x in items)
+        paths = [tuple(sorted((x for x in items if counts[x] > 1), key=lambda x: (-counts[x], x))) for items in rows.values()]
+        support = Counter(p[:n] for p in paths for n in range(2, len(p) + 1))
+        longer = {(p[:-1], n) for p, n in support.items()}
+        assert sorted(compress.frequent_prefixes(rows)) == sorted((n, p) for p, n in support.items() if n > 1 and (p, n) not in longer)
+
+
+def test_one_machine_is_compressed_once(spark, sf, monkeypatch):
+    from colocate.plans import workloads as W
+    from colocate.sources import records as R
+
+    calls, encode = [], compress.encode
+    monkeypatch.setattr(compress, "encode", lambda *a, **k: calls.append(a[2]) or encode(*a, **k))
+    rows = W.compression(R.page_links(spark, sf), (1, 2)).collect()
+    assert sorted(calls) == [1, 2, 2] and len({tuple(r)[2:5] for r in rows if r.machines == 1}) == 1 and len(rows) == 4
