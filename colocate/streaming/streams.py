@@ -76,7 +76,7 @@ def thinning_state(spark, sf_dir, n_machines: int, bound: int) -> DataFrame:
             s.level = level
             s.offer(items)
         for pdf in parts:
-            s.offer(x for x in pdf["item"].tolist() if x not in s.items)
+            s.offer(pdf["item"])
         while s.size > bound:
             s.offer([])
         state.update((s.level, sorted(s.items)))

@@ -179,6 +179,28 @@ def test_merged_signatures_equal_those_of_all_items(spark):
     assert sorted(merged.collect()) == sorted(thinning_signatures(whole, 100).collect())
 
 
+def test_thinning_state_of_many_parts_and_replayed_rows(spark, tmp_path):
+    import pyarrow as pa
+    import pyarrow.parquet as pq
+
+    from colocate.streaming import streams
+
+    random.seed(15)
+    ids = [random.randrange(1 << 40) for _ in range(1500)]
+    rows = [(x, x % 7) for x in ids + ids[:700]]
+    columns = [pa.array([x for x, _ in rows]), pa.array([0] * len(rows), pa.timestamp("us")), pa.array([u for _, u in rows]), pa.array(["view"] * len(rows)), pa.array([0.0] * len(rows)), pa.array(["{}"] * len(rows))]
+    pq.write_table(pa.Table.from_arrays(columns, ["event_id", "ts", "user_id", "event_type", "value", "props"]), tmp_path / "events.parquet")
+    before = spark.conf.get("spark.sql.execution.arrow.maxRecordsPerBatch")
+    spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", 64)
+    try:
+        got = {r.machine_id: (r.level, r["size"]) for r in streams.thinning_state(spark, str(tmp_path), 4, 100).collect()}
+    finally:
+        spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", before)
+    native = thinning_signatures(spark.createDataFrame([(u % 4, x) for x, u in rows], "machine_id int, item long"), 100).collect()
+    assert got == {m: (next(r.level for r in native if r.machine_id == m), sum(r.machine_id == m for r in native)) for m in range(4)}
+    assert min(level for level, _ in got.values()) > 0
+
+
 def test_waves_of_one_group_equal_the_exact_content_assigner(spark):
     random.seed(2)
     groups = spark.createDataFrame([(n, n // 2) for n in range(24)], "record_id long, group_no long")
